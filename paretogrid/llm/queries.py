@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from .decontaminate import contaminated, decontaminate
+from .mixing import mix_sources, word_sizes
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -23,8 +24,14 @@ def op1_winnowing_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame
     )
 
 
+def op2_entropy_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    sized = word_sizes(_table(spark, sf_dir, "documents"))
+    return mix_sources(sized).select("doc_id", "size", "source_size", "target", "taken", "source", "copies")
+
+
 def queries() -> dict:
-    return {"op1_winnowing_decontamination": op1_winnowing_decontamination}
+    named = [op1_winnowing_decontamination, op2_entropy_mixing]
+    return {f.__name__: f for f in named}
 
 
 def oracle_sql() -> dict[str, str]:
