@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from .decontaminate import contaminated, decontaminate
 from .mixing import mix_sources, word_sizes
+from .substring_dedup import drop_repeats
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -29,8 +30,12 @@ def op2_entropy_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_sources(sized).select("doc_id", "size", "source_size", "target", "taken", "source", "copies")
 
 
+def op3_anchor_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return drop_repeats(_table(spark, sf_dir, "documents"), digest=True)
+
+
 def queries() -> dict:
-    named = [op1_winnowing_decontamination, op2_entropy_mixing]
+    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup]
     return {f.__name__: f for f in named}
 
 
