@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from .decontaminate import contaminated, decontaminate
 from .mixing import mix_sources, word_sizes
+from .ngram_join import link_documents
 from .substring_dedup import drop_repeats
 
 
@@ -34,8 +35,12 @@ def op3_anchor_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drop_repeats(_table(spark, sf_dir, "documents"), digest=True)
 
 
+def op5_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return link_documents(_table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
-    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup]
+    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup, op5_ngram_jaccard_join]
     return {f.__name__: f for f in named}
 
 
