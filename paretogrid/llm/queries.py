@@ -7,6 +7,9 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from .decontaminate import contaminated, decontaminate
 from .mixing import mix_sources, word_sizes
 from .ngram_join import link_documents
+from .labelled import fold, label_of
+from .pairwise_quality import FOLDS, HELD_OUT, score_quality, train
+from .quality_rules import quality_rules
 from .substring_dedup import drop_repeats
 
 
@@ -39,8 +42,19 @@ def op5_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return link_documents(_table(spark, sf_dir, "documents"))
 
 
+def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    trusted = label_of(_table(spark, sf_dir, "labels"), "quality")
+    return quality_rules(_table(spark, sf_dir, "documents"), trusted)
+
+
+def op8_pairwise_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    ranker = train(docs, label_of(_table(spark, sf_dir, "labels"), "quality"))
+    return score_quality(docs, ranker).select("doc_id", (fold("doc_id", FOLDS) == HELD_OUT).alias("held_out"), "score", "predicted")
+
+
 def queries() -> dict:
-    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup, op5_ngram_jaccard_join]
+    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup, op5_ngram_jaccard_join, op7_quality_rules, op8_pairwise_quality]
     return {f.__name__: f for f in named}
 
 
