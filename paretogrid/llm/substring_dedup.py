@@ -36,12 +36,14 @@ from pyspark.sql import DataFrame, functions as F
 
 from ..functions.runtime import cut, ship
 from .base import column_array, map_chunks, ragged
-from .textkernel import SPACED, Words, grams, inside, joined, tokenize
+from .textkernel import SPACED, Words, grams, inside, joined, mix, tokenize
 
 WINDOW = 50
 BLOCK = 25
 #: Words of rolling windows in a hash bucket; sets the number of buckets.
 BUCKET_WINDOWS = 3_000_000
+#: Windows that a task gathers before it packs them.
+FLUSH_WINDOWS = 2_000_000
 BROADCAST_BYTES = 48_000_000
 NO_ID = np.iinfo(np.int64).max
 
@@ -94,40 +96,66 @@ def _shared(h: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.
 PACKET = "bucket bigint, n bigint, hashes binary, docs binary, spots binary, ids array<bigint>"
 
 
+class _Gather:
+    """Collects entries of many slices, so that a packet holds more than one slice's share."""
+
+    def __init__(self, columns: int):
+        self.ids: list = []
+        self.columns: list[list[np.ndarray]] = [[] for _ in range(columns)]
+        self.size = self.texts = 0
+
+    def add(self, ids: np.ndarray, text: np.ndarray, *columns: np.ndarray) -> None:
+        self.ids.append(ids)
+        for have, new in zip(self.columns, (text + self.texts, *columns), strict=True):
+            have.append(new)
+        self.texts += len(ids)
+        self.size += len(text)
+
+    def take(self) -> tuple[np.ndarray, list[np.ndarray]]:
+        out = np.concatenate(self.ids), [np.concatenate(c) for c in self.columns]
+        self.__init__(len(self.columns))
+        return out
+
+
 class _AnchorProbe:
     """Packets of aligned blocks and rolling windows; ``spot`` is position * 2 + aligned."""
 
-    def __init__(self, buckets: int, block: int):
-        self.buckets, self.block = buckets, block
+    def __init__(self, buckets: int, block: int, flush: int):
+        self.buckets, self.block, self.flush, self.have = buckets, block, flush, _Gather(3)
 
     def __call__(self, kept, data, at) -> Iterator[list]:
-        ids = _ids(kept[0])
         w = tokenize(data, at, SPACED)
         g = grams(w.hashes(), self.block)
         p = np.flatnonzero(inside(w.first, self.block))
-        h = g[p] & ~_U(0xFFFF)  # 48 bits travel; confirmation uses 96 others
-        order = np.argsort(h, kind="stable")
-        h, p = h[order], p[order]
         text = w.text_of()[p]
-        spot = p - w.first[text]
+        # 48 bits travel; the confirmation uses 96 others.
+        self.have.add(_ids(kept[0]), text, g[p] & ~_U(0xFFFF), (p - w.first[text]).astype(np.int32))
+        if self.have.size >= self.flush:
+            yield from self.finish()
+
+    def finish(self) -> Iterator[list]:
+        if not self.have.size:
+            return
+        ids, (text, h, spot) = self.have.take()
+        order = np.argsort(h, kind="stable")
+        h, text, spot = h[order], text[order], spot[order]
         aligned = spot % self.block == 0
         first, run, two = _shared(h, ids[text])
-        # Settled here: a hash in two documents of this slice, one of them aligned, marks all its entries.
-        if len(h):
-            two &= np.logical_or.reduceat(aligned, first)
+        # Settled here: a hash in two documents at hand, one of them aligned, marks all its entries.
+        two &= np.logical_or.reduceat(aligned, first)
         settled = two[run]
         if settled.any():
-            yield [[-1], [int(settled.sum())], [b""], [_pack(text[settled], np.uint32)], [_pack(spot[settled], np.uint32)], [ids.tolist()]]
-        # Every unsettled entry goes on; of a settled hash one, an aligned one.
-        if settled.any():
+            for row in _span_packets(ids[text[settled]], spot[settled].astype(np.int64), spot[settled].astype(np.int64) + self.block, self.buckets):
+                yield [[-1 - row[0]], [row[1]], [row[2]], [row[3]], [row[4]], [[]]]
+            # Every unsettled entry goes on; of a settled hash one, an aligned one.
             rank = np.lexsort((~aligned, h))
             h, text, spot, aligned, settled = (x[rank] for x in (h, text, spot, aligned, settled))
-        lead = np.append(True, (h[1:] != h[:-1]) | ~settled[1:]) if len(h) else np.empty(0, dtype=bool)
+        lead = np.append(True, (h[1:] != h[:-1]) | ~settled[1:])
         h, text, spot, aligned = h[lead], text[lead], spot[lead], aligned[lead]
         numbers, cuts = _bucket_cuts(h, self.buckets)
         for b, i, j in zip(numbers.tolist(), cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
             used, local = np.unique(text[i:j], return_inverse=True)
-            yield [[b], [j - i], [_pack(_deltas(h[i:j]), _U)], [_pack(local, np.uint32)], [_pack(spot[i:j] * 2 + aligned[i:j], np.uint32)], [ids[used].tolist()]]
+            yield [[b], [j - i], [_pack(_deltas(h[i:j]), _U)], [_pack(local, np.uint32)], [_pack(spot[i:j] * 2 + aligned[i:j], np.uint32)], [ids[used]]]
 
 
 def _bucket_rows(batches: Iterator[pa.RecordBatch], extra: int = 0):
@@ -168,57 +196,68 @@ def _spans_by_doc(doc: np.ndarray, start: np.ndarray, end: np.ndarray):
 SPANS = "doc_id bigint, starts array<bigint>, ends array<bigint>"
 
 
-def _anchors_of_bucket(block: int):
-    from pyspark.sql.pandas.types import to_arrow_schema
+SPAN_PACKET = "shard bigint, n bigint, docs binary, starts binary, ends binary"
+
+
+def _span_packets(doc: np.ndarray, start: np.ndarray, end: np.ndarray, shards: int) -> Iterator[list]:
+    """Spans sorted by document, a packed row for each shard of documents."""
+    if not len(doc):
+        return
+    shard = (mix(doc.view(_U), 3) % _U(shards)).astype(np.int64)
+    order = np.lexsort((start, doc, shard))
+    shard, doc, start, end = shard[order], doc[order], start[order], end[order]
+    first = _runs(shard)
+    for i, j in zip(first.tolist(), np.append(first[1:], len(shard)).tolist(), strict=True):
+        yield [int(shard[i]), j - i, _pack(_deltas(doc[i:j].view(_U)), _U), _pack(start[i:j], np.uint32), _pack(end[i:j], np.uint32)]
+
 
-    from .base import schema_of
+_SPAN_PACKET_KINDS = pa.schema([("shard", pa.int64()), ("n", pa.int64()), ("docs", pa.binary()), ("starts", pa.binary()), ("ends", pa.binary())])
+_SPANS_KINDS = pa.schema([("doc_id", pa.int64()), ("starts", pa.list_(pa.int64())), ("ends", pa.list_(pa.int64()))])
 
-    kinds = to_arrow_schema(schema_of(SPANS))
 
+def _row_batch(row: list) -> pa.RecordBatch:
+    kinds = _SPAN_PACKET_KINDS
+    return pa.RecordBatch.from_arrays([column_array([v], f.type) for v, f in zip(row, kinds, strict=True)], names=kinds.names)
+
+
+def _anchors_of_bucket(block: int, shards: int):
     def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if key[0].as_py() < 0:  # settled in their slices
+        if key[0].as_py() < 0:  # settled before: pass on
             for batch in batches:
                 for r in batch.to_pylist():
-                    ids = np.array([NO_ID if x is None else x for x in r["ids"]], dtype=np.int64)
-                    p = _unpack(r["spots"], r["n"], np.uint32).astype(np.int64)
-                    made = _spans_by_doc(ids[_unpack(r["docs"], r["n"], np.uint32)], p, p + block)
-                    yield pa.RecordBatch.from_arrays([column_array(v, f.type) for v, f in zip(made, kinds, strict=True)], names=kinds.names)
+                    yield _row_batch([-1 - r["bucket"], r["n"], r["hashes"], r["docs"], r["spots"]])
             return
         h, doc, spot = _bucket_rows(batches)
         order = np.argsort(h, kind="stable")
         h, doc, spot = h[order], doc[order], spot[order]
         first, number, two = _shared(h, doc)
-        if len(h):
-            two &= np.logical_or.reduceat((spot & 1) == 1, first)
-        live = two[number] if len(h) else np.empty(0, dtype=bool)
-        made = _spans_by_doc(doc[live], spot[live] >> 1, (spot[live] >> 1) + block)
-        if made:
-            yield pa.RecordBatch.from_arrays([column_array(v, f.type) for v, f in zip(made, kinds, strict=True)], names=kinds.names)
+        if not len(h):
+            return
+        two &= np.logical_or.reduceat((spot & 1) == 1, first)
+        live = two[number]
+        for row in _span_packets(doc[live], spot[live] >> 1, (spot[live] >> 1) + block, shards):
+            yield _row_batch(row)
 
     return run
 
 
-def _merge_spans(parts: DataFrame) -> DataFrame:
+def _merge_spans(packets: DataFrame) -> DataFrame:
     """One row for each doc_id, spans united."""
-    from pyspark.sql.pandas.types import to_arrow_schema
 
-    from .base import schema_of
-
-    kinds = to_arrow_schema(schema_of(SPANS))
-
-    def unite(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def unite(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kinds = _SPANS_KINDS
+        found = []
         for batch in batches:
-            doc = batch.column(0).to_numpy(zero_copy_only=False)
-            starts, ends = batch.column(1), batch.column(2)
-            flat = [[y for y in x if y is not None] for x in starts.to_pylist()], [[y for y in x if y is not None] for x in ends.to_pylist()]
-            n = np.array([sum(map(len, x)) for x in flat[0]], dtype=np.int64)
-            s = np.array([z for x in flat[0] for y in x for z in y], dtype=np.int64)
-            e = np.array([z for x in flat[1] for y in x for z in y], dtype=np.int64)
-            made = _spans_by_doc(np.repeat(doc, n), s, e)
-            if made:
-                yield pa.RecordBatch.from_arrays([column_array(v, f.type) for v, f in zip(made, kinds, strict=True)], names=kinds.names)
+            for r in batch.to_pylist():
+                n = r["n"]
+                found.append((np.cumsum(_unpack(r["docs"], n, _U)).view(np.int64), _unpack(r["starts"], n, np.uint32).astype(np.int64), _unpack(r["ends"], n, np.uint32).astype(np.int64)))
+        made = _spans_by_doc(*(np.concatenate(x) for x in zip(*found, strict=True)))
+        if made:
+            table = pa.RecordBatch.from_arrays([column_array(v, f.type) for v, f in zip(made, kinds, strict=True)], names=kinds.names)
+            for i in range(0, table.num_rows, 10_000):
+                yield table.slice(i, 10_000)
 
-    return parts.groupBy("doc_id").agg(F.collect_list("starts").alias("starts"), F.collect_list("ends").alias("ends")).mapInArrow(unite, SPANS)
+    return packets.groupBy("shard").applyInArrow(unite, SPANS)
 
 
 class _SpanTable:
@@ -278,58 +317,55 @@ WINDOW_PACKET = PACKET + ", x0 binary"
 class _WindowProbe:
     """Packets of the WINDOW-word windows that contain an anchor."""
 
-    def __init__(self, spans_of, buckets: int, window: int, block: int):
-        self.spans_of, self.buckets, self.window, self.block = spans_of, buckets, window, block
+    def __init__(self, spans_of, buckets: int, window: int, block: int, flush: int):
+        self.spans_of, self.buckets, self.window, self.block, self.flush, self.have = spans_of, buckets, window, block, flush, _Gather(4)
 
     def __call__(self, kept, data, at) -> Iterator[list]:
-        ids = _ids(kept[0])
         row, start, end = self.spans_of(kept)
         if not len(row):
             return
         w = tokenize(data, at, SPACED)
-        # A span unites anchors: windows that start within reach of it contain one of its blocks, or harmlessly none.
-        s = np.maximum(w.first[row] + start - (self.window - self.block), w.first[row])
-        e = w.first[row] + end - self.block + 1
         ok = inside(w.first, self.window)
         if not len(ok):
             return
+        # A span unites anchors: windows that start within reach of it contain one of its blocks, or harmlessly none.
+        s = np.maximum(w.first[row] + start - (self.window - self.block), w.first[row])
+        e = w.first[row] + end - self.block + 1
         p = np.flatnonzero(_marks(len(w.start), s, e)[: len(ok)] & ok)
-        words = w.hashes()
-        h, check = grams(words, self.window)[p], (grams(words, self.window, 9)[p] >> _U(32)).astype(np.uint32)
+        words, text = w.hashes(), w.text_of()[p]
+        self.have.add(_ids(kept[0]), text, grams(words, self.window)[p], (p - w.first[text]).astype(np.int32), (grams(words, self.window, 9)[p] >> _U(32)).astype(np.uint32))
+        if self.have.size >= self.flush:
+            yield from self.finish()
+
+    def finish(self) -> Iterator[list]:
+        if not self.have.size:
+            return
+        ids, (text, h, spot, check) = self.have.take()
         order = np.argsort(h, kind="stable")
-        h, check, p = h[order], check[order], p[order]
-        text = w.text_of()[p]
+        text, h, spot, check = text[order], h[order], spot[order], check[order]
         numbers, cuts = _bucket_cuts(h, self.buckets)
         for b, i, j in zip(numbers.tolist(), cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
             used, local = np.unique(text[i:j], return_inverse=True)
-            spot = p[i:j] - w.first[text[i:j]]
-            yield [[b], [j - i], [_pack(_deltas(h[i:j]), _U)], [_pack(local, np.uint32)], [_pack(spot, np.uint32)], [ids[used].tolist()], [_pack(check[i:j], np.uint32)]]
-
-
-def _repeats_of_bucket(window: int):
-    from pyspark.sql.pandas.types import to_arrow_schema
+            yield [[b], [j - i], [_pack(_deltas(h[i:j]), _U)], [_pack(local, np.uint32)], [_pack(spot[i:j], np.uint32)], [ids[used]], [_pack(check[i:j], np.uint32)]]
 
-    from .base import schema_of
-
-    kinds = to_arrow_schema(schema_of(SPANS))
 
+def _repeats_of_bucket(window: int, shards: int):
     def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         h, doc, spot, check = _bucket_rows(batches, 1)
+        if not len(h):
+            return
         order = np.lexsort((check, h))
         h, doc, spot, check = h[order], doc[order], spot[order], check[order]
-        first = np.flatnonzero(np.append(True, (h[1:] != h[:-1]) | (check[1:] != check[:-1]))) if len(h) else np.empty(0, dtype=np.int64)
-        if not len(first):
-            return
+        first = np.flatnonzero(np.append(True, (h[1:] != h[:-1]) | (check[1:] != check[:-1])))
         least = np.repeat(np.minimum.reduceat(doc, first), np.diff(np.append(first, len(h))))
         late = doc > least
-        made = _spans_by_doc(doc[late], spot[late], spot[late] + window)
-        if made:
-            yield pa.RecordBatch.from_arrays([column_array(v, f.type) for v, f in zip(made, kinds, strict=True)], names=kinds.names)
+        for row in _span_packets(doc[late], spot[late], spot[late] + window, shards):
+            yield _row_batch(row)
 
     return run
 
 
-def repeated_spans(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", window: int = WINDOW, block: int = BLOCK, bucket_windows: int = BUCKET_WINDOWS, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
+def repeated_spans(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", window: int = WINDOW, block: int = BLOCK, bucket_windows: int = BUCKET_WINDOWS, flush: int = FLUSH_WINDOWS, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
     """Maximal exact repeats of an earlier document: doc_id, starts, ends (words, end exclusive)."""
     if 2 * block - 1 > window:
         raise ValueError("a window must contain a whole aligned block: 2 * block - 1 <= window")
@@ -338,13 +374,11 @@ def repeated_spans(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text
     source = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).alias("text"))
     bytes_ = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(8, -(-bytes_ // (6 * bucket_windows)))
-    packets = map_chunks(source, "text", ["doc_id"], PACKET, lambda: _AnchorProbe(buckets, block))
-    # Settled packets need no meeting; they are dealt over all buckets' tasks under negative keys.
-    keyed = packets.withColumn("bucket", F.when(F.col("bucket") < 0, -1 - F.pmod(F.xxhash64("spots"), F.lit(buckets))).otherwise(F.col("bucket")))
-    anchors = cut(_merge_spans(keyed.groupBy("bucket").applyInArrow(_anchors_of_bucket(block), SPANS)))
+    packets = map_chunks(source, "text", ["doc_id"], PACKET, lambda: _AnchorProbe(buckets, block, flush))
+    anchors = cut(_merge_spans(packets.groupBy("bucket").applyInArrow(_anchors_of_bucket(block, buckets), SPAN_PACKET)))
     around, keep, spans_of = _with_spans(docs, doc_id, text, anchors, broadcast_bytes)
-    windows = map_chunks(around, "text", keep, WINDOW_PACKET, lambda: _WindowProbe(spans_of, buckets, window, block))
-    return _merge_spans(windows.groupBy("bucket").applyInArrow(_repeats_of_bucket(window), SPANS))
+    windows = map_chunks(around, "text", keep, WINDOW_PACKET, lambda: _WindowProbe(spans_of, buckets, window, block, flush))
+    return _merge_spans(windows.groupBy("bucket").applyInArrow(_repeats_of_bucket(window, buckets), SPAN_PACKET))
 
 
 def _cleaner(spans_of, with_text: bool):
