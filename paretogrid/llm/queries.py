@@ -7,6 +7,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from .decontaminate import contaminated, decontaminate
 from .mixing import mix_sources, word_sizes
 from .ngram_join import link_documents
+from .katz import score_documents
 from .labelled import fold, label_of
 from .pairwise_quality import FOLDS, HELD_OUT, score_quality, train
 from .quality_rules import quality_rules
@@ -53,8 +54,12 @@ def op8_pairwise_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score_quality(docs, ranker).select("doc_id", (fold("doc_id", FOLDS) == HELD_OUT).alias("held_out"), "score", "predicted")
 
 
+def op10_katz_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return score_documents(_table(spark, sf_dir, "documents"), fold("doc_id", 7) == 2)
+
+
 def queries() -> dict:
-    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup, op5_ngram_jaccard_join, op7_quality_rules, op8_pairwise_quality]
+    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup, op5_ngram_jaccard_join, op7_quality_rules, op8_pairwise_quality, op10_katz_lm]
     return {f.__name__: f for f in named}
 
 
