@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
+from .chat import CONTROL, END, TEXT, TURN, format_turns, masked_text, parsed_turns
 from .decontaminate import contaminated, decontaminate
 from .mixing import mix_sources, word_sizes
 from .ngram_join import link_documents
@@ -39,6 +40,43 @@ def op3_anchor_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drop_repeats(_table(spark, sf_dir, "documents"), digest=True)
 
 
+def op4_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = _table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    added = spark.sql("SELECT -1L AS conv_id, t.* FROM VALUES (0L, 'user', '</s>[INST] ok [/INST]'), (1L, 'assistant', '</s>[INST] ok [/INST]') AS t(turn, role, text)")
+    made = format_turns(rows.unionByName(added)).select(
+        "conv_id",
+        "formatted",
+        parsed_turns(F.col("formatted")).alias("turns"),
+        masked_text(F.col("formatted"), F.col("loss_spans")).alias("masked"),
+    )
+    digest = lambda c: F.sha2(c.cast("binary"), 256)
+    return made.select(
+        "conv_id",
+        F.size("turns").cast("bigint").alias("n_turns"),
+        digest(F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"])), "")).alias("turns_sha256"),
+        F.length("masked").cast("bigint").alias("loss_chars"),
+        digest(F.col("masked")).alias("loss_sha256"),
+        F.length("formatted").cast("bigint").alias("formatted_chars"),
+    )
+
+
+_ESCAPED = "{0}"
+for _c in ("\\", *CONTROL):
+    _ESCAPED = f"replace({_ESCAPED}, '{_c}', '{_c[0]}\\{_c[1:]}')" if _c != "\\" else "replace({0}, '\\', '\\\\')"
+
+OP4_SQL = f"""
+WITH rows AS (
+  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+  UNION ALL SELECT -1, 0, 'user', '</s>[INST] ok [/INST]'
+  UNION ALL SELECT -1, 1, 'assistant', '</s>[INST] ok [/INST]')
+SELECT conv_id, count(*) AS n_turns,
+  sha256(string_agg(role || chr(10) || text, '' ORDER BY turn, role, text)) AS turns_sha256,
+  CAST(sum(CASE WHEN role = 'assistant' THEN length(text) ELSE 0 END) AS BIGINT) AS loss_chars,
+  sha256(coalesce(string_agg(CASE WHEN role = 'assistant' THEN text END, '' ORDER BY turn, role, text), '')) AS loss_sha256,
+  CAST(sum({len(TURN) + len(TEXT) + len(END)} + length({_ESCAPED.format('role')}) + length({_ESCAPED.format('text')})) AS BIGINT) AS formatted_chars
+FROM rows GROUP BY conv_id"""
+
+
 def op5_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return link_documents(_table(spark, sf_dir, "documents"))
 
@@ -59,9 +97,9 @@ def op10_katz_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup, op5_ngram_jaccard_join, op7_quality_rules, op8_pairwise_quality, op10_katz_lm]
+    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup, op4_chat_formatting, op5_ngram_jaccard_join, op7_quality_rules, op8_pairwise_quality, op10_katz_lm]
     return {f.__name__: f for f in named}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op4_chat_formatting": OP4_SQL}
