@@ -97,6 +97,10 @@ def layout_fingerprint(record: Column) -> Column:
     return F.sha2(F.array_join(F.array_sort(F.array_distinct(paths)), "\n").cast("binary"), 256)
 
 
+def _canonical(names: Column, m: Mapping):
+    return lambda t: F.struct(F.coalesce(F.element_at(names, F.lower(t[m.role])), t[m.role], F.lit("")).alias("role"), F.coalesce(t[m.text], F.lit("")).alias("text"))
+
+
 def canonical_turns(record: Column, print_: Column, mappings: Sequence[Mapping] = MAPPINGS) -> Column:
     """array<struct<role, text>> of a JSON record whose layout has the given fingerprint."""
     names = F.create_map(*[F.lit(x) for kv in ROLES.items() for x in kv])
@@ -105,7 +109,7 @@ def canonical_turns(record: Column, print_: Column, mappings: Sequence[Mapping]
     for m in mappings:
         if m.turns:
             raw = F.from_json(F.get_json_object(record, f"$.{m.turns}"), f"array<struct<`{m.role}`:string,`{m.text}`:string>>")
-            turns = F.transform(raw, lambda t, m=m: F.struct(F.coalesce(F.element_at(names, F.lower(t[m.role])), t[m.role], F.lit("")).alias("role"), F.coalesce(t[m.text], F.lit("")).alias("text")))
+            turns = F.transform(raw, _canonical(names, m))
         else:
             made = F.array(*[F.struct(F.lit(role).alias("role"), F.get_json_object(record, f"$.{path}").alias("text")) for path, role in m.fields])
             turns = F.filter(made, lambda t: F.length(t["text"]) > 0)

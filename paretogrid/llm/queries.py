@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from .chat import CONTROL, END, TEXT, TURN, format_turns, masked_text, parsed_turns
 from .decontaminate import contaminated, decontaminate
+from .licenses import scan_licenses
 from .mixing import mix_sources, word_sizes
 from .ngram_join import link_documents
 from .katz import score_documents
@@ -81,6 +82,11 @@ def op5_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return link_documents(_table(spark, sf_dir, "documents"))
 
 
+def op6_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = scan_licenses(_table(spark, sf_dir, "documents"))
+    return found.select("doc_id", F.size("licenses").cast("bigint").alias("n_licenses"), F.array_join("licenses", ",").alias("licenses"), F.array_join(F.transform("containments", lambda x: F.format_number(x, 4)), ",").alias("containments"))
+
+
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     trusted = label_of(_table(spark, sf_dir, "labels"), "quality")
     return quality_rules(_table(spark, sf_dir, "documents"), trusted)
@@ -97,7 +103,7 @@ def op10_katz_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup, op4_chat_formatting, op5_ngram_jaccard_join, op7_quality_rules, op8_pairwise_quality, op10_katz_lm]
+    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup, op4_chat_formatting, op5_ngram_jaccard_join, op6_license_scan, op7_quality_rules, op8_pairwise_quality, op10_katz_lm]
     return {f.__name__: f for f in named}
 
 
