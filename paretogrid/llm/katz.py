@@ -38,9 +38,9 @@ from .substring_dedup import _bucket_cuts, _deltas, _pack, _runs, _unpack
 from .textkernel import SPACED, mix, tokenize
 
 DICTIONARY = 1 << 22
-BUCKET_TOKENS = 3_000_000
+BUCKET_TOKENS = 1_800_000
 HOT = 750_000
-FLUSH_TOKENS = 1_500_000
+FLUSH_TOKENS = 1_200_000
 #: Counts up to this are discounted.
 K = 5
 
@@ -334,7 +334,7 @@ def _sharded(kind: int, uid: np.ndarray, columns: list[np.ndarray], shards: int)
     first = _runs(shard[order])
     for i, j in zip(first.tolist(), np.append(first[1:], len(order)).tolist(), strict=True) if len(order) else ():
         own = order[i:j]
-        yield _part(kind, int(shard[own[0]]), payload=_zip(uid[own], *[x[own] for x in columns]))
+        yield _part(kind, int(shard[own[0]]), payload=_zip((_pack(_deltas(uid[own].view(_U)), _U), len(own)), *[x[own] for x in columns]))
 
 
 def _score_bucket(model, shards: int):
@@ -346,31 +346,48 @@ def _score_bucket(model, shards: int):
                     uid, *rest = _unzip(r["contexts"])
                     yield from _sharded(DOCUMENT, uid, rest, shards)
             return
-        parts = []
+        # Per token: context, word, number of the document; per document: id and training flag.
+        parts, docs, rare, seen_docs = [], [], [], 0
         for batch in batches:
             for r in batch.to_pylist():
                 n = r["n"]
                 (packed, size, width) = _unzip(r["words"])[0]
-                w = _unpack(packed, size, np.uint32 if width == 4 else _U).astype(_U)
+                w = _unpack(packed, size, np.uint32 if width == 4 else _U)
                 (ids,), (bits,) = _unzip(r["ids"]), _unzip(r["train"])
-                doc = _unpack(r["docs"], n, np.uint32)
-                c = _unzip(r["counts"])[0] if r["counts"] else np.append(m.counts, 0)[w.astype(np.int64)]
-                parts.append((np.cumsum(_unpack(r["contexts"], n, _U)), w, ids[doc], np.unpackbits(bits, count=len(ids)).astype(bool)[doc], c))
-        v, w, uid, train, c = (np.concatenate(x) for x in zip(*parts, strict=True))
+                parts.append((np.cumsum(_unpack(r["contexts"], n, _U)), w, _unpack(r["docs"], n, np.uint32) + np.uint32(seen_docs)))
+                docs.append((ids, np.unpackbits(bits, count=len(ids)).astype(bool)))
+                seen_docs += len(ids)
+                if r["counts"]:
+                    rare.append((w, _unzip(r["counts"])[0]))
+        v, w, local = (np.concatenate(x) for x in zip(*parts, strict=True))
         del parts
+        ids, train = (np.concatenate(x) for x in zip(*docs, strict=True))
+        ids, number = np.unique(ids, return_inverse=True)
         order = np.lexsort((w, v))
-        v, w, uid, train, c = v[order], w[order], uid[order], train[order], c[order]
+        v, w, local = v[order], w[order], local[order]
+        del order
+        doc = number.astype(np.uint32)[local]
         pair_at = np.flatnonzero(np.append(True, (v[1:] != v[:-1]) | (w[1:] != w[:-1])))
-        pair_n = np.add.reduceat(train.astype(np.int64), pair_at)
-        pair = np.repeat(np.arange(len(pair_at)), np.diff(np.append(pair_at, len(v))))
-        context_at = _runs(v[pair_at])  # in pairs
+        pair_n = np.add.reduceat(train[local].astype(np.int64), pair_at)
+        pair = np.repeat(np.arange(len(pair_at), dtype=np.uint32), np.diff(np.append(pair_at, len(v))))
+        pair_w, v = w[pair_at].astype(_U), v[pair_at]
+        del w, local
+        inside_ = pair_w < _U(len(m.counts))
+        c = np.zeros(len(pair_w), dtype=np.int64)
+        c[inside_] = m.counts[pair_w[inside_].astype(np.int64)]
+        if rare:
+            rare_w, rare_c = (np.concatenate(x) for x in zip(*rare, strict=True))
+            rare_w, at = np.unique(rare_w, return_index=True)
+            wide = np.flatnonzero(pair_w >> _U(63))
+            c[wide] = rare_c[at[np.searchsorted(rare_w, pair_w[wide])]]
+        context_at = _runs(v)  # in pairs
         own = np.repeat(np.arange(len(context_at)), np.diff(np.append(context_at, len(pair_at))))  # context of a pair
         total = np.add.reduceat(pair_n, context_at)
-        names = v[pair_at][context_at]
+        names = v[context_at]
         hot = np.isin(names, np.array(list(m.hot), dtype=_U)) if m.hot else np.zeros(len(names), dtype=bool)
         few = [np.bincount(own[pair_n == r], minlength=len(names)) for r in range(1, K + 1)]
         many = np.bincount(own[pair_n > K], weights=pair_n[pair_n > K], minlength=len(names))
-        p = m.probability(c[pair_at])
+        p = m.probability(c)
         covered = np.bincount(own[pair_n > 0], weights=p[pair_n > 0], minlength=len(names))
         size = total.copy()
         for i in np.flatnonzero(hot).tolist():  # the whole context's count, known from the words
@@ -380,18 +397,17 @@ def _score_bucket(model, shards: int):
         yield _part(COUNTS, sums=[0, *(np.count_nonzero(pair_n == r) for r in range(1, K + 2))])
         bare = (sum(few) == 0) & (size > 0) & ~hot
         shown = size + bare
-        ids, doc = np.unique(uid, return_inverse=True)
         n = pair_n[pair]
         seen = n > 0
-        value = np.log10(np.maximum(n[seen], 1) / shown[own[pair[seen]]])
-        score = np.bincount(doc[seen], weights=value, minlength=len(ids))
+        value = np.log10(np.maximum(pair_n, 1) / shown[own])
+        score = np.bincount(doc[seen], weights=value[pair[seen]], minlength=len(ids))
         low = np.stack([np.bincount(doc[n == r], minlength=len(ids)) for r in range(1, K + 1)], axis=1).astype(np.uint32)
         yield from _sharded(SEEN, ids, [score, low], shards)
         if not seen.all():
-            ask = own[pair[~seen]]
-            used, back = np.unique(ask, return_inverse=True)
+            ask = pair[~seen]
+            used, back = np.unique(own[ask], return_inverse=True)
             stats = np.stack([size[used], bare[used], *(f[used] for f in few), many[used], covered[used], hot[used]], axis=1).astype(np.float64)
-            yield _part(UNSEEN, payload=_zip(names[used], stats, back.astype(np.uint32), uid[~seen], np.log10(p[pair[~seen]])))
+            yield _part(UNSEEN, payload=_zip(names[used], stats, back.astype(np.uint32), ids[doc[~seen]], np.log10(p[ask])))
 
     return run
 
@@ -427,7 +443,8 @@ def _total(d: np.ndarray):
         uids, rows = [], []
         for batch in batches:
             for r in batch.to_pylist():
-                uid, *x = _unzip(r["payload"])
+                (packed, size), *x = _unzip(r["payload"])
+                uid = np.cumsum(_unpack(packed, size, _U)).view(np.int64)
                 z = np.zeros((len(uid), 4))
                 if r["kind"] == DOCUMENT:
                     z[:, 0], z[:, 1], z[:, 2] = x
