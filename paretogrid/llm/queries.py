@@ -12,6 +12,7 @@ from .ngram_join import link_documents
 from .katz import score_documents
 from .labelled import fold, label_of
 from .pairwise_quality import FOLDS, HELD_OUT, score_quality, train
+from .pii import BASE_KINDS, find_private
 from .quality_rules import quality_rules
 from .substring_dedup import drop_repeats
 
@@ -98,12 +99,19 @@ def op8_pairwise_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score_quality(docs, ranker).select("doc_id", (fold("doc_id", FOLDS) == HELD_OUT).alias("held_out"), "score", "predicted")
 
 
+def op9_pii_semicrf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = find_private(_table(spark, sf_dir, "documents"))
+    count = lambda k: F.size(F.filter("base_spans", lambda x: x["kind"] == k)).cast("bigint").alias(f"n_{k}")
+    listed = lambda c: F.array_join(F.transform(c, lambda x: F.concat_ws(":", x["kind"], x["start"].cast("string"), x["end"].cast("string"))), ",")
+    return found.select("doc_id", *[count(k) for k in BASE_KINDS], F.sha2(listed("base_spans").cast("binary"), 256).alias("base_sha256"), listed("spans").alias("spans"))
+
+
 def op10_katz_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score_documents(_table(spark, sf_dir, "documents"), fold("doc_id", 7) == 2)
 
 
 def queries() -> dict:
-    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup, op4_chat_formatting, op5_ngram_jaccard_join, op6_license_scan, op7_quality_rules, op8_pairwise_quality, op10_katz_lm]
+    named = [op1_winnowing_decontamination, op2_entropy_mixing, op3_anchor_substring_dedup, op4_chat_formatting, op5_ngram_jaccard_join, op6_license_scan, op7_quality_rules, op8_pairwise_quality, op9_pii_semicrf, op10_katz_lm]
     return {f.__name__: f for f in named}
 
 
