@@ -13,9 +13,10 @@ document signs for each octave that a partner may have.
 Equal sets are one node.  Nodes that share a signature are candidates; a parity bitmap
 bounds the symmetric difference from below, which drops most of them without loss, and
 the full sets decide the rest.  Links are sought in three passes, each leaving out
-pairs that are already in one component: every node with its most frequent hub, then
-with its other hubs, then all remaining pairs of nodes that share a signature.  The last
-pass is exhaustive, so the components are exact.  A set is named by a 64-bit hash.
+pairs that are already in one component: every node with its most frequent hub; then, of
+all other nodes that share a signature, with the closest by bitmap; then with the rest.
+The last pass is exhaustive, so the components are exact.  A set is named by a 64-bit
+hash.
 
 Groups stay small: within a slice of text the nodes of one signature meet there and
 only the least goes on, so a signature sends one entry for each slice.
@@ -27,6 +28,7 @@ null doc_id is never the least; equal rows are linked; an empty table gives none
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -34,22 +36,35 @@ from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 
 from ..functions.runtime import cut, cut_table, ship
-from .base import column_array, map_chunks, map_texts, schema_of
+from .base import column_array, map_chunks, schema_of
 from .components import components
 from .substring_dedup import _bucket_cuts, _deltas, _pack, _runs, _unpack
 from .textkernel import SPACED, grams, inside, mix, tokenize
 
 SHINGLE = 4
-NUMERATOR, DENOMINATOR = 85, 100
 SKETCH_BITS = 22
 SKETCH_BLOCKS = 64
 BUCKET_ENTRIES = 1_000_000
+#: Signatures that a task gathers before it packs them.
+FLUSH_ENTRIES = 1_000_000
 BITMAP = 1024
 FILTER_BITS = 26
 
 _U = np.uint64
 
 
+def sort_within(values: np.ndarray, at: np.ndarray) -> None:
+    """Sort each stretch between boundaries in place."""
+    for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
+        values[a:b].sort()
+
+
+def chosen_texts(data: np.ndarray, at: np.ndarray, mask: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Bytes and boundaries of some of the texts."""
+    parts = [data[at[k] : at[k + 1]] for k in np.flatnonzero(mask).tolist()]
+    return (np.concatenate(parts) if parts else np.empty(0, dtype=np.uint8)), np.concatenate([[0], np.cumsum([len(p) for p in parts], dtype=np.int64)])
+
+
 class _Sets:
     """Distinct shingles of each text of a slice, sorted by hash."""
 
@@ -64,8 +79,10 @@ class _Sets:
             if len(few):
                 text = np.concatenate([text, few])
                 g = np.concatenate([g, grams(h, n, n)[w.first[few]]])
-        order = np.lexsort((g, text))
-        text, g = text[order], g[order]
+        if len(g) and np.any(text[1:] < text[:-1]):
+            order = np.argsort(text, kind="stable")
+            text, g = text[order], g[order]
+        sort_within(g, np.searchsorted(text, np.arange(w.texts + 1)))
         fresh = np.append(True, (text[1:] != text[:-1]) | (g[1:] != g[:-1])) if len(g) else np.empty(0, dtype=bool)
         self.text, self.g, self.texts = text[fresh], g[fresh], w.texts
         self.n = np.bincount(self.text, minlength=w.texts)
@@ -87,73 +104,87 @@ def _binary_rows(rows: np.ndarray) -> pa.Array:
     return pa.FixedSizeBinaryArray.from_buffers(pa.binary(rows.shape[1]), len(rows), [None, pa.py_buffer(np.ascontiguousarray(rows).tobytes())]).cast(pa.binary())
 
 
-def _base_kernel(shingle: int):
-    def kernel(data, at):
-        s = _Sets(data, at, shingle)
-        return [s.n, s.key(), _binary_rows(s.bitmaps())]
-
-    return kernel
+BASE = "doc_id bigint, row_key bigint, n bigint, node bigint, bitmap binary, block int, counts binary"
 
 
-class _Count:
-    """Document frequencies of shingles in one task's share, by sketch cell."""
+class _Base:
+    """A row for each text, and at the end the task's share of the sketch in blocks."""
 
     def __init__(self, shingle: int):
-        self.shingle, self.cells = shingle, np.zeros(1 << SKETCH_BITS, dtype=np.int64)
+        self.shingle, self.cells = shingle, np.zeros(1 << SKETCH_BITS, dtype=np.int32)
 
     def __call__(self, kept, data, at):
         s = _Sets(data, at, self.shingle)
-        own = np.bincount((s.g >> _U(64 - SKETCH_BITS)).astype(np.int64))
-        self.cells[: len(own)] += own
-        return ()
+        np.add.at(self.cells, (s.g >> _U(64 - SKETCH_BITS)).astype(np.int64), 1)
+        none = pa.nulls(s.texts)
+        yield [kept[0], kept[1], s.n, s.key(), _binary_rows(s.bitmaps()), none, none]
 
     def finish(self):
+        none = [None]
         for b, part in enumerate(np.split(self.cells, SKETCH_BLOCKS)):
             if part.any():
-                yield [[b], [_pack(part, np.uint64)]]
+                yield [none, none, none, none, none, [b], [_pack(part, np.uint64)]]
 
 
-def _sketch(docs: DataFrame, text: str, shingle: int) -> np.ndarray:
-    """Counts by cell on a scale of four steps an octave; ``1 << SKETCH_BITS`` bytes whatever the input."""
+def _sketch(base: DataFrame) -> np.ndarray:
+    """Document frequencies by cell on a scale of four steps an octave, then the least frequent value.
+
+    ``1 << SKETCH_BITS`` bytes whatever the input.
+    """
     size = (1 << SKETCH_BITS) // SKETCH_BLOCKS
-    kinds = to_arrow_schema(schema_of("block bigint, counts binary"))
+    kinds = pa.schema([("block", pa.int32()), ("counts", pa.binary())])
 
     def add(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(size, dtype=np.uint64)
         for batch in batches:
             for c in batch.column(1):
                 total += _unpack(c.as_py(), size, np.uint64)
-        yield pa.RecordBatch.from_arrays([column_array([key[0].as_py()], kinds.field(0).type), column_array([_pack(total, np.uint64)], kinds.field(1).type)], names=kinds.names)
+        yield pa.RecordBatch.from_pylist([{"block": key[0].as_py(), "counts": _pack(total, np.uint64)}], schema=kinds)
+
+    blocks = base.where("block IS NOT NULL").select("block", "counts").groupBy("block").applyInArrow(add, "block int, counts binary").collect()
+    total = sum(int(_unpack(bytes(r.counts), size, np.uint64).sum()) for r in blocks)
+    scaled = np.zeros((1 << SKETCH_BITS) + 1, dtype=np.uint8)
+    for r in blocks:
+        scaled[r.block * size : (r.block + 1) * size] = np.minimum(np.round(4 * np.log2(_unpack(bytes(r.counts), size, np.uint64) + 1.0)), 254)
+    scaled[-1] = min(int(np.ceil(4 * np.log2(4 * total / (1 << SKETCH_BITS) + 64))), 255)
+    return scaled
+
+
+@dataclass(frozen=True)
+class Threshold:
+    """Sets link when den * |A & B| >= num * |A | B|."""
 
-    parts = map_chunks(docs, text, [], "block bigint, counts binary", lambda: _Count(shingle))
-    cells = np.zeros(1 << SKETCH_BITS, dtype=np.float64)
-    for r in parts.groupBy("block").applyInArrow(add, schema_of("block bigint, counts binary")).collect():
-        cells[r.block * size : (r.block + 1) * size] = _unpack(bytes(r.counts), size, np.uint64)
-    usual = cells.mean()
-    scaled = np.minimum(np.round(4 * np.log2(cells + 1)), 254).astype(np.uint8)
-    frequent = int(np.ceil(4 * np.log2(4 * usual + 64)))
-    return np.append(scaled, np.uint8(min(frequent, 255)))
+    num: int = 85
+    den: int = 100
 
+    def shared(self, n):
+        """Shingles that any partner of a set of n must share with it."""
+        return -(-self.num * n // self.den)
 
-def least_shared(n):
-    """Shingles that any partner of a set of n must share with it."""
-    return -(-NUMERATOR * n // DENOMINATOR)
+    @property
+    def least(self) -> int:
+        """Shingles of the smallest set that can link to another that differs."""
+        return -(-self.num // (self.den - self.num))
+
+    def may_link(self, apart, total):
+        """Can two sets of ``total`` shingles together, ``apart`` or more of them in one only, link?"""
+        return apart * (self.den + self.num) <= (self.den - self.num) * total
 
 
 def octave(n: int) -> int:
     return max(n.bit_length() - 3, 0)
 
 
-def combination_signatures(rare: np.ndarray, frequent: np.ndarray, n: int) -> np.ndarray:
+def combination_signatures(rare: np.ndarray, frequent: np.ndarray, n: int, t: Threshold = Threshold()) -> np.ndarray:
     """Signatures of a set of n shingles, given its rare and frequent ones in the common order.
 
     Used when the rare ones alone do not fill the prefix.
     """
-    need = n - least_shared(n) + 1
+    need = n - t.shared(n) + 1
     out = [mix(rare, 21)]
     need -= len(rare)
     part_hash = mix(frequent, 31)
-    for level in range(octave(least_shared(n)), octave(n) + 1):
+    for level in range(octave(t.shared(n)), octave(n) + 1):
         part = (part_hash & _U((1 << level) - 1)).astype(np.int64)
         # A part of c shingles stands for c - 1 misses: count those that are not the first of their part.
         order = np.argsort(part, kind="stable")
@@ -177,43 +208,63 @@ PACKET = "bucket bigint, n bigint, hashes binary, docs binary, ids array<bigint>
 
 
 class _Sign:
-    def __init__(self, sketch: np.ndarray, buckets: int, shingle: int):
-        self.cells, self.frequent, self.buckets, self.shingle = sketch[:-1], int(sketch[-1]), buckets, shingle
+    """Packets of (signature, node), gathered over slices."""
+
+    def __init__(self, sketch: np.ndarray, buckets: int, shingle: int, t: Threshold):
+        self.cells, self.frequent, self.buckets, self.shingle, self.t = sketch[:-1], int(sketch[-1]), buckets, shingle, t
+        self.sigs: list[np.ndarray] = []
+        self.nodes: list[np.ndarray] = []
 
     def __call__(self, kept, data, at):
         s = _Sets(data, at, self.shingle)
         key = s.key()
         lead = np.zeros(s.texts, dtype=bool)
         lead[np.unique(key, return_index=True)[1]] = True
-        lead &= s.n > 5  # smaller sets link only when equal
+        lead &= s.n >= self.t.least  # smaller sets link only when equal
+        # A shingle's place in the common order: its weight, then 56 bits of its hash.
         weight = self.cells[(s.g >> _U(64 - SKETCH_BITS)).astype(np.int64)]
-        order = np.lexsort((s.g, weight, s.text))
-        g, weight, text = s.g[order], weight[order], s.text[order]
-        need = s.n - least_shared(s.n) + 1
-        rare = np.bincount(text[weight <= self.frequent], minlength=s.texts)
+        g, text = (weight.astype(_U) << _U(56)) | (s.g >> _U(8)), s.text
+        sort_within(g, s.at)
+        weight = g >> _U(56)
+        need = s.n - self.t.shared(s.n) + 1
+        rare = np.bincount(text[weight <= _U(self.frequent)], minlength=s.texts)
         plain = lead & (rare >= need)
         rank = np.arange(len(g)) - s.at[text]
         take = plain[text] & (rank < need[text])
         sigs, owners = [mix(g[take], 21)], [text[take]]
         for k in np.flatnonzero(lead & ~plain).tolist():
             a, r, b = s.at[k], rare[k], s.at[k + 1]
-            made = combination_signatures(g[a : a + r], g[a + r : b], int(s.n[k]))
+            made = combination_signatures(g[a : a + r], g[a + r : b], int(s.n[k]), self.t)
             sigs.append(made)
             owners.append(np.full(len(made), k))
-        sig, owner = np.concatenate(sigs), np.concatenate(owners)
-        order = np.lexsort((key[owner], sig))
-        sig, owner = sig[order], owner[order]
-        node = key[owner]
+        self.sigs += sigs
+        self.nodes.append(key[np.concatenate(owners)])
+        if sum(map(len, self.nodes)) >= FLUSH_ENTRIES:
+            yield from self.finish()
+
+    def finish(self):
+        if not self.nodes:
+            return
+        sig, node = np.concatenate(self.sigs), np.concatenate(self.nodes)
+        self.sigs, self.nodes = [], []
+        order = np.lexsort((node, sig))
+        sig, node = sig[order], node[order]
+        fresh = np.append(True, (sig[1:] != sig[:-1]) | (node[1:] != node[:-1])) if len(sig) else np.empty(0, dtype=bool)
+        sig, node = sig[fresh], node[fresh]
         first = _runs(sig)
         size = np.diff(np.append(first, len(sig)))
         settled = np.repeat(size > 1, size)
+
+        def packet(b, sig, node):
+            used, local = np.unique(node, return_inverse=True)
+            return [[b], [len(sig)], [_pack(_deltas(sig), _U)], [_pack(local, np.uint32)], [used]]
+
         if settled.any():
-            yield [[-1], [int(settled.sum())], [_pack(_deltas(sig[settled]), _U)], [_pack(owner[settled], np.uint32)], [key.tolist()]]
-        sig, owner = sig[first], owner[first]
+            yield packet(-1, sig[settled], node[settled])
+        sig, node = sig[first], node[first]
         numbers, cuts = _bucket_cuts(sig, self.buckets)
         for b, i, j in zip(numbers.tolist(), cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
-            used, local = np.unique(owner[i:j], return_inverse=True)
-            yield [[b], [j - i], [_pack(_deltas(sig[i:j]), _U)], [_pack(local, np.uint32)], [key[used].tolist()]]
+            yield packet(b, sig[i:j], node[i:j])
 
 
 SHARED = "sig bigint, node bigint, hub bigint"
@@ -249,7 +300,7 @@ def _shared_of_bucket():
     return run
 
 
-def _near_in_bitmap(pairs: DataFrame) -> DataFrame:
+def _near_in_bitmap(pairs: DataFrame, t: Threshold) -> DataFrame:
     """Pairs whose sizes and parity bitmaps allow a link: |A ^ B| <= (den - num) / (den + num) * (|A| + |B|)."""
 
     def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -260,7 +311,7 @@ def _near_in_bitmap(pairs: DataFrame) -> DataFrame:
             x = np.frombuffer(b"".join(batch.column(4).to_pylist()), dtype=np.uint64).reshape(len(na), -1)
             y = np.frombuffer(b"".join(batch.column(5).to_pylist()), dtype=np.uint64).reshape(len(na), -1)
             apart = np.bitwise_count(x ^ y).sum(axis=1).astype(np.int64)
-            ok = (DENOMINATOR * np.minimum(na, nb) >= NUMERATOR * np.maximum(na, nb)) & (apart * (DENOMINATOR + NUMERATOR) <= (DENOMINATOR - NUMERATOR) * (na + nb))
+            ok = (t.den * np.minimum(na, nb) >= t.num * np.maximum(na, nb)) & t.may_link(apart, na + nb)
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(ok)), batch.column(1).filter(pa.array(ok))], names=["a", "b"])
 
     return pairs.select("a", "b", "na", "nb", "ba", "bb").mapInArrow(keep, "a bigint, b bigint")
@@ -272,9 +323,9 @@ def _with_bitmaps(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
     return pairs.join(left, "a").join(right, "b")
 
 
-def _filter_words(needed: DataFrame) -> np.ndarray:
+def _filter_words(keys: DataFrame) -> np.ndarray:
     """A one-hash membership filter of ``1 << FILTER_BITS`` bits, whatever the input."""
-    spots = needed.select(F.pmod(F.xxhash64("node"), F.lit(1 << FILTER_BITS)).alias("at"))
+    spots = keys.select(F.pmod("row_key", F.lit(1 << FILTER_BITS)).alias("at"))
     words = spots.selectExpr("shiftright(at, 6) AS w", "shiftleft(1L, cast(at % 64 as int)) AS bit").groupBy("w").agg(F.bit_or("bit").alias("bits"))
     table = words.toArrow()
     out = np.zeros(1 << (FILTER_BITS - 6), dtype=np.int64)
@@ -282,124 +333,194 @@ def _filter_words(needed: DataFrame) -> np.ndarray:
     return out.view(np.uint64)
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, text: str, shingle: int, keyed: DataFrame) -> DataFrame:
-    """The pairs (a, b) of nodes whose full sets link."""
-    needed = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
-    spark = docs.sparkSession
-    words = spark.sparkContext.broadcast(_filter_words(needed))
+def packed_set(g: np.ndarray) -> bytes:
+    """A sorted set as byte planes of the steps between 48 bits of its hashes, after its size.
+
+    48 bits miscount one of a hundred million pairs of sets of 1,700 shingles.
+    """
+    steps = np.diff(g >> _U(16), prepend=_U(0)).view(np.uint8).reshape(-1, 8)[:, :6]
+    return len(g).to_bytes(4, "little") + pa.compress(np.ascontiguousarray(steps.T).tobytes(), codec="zstd", asbytes=True)
+
+
+def unpacked_set(b: bytes) -> np.ndarray:
+    n = int.from_bytes(b[:4], "little")
+    steps = np.zeros((n, 8), dtype=np.uint8)
+    steps[:, :6] = np.frombuffer(pa.decompress(b[4:], 6 * n, codec="zstd"), dtype=np.uint8).reshape(6, n).T
+    return np.cumsum(steps.view(_U).reshape(n))
+
+
+def _verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, shingle: int, t: Threshold) -> DataFrame:
+    """The pairs (a, b) of nodes whose full sets link.  Only texts that may hold a needed set are split."""
+    needed = cut(nodes.select("node", "row_key").join(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "node", "left_semi"))
+    words = docs.sparkSession.sparkContext.broadcast(_filter_words(needed))
 
     def make():
         table = words.value
 
         def kernel(kept, data, at):
-            s = _Sets(data, at, shingle)
-            key = s.key()
-            spot = spark_hash(key) % (1 << FILTER_BITS)
+            spot = kept[0].to_numpy() & ((1 << FILTER_BITS) - 1)
             hit = (table[spot >> 6] >> (spot & 63).astype(_U)) & _U(1) == 1
+            if not hit.any():
+                return
+            s = _Sets(*chosen_texts(data, at, hit), shingle)
+            key = s.key()
             lead = np.zeros(s.texts, dtype=bool)
             lead[np.unique(key, return_index=True)[1]] = True
-            chosen = np.flatnonzero(hit & lead & (s.n > 0))
-            raw = s.g.tobytes()
-            yield [key[chosen], [raw[8 * s.at[k] : 8 * s.at[k + 1]] for k in chosen.tolist()]]
+            chosen = np.flatnonzero(lead & (s.n > 0))
+            yield [key[chosen], kept[0].to_numpy()[hit][chosen], [packed_set(s.g[s.at[k] : s.at[k + 1]]) for k in chosen.tolist()]]
 
         return kernel
 
-    sets = map_chunks(docs, text, [], "node bigint, shingles binary", make)
-    sets = sets.join(needed, "node", "left_semi").groupBy("node").agg(F.first("shingles").alias("shingles"))
+    sets = map_chunks(docs, "text", ["row_key"], "node bigint, row_key bigint, shingles binary", make)
+    sets = sets.join(needed, ["node", "row_key"], "left_semi").dropDuplicates(["node"]).select("node", "shingles")
 
     def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ok = np.zeros(batch.num_rows, dtype=bool)
             for i, (x, y) in enumerate(zip(batch.column(2), batch.column(3), strict=True)):
-                p, q = np.frombuffer(x.as_buffer(), dtype=_U), np.frombuffer(y.as_buffer(), dtype=_U)
-                both = len(p) + len(q) - len(np.union1d(p, q))
-                ok[i] = DENOMINATOR * both >= NUMERATOR * (len(p) + len(q) - both)
+                p, q = unpacked_set(x.as_py()), unpacked_set(y.as_py())
+                z = np.concatenate([p, q])
+                z.sort(kind="stable")
+                both = np.count_nonzero(z[1:] == z[:-1])
+                ok[i] = t.den * both >= t.num * (len(p) + len(q) - both)
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(ok)), batch.column(1).filter(pa.array(ok))], names=["a", "b"])
 
     met = pairs.join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("sa")), "a").join(sets.select(F.col("node").alias("b"), F.col("shingles").alias("sb")), "b")
     return met.select("a", "b", "sa", "sb").mapInArrow(decide, "a bigint, b bigint")
 
 
-def spark_hash(keys: np.ndarray) -> np.ndarray:
-    """Spark's xxhash64 of bigint values (seed 42), vectorised; non-negative modulus left to the caller."""
-    p1, p2, p3, p4, p5 = (_U(x) for x in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
-    rot = lambda x, r: (x << _U(r)) | (x >> _U(64 - r))
-    k = keys.astype(np.int64).view(_U)
-    h = np.full(len(k), _U(42) + p5 + _U(8), dtype=_U)
-    h ^= rot(k * p2, 31) * p1
-    h = rot(h, 27) * p1 + p4
-    h ^= h >> _U(33)
-    h *= p2
-    h ^= h >> _U(29)
-    h *= p3
-    h ^= h >> _U(32)
-    return h.view(np.int64)
+PAIR_PACKET = "shard bigint, n bigint, a binary, b binary"
+_PAIR_KINDS = pa.schema([("shard", pa.int64()), ("n", pa.int64()), ("a", pa.binary()), ("b", pa.binary())])
 
 
-def _roots(pairs: DataFrame, root: DataFrame) -> DataFrame:
-    """Pairs whose nodes are not in one component yet."""
-    left, right = root.toDF("a", "ra"), root.toDF("b", "rb")
-    met = pairs.join(left, "a", "left").join(right, "b", "left")
-    return met.where(F.coalesce("ra", "a") != F.coalesce("rb", "b")).select("a", "b")
-
+def _near_pairs(sig: np.ndarray, node: np.ndarray, root: np.ndarray, n: np.ndarray, bits: np.ndarray, t: Threshold) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(node, node, symmetric difference at least) of pairs in different roots that may link.
 
-def _cross_pairs(shared: DataFrame, root: DataFrame, nodes: DataFrame) -> DataFrame:
-    """All pairs of nodes that share a signature, are in different components and pass the bitmap test."""
+    Entries (signature, node) come sorted by signature and size; root, n and bits are by node.
+    """
+    size = len(sig)
+    live = np.arange(size)
+    for step in range(1, size):
+        live = live[live + step < size]
+        # Sorted by size within a signature: once too small for a partner, too small for all later ones.
+        x, y = node[live], node[live + step]
+        go = (sig[live + step] == sig[live]) & (t.den * n[x] >= t.num * n[y])
+        live, x, y = live[go], x[go], y[go]
+        if not len(live):
+            return
+        cross = root[x] != root[y]
+        x, y = x[cross], y[cross]
+        apart = np.bitwise_count(bits[x] ^ bits[y]).sum(axis=1, dtype=np.int64)
+        ok = t.may_link(apart, n[x] + n[y])
+        if ok.any():
+            yield x[ok], y[ok], apart[ok]
+
+
+def _cross_pairs(shared: DataFrame, root: DataFrame, nodes: DataFrame, buckets: int, t: Threshold) -> DataFrame:
+    """(a < b, far) of all nodes in different components that share a signature and may link by bitmap.
+
+    ``far`` is their least symmetric difference over their sizes, in millionths.
+    """
     rooted = shared.select("sig", "node").join(root, "node", "left").select("sig", "node", F.coalesce("root", "node").alias("root"))
     mixed = rooted.groupBy("sig").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("sig")
-    rows = rooted.join(mixed, "sig", "left_semi").distinct().join(nodes, "node").select("sig", "node", "root", "n", "bitmap")
+    # A node goes to a bucket once, with all its signatures there.
+    rows = rooted.join(mixed, "sig", "left_semi").withColumn("bucket", F.pmod(F.xxhash64("sig"), F.lit(buckets)))
+    rows = rows.repartition("node").groupBy("node", "bucket").agg(F.first("root").alias("root"), F.collect_set("sig").alias("sigs"))
+    rows = rows.join(nodes.select("node", "n", "bitmap"), "node").select("bucket", "sigs", "node", "root", "n", "bitmap")
 
     def pairs_of(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = pa.Table.from_batches(list(batches)).sort_by([("n", "ascending"), ("node", "ascending")])
-        node, root_, n = (table.column(c).to_numpy() for c in ("node", "root", "n"))
-        bits = np.frombuffer(b"".join(table.column("bitmap").to_pylist()), dtype=np.uint64).reshape(len(node), -1)
-        last = np.searchsorted(n, DENOMINATOR * n // NUMERATOR, side="right")
-        for i in range(len(node)):
-            j = np.arange(i + 1, last[i])
-            j = j[root_[j] != root_[i]]
-            if len(j):
-                apart = np.bitwise_count(bits[j] ^ bits[i]).sum(axis=1).astype(np.int64)
-                j = j[apart * (DENOMINATOR + NUMERATOR) <= (DENOMINATOR - NUMERATOR) * (n[i] + n[j])]
-            if len(j):
-                x = np.full(len(j), node[i])
-                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x, node[j])), pa.array(np.maximum(x, node[j]))], names=["a", "b"])
-
-    return rows.groupBy("sig").applyInArrow(pairs_of, "a bigint, b bigint").distinct()
-
-
-def link_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = SHINGLE, bucket_entries: int = BUCKET_ENTRIES) -> DataFrame:
+        table = pa.Table.from_batches(list(batches))
+        names, roots, sizes = (table.column(c).to_numpy() for c in ("node", "root", "n"))
+        maps = np.frombuffer(b"".join(table.column("bitmap").to_pylist()), dtype=np.uint64).reshape(len(names), -1)
+        lists = table.column("sigs").combine_chunks()
+        sig = lists.flatten().to_numpy()
+        local = np.repeat(np.arange(len(names)), lists.value_lengths().to_numpy())
+        del table, lists
+        order = np.lexsort((names[local], sizes[local], sig))
+        sig, local = sig[order], local[order]
+        keys, fars, waiting = np.empty(0, dtype=np.int64), np.empty(0, dtype=np.int64), []
+
+        def thinned():
+            k, f = np.concatenate([keys, *(x for x, _ in waiting)]), np.concatenate([fars, *(y for _, y in waiting)])
+            waiting.clear()
+            k, first = np.unique(k, return_index=True)
+            return k, f[first]
+
+        for x, y, apart in _near_pairs(sig, local, roots, sizes, maps, t):
+            waiting.append((np.minimum(x, y) * len(names) + np.maximum(x, y), apart * 1_000_000 // (sizes[x] + sizes[y])))
+            if sum(len(k) for k, _ in waiting) > 200_000:
+                keys, fars = thinned()
+        keys, fars = thinned()
+        if not len(keys):
+            return
+        x, y = names[keys // len(names)], names[keys % len(names)]
+        x, y = np.minimum(x, y), np.maximum(x, y)
+        shard = (mix(x.view(_U), 3) % _U(buckets)).astype(np.int64)
+        order = np.lexsort((y, x, shard))
+        first = _runs(shard[order])
+        for u, v in zip(first.tolist(), np.append(first[1:], len(order)).tolist(), strict=True):
+            own = order[u:v]
+            yield pa.RecordBatch.from_pylist([{"shard": int(shard[own[0]]), "n": len(own), "a": _pack(np.stack([x[own], y[own]], axis=1).reshape(-1).view(_U), _U), "b": _pack(fars[own], np.uint32)}], schema=_PAIR_KINDS)
+
+    def unite(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        xy, far = [], []
+        for batch in batches:
+            for r in batch.to_pylist():
+                xy.append(_unpack(r["a"], 2 * r["n"], _U).view(np.int64).reshape(-1, 2))
+                far.append(_unpack(r["b"], r["n"], np.uint32).astype(np.int64))
+        xy, far = np.concatenate(xy), np.concatenate(far)
+        order = np.lexsort((xy[:, 1], xy[:, 0]))
+        xy, far = xy[order], far[order]
+        fresh = np.append(True, np.any(xy[1:] != xy[:-1], axis=1))
+        xy, far = xy[fresh], far[fresh]
+        for k in range(0, len(xy), 10_000):
+            yield pa.RecordBatch.from_arrays([pa.array(xy[k : k + 10_000, 0]), pa.array(xy[k : k + 10_000, 1]), pa.array(far[k : k + 10_000])], names=["a", "b", "far"])
+
+    packed = rows.groupBy("bucket").applyInArrow(pairs_of, PAIR_PACKET)
+    return packed.groupBy("shard").applyInArrow(unite, "a bigint, b bigint, far bigint")
+
+
+def _closest(pairs: DataFrame) -> DataFrame:
+    """For each node its closest partner."""
+    both = pairs.select("a", "b", "far").union(pairs.select("b", "a", "far"))
+    best = both.groupBy("a").agg(F.min(F.struct("far", "b")).alias("m")).select("a", F.col("m.b").alias("b"))
+    return best.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+def _apart(pairs: DataFrame, root: DataFrame) -> DataFrame:
+    """Pairs whose nodes are not in one component yet."""
+    met = pairs.join(root.toDF("a", "ra"), "a", "left").join(root.toDF("b", "rb"), "b", "left")
+    return met.where(F.coalesce("ra", "a") != F.coalesce("rb", "b")).select(*pairs.columns)
+
+
+def link_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = SHINGLE, threshold: Threshold = Threshold(), bucket_entries: int = BUCKET_ENTRIES) -> DataFrame:
     """One row for each document row: doc_id, n_shingles, component_id (least doc_id reachable by links)."""
-    spark = docs.sparkSession
+    spark, t = docs.sparkSession, threshold
     ship(spark)
-    docs = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).alias("text"))
-    base = cut_table(map_texts(docs, "text", ["doc_id"], "n bigint, node bigint, bitmap binary", lambda: _base_kernel(shingle)), "sets")
+    docs = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.xxhash64(F.col(doc_id).cast("string")).alias("row_key"), F.col(text).alias("text"))
+    base = cut_table(map_chunks(docs, "text", ["doc_id", "row_key"], BASE, lambda: _Base(shingle)), "sets")
+    sketch = spark.sparkContext.broadcast(_sketch(base))
+    base = base.where("block IS NULL").select("doc_id", "row_key", "n", "node", "bitmap")
     full = base.where("n > 0")
     total = full.agg(F.sum("n")).first()[0] or 0
-    sketch = spark.sparkContext.broadcast(_sketch(docs, "text", shingle))
     buckets = max(8, -(-total // (6 * bucket_entries)))
-    packets = map_chunks(docs, "text", [], PACKET, lambda: _Sign(sketch.value, buckets, shingle))
+    packets = map_chunks(docs, "text", [], PACKET, lambda: _Sign(sketch.value, buckets, shingle, t))
     keyed = packets.withColumn("bucket", F.when(F.col("bucket") < 0, -1 - F.pmod(F.xxhash64("docs"), F.lit(buckets))).otherwise(F.col("bucket")))
     shared = cut_table(keyed.groupBy("bucket").applyInArrow(_shared_of_bucket(), SHARED), "shared")
-    nodes = full.groupBy("node").agg(F.first("n").alias("n"), F.first("bitmap").alias("bitmap"))
+    # Only nodes with a signature in common with another can link.
+    nodes = cut(full.groupBy("node").agg(F.min("row_key").alias("row_key"), F.first("n").alias("n"), F.first("bitmap").alias("bitmap")).join(shared.select("node").distinct(), "node", "left_semi"))
 
     hubs = shared.where("node <> hub").groupBy(F.col("node").alias("a"), F.col("hub").alias("b")).agg(F.count("*").alias("common"))
-    near = _near_in_bitmap(_with_bitmaps(hubs.select("a", "b"), nodes)).join(hubs, ["a", "b"])
-    near = cut(near)
-    best = cut(near.groupBy("a").agg(F.max(F.struct("common", (-F.col("b")).alias("b"))).alias("m")).select("a", (-F.col("m.b")).alias("b")))
-    links = _verified(best, docs, "text", shingle, base)
-    root = components(links)
-
-    rest = cut(_roots(near.join(best, ["a", "b"], "left_anti").select("a", "b"), root))
-    tried = best
-    if rest.limit(1).count():
-        links = cut(root.where("node <> root").toDF("a", "b").union(_verified(rest, docs, "text", shingle, base)))
-        root = components(links)
-        tried = tried.union(rest)
-    seen = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    cross = cut(_cross_pairs(shared, root, nodes).join(seen, ["a", "b"], "left_anti"))
-    if cross.limit(1).count():
-        links = cut(root.where("node <> root").toDF("a", "b").union(_verified(cross, docs, "text", shingle, base)))
-        root = components(links)
+    best = hubs.groupBy("a").agg(F.max(F.struct("common", (-F.col("b")).alias("b"))).alias("m")).select("a", (-F.col("m.b")).alias("b"))
+    tried = cut(_near_in_bitmap(_with_bitmaps(best, nodes), t).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
+    root = components(_verified(tried, docs, nodes, shingle, t))
+    left = cut(_cross_pairs(shared, root, nodes, max(4, buckets // 4), t).join(tried, ["a", "b"], "left_anti"))
+    for last in (False, True):
+        if not left.limit(1).count():
+            break
+        pairs = left.select("a", "b") if last else cut(_closest(left))
+        root = components(root.where("node <> root").toDF("a", "b").union(_verified(pairs, docs, nodes, shingle, t)))
+        left = left if last else cut(_apart(left, root).join(pairs, ["a", "b"], "left_anti"))
 
     least = full.groupBy("node").agg(F.min("doc_id").alias("d"))
     rooted = least.join(root, "node", "left").select("node", "d", F.coalesce("root", "node").alias("root"))
