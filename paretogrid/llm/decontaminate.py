@@ -21,7 +21,7 @@ from collections.abc import Sequence
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
 from .base import map_texts, ragged
 from .textkernel import ALNUM, grams, inside, text_slices, tokenize
@@ -225,6 +225,6 @@ def decontaminate(
     )
 
 
-def contaminated() -> "F.Column":
+def contaminated(n_hit: str = "n_hit", n_words: str = "n_words") -> Column:
     """A hit, and at least one word in twenty hit."""
-    return (F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words"))
+    return (F.col(n_hit) > 0) & (20 * F.col(n_hit) >= F.col(n_words))

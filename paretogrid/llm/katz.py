@@ -30,7 +30,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
 from ..functions.runtime import cut_table, ship
 from .base import map_chunks
@@ -462,7 +462,7 @@ def _total(d: np.ndarray):
     return run
 
 
-def score_documents(docs: DataFrame, held_out: "F.Column", *, doc_id: str = "doc_id", text: str = "text", dictionary: int = DICTIONARY, bucket_tokens: int = BUCKET_TOKENS, hot: int = HOT) -> DataFrame:
+def score_documents(docs: DataFrame, held_out: Column, *, doc_id: str = "doc_id", text: str = "text", dictionary: int = DICTIONARY, bucket_tokens: int = BUCKET_TOKENS, hot: int = HOT) -> DataFrame:
     """For each row: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
     ``held_out`` says which rows the model does not learn from; all are scored.
