@@ -115,5 +115,39 @@ def queries() -> dict:
     return {f.__name__: f for f in named}
 
 
+_LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+_ALNUM = r"'[^\x00-\x2F\x3A-\x60\x7B-\x7F]+'"
+_SPACED = r"'[^\x20\x09-\x0D]+'"
+
+OP1_SQL = f"""
+WITH items AS (SELECT item_id, regexp_extract_all({_LOWER}, {_ALNUM}) AS l FROM benchmark),
+iw AS (SELECT DISTINCT item_id, n, array_to_string(l[s:s + n - 1], ' ') AS k FROM (SELECT item_id, l, least(13, len(l)) AS n, unnest(range(1, len(l) - least(13, len(l)) + 2)) AS s FROM items WHERE len(l) > 0)),
+docs AS (SELECT doc_id, regexp_extract_all({_LOWER}, {_ALNUM}) AS l FROM documents),
+dw AS (SELECT doc_id, n, s, array_to_string(l[s:s + n - 1], ' ') AS k FROM (SELECT doc_id, l, n, unnest(range(1, len(l) - n + 2)) AS s FROM docs, (SELECT DISTINCT n FROM iw) WHERE len(l) >= n)),
+hit AS (SELECT dw.doc_id, dw.s, dw.n, iw.item_id FROM dw JOIN iw USING (n, k)),
+covered AS (SELECT doc_id, count(DISTINCT p) AS n_hit FROM (SELECT doc_id, unnest(range(s, s + n)) AS p FROM hit) GROUP BY 1),
+named AS (SELECT doc_id, count(*) AS n_items, string_agg(i, ',' ORDER BY i) AS ids FROM (SELECT DISTINCT doc_id, CAST(item_id AS VARCHAR) AS i FROM hit) GROUP BY 1)
+SELECT doc_id, CAST(len(l) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(l) AS contaminated
+FROM docs LEFT JOIN covered USING (doc_id) LEFT JOIN named USING (doc_id)"""
+
+OP3_SQL = f"""
+WITH docs AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), {_SPACED}) AS l FROM documents),
+win AS (SELECT doc_id, s, md5(array_to_string(l[s:s + 49], ' ')) AS k FROM (SELECT doc_id, l, unnest(range(1, len(l) - 48)) AS s FROM docs WHERE len(l) >= 50)),
+first AS (SELECT k, min(doc_id) AS d FROM win GROUP BY k),
+gone AS (SELECT DISTINCT doc_id, unnest(range(s, s + 50)) AS p FROM win JOIN first USING (k) WHERE d < doc_id),
+words AS (SELECT doc_id, unnest(l) AS w, unnest(range(1, len(l) + 1)) AS p FROM docs),
+kept AS (SELECT doc_id, count(*) AS n, string_agg(w, ' ' ORDER BY p) AS t FROM words ANTI JOIN gone USING (doc_id, p) GROUP BY 1)
+SELECT doc_id, CAST(len(l) AS BIGINT) AS n_words, CAST(len(l) - coalesce(n, 0) AS BIGINT) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256 FROM docs LEFT JOIN kept USING (doc_id)"""
+
+OP5_SQL = f"""
+WITH RECURSIVE docs AS (SELECT doc_id, regexp_extract_all({_LOWER}, {_SPACED}) AS l FROM documents),
+sh AS (SELECT DISTINCT doc_id, array_to_string(l[s:s + 3], ' ') AS k FROM (SELECT doc_id, l, unnest(range(1, greatest(len(l) - 2, 2))) AS s FROM docs WHERE len(l) > 0)),
+n AS (SELECT doc_id, count(*) AS n FROM sh GROUP BY 1),
+pairs AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c FROM sh a JOIN sh b USING (k) WHERE a.doc_id <> b.doc_id GROUP BY 1, 2),
+links AS (SELECT a, b FROM pairs JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * c >= 85 * (x.n + y.n - c)),
+reach(a, b) AS (SELECT doc_id, doc_id FROM docs UNION SELECT r.a, l.b FROM reach r JOIN links l ON r.b = l.a)
+SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, c.component_id FROM docs d LEFT JOIN n USING (doc_id) JOIN (SELECT a AS doc_id, min(b) AS component_id FROM reach GROUP BY 1) c USING (doc_id)"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op4_chat_formatting": OP4_SQL}
+    return {"op1_winnowing_decontamination": OP1_SQL, "op3_anchor_substring_dedup": OP3_SQL, "op4_chat_formatting": OP4_SQL, "op5_ngram_jaccard_join": OP5_SQL}
