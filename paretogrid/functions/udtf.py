@@ -14,7 +14,7 @@ from ..operators.kernels import frontier
 class _Frontier:
     """Rows of a partition that no other row is at or below on all numeric columns given as ``x1..xd``.
 
-    Called with TABLE(...) PARTITION BY ... ORDER BY x1..xd, so one pass with the
+    Called with TABLE(...) PARTITION BY ... ORDER BY (x1, ..., xd), so one pass with the
     frontier so far is enough.
     """
 
@@ -30,7 +30,7 @@ class _Frontier:
 
 
 def register(spark: SparkSession) -> None:
-    """``frontier(TABLE(t) PARTITION BY g ORDER BY x1, x2)`` and ``dominates2(a1, a2, b1, b2)``."""
+    """``frontier(TABLE(t) PARTITION BY g ORDER BY (x1, x2))`` and ``dominates2(a1, a2, b1, b2)``."""
     from .runtime import ship
 
     ship(spark)

@@ -17,25 +17,20 @@ def source(spark: SparkSession, folder: str, schema: T.StructType, time: str = "
     return rows.withColumn(time, F.col(time).cast("timestamp")).withWatermark(time, delay)
 
 
-def _fold(axes: Sequence[str]):
-    def fold(pdf: pd.DataFrame) -> pd.DataFrame:
-        return pdf.iloc[sorted(frontier(pdf[list(axes)].to_numpy()))]
-
-    return fold
-
-
-def windowed(rows: DataFrame, axes: Sequence[str], time: str = "ts", length: str = "1 day", slide: str | None = None, session: bool = False) -> DataFrame:
-    """The frontier of each window: tumbling, sliding, or by session gaps.
+def windowed(rows: DataFrame, axes: Sequence[str], time: str = "ts", length: str = "1 day", slide: str | None = None, session: bool = False, by: Sequence[str] = ()) -> DataFrame:
+    """The frontier of each window (and ``by`` group): tumbling, sliding, or by session gaps, which need a group.
 
     The points of a window are first reduced to distinct ones by an aggregate, which
     holds the state; its frontier is taken when the window closes.
     """
     window = F.session_window(time, length) if session else F.window(time, length, slide) if slide else F.window(time, length)
-    sets = rows.groupBy(window.alias("w")).agg(F.collect_set(F.struct(*axes)).alias("points"))
+    if session and not by:
+        raise ValueError("session windows of a stream need a group")
+    sets = rows.groupBy(*by, window.alias("w")).agg(F.collect_set(F.struct(*axes)).alias("points"))
     p, q = "p", "q"
     beats = " AND ".join(f"{q}.{x} <= {p}.{x}" for x in axes) + " AND (" + " OR ".join(f"{q}.{x} < {p}.{x}" for x in axes) + ")"
     kept = F.expr(f"filter(points, {p} -> NOT exists(points, {q} -> {beats}))")
-    return sets.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), F.explode(kept).alias("p")).select("start", "end", "p.*")
+    return sets.select(*by, F.col("w.start").alias("start"), F.col("w.end").alias("end"), F.explode(kept).alias("p")).select(*by, "start", "end", "p.*")
 
 
 class KeyedFrontier(StatefulProcessor):
