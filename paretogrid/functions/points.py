@@ -9,6 +9,7 @@ from operator import and_, or_
 from pyspark.sql import Column, DataFrame, functions as F, types as T
 
 from ..spec import FrontierSpec
+from .runtime import cut
 
 
 def oriented(column: Column, kind: T.DataType, way: str, nulls: str = "drop") -> Column:
@@ -86,7 +87,8 @@ def reattach(df: DataFrame, spec: FrontierSpec, frontier: DataFrame, broadcast_r
     The frontier is broadcast if its counted rows are few, else met by a shuffle.
     """
     source = df.select(*[F.col(c) for c in df.columns], *[oriented(F.col(c), df.schema[c].dataType, way, spec.nulls).alias(f"__{x}") for (c, way), x in zip(spec.dims, spec.axes, strict=True)])
-    points = frontier.select(*[F.col(x).alias(f"__{x}") for x in spec.axes]).distinct()
+    # Kept, since its rows are counted first.
+    points = cut(frontier.select(*[F.col(x).alias(f"__{x}") for x in spec.axes]).distinct())
     small = points.limit(broadcast_rows + 1).count() <= broadcast_rows
     rows = source.join(F.broadcast(points) if small else points, [f"__{x}" for x in spec.axes], "left_semi").select(*df.columns)
     if spec.ties == "all_rows":

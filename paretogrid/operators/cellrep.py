@@ -39,10 +39,9 @@ def lower_neighbours(cells: np.ndarray, least_shared: int = 1) -> list[tuple[int
 
 def _ship_and_decide(grid: Grid, points: DataFrame, edges: list[tuple[int, int, bool]], combined: bool) -> tuple[DataFrame, list[DataFrame]]:
     table = points.sparkSession.createDataFrame(routes(edges) or [], ROUTE)
-    met = points.select(*grid.axes, "cell").join(F.broadcast(table), "cell")  # at most a row for each cell
+    points = points.select(*grid.axes, "cell")
+    met = (combine(points, grid.axes) if combined else points).join(F.broadcast(table), "cell")  # at most a row for each cell
     sent = met.select(*grid.axes, F.explode("to").alias("r")).select(*grid.axes, F.col("r.server").alias("server"), F.col("r.home").alias("home"))
-    if combined:
-        sent = combine(sent, grid.axes, ("server",))
     decided = local_frontier(ship(sent, grid.servers), grid.axes, ("server",))
     return decided.where("home").select(*grid.axes), [sent]
 

@@ -10,6 +10,7 @@ from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.window import Window
 
@@ -90,6 +91,18 @@ def matrix(batch: pa.RecordBatch, axes: Sequence[str]) -> np.ndarray:
     return np.stack(parts, axis=1)
 
 
+def group_codes(batch: pa.RecordBatch, group: Sequence[str]) -> tuple[np.ndarray, list[tuple]]:
+    """(number of each row's group, the groups) of a batch."""
+    codes, names = np.zeros(batch.num_rows, dtype=np.int64), [()]
+    for g in group:
+        column = pc.dictionary_encode(batch.column(batch.schema.get_field_index(g)), null_encoding="encode")
+        values = column.dictionary.to_pylist()
+        wide = codes * len(values) + column.indices.to_numpy(zero_copy_only=False)
+        used, codes = np.unique(wide, return_inverse=True)
+        names = [(*names[u // len(values)], values[u % len(values)]) for u in used.tolist()]
+    return codes, names
+
+
 def _grouped(axes: Sequence[str], group: Sequence[str]):
     """Frontier of each group of adjacent rows; a group may span batches.  Rows come sorted by group, then axes."""
 
@@ -99,11 +112,11 @@ def _grouped(axes: Sequence[str], group: Sequence[str]):
             if not batch.num_rows:
                 continue
             p = matrix(batch, axes)
-            names = list(zip(*[batch.column(batch.schema.get_field_index(g)).to_pylist() for g in group], strict=True)) if group else [()] * len(p)
-            cuts = [0, *[i for i in range(1, len(names)) if names[i] != names[i - 1]], len(names)]
+            codes, names = group_codes(batch, group)
+            cuts = [0, *(np.flatnonzero(codes[1:] != codes[:-1]) + 1).tolist(), len(codes)]
             for a, b in zip(cuts[:-1], cuts[1:], strict=True):
-                if names[a] != current:
-                    current, window = names[a], None
+                if names[codes[a]] != current:
+                    current, window = names[codes[a]], None
                 left = np.sort(frontier(p[a:b], window))
                 if len(left):
                     own = p[a:b][left]
@@ -133,20 +146,16 @@ def combine(df: DataFrame, axes: Sequence[str], group: Sequence[str] = (), limit
             if not batch.num_rows:
                 continue
             p = matrix(batch, axes)
-            if group:
-                names = list(zip(*[batch.column(batch.schema.get_field_index(g)).to_pylist() for g in group], strict=True))
-                where: dict[tuple, list[int]] = {}
-                for i, name in enumerate(names):
-                    where.setdefault(name, []).append(i)
-            else:
-                where = {(): list(range(len(p)))}
-            for name, rows in where.items():
-                own = p[rows]
+            codes, names = group_codes(batch, group)
+            order = np.argsort(codes, kind="stable")
+            cuts = np.flatnonzero(np.diff(codes[order])) + 1
+            for rows in np.split(order, cuts):
+                name, own = names[codes[rows[0]]], p[rows]
                 before = held.get(name)
                 new = frontier(own, before[1] if before else None)
                 if not len(new):
                     continue
-                table, q = pa.Table.from_batches([batch.take(pa.array(np.asarray(rows)[new]))]), own[new]
+                table, q = pa.Table.from_batches([batch.take(pa.array(rows[new]))]), own[new]
                 if before:
                     left = ~_dominated(before[1], q)
                     size -= int((~left).sum())

@@ -39,8 +39,8 @@ def intersect_chain(survivors: DataFrame, axes: Sequence[str]) -> DataFrame:
 
 def slab_intersect(grid: Grid, *, combined: bool = True) -> tuple[DataFrame, list[DataFrame]]:
     """(frontier, shipped rows of each round)."""
-    copies = explode_axes(grid.kept, grid.axes, grid.servers)
-    shipped = combine(copies, grid.axes, ("axis", "slab")) if combined else copies
+    points = grid.kept.select(*grid.axes, *[f"b{k + 1}" for k in range(len(grid.axes))])
+    shipped = explode_axes(combine(points, grid.axes) if combined else points, grid.axes, grid.servers)
     survivors = local_frontier(ship(shipped, grid.servers), grid.axes, ("axis", "slab"))
     return intersect_axes(survivors, grid.axes), [shipped, survivors.select(*grid.axes, F.pmod(F.xxhash64(*grid.axes), F.lit(grid.servers)).cast("int").alias("server"))]
 
@@ -49,10 +49,10 @@ def slab_cascade(grid: Grid, order: Sequence[int] | None = None, *, combined: bo
     """(frontier, shipped rows of each round); one round for each axis of ``order``."""
     buckets = [f"b{k + 1}" for k in range(len(grid.axes))]
     points = grid.kept.select(*grid.axes, *buckets)
+    points = combine(points, grid.axes) if combined else points
     rounds = []
     for k in order if order is not None else range(len(grid.axes)):
         sent = points.withColumn("server", ((F.col(buckets[k]) - 1) % grid.servers).cast("int"))
-        sent = combine(sent, grid.axes, (buckets[k],)) if combined else sent
         rounds.append(sent)
         points = local_frontier(ship(sent, grid.servers), grid.axes, (buckets[k],)).select(*grid.axes, *buckets)
     return points.select(*grid.axes), rounds
