@@ -1,8 +1,10 @@
 r"""Quality rules: surface limits, then a hashed n-gram log-likelihood ratio.
 
 Words and word pairs are hashed into ``BUCKETS`` cells.  Cell counts over the trusted
-texts and over all texts give two smoothed multinomials; a document's score is the sum
-of log(p_trusted / p_raw) over its cells divided by its number of n-grams.  Every
+texts and over all texts give two multinomials, the trusted one mixed half and half with
+the raw one; a document's score is the sum of log(p_trusted / p_raw) over its n-grams
+divided by their number.  A document's own n-grams are left out of both counts, or trusted
+ones would look better than other good ones.  Every
 document is kept or not by one threshold: the least score of a trusted document, scores
 further than ``SPREADS`` times the lower spread (median to first decile) below the
 median being left aside as mislabelled.  It comes from a histogram over all of them.
@@ -17,12 +19,13 @@ repeated rows each give a row; an empty table gives none.
 from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from .base import map_chunks, map_texts
+from .base import map_chunks
 from .labelled import with_label
 from .textkernel import SPACED, Words, grams, inside, tokenize
 from .textstats import lines, repeat_words, symbols, word_chars
@@ -53,7 +56,7 @@ class _Counts:
     def __call__(self, kept, data, at):
         w = tokenize(data, at, SPACED, True)
         cell, text = _cells(w, w.hashes())
-        trusted = kept[0].fill_null(0).to_numpy(zero_copy_only=False) == 1
+        trusted = _is_trusted(kept[0])
         self.raw += np.bincount(cell, minlength=BUCKETS)
         self.trusted += np.bincount(cell[trusted[text]], minlength=BUCKETS)
         return ()
@@ -77,20 +80,35 @@ def _sums(parts: DataFrame) -> dict[int, np.ndarray]:
     return {r.kind: np.frombuffer(bytes(r.counts), dtype=np.int64) for r in parts.groupBy("kind").applyInArrow(add, "kind bigint, counts binary").collect()}
 
 
-def fit_ratio(labelled: DataFrame, text: str = "text") -> np.ndarray:
-    """log(p_trusted / p_raw) of each cell; ``labelled`` has all documents, ``label`` 1 where trusted."""
+@dataclass
+class Ratio:
+    """Cell counts of all and of trusted texts."""
+
+    raw: np.ndarray
+    trusted: np.ndarray
+
+    def scores(self, w: Words, own_trusted: np.ndarray) -> np.ndarray:
+        """Mean log ratio of each text's n-grams; ``own_trusted``: is the text itself among the trusted?"""
+        cell, text = _cells(w, w.hashes())
+        size = np.bincount(text, minlength=w.texts)
+        if not self.trusted.any() or not len(cell):
+            return np.zeros(w.texts)
+        key, n = np.unique(text * BUCKETS + cell, return_counts=True)
+        text, cell = key // BUCKETS, key % BUCKETS
+        own = own_trusted[text]
+        p = (self.raw[cell] - n + SMOOTHING) / (self.raw.sum() - size[text] + SMOOTHING * BUCKETS)
+        q = np.maximum(self.trusted[cell] - n * own, 0) / np.maximum(self.trusted.sum() - size[text] * own, 1)
+        return np.bincount(text, weights=n * np.log((q + p) / (2 * p)), minlength=w.texts) / np.maximum(size, 1)
+
+
+def fit_ratio(labelled: DataFrame, text: str = "text") -> Ratio:
+    """Counts over all documents; ``label`` is 1 where trusted."""
     got = _sums(map_chunks(labelled, text, ["label"], "kind bigint, counts binary", _Counts))
-    raw, trusted = (got.get(k, np.zeros(BUCKETS, dtype=np.int64)).astype(np.float64) for k in (0, 1))
-    if not trusted.sum():
-        return np.zeros(BUCKETS)
-    p = (trusted + SMOOTHING) / (trusted.sum() + SMOOTHING * BUCKETS)
-    return np.log(p) - np.log((raw + SMOOTHING) / (raw.sum() + SMOOTHING * BUCKETS))
+    return Ratio(*(got.get(k, np.zeros(BUCKETS, dtype=np.int64)) for k in (0, 1)))
 
 
-def ratio_scores(ratio: np.ndarray, w: Words, h: np.ndarray) -> np.ndarray:
-    cell, text = _cells(w, h)
-    n = np.bincount(text, minlength=w.texts)
-    return np.bincount(text, weights=ratio[cell], minlength=w.texts) / np.maximum(n, 1)
+def _is_trusted(label: pa.Array) -> np.ndarray:
+    return label.fill_null(0).to_numpy(zero_copy_only=False) == 1
 
 
 class _Histogram:
@@ -99,8 +117,8 @@ class _Histogram:
 
     def __call__(self, kept, data, at):
         w = tokenize(data, at, SPACED, True)
-        s = ratio_scores(self.ratio, w, w.hashes())
-        s = s[(w.counts >= MIN_WORDS) & (kept[0].fill_null(0).to_numpy(zero_copy_only=False) == 1)]
+        trusted = _is_trusted(kept[0])
+        s = self.ratio.scores(w, trusted)[(w.counts >= MIN_WORDS) & trusted]
         self.cells += np.bincount(np.clip(np.floor((s + LIMIT) * STEPS), 0, len(self.cells) - 1).astype(np.int64), minlength=len(self.cells))
         return ()
 
@@ -127,13 +145,19 @@ def quality_rules(docs: DataFrame, labels: DataFrame, *, text: str = "text", kee
     ratio = context.broadcast(fit_ratio(labelled, text))
     threshold = fit_threshold(with_label(docs.select(F.col(doc_id), F.col(text)), labels.where("label = 1"), "inner", doc_id=doc_id), ratio, text)
 
-    def kernel(data, at):
-        w = tokenize(data, at, SPACED)
-        h = w.hashes()
-        folded = tokenize(data, at, SPACED, True)
-        score = ratio_scores(ratio.value, folded, folded.hashes())
-        n, repeats = w.counts, repeat_words(w, h)
-        failed = (n < MIN_WORDS) | (100 * repeats > MAX_REPEAT * n)
-        return [n, word_chars(w), symbols(w), lines(w)[1], repeats, failed, score, ~failed & (score >= threshold)]
-
-    return map_texts(docs, text, keep, FIELDS, lambda: kernel)
+    def make():
+        def kernel(kept, data, at):
+            w = tokenize(data, at, SPACED)
+            n, repeats = w.counts, repeat_words(w, w.hashes())
+            failed = (n < MIN_WORDS) | (100 * repeats > MAX_REPEAT * n)
+            score = ratio.value.scores(tokenize(data, at, SPACED, True), _is_trusted(kept[-1]))
+            yield [*kept[:-1], n, word_chars(w), symbols(w), lines(w)[1], repeats, failed, score, ~failed & (score >= threshold)]
+
+        return kernel
+
+    # The label travels along under a name of its own.
+    named = docs.select(F.col(doc_id).alias("__id"), F.col(text).alias("__text"), *[F.col(c).alias(f"__k{i}") for i, c in enumerate(keep)])
+    met = with_label(named, labels, "left", doc_id="__id")
+    kinds = [f"k{i} {docs.schema[c].dataType.simpleString()}" for i, c in enumerate(keep)]
+    own = map_chunks(met, "__text", [*(f"__k{i}" for i in range(len(keep))), "label"], ", ".join([*kinds, FIELDS]), make)
+    return own.toDF(*keep, *[f.split()[0] for f in FIELDS.split(", ")])
