@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 from collections.abc import Callable, Iterator, Sequence
 
 import numpy as np
@@ -16,6 +18,21 @@ from .textkernel import text_slices
 Kernel = Callable[[np.ndarray, np.ndarray], Sequence]
 
 
+def give_back() -> None:
+    """Return freed memory to the system: workers are kept for later tasks, and share an executor's memory."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def _selected(df: DataFrame, text: str, keep: list[str]) -> tuple[DataFrame, int]:
+    """The kept columns and the text, and the text's place; a kept text column travels once."""
+    columns = [F.col(f"`{c}`").alias(f"k{i}") for i, c in enumerate(keep)]
+    if text in keep and isinstance(df.schema[text].dataType, T.StringType):
+        return df.select(*columns), keep.index(text)
+    return df.select(*columns, F.col(f"`{text}`").cast("string").alias("text")), len(keep)
+
+
 def schema_of(ddl: str) -> T.StructType:
     return T.StructType.fromDDL(ddl)
 
@@ -34,21 +51,22 @@ def map_texts(df: DataFrame, text: str, keep: Sequence[str], out: str, make: Cal
     ship(df.sparkSession)
     keep = list(keep)
     added = schema_of(out)
-    source = df.select(*[F.col(f"`{c}`").alias(f"k{i}") for i, c in enumerate(keep)], F.coalesce(F.col(f"`{text}`").cast("string"), F.lit("")).alias("text"))
-    schema = T.StructType([T.StructField(c, df.schema[c].dataType) for c in keep] + list(added.fields))
+    source, place = _selected(df, text, keep)
+    # Names of their own on the way, as a kept column may be called like a field.
+    schema = T.StructType([T.StructField(f"k{i}", df.schema[c].dataType) for i, c in enumerate(keep)] + [T.StructField(f"o{i}", f.dataType) for i, f in enumerate(added.fields)])
     kinds = to_arrow_schema(schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kernel = make()
         for batch in batches:
-            column = batch.column(len(keep))
-            for a, b, data, at in text_slices(column):
+            for a, b, data, at in text_slices(batch.column(place)):
                 fields = kernel(data, at)
                 kept = [batch.column(i).slice(a, b - a) for i in range(len(keep))]
                 made = [column_array(v, kinds.field(len(keep) + i).type) for i, v in enumerate(fields)]
                 yield pa.RecordBatch.from_arrays(kept + made, names=kinds.names)
+        give_back()
 
-    return source.mapInArrow(run, schema)
+    return source.mapInArrow(run, schema).toDF(*keep, *added.names)
 
 
 def map_chunks(df: DataFrame, text: str, keep: Sequence[str], out: str, make: Callable[[], Callable]) -> DataFrame:
@@ -58,7 +76,7 @@ def map_chunks(df: DataFrame, text: str, keep: Sequence[str], out: str, make: Ca
     """
     ship(df.sparkSession)
     keep = list(keep)
-    source = df.select(*[F.col(f"`{c}`").alias(f"k{i}") for i, c in enumerate(keep)], F.coalesce(F.col(f"`{text}`").cast("string"), F.lit("")).alias("text"))
+    source, place = _selected(df, text, keep)
     kinds = to_arrow_schema(schema_of(out))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -68,13 +86,15 @@ def map_chunks(df: DataFrame, text: str, keep: Sequence[str], out: str, make: Ca
             return pa.RecordBatch.from_arrays([column_array(v, f.type) for v, f in zip(columns, kinds, strict=True)], names=kinds.names)
 
         for batch in batches:
-            for a, b, data, at in text_slices(batch.column(len(keep))):
+            for a, b, data, at in text_slices(batch.column(place)):
                 kept = [batch.column(i).slice(a, b - a) for i in range(len(keep))]
                 for columns in kernel(kept, data, at):
                     yield packed(columns)
         if hasattr(kernel, "finish"):
             for columns in kernel.finish():
                 yield packed(columns)
+        del kernel
+        give_back()
 
     return source.mapInArrow(run, schema_of(out))
 
