@@ -6,7 +6,8 @@ solve the convex dual by Newton steps; each step takes its gradient and Hessian
 one distributed aggregate over the cells, a cell being all documents with the same
 constraint memberships.  Rates are then rounded to whole copies: within each shard of a
 source, documents are visited from the longest to the shortest and the words still owed
-are carried along, so a shard ends within half of its shortest documents of its target.
+are carried along, so a shard ends within its shortest documents of its target, unless
+one document is most of it.
 
 State on the driver: the constraint totals and multipliers, at most ``MAX_CONSTRAINTS``
 (checked).  A source of any size is split into shards of about ``SHARD_ROWS`` rows.
@@ -101,19 +102,33 @@ def solve_multipliers(cells: DataFrame, members: str, mass: str, targets: dict[i
     return {c: float(v) for c, v in zip(ids, value, strict=True)}
 
 
-def _round_shard(rows: pd.DataFrame) -> pd.DataFrame:
+def whole_copies(sizes: Sequence[int], rates: Sequence[float], cap: int) -> list[int]:
+    """Copies of documents given from the longest to the shortest.
+
+    Each takes its rate with the words still owed carried along, but no more than are
+    left to take and no fewer than the shorter ones could not make up for.
+    """
+    rest, left, owed, out = sum(sizes), sum(r * s for r, s in zip(rates, sizes, strict=True)), 0.0, []
+    for s, rate in zip(sizes, rates, strict=True):
+        rest -= s
+        if not s:
+            out.append(min(cap, int(rate + 1e-9)))
+            continue
+        owed += rate * s
+        most, least = math.floor(left / s + 1e-9), max(0, math.ceil((left - cap * rest) / s - 1e-9))
+        c = int(owed / s + 0.5) if owed > 0 else 0
+        c = int(left / s + 0.5) if least > most else min(max(c, least), most)
+        c = min(max(c, 0), cap)
+        out.append(c)
+        owed -= c * s
+        left -= c * s
+    return out
+
+
+def _round_shard(rows: pd.DataFrame, cap: int) -> pd.DataFrame:
     rows = rows.sort_values(["size", "h", "tie"], ascending=[False, True, True], kind="stable")
-    size, rate = rows["size"].to_numpy(), rows["rate"].to_numpy()
-    whole = np.floor(rate + 1e-9).astype(np.int64)
-    part = np.maximum(rate - whole, 0.0)
-    extra, owed = np.zeros(len(rows), dtype=np.int64), 0.0
-    for i, (s, p) in enumerate(zip(size.tolist(), part.tolist(), strict=True)):
-        owed += p * s
-        if s and p > 0 and owed >= s / 2:
-            extra[i] = 1
-            owed -= s
-    rows["copies"] = whole + extra
-    return rows.drop(columns=["h", "tie", "rate", "shard"])
+    rows["copies"] = np.array(whole_copies(rows["size"].tolist(), rows["rate"].tolist(), cap), dtype=np.int64)
+    return rows
 
 
 def mix_sources(
@@ -160,5 +175,5 @@ def mix_sources(
     work = work.withColumn("shard", F.pmod(F.col("h"), F.col("shards"))).drop("shards")
     out = T.StructType([*[work.schema[c] for c in kept], work.schema["source_size"], work.schema["target"], T.StructField("copies", T.LongType())])
     order = [*kept, "source_size", "target", "copies"]
-    done = work.groupBy(source, "shard").applyInPandas(lambda rows: _round_shard(rows)[order], out)
+    done = work.groupBy(source, "shard").applyInPandas(lambda rows: _round_shard(rows, cap)[order], out)
     return done.withColumn("taken", F.col("copies") * F.col(size))
