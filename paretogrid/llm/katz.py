@@ -14,6 +14,7 @@ afterwards.
   rest of the table, so no word is dropped.
 * A context with more than ``HOT`` occurrences is dealt over several buckets by word;
   its share of the totals is added up afterwards.
+* A row is known by a hash of its id and text, so it is the same in every pass.
 * A context without a discounted continuation gets one more occurrence, an unseen one.
 * A document is scored as: start, its words, end; the end is a token.
 
@@ -255,7 +256,7 @@ class _Tokens:
         c = np.where(known, m.counts[np.minimum(place, max(len(m.hashes) - 1, 0))], 0) if len(m.hashes) else np.zeros(len(word), dtype=np.int64)
         base = np.bincount(text, weights=np.log10(c + 1.0), minlength=w.texts)
         n = w.counts + 1
-        yield [[-1 - int(uid[0] % self.buckets)], [w.texts], [_zip(uid, n, np.bincount(text[c > 0], minlength=w.texts), base)], [b""], [b""], [b""], [b""], [b""]]
+        yield [[-1 - int(uid[0] % self.buckets)], [w.texts], [_zip(uid, n, np.bincount(text[c > 0], minlength=w.texts), base, np.ones(w.texts))], [b""], [b""], [b""], [b""], [b""]]
         if m.rest:  # tokens of words outside the dictionary come by the other way
             context, place, text = context[known], place[known], text[known]
         self.parts.append((context, place.astype(_U), text + self.docs, uid, train))
@@ -310,7 +311,7 @@ def _pack_rare(model, buckets: int):
             ids, first, doc = np.unique(uid, return_index=True, return_inverse=True)
             known = np.bincount(doc[c > 0], minlength=len(ids))
             base = np.bincount(doc, weights=np.log10(c + 1.0), minlength=len(ids))
-            rows = [[[-1 - int(ids[0] % buckets)], [len(ids)], [_zip(ids, np.zeros(len(ids), dtype=np.int64), known, base)], [b""], [b""], [b""], [b""], [b""]]]
+            rows = [[[-1 - int(ids[0] % buckets)], [len(ids)], [_zip(ids, np.zeros(len(ids), dtype=np.int64), known, base, np.zeros(len(ids)))], [b""], [b""], [b""], [b""], [b""]]]
             rows += _token_packets(model.value, buckets, context, word | (_U(1) << _U(63)), doc, ids, ~held[first], c)
             for r in rows:
                 yield pa.RecordBatch.from_arrays([pa.array(x, type=f.type) for x, f in zip(r, _PACKET_KINDS, strict=True)], schema=_PACKET_KINDS)
@@ -445,17 +446,19 @@ def _total(d: np.ndarray):
             for r in batch.to_pylist():
                 (packed, size), *x = _unzip(r["payload"])
                 uid = np.cumsum(_unpack(packed, size, _U)).view(np.int64)
-                z = np.zeros((len(uid), 4))
+                z = np.zeros((len(uid), 5))
                 if r["kind"] == DOCUMENT:
-                    z[:, 0], z[:, 1], z[:, 2] = x
+                    z[:, 0], z[:, 1], z[:, 2], z[:, 4] = x
                 else:
                     z[:, 3] = x[0] + x[1] @ logs
                 uids.append(uid)
                 rows.append(z)
         ids, doc = np.unique(np.concatenate(uids), return_inverse=True)
         z = np.concatenate(rows)
-        out = [np.bincount(doc, weights=z[:, k], minlength=len(ids)) for k in range(4)]
-        table = pa.RecordBatch.from_arrays([pa.array(ids), pa.array(out[0].astype(np.int64)), pa.array(out[1].astype(np.int64)), pa.array(out[2]), pa.array(out[3])], schema=kinds)
+        out = [np.bincount(doc, weights=z[:, k], minlength=len(ids)) for k in range(5)]
+        # Equal rows have one id, and have added up.
+        n, known, base, score = (x / out[4] for x in out[:4])
+        table = pa.RecordBatch.from_arrays([pa.array(ids), pa.array(np.rint(n).astype(np.int64)), pa.array(np.rint(known).astype(np.int64)), pa.array(base), pa.array(score)], schema=kinds)
         for i in range(0, table.num_rows, 10_000):
             yield table.slice(i, 10_000)
 
@@ -469,7 +472,7 @@ def score_documents(docs: DataFrame, held_out: Column, *, doc_id: str = "doc_id"
     """
     spark = docs.sparkSession
     ship(spark)
-    source = docs.select(F.monotonically_increasing_id().alias("uid"), held_out.alias("held"), F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
+    source = docs.select(F.xxhash64(F.col(doc_id), F.col(text)).alias("uid"), held_out.alias("held"), F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
     bytes_ = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(8, -(-bytes_ // (6 * bucket_tokens)))
     words = map_chunks(source, "text", ["held"], WORD_PACKET, lambda: _WordCounts(buckets))

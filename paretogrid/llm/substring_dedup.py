@@ -20,8 +20,8 @@ Anchors and repeats return to the texts by doc_id.  They are broadcast as arrays
 their measured size is at most ``BROADCAST_BYTES`` and joined by a shuffle beyond that.
 
 Defined results: a null text has no words; a null doc_id is treated as larger than all
-others and never as an earlier document than itself; rows that repeat a doc_id count as
-one document, so none of them is earlier than another; a text of fewer than WINDOW words
+others and never as an earlier document than itself; rows that repeat a doc_id are taken
+for copies of one document, so none of them is earlier than another; a text of fewer than WINDOW words
 loses nothing; an empty table gives an empty result.
 """
 
