@@ -17,6 +17,24 @@ def by_definition(points: DataFrame, axes: Sequence[str]) -> DataFrame:
     return p.join(q, dominates([F.col(f"__{x}") for x in axes], [F.col(x) for x in axes], strict_any=True), "left_anti")
 
 
+def most_dominating(points: DataFrame, axes: Sequence[str], k: int) -> DataFrame:
+    """The k points that dominate most others (``dominated``), ties by the axes; all pairs, for small tables only."""
+    p = points.select(*axes).distinct()
+    q = p.toDF(*[f"__{x}" for x in axes])
+    pairs = p.join(q, dominates([F.col(x) for x in axes], [F.col(f"__{x}") for x in axes], strict_any=True), "left")
+    counts = pairs.groupBy(*axes).agg(F.count(f"__{axes[0]}").alias("dominated"))
+    return counts.orderBy(F.desc("dominated"), *axes).limit(k)
+
+
+def k_dominant(points: DataFrame, axes: Sequence[str], k: int) -> DataFrame:
+    """Points that no other is at or below on k axes, below on one; all pairs, for small tables only."""
+    p = points.select(*axes).distinct()
+    q = p.toDF(*[f"__{x}" for x in axes])
+    at = sum((F.col(f"__{x}") <= F.col(x)).cast("int") for x in axes)
+    below = sum((F.col(f"__{x}") < F.col(x)).cast("int") for x in axes)
+    return p.join(q, (at >= k) & (below >= 1), "left_anti")
+
+
 def single_server(points: DataFrame, axes: Sequence[str]) -> DataFrame:
     """All points to one server."""
     return local_frontier(points.select(*axes).repartition(1), axes)

@@ -335,8 +335,13 @@ def frontier_layers(spark, sf_dir):
     return planner.frontier_layers(EMB3.rows(spark, sf_dir), EMB3.spec, 3)
 
 
-W6 = WORKLOADS["frontier3_ship"]
-W2P = WORKLOADS["frontier2_lineitem"]
+def most_dominating(spark, sf_dir):
+    return baselines.most_dominating(orient(EMB3.rows(spark, sf_dir), EMB3.spec), EMB3.spec.axes, 5)
+
+
+def k_dominant(spark, sf_dir):
+    w = WORKLOADS["frontier6_embeddings"]
+    return baselines.k_dominant(orient(w.rows(spark, sf_dir), w.spec), w.spec.axes, 5)
 
 
 def constrained_frontier(spark, sf_dir):
@@ -475,7 +480,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         out[name] = partial(_frontier, w=w, method=method, **options)
     for f in (
         bucket_bounds, bucket_sizes, cell_summary, nonempty_cells, relaxed_cells, kept_points, cell_skyline, neighbour_edges, collinear_edges, cell_roles, line_members, border_cells, corner_groups, group_data,
-        slab_counts_cube, slab_sizes, axis_intersect, distinct_points, frontier_topk, frontier_layers, constrained_frontier, post_filter_frontier, witness_frontier, partitioned_frontier, events_json_frontier,
+        slab_counts_cube, slab_sizes, axis_intersect, distinct_points, frontier_topk, frontier_layers, most_dominating, k_dominant, constrained_frontier, post_filter_frontier, witness_frontier, partitioned_frontier, events_json_frontier,
         asof_orders_events, bucket_range_join, broadcast_join_demo, skew_join_demo, semi_join_demo, relaxed_bound_table, load_exponents, stream_tumbling_frontier,
     ):
         out[f.__name__] = f
@@ -524,6 +529,11 @@ def oracle_sql() -> dict[str, str]:
     at = " AND ".join(f"q.x{k} <= p.x{k}" for k in (1, 2, 3)) + " AND (" + " OR ".join(f"q.x{k} < p.x{k}" for k in (1, 2, 3)) + ")"
     rest = [f"l{n + 1} AS (SELECT * FROM r{n} p WHERE NOT EXISTS (SELECT 1 FROM r{n} q WHERE {at})), r{n + 1} AS (SELECT * FROM r{n} EXCEPT SELECT * FROM l{n + 1})" for n in range(3)]
     out["frontier_layers"] = f"WITH r0 AS (SELECT DISTINCT {_axis_sql(EMB3)} FROM ({EMB3.sql})), {', '.join(rest)} " + " UNION ALL ".join(f"SELECT *, {n} AS layer FROM l{n}" for n in (1, 2, 3))
+    at = " AND ".join(f"p.x{k} <= q.x{k}" for k in (1, 2, 3)) + " AND (" + " OR ".join(f"p.x{k} < q.x{k}" for k in (1, 2, 3)) + ")"
+    out["most_dominating"] = f"WITH r AS (SELECT DISTINCT {_axis_sql(EMB3)} FROM ({EMB3.sql})) SELECT p.x1, p.x2, p.x3, count(q.x1) AS dominated FROM r p LEFT JOIN r q ON {at} GROUP BY 1, 2, 3 ORDER BY dominated DESC, 1, 2, 3 LIMIT 5"
+    w6 = WORKLOADS["frontier6_embeddings"]
+    le, lt = (" + ".join(f"CAST(q.x{k} {op} p.x{k} AS INTEGER)" for k in range(1, 7)) for op in ("<=", "<"))
+    out["k_dominant"] = f"WITH r AS (SELECT DISTINCT {_axis_sql(w6)} FROM ({w6.sql})) SELECT * FROM r p WHERE NOT EXISTS (SELECT 1 FROM r q WHERE {le} >= 5 AND {lt} >= 1)"
     out["constrained_frontier"] = frontier_sql(W5, source=W5.sql + " WHERE l_quantity <= 25")
     out["post_filter_frontier"] = f"SELECT * FROM ({frontier_sql(W5)}) WHERE l_quantity <= 25"
     out["partitioned_frontier"] = frontier_sql(W5, by=_BY, source=f"SELECT l_returnflag, l_orderkey, {names} FROM lineitem")

@@ -9,7 +9,7 @@ import pytest
 import __spark_entry__
 
 FOLDER = "/root/testdata/sf0.001"
-NAMES = ["frontier2_part_slab", "frontier3_customer_axis_firstfit", "frontier4_embeddings_shared2", "bucket_bounds", "relaxed_cells", "corner_groups", "group_data", "partitioned_frontier", "asof_orders_events", "frontier_layers", "ties_constant_axis"]
+NAMES = ["frontier2_part_slab", "frontier3_customer_axis_firstfit", "frontier4_embeddings_shared2", "bucket_bounds", "relaxed_cells", "corner_groups", "group_data", "partitioned_frontier", "asof_orders_events", "frontier_layers", "most_dominating", "k_dominant", "ties_constant_axis"]
 
 
 def rows(cursor):
