@@ -88,7 +88,8 @@ def build(df: DataFrame, axes: Sequence[str], servers: int, buckets: int, method
         return out
     if method != "sample":
         raise ValueError(f"unknown method {method}")
-    points = sorted({tuple(r) for r in sample_points(df, axes, total=total).limit(4 * SAMPLE_ROWS).collect()}, key=lambda p: hash_of(p))
+    # Equal points count once, so that one very frequent point can't fill the sample.
+    points = sorted((tuple(r) for r in sample_points(df, axes, total=total).distinct().limit(4 * SAMPLE_ROWS).collect()), key=hash_of)
     return cut_evenly(points, len(axes), servers, buckets)
 
 
