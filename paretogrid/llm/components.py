@@ -1,10 +1,22 @@
-"""Connected components of a links table by alternating star contractions, all distributed."""
+"""Connected components of a links table.
+
+Each task first contracts its own share of the links (at most about ``TASK_LINKS``) to one
+link from each node to the least node it reaches there.  If that took several tasks, star
+contractions over all of them follow until nothing changes.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from ..functions.runtime import cut
+from ..functions.runtime import cut, ship
+
+#: Links that a task contracts in memory, about.
+TASK_LINKS = 500_000
 
 
 def _state(edges: DataFrame) -> tuple:
@@ -26,15 +38,46 @@ def _smaller_to_least(edges: DataFrame) -> DataFrame:
     return down.join(least, "a").select("b", "m").toDF("a", "b").union(least.toDF("a", "b"))
 
 
-def components(links: DataFrame, *, rounds: int = 60) -> DataFrame:
+def least_reached(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(nodes, least node of each one's component) of links held in memory."""
+    nodes, ends = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y = ends[: len(a)], ends[len(a) :]
+    root = np.arange(len(nodes))
+    while True:
+        low, high = np.minimum(root[x], root[y]), np.maximum(root[x], root[y])
+        open_ = low < high
+        if not open_.any():
+            return nodes, nodes[root]
+        np.minimum.at(root, high[open_], low[open_])
+        while True:  # point every node at the end of its chain
+            further = root[root]
+            if (further == root).all():
+                break
+            root = further
+
+
+def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    held = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches if b.num_rows]
+    if held:
+        nodes, root = least_reached(*(np.concatenate(x) for x in zip(*held, strict=True)))
+        moved = nodes != root
+        nodes, root = nodes[moved], root[moved]
+        for k in range(0, len(nodes), 10_000):
+            yield pa.RecordBatch.from_arrays([pa.array(nodes[k : k + 10_000]), pa.array(root[k : k + 10_000])], names=["a", "b"])
+
+
+def components(links: DataFrame, *, rounds: int = 60, task_links: int = TASK_LINKS) -> DataFrame:
     """(node, least node of its component) for every node of ``links`` (columns a, b).
 
     A hub of any degree is handled by aggregates and joins that combine before the
     shuffle or can be split; no component is gathered in one place.
     """
-    edges = cut(links.select("a", "b").where("a <> b").distinct())
+    ship(links.sparkSession)
+    given = cut(links.select("a", "b").where("a <> b"))
+    tasks = max(1, -(-given.count() // task_links))
+    edges = cut(given.coalesce(tasks).mapInArrow(_contract, "a bigint, b bigint"))
     before = None
-    for _ in range(rounds):
+    for _ in range(rounds if tasks > 1 else 0):
         now = _state(edges)
         if now == before or now[0] == 0:
             break

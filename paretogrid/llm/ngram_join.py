@@ -35,8 +35,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from ..functions.runtime import cut, cut_table, ship
-from .base import column_array, map_chunks, schema_of
+from ..functions.runtime import cut, cut_table, release, ship
+from .base import column_array, give_back, map_chunks, schema_of
 from .components import components
 from .substring_dedup import _bucket_cuts, _deltas, _pack, _runs, _unpack
 from .textkernel import SPACED, grams, inside, mix, tokenize
@@ -296,6 +296,7 @@ def _shared_of_bucket():
                     yield rows(sigs.pop(), nodes.pop())
         if sigs:
             yield rows(np.concatenate(sigs), np.concatenate(nodes))
+        give_back()
 
     return run
 
@@ -384,6 +385,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, shingle: int,
                 both = np.count_nonzero(z[1:] == z[:-1])
                 ok[i] = t.den * both >= t.num * (len(p) + len(q) - both)
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(ok)), batch.column(1).filter(pa.array(ok))], names=["a", "b"])
+        give_back()
 
     met = pairs.join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("sa")), "a").join(sets.select(F.col("node").alias("b"), F.col("shingles").alias("sb")), "b")
     return met.select("a", "b", "sa", "sb").mapInArrow(decide, "a bigint, b bigint")
@@ -507,6 +509,7 @@ def link_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text
     packets = map_chunks(docs, "text", [], PACKET, lambda: _Sign(sketch.value, buckets, shingle, t))
     keyed = packets.withColumn("bucket", F.when(F.col("bucket") < 0, -1 - F.pmod(F.xxhash64("docs"), F.lit(buckets))).otherwise(F.col("bucket")))
     shared = cut_table(keyed.groupBy("bucket").applyInArrow(_shared_of_bucket(), SHARED), "shared")
+    release(spark)
     # Only nodes with a signature in common with another can link.
     nodes = cut(full.groupBy("node").agg(F.min("row_key").alias("row_key"), F.first("n").alias("n"), F.first("bitmap").alias("bitmap")).join(shared.select("node").distinct(), "node", "left_semi"))
 
@@ -514,13 +517,16 @@ def link_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text
     best = hubs.groupBy("a").agg(F.max(F.struct("common", (-F.col("b")).alias("b"))).alias("m")).select("a", (-F.col("m.b")).alias("b"))
     tried = cut(_near_in_bitmap(_with_bitmaps(best, nodes), t).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
     root = components(_verified(tried, docs, nodes, shingle, t))
-    left = cut(_cross_pairs(shared, root, nodes, max(4, buckets // 4), t).join(tried, ["a", "b"], "left_anti"))
+    release(spark)
+    left = cut(_cross_pairs(shared, root, nodes, max(4, buckets // 4), t))
+    release(spark)
     for last in (False, True):
         if not left.limit(1).count():
             break
         pairs = left.select("a", "b") if last else cut(_closest(left))
         root = components(root.where("node <> root").toDF("a", "b").union(_verified(pairs, docs, nodes, shingle, t)))
         left = left if last else cut(_apart(left, root).join(pairs, ["a", "b"], "left_anti"))
+        release(spark)
 
     least = full.groupBy("node").agg(F.min("doc_id").alias("d"))
     rooted = least.join(root, "node", "left").select("node", "d", F.coalesce("root", "node").alias("root"))
