@@ -21,6 +21,7 @@ from __future__ import annotations
 
 import random
 import re
+from bisect import bisect_left
 from collections.abc import Sequence
 from functools import lru_cache
 
@@ -61,13 +62,34 @@ def _small(parts: Sequence[str]) -> bool:
     return all(len(p.lstrip("0")) <= 3 and int(p.lstrip("0") or 0) <= 255 for p in parts)
 
 
+_LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
+_DOMAIN = re.compile(r"[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
+#: IP, tried only where a run of digits starts: if it fails there, it fails within the run.
+_IP_RUN = re.compile(r"(?<![0-9])" + IP.pattern)
+
+
+def emails(text: str) -> list[tuple[int, int]]:
+    """Matches of EMAIL, found from each @ backwards, so that long words cost their length only."""
+    out, done, at = [], 0, text.find("@")
+    while at >= 0:
+        start = at
+        while start > done and text[start - 1] in _LOCAL:
+            start -= 1
+        m = _DOMAIN.match(text, at + 1) if start < at else None
+        if m:
+            out.append((start, m.end()))
+            done = m.end()
+        at = text.find("@", m.end() if m else at + 1)
+    return out
+
+
 def base_spans(text: str) -> list[tuple[int, int, int]]:
     """(kind number, start, end) in code points, by kind then start."""
     out = []
     if "@" in text:
-        out += [(0, *m.span()) for m in EMAIL.finditer(text)]
+        out += [(0, *x) for x in emails(text)]
     if "." in text:
-        out += [(1, *m.span()) for m in IP.finditer(text) if _small(m.group().split("."))]
+        out += [(1, *m.span()) for m in _IP_RUN.finditer(text) if _small(m.group().split("."))]
     for m in CARD.finditer(text):
         if m.end() - m.start() >= 16:
             d = _digits(m.group())
@@ -359,10 +381,17 @@ def model_spans(text: str, runs: list[list[tuple[int, int]]], w, t, memo: dict)
 def all_spans(text: str, runs: list[list[tuple[int, int]]], w, t, memo: dict) -> tuple[list, list]:
     """(base spans, model spans that touch no base span), sorted by kind and start."""
     base = base_spans(text)
-    taken = sorted((a, b) for _, a, b in base)
+    united: list[list[int]] = []
+    for a, b in sorted((a, b) for _, a, b in base):
+        if united and a < united[-1][1]:
+            united[-1][1] = max(united[-1][1], b)
+        else:
+            united.append([a, b])
+    starts = [a for a, _ in united]
     extra = []
     for kind, a, b in model_spans(text, runs, w, t, memo):
-        if not any(x < b and a < y for x, y in taken):
+        k = bisect_left(starts, b) - 1  # the last base stretch that starts before b
+        if k < 0 or united[k][1] <= a:
             extra.append((kind, a, b))
     return base, sorted(extra)
 
