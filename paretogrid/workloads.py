@@ -440,11 +440,12 @@ def stream_tumbling_frontier(spark, sf_dir):
     from .functions.runtime import checkpoint_dir
     from .streaming.frontiers import source, windowed
 
-    schema = load(spark, sf_dir, "events").schema
     place = f"{checkpoint_dir(spark)}/stream-{uuid.uuid4().hex}"
-    load(spark, sf_dir, "events").write.parquet(f"{place}/in")
-    rows = source(spark, f"{place}/in", schema, delay="0 seconds").select("ts", F.unix_micros("ts").alias("t"), "value")
-    found = windowed(rows.withColumns({"x1": -F.col("t"), "x2": -F.col("value")}), ["x1", "x2"], length="1 day")
+    events = load(spark, sf_dir, "events").selectExpr("*", f"{MICROS.format('ts')} AS t", f"timestamp_micros({MICROS.format('ts')}) AS day")
+    events.write.parquet(f"{place}/in")
+    # Days as written, whatever the session's time zone.
+    rows = source(spark, f"{place}/in", events.schema, time="day", delay="0 seconds").select("day", "t", "value")
+    found = windowed(rows.withColumns({"x1": -F.col("t"), "x2": -F.col("value")}), ["x1", "x2"], time="day", length="1 day")
     name = f"paretogrid_stream_{uuid.uuid4().hex[:8]}"
     run = found.writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", f"{place}/state").trigger(availableNow=True).start()
     run.awaitTermination()
