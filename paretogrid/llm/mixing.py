@@ -31,7 +31,7 @@ from .base import map_texts
 from .textkernel import SPACED, tokenize
 
 MAX_CONSTRAINTS = 100_000
-SHARD_ROWS = 20_000
+SHARD_ROWS = 4_000
 MAX_COPIES = 3
 
 
