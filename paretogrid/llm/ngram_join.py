@@ -373,7 +373,8 @@ def _verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, shingle: int,
         return kernel
 
     sets = map_chunks(docs, "text", ["row_key"], "node bigint, row_key bigint, shingles binary", make)
-    sets = sets.join(needed, ["node", "row_key"], "left_semi").dropDuplicates(["node"]).select("node", "shingles")
+    # The joins below leave out what only the filter let through.
+    sets = sets.dropDuplicates(["node"]).select("node", "shingles")
 
     def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -525,7 +526,7 @@ def link_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text
             break
         pairs = left.select("a", "b") if last else cut(_closest(left))
         root = components(root.where("node <> root").toDF("a", "b").union(_verified(pairs, docs, nodes, shingle, t)))
-        left = left if last else cut(_apart(left, root).join(pairs, ["a", "b"], "left_anti"))
+        left = left if last else cut(_apart(left, root).join(pairs.union(tried), ["a", "b"], "left_anti"))
         release(spark)
 
     least = full.groupBy("node").agg(F.min("doc_id").alias("d"))
