@@ -34,14 +34,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, functions as F
 
 from ..functions.runtime import cut_table, ship
-from .base import map_chunks
+from .base import give_back, map_chunks
 from .substring_dedup import _bucket_cuts, _deltas, _pack, _runs, _unpack
 from .textkernel import SPACED, mix, tokenize
 
 DICTIONARY = 1 << 22
-BUCKET_TOKENS = 1_800_000
+BUCKET_TOKENS = 1_500_000
 HOT = 750_000
-FLUSH_TOKENS = 1_200_000
+FLUSH_TOKENS = 600_000
 #: Counts up to this are discounted.
 K = 5
 
@@ -147,6 +147,7 @@ def _add_words(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) ->
     words, back = np.unique(np.concatenate(h), return_inverse=True)
     total = np.bincount(back, weights=np.concatenate(n)).astype(np.int64)
     yield pa.RecordBatch.from_pylist([{"bucket": key[0].as_py(), "n": len(words), "hashes": _pack(_deltas(words), _U), "counts": _pack(total, np.int64)}], schema=_WORD_KINDS)
+    give_back()
 
 
 def _count_histogram(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -197,6 +198,8 @@ def fit_unigrams(table: DataFrame, dictionary: int = DICTIONARY, hot: int = HOT)
     found = table.mapInArrow(_above(least), WORD_PACKET).orderBy("bucket").toArrow().to_pylist()
     hashes = np.concatenate([np.cumsum(_unpack(r["hashes"], r["n"], _U)) for r in found]) if found else np.empty(0, dtype=_U)
     counts = np.concatenate([_unpack(r["counts"], r["n"], np.int64) for r in found]) if found else np.empty(0, dtype=np.int64)
+    if not len(counts) or counts.max() < 1 << 31:
+        counts = counts.astype(np.int32)
     busy = np.flatnonzero(counts > hot)
     parts = {int(hashes[i]): int(-(-counts[i] // hot)) for i in busy}
     if int(END) in parts:  # as many starts as ends
@@ -409,6 +412,8 @@ def _score_bucket(model, shards: int):
             used, back = np.unique(own[ask], return_inverse=True)
             stats = np.stack([size[used], bare[used], *(f[used] for f in few), many[used], covered[used], hot[used]], axis=1).astype(np.float64)
             yield _part(UNSEEN, payload=_zip(names[used], stats, back.astype(np.uint32), ids[doc[~seen]], np.log10(p[ask])))
+        del pair, n, seen, doc
+        give_back()
 
     return run
 
