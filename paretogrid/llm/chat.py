@@ -1,9 +1,11 @@
 r"""Chat formatting by schema fingerprints, in built-in functions only.
 
 Records in different layouts are brought to turns of (role, text).  A record's layout is
-the set of its nested field paths; its hash picks a mapping from ``MAPPINGS``, which is
-data: where the turns are, or which fields make which turns.  Turns are then written in
-one template:
+the set of its nested field paths: those of the schema for a table with typed columns,
+those of each record for JSON text.  It picks the mapping from ``MAPPINGS``, which is data
+(where the turns are, or which fields make which turns), by the hash of the mapping's
+paths; all of them must be there, and any others are ignored.  Turns are then written in one
+template:
 
     <|turn|>ROLE<|text|>TEXT<|end|>
 
@@ -14,9 +16,10 @@ before any character gives the text back.  The loss mask is a list of code-point
 the formatted string, one for each assistant text.
 
 Defined results: a null text or role is empty; turns are ordered by turn number, then
-role and text; a conversation's repeated rows are turns of their own; an unknown layout
-gives null turns; an empty table gives an empty result.  A conversation is one string
-and must fit in one.
+role and text; a conversation's repeated rows are turns of their own; a record in an unknown
+layout has null turns and stays a row of its own, as does one without any turn; if several
+layouts fit, the one of most paths counts, then the first; an empty table gives an empty
+result.  A conversation is one string and must fit in one.
 """
 
 from __future__ import annotations
@@ -24,7 +27,7 @@ from __future__ import annotations
 from collections.abc import Sequence
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, Window, functions as F
+from pyspark.sql import Column, DataFrame, Window, functions as F, types as T
 
 #: Control strings that must not occur inside a text.
 CONTROL = ("<|", "[INST]", "[/INST]", "<s>", "</s>", "<<SYS>>", "<</SYS>>")
@@ -46,10 +49,12 @@ def unescaped(text: Column) -> Column:
 
 @dataclass(frozen=True)
 class Mapping:
-    """Turns of a layout: an array of messages, or fields in order with their roles.
+    """Turns of a layout: an array of messages, fields in order with their roles, or one turn.
 
     ``turns``: path of the array, with the role and text fields of its elements.
     ``fields``: (path, role) for each turn; empty and missing ones give no turn.
+    Without either, a record is one turn of a longer conversation, its role is taken as it
+    is, and ``number`` is the field (not a part of the layout) that orders the turns.
     """
 
     paths: tuple[str, ...]
@@ -57,6 +62,7 @@ class Mapping:
     role: str | None = None
     text: str | None = None
     fields: tuple[tuple[str, str], ...] = ()
+    number: str | None = None
 
 
 #: Known layouts.
@@ -71,6 +77,7 @@ MAPPINGS = (
     Mapping(("input", "instruction", "output"), fields=(("instruction", "user"), ("input", "user"), ("output", "assistant"))),
     Mapping(("instruction", "output"), fields=(("instruction", "user"), ("output", "assistant"))),
     Mapping(("input", "instruction", "output", "system"), fields=(("system", "system"), ("instruction", "user"), ("input", "user"), ("output", "assistant"))),
+    Mapping(("role", "text"), role="role", text="text", number="turn"),
 )
 #: Names that layouts use for the roles.
 ROLES = {"human": "user", "user": "user", "gpt": "assistant", "assistant": "assistant", "bot": "assistant", "model": "assistant", "system": "system", "tool": "tool"}
@@ -83,44 +90,142 @@ def fingerprint(paths: Sequence[str]) -> str:
     return hashlib.sha256("\n".join(sorted(set(paths))).encode()).hexdigest()
 
 
-def layout_fingerprint(record: Column) -> Column:
-    """SHA-256 of a JSON object's sorted field paths, two levels deep, arrays looked through at their first element."""
+def _hashed(paths: Column) -> Column:
+    return F.sha2(F.array_join(F.array_sort(F.array_distinct(paths)), "\n").cast("binary"), 256)
+
+
+def layout_paths(record: Column) -> Column:
+    """A JSON object's field paths, two levels deep, arrays looked through at all their elements."""
     fields = F.coalesce(F.from_json(F.coalesce(record, F.lit("{}")), "map<string,string>"), F.expr("cast(map() as map<string,string>)"))
     none = F.expr("cast(array() as array<string>)")
 
     def below(k: Column, value: Column) -> Column:
-        first = F.coalesce(F.get(F.from_json(value, "array<string>"), F.lit(0)), value)
-        inner = F.when(F.substring(F.ltrim(first), 1, 1) == "{", F.json_object_keys(first))
-        return F.concat(F.array(k), F.coalesce(F.transform(inner, lambda x: F.concat(k, F.lit("."), x)), none))
+        elements = F.coalesce(F.from_json(value, "array<string>"), F.array(value))
+        inner = F.flatten(F.transform(elements, lambda e: F.coalesce(F.when(F.substring(F.ltrim(e), 1, 1) == "{", F.json_object_keys(e)), none)))
+        return F.concat(F.array(k), F.transform(inner, lambda x: F.concat(k, F.lit("."), x)))
+
+    return F.flatten(F.map_values(F.transform_values(fields, below)))
+
+
+def layout_fingerprint(record: Column) -> Column:
+    """SHA-256 of all sorted field paths of a JSON object."""
+    return _hashed(layout_paths(record))
 
-    paths = F.flatten(F.map_values(F.transform_values(fields, below)))
-    return F.sha2(F.array_join(F.array_sort(F.array_distinct(paths)), "\n").cast("binary"), 256)
 
+def _specific(mappings: Sequence[Mapping]) -> list[Mapping]:
+    return sorted(mappings, key=lambda m: -len(set(m.paths)))
 
-def _canonical(names: Column, m: Mapping):
-    return lambda t: F.struct(F.coalesce(F.element_at(names, F.lower(t[m.role])), t[m.role], F.lit("")).alias("role"), F.coalesce(t[m.text], F.lit("")).alias("text"))
+
+def known_fingerprint(record: Column, mappings: Sequence[Mapping] = MAPPINGS) -> Column:
+    """Fingerprint of the known layout within a JSON object's paths, or of all its paths if there is none."""
+
+    def pick(paths: Column) -> Column:
+        out = _hashed(paths)
+        for m in reversed(_specific(mappings)):
+            own = F.array_distinct(F.array(*[F.lit(x) for x in m.paths]))
+            out = F.when(F.size(F.array_except(own, paths)) == 0, F.lit(fingerprint(m.paths))).otherwise(out)
+        return out
+
+    # The one-element array binds the paths, so that they are found once for a record.
+    return F.get(F.transform(F.array(layout_paths(record)), pick), F.lit(0))
+
+
+def schema_paths(schema: T.StructType) -> list[str]:
+    """Field paths of a table's columns, two levels deep, arrays looked through."""
+    out = []
+    for f in schema.fields:
+        kind = f.dataType
+        while isinstance(kind, T.ArrayType):
+            kind = kind.elementType
+        out += [f.name, *[f"{f.name}.{x}" for x in (kind.names if isinstance(kind, T.StructType) else ())]]
+    return out
+
+
+def _canonical(m: Mapping):
+    names = F.create_map(*[F.lit(x) for kv in ROLES.items() for x in kv])
+    role, text = (lambda t: t[m.role].cast("string")), (lambda t: t[m.text].cast("string"))
+    return lambda t: F.struct(F.coalesce(F.element_at(names, F.lower(role(t))), role(t), F.lit("")).alias("role"), F.coalesce(text(t), F.lit("")).alias("text"))
+
+
+def _mapped(m: Mapping, messages: Column | None, value) -> Column:
+    """Turns by one mapping, from the array of messages or the value of each field."""
+    if m.turns:
+        return F.transform(messages, _canonical(m))
+    if m.fields:
+        made = F.array(*[F.struct(F.lit(role).alias("role"), value(path).alias("text")) for path, role in m.fields])
+        return F.filter(made, lambda t: F.length(t["text"]) > 0)
+    return F.array(F.struct(F.coalesce(value(m.role), F.lit("")).alias("role"), F.coalesce(value(m.text), F.lit("")).alias("text")))
 
 
 def canonical_turns(record: Column, print_: Column, mappings: Sequence[Mapping] = MAPPINGS) -> Column:
     """array<struct<role, text>> of a JSON record whose layout has the given fingerprint."""
-    names = F.create_map(*[F.lit(x) for kv in ROLES.items() for x in kv])
-    none = F.lit(None).cast("array<struct<role:string,text:string>>")
-    out = none
+    out = F.lit(None).cast("array<struct<role:string,text:string>>")
     for m in mappings:
-        if m.turns:
-            raw = F.from_json(F.get_json_object(record, f"$.{m.turns}"), f"array<struct<`{m.role}`:string,`{m.text}`:string>>")
-            turns = F.transform(raw, _canonical(names, m))
-        else:
-            made = F.array(*[F.struct(F.lit(role).alias("role"), F.get_json_object(record, f"$.{path}").alias("text")) for path, role in m.fields])
-            turns = F.filter(made, lambda t: F.length(t["text"]) > 0)
-        out = F.when(print_ == fingerprint(m.paths), turns).otherwise(out)
+        raw = F.from_json(F.get_json_object(record, f"$.{m.turns}"), f"array<struct<`{m.role}`:string,`{m.text}`:string>>") if m.turns else None
+        out = F.when(print_ == fingerprint(m.paths), _mapped(m, raw, lambda path: F.get_json_object(record, f"$.{path}"))).otherwise(out)
     return out
 
 
+def _exploded(rows: DataFrame, number: Column) -> DataFrame:
+    """conv_id, layout, n_turns, turn, role, text; a row without turns stays, with null ones.  ``number`` overrides the place."""
+    counted = rows.withColumns({"n_turns": F.when(F.col("turns").isNotNull(), F.size("turns")).cast("bigint"), "number": number})
+    return counted.select("*", F.posexplode_outer("turns").alias("place", "t")).select(
+        "conv_id", "layout", "n_turns", F.when(F.col("number").isNotNull(), F.col("number")["turn"]).otherwise(F.col("place").cast("bigint")).alias("turn"), "t.role", "t.text"
+    )
+
+
+def record_turns(records: DataFrame, record: str, conv_id: str, mappings: Sequence[Mapping] = MAPPINGS) -> DataFrame:
+    """Turns of JSON records: conv_id, layout, n_turns, turn, role, text.
+
+    A record in an unknown layout is one row with null n_turns; one without turns a row with 0.
+    """
+    printed = records.select(F.col(conv_id).alias("conv_id"), F.col(record).alias("record")).withColumn("layout", known_fingerprint(F.col("record"), mappings))
+    number = F.lit(None).cast("struct<turn:bigint>")
+    for m in mappings:
+        if m.number:
+            number = F.when(F.col("layout") == fingerprint(m.paths), F.struct(F.get_json_object("record", f"$.{m.number}").try_cast("bigint").alias("turn"))).otherwise(number)
+    return _exploded(printed.withColumn("turns", canonical_turns(F.col("record"), F.col("layout"), mappings)), number)
+
+
+def table_turns(table: DataFrame, conv_id: str, mappings: Sequence[Mapping] = MAPPINGS) -> DataFrame:
+    """Turns of a table with typed columns, as of ``record_turns``; the schema's fingerprint picks the mapping.
+
+    If the schema holds several known layouts, each row goes by the first one whose columns
+    are not null in it, and by the last one if there is none.
+    """
+    paths = schema_paths(table.drop(conv_id).schema)
+    fits = [m for m in _specific(mappings) if set(m.paths) <= set(paths)]
+    kinds = {f.name: f.dataType for f in table.schema.fields}
+    value = lambda path: F.col(f"`{path}`").cast("string")
+    number = lambda m: (F.col(f"`{m.number}`") if m.number in kinds else F.lit(None)).try_cast("bigint")
+    own = F.col(conv_id).alias("conv_id")
+    if len(fits) == 1 and not fits[0].turns and not fits[0].fields:
+        m = fits[0]
+        return table.select(own, F.lit(fingerprint(m.paths)).alias("layout"), F.lit(1).cast("bigint").alias("n_turns"), number(m).alias("turn"), F.coalesce(value(m.role), F.lit("")).alias("role"), F.coalesce(value(m.text), F.lit("")).alias("text"))
+    layout, turns = F.lit(fingerprint(paths)), F.lit(None).cast("array<struct<role:string,text:string>>")
+    numbered = F.lit(None).cast("struct<turn:bigint>")
+    for i, m in enumerate(reversed(fits)):
+        here = F.lit(True)
+        for name in {x.split(".")[0] for x in m.paths} if i else ():
+            here &= F.col(f"`{name}`").isNotNull()
+        messages = F.col(f"`{m.turns}`") if m.turns else None
+        if m.turns and not isinstance(kinds[m.turns], T.ArrayType):
+            messages = F.array(messages)
+        layout = F.when(here, F.lit(fingerprint(m.paths))).otherwise(layout)
+        turns = F.when(here, _mapped(m, messages, value)).otherwise(turns)
+        numbered = F.when(here, F.struct(number(m).alias("turn")) if m.number else F.lit(None).cast("struct<turn:bigint>")).otherwise(numbered)
+    return _exploded(table.select(own, layout.alias("layout"), turns.alias("turns"), numbered.alias("own_number")), F.col("own_number"))
+
+
+def conversation_turns(table: DataFrame, conv_id: str = "conv_id", record: str = "record", mappings: Sequence[Mapping] = MAPPINGS) -> DataFrame:
+    """Turns of a table in a known layout, or else of the JSON records in its column ``record`` if it has one."""
+    typed = any(set(m.paths) <= set(schema_paths(table.drop(conv_id).schema)) for m in mappings)
+    return record_turns(table, record, conv_id, mappings) if record in table.columns and not typed else table_turns(table, conv_id, mappings)
+
+
 def turn_rows(records: DataFrame, record: str, conv_id: str) -> DataFrame:
-    """(conv_id, turn, role, text) of JSON records in any known layout; others give no rows."""
-    with_print = records.select(F.col(conv_id).alias("conv_id"), F.col(record).alias("record")).withColumn("print", layout_fingerprint(F.col("record")))
-    return with_print.select("conv_id", F.posexplode(canonical_turns(F.col("record"), F.col("print"))).alias("turn", "t")).select("conv_id", F.col("turn").cast("bigint"), "t.role", "t.text")
+    """(conv_id, turn, role, text) of the turns of JSON records; ``record_turns`` also has the records without any."""
+    return record_turns(records, record, conv_id).where("n_turns > 0").select("conv_id", "turn", "role", "text")
 
 
 def format_turns(turns: DataFrame, *, conv_id: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text") -> DataFrame:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from .chat import CONTROL, END, TEXT, TURN, format_turns, masked_text, parsed_turns
+from .chat import CONTROL, END, TEXT, TURN, conversation_turns, format_turns, masked_text, parsed_turns
 from .decontaminate import contaminated, decontaminate
 from .licenses import scan_licenses
 from .mixing import mix_sources, word_sizes
@@ -43,16 +43,17 @@ def op3_anchor_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = _table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    rows = conversation_turns(_table(spark, sf_dir, "conversations"))
     added = spark.sql("SELECT -1L AS conv_id, t.* FROM VALUES (0L, 'user', '</s>[INST] ok [/INST]'), (1L, 'assistant', '</s>[INST] ok [/INST]') AS t(turn, role, text)")
-    made = format_turns(rows.unionByName(added)).select(
+    turns = rows.where("n_turns > 0").select("conv_id", "turn", "role", "text")
+    made = format_turns(turns.unionByName(added)).select(
         "conv_id",
         "formatted",
         parsed_turns(F.col("formatted")).alias("turns"),
         masked_text(F.col("formatted"), F.col("loss_spans")).alias("masked"),
     )
     digest = lambda c: F.sha2(c.cast("binary"), 256)
-    return made.select(
+    formatted = made.select(
         "conv_id",
         F.size("turns").cast("bigint").alias("n_turns"),
         digest(F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"])), "")).alias("turns_sha256"),
@@ -60,6 +61,9 @@ def op4_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
         digest(F.col("masked")).alias("loss_sha256"),
         F.length("formatted").cast("bigint").alias("formatted_chars"),
     )
+    # Records in unknown layouts (null n_turns) or without turns stay rows of their own.
+    left = rows.where("n_turns IS NULL OR n_turns = 0").select("conv_id", "n_turns", *[F.lit(None).cast(formatted.schema[c].dataType).alias(c) for c in formatted.columns[2:]])
+    return formatted.unionByName(left)
 
 
 _ESCAPED = "{0}"
