@@ -7,12 +7,13 @@ words.  Items shorter than that are one window of their own length, for which ev
 k-gram of that length is kept.
 
 The benchmark goes to the executors in blocks of at most ``BLOCK_BYTES`` of text, each
-block's size being checked first; documents are read once for each block and never
-shuffled.  Memory follows one slice of text and one block.
+block's size being checked first; documents are read once for each block and their texts
+never shuffled.  Memory follows one slice of text and one block.
 
 Defined results: a null or wordless text has no words and no hits; a null or wordless
-item has no window; equal items all count; repeated document rows each give a row; an
-empty benchmark hits nothing; other columns are ignored whatever their names.
+item has no window; equal items all count, and repeated item_ids count once; repeated
+document rows each give a row, whatever the number of blocks; an empty benchmark hits
+nothing; other columns are ignored whatever their names.
 """
 
 from __future__ import annotations
@@ -62,7 +63,9 @@ class Fingerprints:
     """Index of one block of benchmark items."""
 
     def __init__(self, ids: Sequence[str], texts: pa.Array, window: int = WINDOW, k: int = K):
-        self.ids, self.window, self.k = np.array(ids, dtype=object), window, k
+        #: The distinct ids, and each item's place among them.
+        self.ids, self.code = np.unique(np.array(ids, dtype=object), return_inverse=True)
+        self.window, self.k = window, k
         hashes, first, base = [], [np.zeros(1, dtype=np.int64)], 0
         for _, _, data, at in text_slices(texts):
             w = tokenize(data, at, ALNUM, True)
@@ -144,7 +147,7 @@ def _kernel(index: Fingerprints):
         who = np.searchsorted(w.first, start, side="right") - 1
         covered = _covered(start, end, len(w.start))
         hit = np.bincount(w.text_of()[covered], minlength=w.texts)
-        pairs = np.unique(np.stack([who, item]), axis=1) if len(who) else np.empty((2, 0), dtype=np.int64)
+        pairs = np.unique(np.stack([who, index.code[item]]), axis=1) if len(who) else np.empty((2, 0), dtype=np.int64)
         items = ragged(pa.array([str(x) for x in index.ids[pairs[1]]], type=pa.string()), np.bincount(pairs[0], minlength=w.texts))
         edge = np.flatnonzero(np.diff(np.concatenate([[0], covered.view(np.int8), [0]])))
         s, e = edge[::2], edge[1::2]
@@ -163,15 +166,18 @@ def _kernel(index: Fingerprints):
 FIELDS = "n_words bigint, n_hit bigint, item_ids array<string>, span_starts array<bigint>, span_ends array<bigint>"
 
 
-def _blocks(benchmark: DataFrame, item_id: str, text: str, block_bytes: int):
-    """The benchmark as (ids, texts), at most ``block_bytes`` of text in each unless one item is longer."""
+def _block_filters(benchmark: DataFrame, item_id: str, text: str, block_bytes: int):
+    """The benchmark as tables of (id, text), about ``block_bytes`` of text in each unless one item is longer."""
     items = benchmark.select(F.col(item_id).cast("string").alias("id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
     total = items.agg(F.sum(F.octet_length("text") + F.lit(64))).first()[0] or 0
     parts = max(1, -(-total // block_bytes))
     for b in range(parts):
-        own = items if parts == 1 else items.where(F.pmod(F.xxhash64("id", "text"), F.lit(parts)) == b)
-        table = own.toArrow()
-        yield [x if x is not None else "" for x in table.column("id").to_pylist()], table.column("text")
+        yield items if parts == 1 else items.where(F.pmod(F.xxhash64("id", "text"), F.lit(parts)) == b)
+
+
+def _collected(block: DataFrame) -> tuple[list[str], pa.ChunkedArray]:
+    table = block.toArrow()
+    return [x if x is not None else "" for x in table.column("id").to_pylist()], table.column("text")
 
 
 def decontaminate(
@@ -188,21 +194,34 @@ def decontaminate(
 ) -> DataFrame:
     """``keep`` columns, n_words, n_hit, item_ids, and the hit spans in words (end exclusive).
 
-    ``keep`` must identify rows if the benchmark needs several blocks.
+    With several blocks, a row's results meet by its kept columns and the SHA-256 of its text.
+    Rows equal in both have equal results, so they are counted and dealt out again.
     """
     if not 1 <= k <= window:
         raise ValueError("k must lie in 1..window")
     spark = docs.sparkSession
+    keep = list(keep)
     results = []
-    for ids, texts in _blocks(benchmark, item_id, item_text, block_bytes):
-        index = spark.sparkContext.broadcast(Fingerprints(ids, texts, window, k))
-        results.append(map_texts(docs, text, keep, FIELDS, lambda index=index: _kernel(index.value)))
+    row = next(n for i in range(len(docs.columns) + 1) if (n := f"row_{i}") not in docs.columns)
+    keyed = docs.withColumn(row, F.sha2(F.coalesce(F.col(f"`{text}`").cast("string"), F.lit("")).cast("binary"), 256))
+    blocks = list(_block_filters(benchmark, item_id, item_text, block_bytes))
+    for block in blocks:
+        index = spark.sparkContext.broadcast(Fingerprints(*_collected(block), window, k))
+        own, names = (docs, keep) if len(blocks) == 1 else (keyed, [*keep, row])
+        results.append(map_texts(own, text, names, FIELDS, lambda index=index: _kernel(index.value)))
     if len(results) == 1:
         return results[0]
-    merged = results[0].select(*keep, "n_words", "item_ids", F.arrays_zip("span_starts", "span_ends").alias("spans"))
-    for r in results[1:]:
-        merged = merged.unionByName(r.select(*keep, "n_words", "item_ids", F.arrays_zip("span_starts", "span_ends").alias("spans")))
-    by_row = merged.groupBy(*keep, "n_words").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("item_ids")))).alias("item_ids"), F.array_sort(F.flatten(F.collect_list("spans"))).alias("s"))
+    by = [*[f"k{i}" for i in range(len(keep))], "row", "n_words"]
+    merged = None
+    for r in results:
+        part = r.toDF(*by, "n_hit", "item_ids", "span_starts", "span_ends").select(*by, "item_ids", F.arrays_zip("span_starts", "span_ends").alias("spans"))
+        merged = part if merged is None else merged.unionByName(part)
+    # Sets, as rows that are equal bring equal lists.
+    by_row = merged.groupBy(*by).agg(
+        F.array_sort(F.array_distinct(F.flatten(F.collect_set("item_ids")))).alias("item_ids"),
+        F.array_sort(F.flatten(F.collect_set("spans"))).alias("s"),
+        (F.count("*") / len(results)).cast("bigint").alias("rows"),
+    )
     # Union of sorted spans: fold (merged, current end) from left to right.
     fold = F.aggregate(
         "s",
@@ -215,14 +234,16 @@ def decontaminate(
             ),
         ).otherwise(F.concat(acc, F.array(x))),
     )
-    return by_row.withColumn("s", fold).select(
-        *keep,
+    made = by_row.withColumn("s", fold).select(
+        *by[:-2],
         "n_words",
         F.aggregate("s", F.lit(0).cast("bigint"), lambda a, x: a + x["span_ends"] - x["span_starts"]).alias("n_hit"),
         "item_ids",
         F.transform("s", lambda x: x["span_starts"]).alias("span_starts"),
         F.transform("s", lambda x: x["span_ends"]).alias("span_ends"),
+        F.explode(F.sequence(F.lit(1).cast("bigint"), "rows")).alias("copy"),
     )
+    return made.drop("copy").toDF(*keep, *results[0].columns[-5:])
 
 
 def contaminated(n_hit: str = "n_hit", n_words: str = "n_words") -> Column:

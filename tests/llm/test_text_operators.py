@@ -97,6 +97,24 @@ def test_decontamination(spark, docs, rows, block):
     assert decontaminate(docs, bench.limit(0)).where("n_hit > 0").count() == 0
 
 
+def test_repeated_rows_and_items_in_one_block_and_several(spark, rows):
+    one, other = rows[7][1].split()[:30], rows[0][1].split()
+    given_rows = [*rows, (7, " ".join(reversed(rows[7][1].split())), *rows[7][2:]), (None, rows[7][1], *rows[7][2:]), (None, rows[7][1], *rows[7][2:])]
+    items = [(1, " ".join(one)), (1, " ".join(one)), (1, " ".join(one[::-1])), (3, "one"), (3, "x"), (4, " ".join(other[:2]))]
+    bench = spark.createDataFrame(items, "item_id bigint, text string")
+    docs = spark.createDataFrame([(r[0], r[1], 1) for r in given_rows], "doc_id bigint, text string, n_words int").repartition(3)
+    want = Counter((r[0], *brute_contamination([(0, r[1])], items)[0][1:]) for r in given_rows)
+    spans = []
+    for block in (10_000_000, 200):
+        got = decontaminate(docs, bench, keep=docs.columns, block_bytes=block).toDF("doc_id", "text", "own", "n_words", "n_hit", "item_ids", "starts", "ends").collect()
+        assert all(len(set(r.item_ids)) == len(r.item_ids) for r in got)
+        assert Counter((r.doc_id, r.n_words, r.n_hit, tuple(r.item_ids)) for r in got) == want
+        slim = decontaminate(docs, bench, block_bytes=block).collect()
+        assert Counter((r.doc_id, r.n_words, r.n_hit, tuple(r.item_ids)) for r in slim) == want
+        spans.append(Counter((r.doc_id, r.text, tuple(r.starts), tuple(r.ends)) for r in got))
+    assert spans[0] == spans[1]
+
+
 # ---- mixing ----
 
 
