@@ -9,7 +9,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from paretogrid.functions.runtime import cut_table
+from paretogrid.functions.runtime import cut, cut_table
 from paretogrid.llm.decontaminate import contaminated, decontaminate
 from paretogrid.llm.labelled import label_of
 from paretogrid.llm.mixing import mix_sources, word_sizes
@@ -33,15 +33,26 @@ def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
     return scored.where("__predicted = 1").select(*docs.columns)
 
 
+def _listed(keys: DataFrame) -> DataFrame:
+    return F.broadcast(keys) if keys.count() <= BROADCAST_IDS else keys
+
+
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of linked documents the one with the least doc_id; rows without an id stay."""
-    links = link_documents(docs, shingle=5, threshold=Threshold(80, 100))
-    gone = links.where("doc_id <> component_id").select("doc_id").distinct()
-    small = gone.count() <= BROADCAST_IDS
-    left = docs.join(F.broadcast(gone) if small else gone, "doc_id", "left_anti").select(*docs.columns)
-    ids = docs.where("doc_id IS NOT NULL").agg(F.count("doc_id"), F.count_distinct("doc_id")).first()
-    # Repeated rows are copies of each other; only then is the text dealt out to drop them.
-    return left if ids[0] == ids[1] else left.where("doc_id IS NOT NULL").dropDuplicates(["doc_id"]).unionByName(left.where("doc_id IS NULL"))
+    """Of each group of linked rows the one with the least doc_id, then key; null ids come last.
+
+    A row's key is of its doc_id and text, so that only rows equal in both are copies of each other.
+    """
+    keyed = docs.withColumn("__key", F.xxhash64(F.col("doc_id").isNull(), "doc_id", F.col("text").isNull(), "text"))
+    links = cut(link_documents(keyed, doc_id="__key", shingle=5, threshold=Threshold(80, 100)).select(F.col("doc_id").alias("__key"), "component_id"))
+    shared = links.where("__key <> component_id").select("component_id").distinct()
+    members = cut(links.join(_listed(shared), "component_id", "left_semi").distinct())
+    ids = keyed.select("__key", "doc_id").join(_listed(members), "__key")
+    least = ids.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "__key"))["__key"].alias("least"))
+    gone = cut(members.join(least, "component_id").where("__key <> least").select("__key"))
+    left = keyed.join(_listed(gone), "__key", "left_anti")
+    n = links.agg(F.count("*"), F.count_distinct("__key")).first()
+    # Only if rows repeat is the text dealt out to drop them.
+    return (left if n[0] == n[1] else left.dropDuplicates(["__key"])).select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

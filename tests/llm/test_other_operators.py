@@ -292,3 +292,17 @@ def test_pipeline_stages_keep_columns_and_clean_documents(spark, tmp_path):
     mix = cp.run(spark, str(tmp_path))
     assert {r.doc_id for r in mix.collect()} == seen[3]
     assert hashlib.sha256(b"").hexdigest().startswith("e3b0")
+
+
+def test_pipeline_near_duplicates_by_id_and_text(spark):
+    import corpus_pipeline as cp
+
+    rng = random.Random(6)
+    t = [" ".join("".join(rng.choice("abcdefghilmnorst") for _ in range(6)) for _ in range(100)) for _ in range(6)]
+    rows = [(1, t[0], "a"), (1, t[1], "b"), (2, t[1] + " end", "c"), (0, t[0], "d"), (3, t[2], "e"), (3, t[2], "e"), (None, t[3], "f"), (None, t[3], "f"), (None, t[3] + " end", "g"), (None, t[2], "h"), (None, t[4], "i"), (5, t[5], "j"), (5, "", "k"), (6, "", "l")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, source string").repartition(3)
+    got = Counter(r.source for r in cp.near_duplicates(spark, docs, "").collect())
+    # Of the linked rows without an id either may stay.
+    assert got["f"] + got["g"] == 1
+    del got["f"], got["g"]
+    assert got == Counter("bdeijkl")
