@@ -325,7 +325,7 @@ def _pack_rare(model, buckets: int):
 PART = "kind int, shard bigint, context bigint, sums array<double>, payload binary"
 _PART_KINDS = pa.schema([("kind", pa.int32()), ("shard", pa.int64()), ("context", pa.int64()), ("sums", pa.list_(pa.float64())), ("payload", pa.binary())])
 #: Kinds of parts.
-DOCUMENT, SEEN, UNSEEN, HOT_TOTALS, COUNTS = range(5)
+DOCUMENT, SEEN, UNSEEN, HOT_TOTALS, COUNTS, HOT_SEEN = range(6)
 
 
 def _part(kind: int, shard: int = 0, context: int = 0, sums=(), payload: bytes = b"") -> pa.RecordBatch:
@@ -407,6 +407,12 @@ def _score_bucket(model, shards: int):
         score = np.bincount(doc[seen], weights=value[pair[seen]], minlength=len(ids))
         low = np.stack([np.bincount(doc[n == r], minlength=len(ids)) for r in range(1, K + 1)], axis=1).astype(np.uint32)
         yield from _sharded(SEEN, ids, [score, low], shards)
+        # A hot context without small counts here may have some elsewhere: what its seen pairs are divided by is settled later.
+        open_ = np.flatnonzero(seen & (hot & (sum(few) == 0))[own[pair]])
+        if len(open_):
+            pairs, n_seen = np.unique(np.stack([own[pair[open_]], doc[open_].astype(np.int64)]), axis=1, return_counts=True)
+            used, back = np.unique(pairs[0], return_inverse=True)
+            yield _part(HOT_SEEN, payload=_zip(names[used], size[used], back.astype(np.uint32), ids[pairs[1]], n_seen))
         if not seen.all():
             ask = pair[~seen]
             used, back = np.unique(own[ask], return_inverse=True)
@@ -441,6 +447,22 @@ def _resolve(d: np.ndarray, hot: dict[int, list[float]], shards: int):
     return run
 
 
+def _resolve_hot(hot: dict[int, list[float]], shards: int):
+    """Seen pairs of hot contexts that turn out to have no small counts are divided by size + 1 and not by size."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for payload in batch.column(0):
+                names, size, back, uid, n = _unzip(payload.as_py())
+                bare = np.array([not any(hot[int(x)][:K]) for x in names.view(np.int64)], dtype=bool)
+                less = np.where(bare, np.log10(size / (size + 1)), 0.0)
+                ids, doc = np.unique(uid, return_inverse=True)
+                score = np.bincount(doc, weights=less[back] * n, minlength=len(ids))
+                yield from _sharded(SEEN, ids, [score, np.zeros((len(ids), K), dtype=np.uint32)], shards)
+
+    return run
+
+
 def _total(d: np.ndarray):
     kinds = pa.schema([("uid", pa.int64()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("base", pa.float64()), ("score", pa.float64())])
     logs = np.log10(d[1:])
@@ -501,7 +523,10 @@ def score_documents(docs: DataFrame, held_out: Column, *, doc_id: str = "doc_id"
         hot_sums.setdefault(r.context, {})[r.pos] = r.n
     totals = {k: [x[i] for i in range(K + 2)] for k, x in hot_sums.items()}
     unseen = parts.where(F.col("kind") == UNSEEN).select("payload").mapInArrow(_resolve(d, totals, buckets), PART)
-    every = parts.where(F.col("kind").isin(DOCUMENT, SEEN)).unionByName(unseen).select("kind", "shard", "payload")
+    every = parts.where(F.col("kind").isin(DOCUMENT, SEEN)).unionByName(unseen)
+    if any(not any(x[:K]) for x in totals.values()):
+        every = every.unionByName(parts.where(F.col("kind") == HOT_SEEN).select("payload").mapInArrow(_resolve_hot(totals, buckets), PART))
+    every = every.select("kind", "shard", "payload")
     done = every.groupBy("shard").applyInArrow(_total(d), "uid bigint, n_tokens bigint, n_known bigint, base double, score double")
     plain = math.log10(fitted.tokens + fitted.types + 1)
     return (

@@ -9,6 +9,7 @@ from collections import Counter, defaultdict
 import numpy as np
 import pytest
 from hypothesis import given, settings, strategies as st
+from pyspark.sql import functions as F
 
 from paretogrid.llm import ngram_join, textkernel
 from paretogrid.llm.components import components
@@ -306,6 +307,18 @@ def test_katz_scores(docs, rows, options):
         assert x[:4] == y[:4] and math.isclose(x[4], y[4], abs_tol=1e-7) and math.isclose(x[5], y[5], abs_tol=1e-7)
 
 
+@pytest.mark.parametrize("hot", [10, 1_000_000])
+def test_katz_of_a_common_context_without_small_counts(spark, rows, hot):
+    texts = ["xx " * 30 + "yy"] * 40 + ["xx zz", "xx xx", "xx zz yy"] + ["xx yy zz"] * 9
+    given_rows = [(i, t) for i, t in enumerate([*texts, *(r[1] for r in rows[:40])])]
+    held = {i: 40 <= i < 43 for i, _ in given_rows}
+    docs = spark.createDataFrame(given_rows, "doc_id bigint, text string").repartition(3)
+    made = score_documents(docs, F.col("doc_id").between(40, 42), hot=hot)
+    got = sorted((r.doc_id, r.n_tokens, r.n_known, r.train_tokens, r.base_score, r.score) for r in made.collect())
+    for x, y in zip(got, brute_katz(given_rows, held), strict=True):
+        assert x[:4] == y[:4] and math.isclose(x[4], y[4], abs_tol=1e-7) and math.isclose(x[5], y[5], abs_tol=1e-7)
+
+
 def test_katz_without_training_rows(docs, no_docs, rows):
     from pyspark.sql import functions as F
 
