@@ -66,7 +66,7 @@ def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(nodes[k : k + 10_000]), pa.array(root[k : k + 10_000])], names=["a", "b"])
 
 
-def components(links: DataFrame, *, rounds: int = 60, task_links: int = TASK_LINKS) -> DataFrame:
+def components(links: DataFrame, *, task_links: int = TASK_LINKS) -> DataFrame:
     """(node, least node of its component) for every node of ``links`` (columns a, b).
 
     A hub of any degree is handled by aggregates and joins that combine before the
@@ -77,7 +77,7 @@ def components(links: DataFrame, *, rounds: int = 60, task_links: int = TASK_LIN
     tasks = max(1, -(-given.count() // task_links))
     edges = cut(given.coalesce(tasks).mapInArrow(_contract, "a bigint, b bigint"))
     before = None
-    for _ in range(rounds if tasks > 1 else 0):
+    while tasks > 1:  # each round brings every node nearer to its least, so this ends
         now = _state(edges)
         if now == before or now[0] == 0:
             break

@@ -12,11 +12,11 @@ document signs for each octave that a partner may have.
 
 Equal sets are one node.  Nodes that share a signature are candidates; a parity bitmap
 bounds the symmetric difference from below, which drops most of them without loss, and
-the full sets decide the rest.  Links are sought in three passes, each leaving out
-pairs that are already in one component: every node with its most frequent hub; then, of
-all other nodes that share a signature, with the closest by bitmap; then with the rest.
-The last pass is exhaustive, so the components are exact.  A set is named by a 64-bit
-hash.
+the full sets decide the rest.  Links are sought in two passes: every node with its most
+frequent hub; then, within a bucket of signatures, with all nodes of other components
+that share a signature.  The second pass is exhaustive, so the components are exact; a
+bucket decides on full sets itself and gives only links that join components, fewer than
+it has nodes, so no table of pairs is ever made.  A set is named by a 64-bit hash.
 
 Groups stay small: within a slice of text the nodes of one signature meet there and
 only the least goes on, so a signature sends one entry for each slice.
@@ -49,6 +49,8 @@ BUCKET_ENTRIES = 1_000_000
 FLUSH_ENTRIES = 1_000_000
 BITMAP = 1024
 FILTER_BITS = 26
+#: Nodes of a component that is met by a broadcast.
+HOT_NODES = 100_000
 
 _U = np.uint64
 
@@ -350,10 +352,9 @@ def unpacked_set(b: bytes) -> np.ndarray:
     return np.cumsum(steps.view(_U).reshape(n))
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, shingle: int, t: Threshold) -> DataFrame:
-    """The pairs (a, b) of nodes whose full sets link.  Only texts that may hold a needed set are split."""
-    needed = cut(nodes.select("node", "row_key").join(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "node", "left_semi"))
-    words = docs.sparkSession.sparkContext.broadcast(_filter_words(needed))
+def _sets_of(docs: DataFrame, nodes: DataFrame, shingle: int) -> DataFrame:
+    """(node, shingles) of ``nodes`` (node, row_key).  Only texts that may hold a needed set are split."""
+    words = docs.sparkSession.sparkContext.broadcast(_filter_words(nodes))
 
     def make():
         table = words.value
@@ -373,130 +374,175 @@ def _verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, shingle: int,
         return kernel
 
     sets = map_chunks(docs, "text", ["row_key"], "node bigint, row_key bigint, shingles binary", make)
-    # The joins below leave out what only the filter let through.
-    sets = sets.dropDuplicates(["node"]).select("node", "shingles")
+    # Joins with needed nodes leave out what only the filter let through.
+    return sets.dropDuplicates(["node"]).select("node", "shingles")
+
+
+def sets_link(p: np.ndarray, q: np.ndarray, t: Threshold) -> bool:
+    """The exact test of two sorted sets."""
+    z = np.concatenate([p, q])
+    z.sort(kind="stable")
+    both = np.count_nonzero(z[1:] == z[:-1])
+    return t.den * both >= t.num * (len(p) + len(q) - both)
+
+
+def _verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, shingle: int, t: Threshold) -> DataFrame:
+    """The pairs (a, b) of nodes whose full sets link."""
+    needed = cut(nodes.select("node", "row_key").join(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "node", "left_semi"))
+    sets = _sets_of(docs, needed, shingle)
 
     def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ok = np.zeros(batch.num_rows, dtype=bool)
-            for i, (x, y) in enumerate(zip(batch.column(2), batch.column(3), strict=True)):
-                p, q = unpacked_set(x.as_py()), unpacked_set(y.as_py())
-                z = np.concatenate([p, q])
-                z.sort(kind="stable")
-                both = np.count_nonzero(z[1:] == z[:-1])
-                ok[i] = t.den * both >= t.num * (len(p) + len(q) - both)
-            yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(ok)), batch.column(1).filter(pa.array(ok))], names=["a", "b"])
+            ok = pa.array([sets_link(unpacked_set(x.as_py()), unpacked_set(y.as_py()), t) for x, y in zip(batch.column(2), batch.column(3), strict=True)], type=pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(ok), batch.column(1).filter(ok)], names=["a", "b"])
         give_back()
 
     met = pairs.join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("sa")), "a").join(sets.select(F.col("node").alias("b"), F.col("shingles").alias("sb")), "b")
     return met.select("a", "b", "sa", "sb").mapInArrow(decide, "a bigint, b bigint")
 
 
-PAIR_PACKET = "shard bigint, n bigint, a binary, b binary"
-_PAIR_KINDS = pa.schema([("shard", pa.int64()), ("n", pa.int64()), ("a", pa.binary()), ("b", pa.binary())])
+ENTRY = "bucket bigint, node bigint, root bigint, n bigint, bitmap binary, sigs array<bigint>"
+#: Bytes of sets that a task decides on at once.
+TASK_SET_BYTES = 64_000_000
 
 
-def _near_pairs(sig: np.ndarray, node: np.ndarray, root: np.ndarray, n: np.ndarray, bits: np.ndarray, t: Threshold) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """(node, node, symmetric difference at least) of pairs in different roots that may link.
+class _Entries:
+    """The nodes of a bucket, and its (signature, node) entries sorted by signature and size."""
 
-    Entries (signature, node) come sorted by signature and size; root, n and bits are by node.
-    """
-    size = len(sig)
-    live = np.arange(size)
-    for step in range(1, size):
-        live = live[live + step < size]
-        # Sorted by size within a signature: once too small for a partner, too small for all later ones.
-        x, y = node[live], node[live + step]
-        go = (sig[live + step] == sig[live]) & (t.den * n[x] >= t.num * n[y])
-        live, x, y = live[go], x[go], y[go]
-        if not len(live):
-            return
-        cross = root[x] != root[y]
-        x, y = x[cross], y[cross]
-        apart = np.bitwise_count(bits[x] ^ bits[y]).sum(axis=1, dtype=np.int64)
-        ok = t.may_link(apart, n[x] + n[y])
-        if ok.any():
-            yield x[ok], y[ok], apart[ok]
-
-
-def _cross_pairs(shared: DataFrame, root: DataFrame, nodes: DataFrame, buckets: int, t: Threshold) -> DataFrame:
-    """(a < b, far) of all nodes in different components that share a signature and may link by bitmap.
-
-    ``far`` is their least symmetric difference over their sizes, in millionths.
-    """
+    def __init__(self, table: pa.Table):
+        self.names, roots, self.n = (table.column(c).to_numpy() for c in ("node", "root", "n"))
+        self.roots, self.root = np.unique(roots, return_inverse=True)
+        self.bits = np.frombuffer(b"".join(table.column("bitmap").to_pylist()), dtype=np.uint64).reshape(len(self.names), -1)
+        lists = table.column("sigs").combine_chunks()
+        sig = lists.flatten().to_numpy()
+        node = np.repeat(np.arange(len(self.names)), lists.value_lengths().to_numpy())
+        order = np.lexsort((self.names[node], self.n[node], sig))
+        self.sig, self.node = sig[order], node[order]
+
+    def near_pairs(self, t: Threshold, part: np.ndarray | None = None) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Pairs of nodes in different roots that share a signature and may link by size and bitmap.
+
+        ``root`` is read anew at each step, so roots united meanwhile are passed over.
+        With ``part``, only pairs of different parts.
+        """
+        live = np.arange(len(self.sig))
+        for step in range(1, len(self.sig)):
+            live = live[live + step < len(self.sig)]
+            # Sorted by size within a signature: once too small for a partner, too small for all later ones.
+            x, y = self.node[live], self.node[live + step]
+            go = (self.sig[live + step] == self.sig[live]) & (t.den * self.n[x] >= t.num * self.n[y])
+            live, x, y = live[go], x[go], y[go]
+            if not len(live):
+                return
+            cross = self.root[x] != self.root[y]
+            if part is not None:
+                cross &= part[x] != part[y]
+            x, y = x[cross], y[cross]
+            apart = np.bitwise_count(self.bits[x] ^ self.bits[y]).sum(axis=1, dtype=np.int64)
+            ok = t.may_link(apart, self.n[x] + self.n[y])
+            if ok.any():
+                yield x[ok], y[ok]
+
+
+def spanning_links(e: _Entries, packed: list[bytes], t: Threshold, part: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Links (as places of nodes) that join roots of the entries: as few as join all that link, at most one fewer than nodes."""
+    first, above = e.root.copy(), np.arange(len(e.roots))
+    sets: dict[int, np.ndarray] = {}
+    apart: set[tuple[int, int]] = set()
+    out: list[tuple[int, int]] = []
+
+    def top(r: int) -> int:
+        while above[r] != r:
+            r = int(above[r])
+        return r
+
+    def held(k: int) -> np.ndarray:
+        if k not in sets:
+            sets[k] = unpacked_set(packed[k])
+        return sets[k]
+
+    for x, y in e.near_pairs(t, part):
+        before = len(out)
+        for i, j in zip(x.tolist(), y.tolist(), strict=True):
+            r, q = top(int(first[i])), top(int(first[j]))
+            if r == q or (i, j) in apart:
+                continue
+            if sets_link(held(i), held(j), t):
+                above[max(r, q)] = min(r, q)
+                out.append((i, j))
+            else:  # remembered, as they may meet under many signatures; forgetting only costs time
+                if len(apart) >= 1_000_000:
+                    apart.clear()
+                apart.add((i, j))
+        if len(out) > before:
+            while (above[above] != above).any():
+                above[:] = above[above]
+            e.root[:] = above[first]
+    made = np.array(out, dtype=np.int64).reshape(-1, 2)
+    return made[:, 0], made[:, 1]
+
+
+def _open_entries(shared: DataFrame, root: DataFrame, nodes: DataFrame, buckets: int, t: Threshold) -> DataFrame:
+    """Per bucket of signatures, the nodes that may link by bitmap to one of another component there."""
     rooted = shared.select("sig", "node").join(root, "node", "left").select("sig", "node", F.coalesce("root", "node").alias("root"))
     mixed = rooted.groupBy("sig").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("sig")
     # A node goes to a bucket once, with all its signatures there.
     rows = rooted.join(mixed, "sig", "left_semi").withColumn("bucket", F.pmod(F.xxhash64("sig"), F.lit(buckets)))
     rows = rows.repartition("node").groupBy("node", "bucket").agg(F.first("root").alias("root"), F.collect_set("sig").alias("sigs"))
-    rows = rows.join(nodes.select("node", "n", "bitmap"), "node").select("bucket", "sigs", "node", "root", "n", "bitmap")
+    rows = rows.join(nodes.select("node", "n", "bitmap"), "node").select("bucket", "node", "root", "n", "bitmap", "sigs")
+    kinds = to_arrow_schema(schema_of(ENTRY))
 
-    def pairs_of(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pa.Table.from_batches(list(batches))
-        names, roots, sizes = (table.column(c).to_numpy() for c in ("node", "root", "n"))
-        maps = np.frombuffer(b"".join(table.column("bitmap").to_pylist()), dtype=np.uint64).reshape(len(names), -1)
-        lists = table.column("sigs").combine_chunks()
-        sig = lists.flatten().to_numpy()
-        local = np.repeat(np.arange(len(names)), lists.value_lengths().to_numpy())
-        del table, lists
-        order = np.lexsort((names[local], sizes[local], sig))
-        sig, local = sig[order], local[order]
-        keys, fars, waiting = np.empty(0, dtype=np.int64), np.empty(0, dtype=np.int64), []
-
-        def thinned():
-            k, f = np.concatenate([keys, *(x for x, _ in waiting)]), np.concatenate([fars, *(y for _, y in waiting)])
-            waiting.clear()
-            k, first = np.unique(k, return_index=True)
-            return k, f[first]
-
-        for x, y, apart in _near_pairs(sig, local, roots, sizes, maps, t):
-            waiting.append((np.minimum(x, y) * len(names) + np.maximum(x, y), apart * 1_000_000 // (sizes[x] + sizes[y])))
-            if sum(len(k) for k, _ in waiting) > 200_000:
-                keys, fars = thinned()
-        keys, fars = thinned()
-        if not len(keys):
-            return
-        x, y = names[keys // len(names)], names[keys % len(names)]
-        x, y = np.minimum(x, y), np.maximum(x, y)
-        shard = (mix(x.view(_U), 3) % _U(buckets)).astype(np.int64)
-        order = np.lexsort((y, x, shard))
-        first = _runs(shard[order])
-        for u, v in zip(first.tolist(), np.append(first[1:], len(order)).tolist(), strict=True):
-            own = order[u:v]
-            yield pa.RecordBatch.from_pylist([{"shard": int(shard[own[0]]), "n": len(own), "a": _pack(np.stack([x[own], y[own]], axis=1).reshape(-1).view(_U), _U), "b": _pack(fars[own], np.uint32)}], schema=_PAIR_KINDS)
-
-    def unite(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        xy, far = [], []
-        for batch in batches:
-            for r in batch.to_pylist():
-                xy.append(_unpack(r["a"], 2 * r["n"], _U).view(np.int64).reshape(-1, 2))
-                far.append(_unpack(r["b"], r["n"], np.uint32).astype(np.int64))
-        xy, far = np.concatenate(xy), np.concatenate(far)
-        order = np.lexsort((xy[:, 1], xy[:, 0]))
-        xy, far = xy[order], far[order]
-        fresh = np.append(True, np.any(xy[1:] != xy[:-1], axis=1))
-        xy, far = xy[fresh], far[fresh]
-        for k in range(0, len(xy), 10_000):
-            yield pa.RecordBatch.from_arrays([pa.array(xy[k : k + 10_000, 0]), pa.array(xy[k : k + 10_000, 1]), pa.array(far[k : k + 10_000])], names=["a", "b", "far"])
+        found = np.zeros(table.num_rows, dtype=bool)
+        for x, y in _Entries(table).near_pairs(t):
+            found[x] = found[y] = True
+        yield from table.filter(pa.array(found)).cast(kinds).to_batches(max_chunksize=10_000)
+        give_back()
 
-    packed = rows.groupBy("bucket").applyInArrow(pairs_of, PAIR_PACKET)
-    return packed.groupBy("shard").applyInArrow(unite, "a bigint, b bigint, far bigint")
+    return rows.groupBy("bucket").applyInArrow(run, ENTRY)
 
 
-def _closest(pairs: DataFrame) -> DataFrame:
-    """For each node its closest partner."""
-    both = pairs.select("a", "b", "far").union(pairs.select("b", "a", "far"))
-    best = both.groupBy("a").agg(F.min(F.struct("far", "b")).alias("m")).select("a", F.col("m.b").alias("b"))
-    return best.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+def _links_of_buckets(entries: DataFrame, sets: DataFrame, t: Threshold, task_bytes: int) -> DataFrame:
+    """Links (a, b) between components, decided on full sets in the bucket: never more than it has nodes.
 
+    A bucket with more than ``task_bytes`` of sets is cut into parts by node, and every two parts meet in a task.
+    """
+    size = entries.groupBy("bucket").agg(F.ceil(2 * F.sum(6 * F.col("n") + 200) / task_bytes).cast("int").alias("parts"))
+    # A row for each bucket of signatures: their number follows from the rows of the table, not from any group.
+    dealt = entries.join(size, "bucket").withColumn("parts", F.when(F.col("parts") <= 2, 1).otherwise(F.col("parts")))
+    dealt = dealt.withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    dealt = dealt.withColumns({"lo": F.least("part", "other"), "hi": F.greatest("part", "other")}).drop("other", "parts")
 
-def _apart(pairs: DataFrame, root: DataFrame) -> DataFrame:
-    """Pairs whose nodes are not in one component yet."""
-    met = pairs.join(root.toDF("a", "ra"), "a", "left").join(root.toDF("b", "rb"), "b", "left")
-    return met.where(F.coalesce("ra", "a") != F.coalesce("rb", "b")).select(*pairs.columns)
+    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = pa.Table.from_batches(list(batches))
+        e = _Entries(table)
+        part = table.column("part").to_numpy() if key[1].as_py() != key[2].as_py() else None
+        x, y = spanning_links(e, table.column("shingles").to_pylist(), t, part)
+        if len(x):
+            yield pa.RecordBatch.from_arrays([pa.array(e.names[x]), pa.array(e.names[y])], names=["a", "b"])
+        give_back()
+
+    return dealt.join(sets, "node").groupBy("bucket", "lo", "hi").applyInArrow(run, "a bigint, b bigint")
+
+
+def _named(least: DataFrame, root: DataFrame) -> DataFrame:
+    """(node, component_id): the least doc_id of a node's component.
+
+    Components of more than ``HOT_NODES`` nodes, of which there are few, are met by a broadcast and not in one task.
+    """
+    linked = least.join(root, "node")
+    names = cut(linked.groupBy("root").agg(F.min("d").alias("component_id"), F.count("*").alias("nodes")))
+    hot = names.where(F.col("nodes") > HOT_NODES).select("root", "component_id")
+    rest = names.where(F.col("nodes") <= HOT_NODES).select("root", "component_id")
+    marked = linked.join(F.broadcast(hot.toDF("hot", "hot_id")), F.col("root") == F.col("hot"), "left")
+    found = marked.where("hot IS NOT NULL").select("node", F.col("hot_id").alias("component_id"))
+    found = found.unionByName(marked.where("hot IS NULL").join(rest, "root").select("node", "component_id"))
+    return least.join(found, "node", "left").select("node", F.when(F.col("component_id").isNull(), F.col("d")).otherwise(F.col("component_id")).alias("component_id"))
 
 
-def link_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = SHINGLE, threshold: Threshold = Threshold(), bucket_entries: int = BUCKET_ENTRIES) -> DataFrame:
+def link_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = SHINGLE, threshold: Threshold = Threshold(), bucket_entries: int = BUCKET_ENTRIES, task_set_bytes: int = TASK_SET_BYTES) -> DataFrame:
     """One row for each document row: doc_id, n_shingles, component_id (least doc_id reachable by links)."""
     spark, t = docs.sparkSession, threshold
     ship(spark)
@@ -519,17 +565,13 @@ def link_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text
     tried = cut(_near_in_bitmap(_with_bitmaps(best, nodes), t).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
     root = components(_verified(tried, docs, nodes, shingle, t))
     release(spark)
-    left = cut(_cross_pairs(shared, root, nodes, max(4, buckets // 4), t))
+    entries = cut(_open_entries(shared, root, nodes, max(4, buckets // 4), t))
     release(spark)
-    for last in (False, True):
-        if not left.limit(1).count():
-            break
-        pairs = left.select("a", "b") if last else cut(_closest(left))
-        root = components(root.where("node <> root").toDF("a", "b").union(_verified(pairs, docs, nodes, shingle, t)))
-        left = left if last else cut(_apart(left, root).join(pairs.union(tried), ["a", "b"], "left_anti"))
+    if entries.limit(1).count():
+        needed = cut(nodes.select("node", "row_key").join(entries.select("node").distinct(), "node", "left_semi"))
+        found = _links_of_buckets(entries, _sets_of(docs, needed, shingle), t, task_set_bytes)
+        root = components(root.where("node <> root").toDF("a", "b").union(found))
         release(spark)
 
-    least = full.groupBy("node").agg(F.min("doc_id").alias("d"))
-    rooted = least.join(root, "node", "left").select("node", "d", F.coalesce("root", "node").alias("root"))
-    named = rooted.join(rooted.groupBy("root").agg(F.min("d").alias("component_id")), "root").select("node", "component_id")
+    named = _named(full.groupBy("node").agg(F.min("doc_id").alias("d")), root)
     return base.join(named, "node", "left").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
