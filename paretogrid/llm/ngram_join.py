@@ -12,11 +12,13 @@ document signs for each octave that a partner may have.
 
 Equal sets are one node.  Nodes that share a signature are candidates; a parity bitmap
 bounds the symmetric difference from below, which drops most of them without loss, and
-the full sets decide the rest.  Links are sought in two passes: every node with its most
-frequent hub; then, within a bucket of signatures, with all nodes of other components
-that share a signature.  The second pass is exhaustive, so the components are exact; a
-bucket decides on full sets itself and gives only links that join components, fewer than
-it has nodes, so no table of pairs is ever made.  A set is named by a 64-bit hash.
+the full sets decide the rest.  Links are sought in three passes: every node with its most
+frequent hub; then with the closest, by bitmap, of the nodes of other components that
+share a signature; then with all of those.  For the last pass a bucket of signatures gives
+only as many candidate pairs as hold its nodes together, their groups get their full sets
+once, and a task gives only links that join components.  So no step has more rows than
+nodes in buckets, whatever the number of pairs, and the components are exact.  A set is
+named by a 64-bit hash.
 
 Groups stay small: within a slice of text the nodes of one signature meet there and
 only the least goes on, so a signature sends one entry for each slice.
@@ -401,9 +403,8 @@ def _verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, shingle: int,
     return met.select("a", "b", "sa", "sb").mapInArrow(decide, "a bigint, b bigint")
 
 
-ENTRY = "bucket bigint, node bigint, root bigint, n bigint, bitmap binary, sigs array<bigint>"
 #: Bytes of sets that a task decides on at once.
-TASK_SET_BYTES = 64_000_000
+TASK_SET_BYTES = 48_000_000
 
 
 class _Entries:
@@ -411,7 +412,7 @@ class _Entries:
 
     def __init__(self, table: pa.Table):
         self.names, roots, self.n = (table.column(c).to_numpy() for c in ("node", "root", "n"))
-        self.roots, self.root = np.unique(roots, return_inverse=True)
+        self.root = np.unique(roots, return_inverse=True)[1]
         self.bits = np.frombuffer(b"".join(table.column("bitmap").to_pylist()), dtype=np.uint64).reshape(len(self.names), -1)
         lists = table.column("sigs").combine_chunks()
         sig = lists.flatten().to_numpy()
@@ -419,11 +420,10 @@ class _Entries:
         order = np.lexsort((self.names[node], self.n[node], sig))
         self.sig, self.node = sig[order], node[order]
 
-    def near_pairs(self, t: Threshold, part: np.ndarray | None = None) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-        """Pairs of nodes in different roots that share a signature and may link by size and bitmap.
+    def near_pairs(self, t: Threshold, *differ: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """(node, node, symmetric difference at least) of pairs that share a signature, may link by size and bitmap, and differ in each array.
 
-        ``root`` is read anew at each step, so roots united meanwhile are passed over.
-        With ``part``, only pairs of different parts.
+        The arrays are read anew at each step, so a caller may unite what it has settled.
         """
         live = np.arange(len(self.sig))
         for step in range(1, len(self.sig)):
@@ -434,97 +434,145 @@ class _Entries:
             live, x, y = live[go], x[go], y[go]
             if not len(live):
                 return
-            cross = self.root[x] != self.root[y]
-            if part is not None:
-                cross &= part[x] != part[y]
-            x, y = x[cross], y[cross]
+            for kind in differ:
+                apart = kind[x] != kind[y]
+                x, y = x[apart], y[apart]
             apart = np.bitwise_count(self.bits[x] ^ self.bits[y]).sum(axis=1, dtype=np.int64)
             ok = t.may_link(apart, self.n[x] + self.n[y])
             if ok.any():
-                yield x[ok], y[ok]
+                yield x[ok], y[ok], apart[ok]
 
 
-def spanning_links(e: _Entries, packed: list[bytes], t: Threshold, part: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """Links (as places of nodes) that join roots of the entries: as few as join all that link, at most one fewer than nodes."""
-    first, above = e.root.copy(), np.arange(len(e.roots))
-    sets: dict[int, np.ndarray] = {}
-    apart: set[tuple[int, int]] = set()
-    out: list[tuple[int, int]] = []
+class _Forest:
+    """Disjoint groups of nodes, and the pairs that joined them: always fewer than the nodes."""
+
+    def __init__(self, group: np.ndarray):
+        self.first, self.group, self.above, self.pairs = group.copy(), group, list(range(int(group.max(initial=-1)) + 1)), []
 
-    def top(r: int) -> int:
+    def top(self, k: int) -> int:
+        r, above = int(self.first[k]), self.above
         while above[r] != r:
-            r = int(above[r])
+            above[r] = r = above[above[r]]
         return r
 
+    def join(self, i: int, j: int, x: int, y: int) -> None:
+        self.above[max(x, y)] = min(x, y)
+        self.pairs.append((i, j))
+
+    def settle(self) -> None:
+        """Write the groups united so far into the array that ``near_pairs`` reads."""
+        above = np.array(self.above)
+        while (above[above] != above).any():
+            above = above[above]
+        self.group[:] = above[self.first]
+
+    def named(self, names: np.ndarray) -> pa.RecordBatch:
+        made = np.array(self.pairs, dtype=np.int64).reshape(-1, 2)
+        return pa.RecordBatch.from_arrays([pa.array(names[made[:, 0]]), pa.array(names[made[:, 1]])], names=["a", "b"])
+
+
+def candidate_forest(e: _Entries, t: Threshold) -> _Forest:
+    """Pairs that hold together all nodes that may link, by bitmap, to one of another root."""
+    forest = _Forest(np.arange(len(e.names)))
+    for x, y, _ in e.near_pairs(t, e.root, forest.group):
+        for i, j in zip(x.tolist(), y.tolist(), strict=True):
+            p, q = forest.top(i), forest.top(j)
+            if p != q:
+                forest.join(i, j, p, q)
+        forest.settle()
+    return forest
+
+
+def spanning_links(e: _Entries, packed: list[bytes], t: Threshold, *differ: np.ndarray) -> _Forest:
+    """Links that join roots, decided on full sets: as few as unite all roots that link."""
+    forest = _Forest(e.root)
+    sets: dict[int, np.ndarray] = {}
+
     def held(k: int) -> np.ndarray:
         if k not in sets:
             sets[k] = unpacked_set(packed[k])
         return sets[k]
 
-    for x, y in e.near_pairs(t, part):
-        before = len(out)
+    for x, y, _ in e.near_pairs(t, e.root, *differ):
+        before = len(forest.pairs)
         for i, j in zip(x.tolist(), y.tolist(), strict=True):
-            r, q = top(int(first[i])), top(int(first[j]))
-            if r == q or (i, j) in apart:
-                continue
-            if sets_link(held(i), held(j), t):
-                above[max(r, q)] = min(r, q)
-                out.append((i, j))
-            else:  # remembered, as they may meet under many signatures; forgetting only costs time
-                if len(apart) >= 1_000_000:
-                    apart.clear()
-                apart.add((i, j))
-        if len(out) > before:
-            while (above[above] != above).any():
-                above[:] = above[above]
-            e.root[:] = above[first]
-    made = np.array(out, dtype=np.int64).reshape(-1, 2)
-    return made[:, 0], made[:, 1]
+            p, q = forest.top(i), forest.top(j)
+            if p != q and sets_link(held(i), held(j), t):
+                forest.join(i, j, p, q)
+        if len(forest.pairs) > before:
+            forest.settle()
+    return forest
+
+
+ENTRY = "bucket bigint, node bigint, root bigint, n bigint, bitmap binary, sigs array<bigint>"
 
 
 def _open_entries(shared: DataFrame, root: DataFrame, nodes: DataFrame, buckets: int, t: Threshold) -> DataFrame:
-    """Per bucket of signatures, the nodes that may link by bitmap to one of another component there."""
+    """Per bucket of signatures, the nodes that may link by bitmap to one of another component there, with the closest (far, near)."""
     rooted = shared.select("sig", "node").join(root, "node", "left").select("sig", "node", F.coalesce("root", "node").alias("root"))
     mixed = rooted.groupBy("sig").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("sig")
     # A node goes to a bucket once, with all its signatures there.
     rows = rooted.join(mixed, "sig", "left_semi").withColumn("bucket", F.pmod(F.xxhash64("sig"), F.lit(buckets)))
     rows = rows.repartition("node").groupBy("node", "bucket").agg(F.first("root").alias("root"), F.collect_set("sig").alias("sigs"))
     rows = rows.join(nodes.select("node", "n", "bitmap"), "node").select("bucket", "node", "root", "n", "bitmap", "sigs")
-    kinds = to_arrow_schema(schema_of(ENTRY))
+    out = ENTRY + ", far bigint, near bigint"
+    kinds = to_arrow_schema(schema_of(out))
 
     def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pa.Table.from_batches(list(batches))
-        found = np.zeros(table.num_rows, dtype=bool)
-        for x, y in _Entries(table).near_pairs(t):
-            found[x] = found[y] = True
-        yield from table.filter(pa.array(found)).cast(kinds).to_batches(max_chunksize=10_000)
+        e = _Entries(table)
+        none = np.iinfo(np.int64).max
+        best = np.full(len(e.names), none)
+        for x, y, apart in e.near_pairs(t, e.root):
+            far = (apart * 1_000_000 // (e.n[x] + e.n[y])) << 32
+            np.minimum.at(best, x, far | y)
+            np.minimum.at(best, y, far | x)
+        found = np.flatnonzero(best < none)
+        table = table.take(pa.array(found))
+        near = e.names[best[found] & 0xFFFFFFFF]
+        made = pa.Table.from_arrays([*table.columns, pa.array(best[found] >> 32), pa.array(near)], names=kinds.names)
+        yield from made.cast(kinds).to_batches(max_chunksize=10_000)
+        give_back()
+
+    return rows.groupBy("bucket").applyInArrow(run, out)
+
+
+def _candidate_groups(entries: DataFrame, root: DataFrame, t: Threshold) -> DataFrame:
+    """(node, group): nodes that may still link to one of another component, and those that hold together through such pairs."""
+    rows = entries.drop("root", "far", "near").join(root, "node", "left").withColumn("root", F.coalesce("root", "node"))
+
+    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        e = _Entries(pa.Table.from_batches(list(batches)))
+        yield candidate_forest(e, t).named(e.names)
         give_back()
 
-    return rows.groupBy("bucket").applyInArrow(run, ENTRY)
+    return components(rows.groupBy("bucket").applyInArrow(run, "a bigint, b bigint")).toDF("node", "group")
 
 
-def _links_of_buckets(entries: DataFrame, sets: DataFrame, t: Threshold, task_bytes: int) -> DataFrame:
-    """Links (a, b) between components, decided on full sets in the bucket: never more than it has nodes.
+def _links_of_groups(groups: DataFrame, root: DataFrame, nodes: DataFrame, sets: DataFrame, t: Threshold, task_bytes: int) -> DataFrame:
+    """Links (a, b) between components, decided on full sets: a task gives fewer than it has nodes.
 
-    A bucket with more than ``task_bytes`` of sets is cut into parts by node, and every two parts meet in a task.
+    A node's set travels once, unless its bucket of groups has more than ``task_bytes``: it is cut
+    into parts by node then, and every two parts meet in a task.
     """
-    size = entries.groupBy("bucket").agg(F.ceil(2 * F.sum(6 * F.col("n") + 200) / task_bytes).cast("int").alias("parts"))
-    # A row for each bucket of signatures: their number follows from the rows of the table, not from any group.
-    dealt = entries.join(size, "bucket").withColumn("parts", F.when(F.col("parts") <= 2, 1).otherwise(F.col("parts")))
+    rows = groups.join(root, "node", "left").join(nodes.select("node", "n", "bitmap"), "node")
+    total = rows.agg(F.sum(6 * F.col("n") + 300)).first()[0] or 0
+    buckets = max(1, -(-4 * total // task_bytes))
+    rows = rows.select(F.pmod(F.xxhash64("group"), F.lit(buckets)).alias("bucket"), "node", F.coalesce("root", "node").alias("root"), "n", "bitmap", F.array("group").alias("sigs"))
+    size = rows.groupBy("bucket").agg(F.ceil(2 * F.sum(6 * F.col("n") + 300) / task_bytes).cast("int").alias("parts"))
+    dealt = rows.join(size, "bucket").withColumn("parts", F.when(F.col("parts") <= 2, 1).otherwise(F.col("parts")))
     dealt = dealt.withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
-    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    dealt = dealt.join(sets, "node").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
     dealt = dealt.withColumns({"lo": F.least("part", "other"), "hi": F.greatest("part", "other")}).drop("other", "parts")
 
     def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pa.Table.from_batches(list(batches))
         e = _Entries(table)
-        part = table.column("part").to_numpy() if key[1].as_py() != key[2].as_py() else None
-        x, y = spanning_links(e, table.column("shingles").to_pylist(), t, part)
-        if len(x):
-            yield pa.RecordBatch.from_arrays([pa.array(e.names[x]), pa.array(e.names[y])], names=["a", "b"])
+        differ = [table.column("part").to_numpy()] if key[1].as_py() != key[2].as_py() else []
+        yield spanning_links(e, table.column("shingles").to_pylist(), t, *differ).named(e.names)
         give_back()
 
-    return dealt.join(sets, "node").groupBy("bucket", "lo", "hi").applyInArrow(run, "a bigint, b bigint")
+    return dealt.groupBy("bucket", "lo", "hi").applyInArrow(run, "a bigint, b bigint")
 
 
 def _named(least: DataFrame, root: DataFrame) -> DataFrame:
@@ -567,10 +615,16 @@ def link_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text
     release(spark)
     entries = cut(_open_entries(shared, root, nodes, max(4, buckets // 4), t))
     release(spark)
-    if entries.limit(1).count():
-        needed = cut(nodes.select("node", "row_key").join(entries.select("node").distinct(), "node", "left_semi"))
-        found = _links_of_buckets(entries, _sets_of(docs, needed, shingle), t, task_set_bytes)
-        root = components(root.where("node <> root").toDF("a", "b").union(found))
+    closest = entries.groupBy("node").agg(F.min(F.struct("far", "near"))["near"].alias("near"))
+    pairs = cut(closest.select(F.least("node", "near").alias("a"), F.greatest("node", "near").alias("b")).distinct())
+    if pairs.limit(1).count():
+        root = components(root.where("node <> root").toDF("a", "b").union(_verified(pairs, docs, nodes, shingle, t)))
+        release(spark)
+        groups = _candidate_groups(entries, root, t)
+        if groups.limit(1).count():
+            needed = cut(nodes.select("node", "row_key").join(groups.select("node"), "node", "left_semi"))
+            found = _links_of_groups(groups, root, nodes, _sets_of(docs, needed, shingle), t, task_set_bytes)
+            root = components(root.where("node <> root").toDF("a", "b").union(found))
         release(spark)
 
     named = _named(full.groupBy("node").agg(F.min("doc_id").alias("d")), root)

@@ -206,6 +206,26 @@ def test_components_are_exact(docs, rows, shingle, t):
     assert got == brute_links(rows, shingle, t.num, t.den)
 
 
+@pytest.mark.parametrize("task_set_bytes", [48_000_000, 6_000])
+def test_a_group_of_near_copies_gives_few_links(spark, monkeypatch, task_set_bytes):
+    """Variants of one text, many of them near the threshold: exact, and every step has fewer rows than entries."""
+    rng = random.Random(4)
+    base, rows = [f"w{k}" for k in range(60)], []
+    for i in range(160):
+        w = list(base)
+        for _ in range(rng.randint(0, 4)):
+            w[rng.randrange(60)] = f"e{rng.randrange(40)}"
+        rows.append((i, " ".join(w)))
+    counts = []
+    for name in ("_candidate_groups", "_links_of_groups"):
+        whole = getattr(ngram_join, name)
+        monkeypatch.setattr(ngram_join, name, lambda *a, whole=whole: counts.append(ngram_join.cut(whole(*a))) or counts[-1])
+    df = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in link_documents(df, bucket_entries=100, task_set_bytes=task_set_bytes).collect()}
+    assert got == brute_links(rows, 4, 85, 100)
+    assert all(c.count() < 3 * len(rows) for c in counts)
+
+
 @pytest.mark.parametrize("task_links", [500_000, 7])
 def test_components_of_any_shape(spark, task_links):
     rng = random.Random(9)
