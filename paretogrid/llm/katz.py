@@ -1,22 +1,27 @@
-"""Language-model scoring: a Katz back-off bigram model with Good-Turing discounts.
-
-Counting and scoring share one shuffle.  Tokens travel as (context, word, document),
-packed and cut into buckets by context, so that a bucket holds all counts of its contexts
-and all tokens that ask for them.  A seen pair scores d(c) * c / c(context); an unseen
-one the context's back-off weight times the word's unigram probability, which in turn is
-discounted, the mass left going to the one unknown word.  Discounts need counts of counts
-over all buckets, so a bucket reports what they multiply, and scores are put together
-afterwards.
-
-* Words' training counts are a table of packed hash ranges.  The words that occur at
-  least T times form a dictionary for the executors, T being the least count that keeps
-  it within ``DICTIONARY`` words; tokens of rarer words are resolved by a join with the
-  rest of the table, so no word is dropped.
-* A context with more than ``HOT`` occurrences is dealt over several buckets by word;
-  its share of the totals is added up afterwards.
-* A row is known by a hash of its id and text, so it is the same in every pass.
+"""Language-model scoring: a Katz back-off model of any order with Good-Turing discounts.
+
+Documents are kept as blocks of word ids.  For each order from two up, every block asks for
+its distinct n-grams, once each, with how often they occur in its training documents; a
+bucket of contexts adds these up, keeps the counts as a table of that order, and answers in
+the order asked.  The answers return to the blocks, which evaluate the recursion for every
+token: a seen n-gram scores d(c) * c / c(context), an unseen one the back-off weight of its
+context times the score of its n-gram one order lower; words are discounted alike, and the
+mass left goes to the one unknown word.
+
+* Counts are combined before the shuffle, so an n-gram of any frequency is one entry a block.
+* Back-off weights are exactly normalised: the mass that the discounts leave over the mass
+  that the next lower order gives to the unseen words.  A bucket holds whole contexts, and a
+  seen n-gram's lower n-gram is seen too, so what is needed travels with it: its count and
+  that of its context.
+* Words' training counts are a table of packed hash ranges.  The words that occur at least T
+  times form a dictionary for the executors, T being the least count that keeps it within
+  ``DICTIONARY`` words; a block asks for the counts of its rarer words as it does for
+  n-grams, so no word is dropped.
+* A context with more than ``HOT`` occurrences is dealt over several buckets by word; the
+  sums its back-off weight needs are added up afterwards.
 * A context without a discounted continuation gets one more occurrence, an unseen one.
-* A document is scored as: start, its words, end; the end is a token.
+* A document is scored as: its words, end; contexts reach before its start as start marks.
+  The end is a token.
 
 Defined results: a null text has the end token only; rows are scored one by one even if
 they repeat; without training rows every word is unknown and scores 0.
@@ -26,27 +31,39 @@ from __future__ import annotations
 
 import math
 import pickle
-from collections.abc import Iterator
-from dataclasses import dataclass
+import uuid
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
 
-from ..functions.runtime import cut_table, ship
-from .base import give_back, map_chunks
+from ..functions.runtime import checkpoint_dir, cut_table, release, ship
+from .base import column_array, give_back, map_chunks, schema_of
 from .substring_dedup import _bucket_cuts, _deltas, _pack, _runs, _unpack
 from .textkernel import SPACED, mix, tokenize
 
+ORDER = 2
 DICTIONARY = 1 << 22
-BUCKET_TOKENS = 1_800_000
+BUCKET_TOKENS = 3_000_000
 HOT = 750_000
-FLUSH_TOKENS = 1_200_000
+BLOCK_TOKENS = 1_250_000
+FLUSH_WORDS = 1_200_000
 #: Counts up to this are discounted.
 K = 5
 
 _U = np.uint64
-START, END = _U(0x5351A57A), _U(0x53E4D)  # hashes of the marks; words' hashes are mixed and 64 bits wide
+END = _U(0x53E4D)  # hash of the end mark; words' hashes are mixed and 63 bits wide
+#: Ids from here on are hashes of words outside the dictionary; the id before it is the start mark.
+RARE = _U(1) << _U(63)
+START = RARE - _U(1)
+
+
+def _hashes(w) -> np.ndarray:
+    return w.hashes() >> _U(1)
 
 
 def discounts(n: np.ndarray) -> np.ndarray:
@@ -67,38 +84,59 @@ def discounts(n: np.ndarray) -> np.ndarray:
     return d
 
 
+def discounted(c: np.ndarray, d: np.ndarray) -> np.ndarray:
+    return np.where(c <= K, d[np.minimum(c, K)], 1.0) * c
+
+
 @dataclass
 class Unigrams:
     """Training totals, the discounts of words and the dictionary."""
 
     tokens: int
     types: int
+    texts: int
     d: np.ndarray
     scale: float
     unknown: float
     hashes: np.ndarray
     counts: np.ndarray
     rest: bool
-    hot: dict[int, int]
 
     def probability(self, c: np.ndarray) -> np.ndarray:
         if not self.tokens:
             return np.ones(len(c))
-        p = np.where(c <= K, self.d[np.minimum(c, K)], 1.0) * c / self.tokens * self.scale
-        return np.where(c > 0, p, self.unknown)
+        return np.where(c > 0, discounted(c, self.d) / self.tokens * self.scale, self.unknown)
 
-    def find(self, h: np.ndarray) -> np.ndarray:
-        """Place in the dictionary, or its length where absent."""
-        if not len(self.hashes):
-            return np.zeros(len(h), dtype=np.int64)
+    def ids(self, h: np.ndarray) -> np.ndarray:
+        """Ids of hashes: the place in the dictionary, or the hash with its top bit set."""
         words, back = np.unique(h, return_inverse=True)
         i = np.searchsorted(self.hashes, words)
-        i = np.where((i < len(self.hashes)) & (self.hashes[np.minimum(i, len(self.hashes) - 1)] == words), i, len(self.hashes))
-        return i[back]
+        held = i < len(self.hashes)
+        held[held] = self.hashes[i[held]] == words[held]
+        return np.where(held, i.astype(_U), words | RARE)[back]
+
+    def known_counts(self, ids: np.ndarray) -> np.ndarray:
+        """Counts of dictionary words; 0 for other ids."""
+        c = np.zeros(len(ids), dtype=np.int64)
+        held = ids < _U(len(self.counts))
+        c[held] = self.counts[ids[held].astype(np.int64)]
+        return c
+
+
+# ---- words ----
+
+WORD_PACKET = "bucket bigint, block bigint, n bigint, hashes binary, counts binary"
+_WORD_KINDS = pa.schema([("bucket", pa.int64()), ("block", pa.int64()), ("n", pa.int64()), ("hashes", pa.binary()), ("counts", pa.binary())])
 
 
-WORD_PACKET = "bucket bigint, n bigint, hashes binary, counts binary"
-_WORD_KINDS = pa.schema([("bucket", pa.int64()), ("n", pa.int64()), ("hashes", pa.binary()), ("counts", pa.binary())])
+def _ranges(h: np.ndarray, buckets: int) -> Iterator[tuple[int, int, int]]:
+    """(bucket, start, end) of sorted hashes of words, or of rare words' ids."""
+    numbers, cuts = _bucket_cuts(h << _U(1), buckets)
+    return zip(numbers.tolist(), cuts[:-1].tolist(), cuts[1:].tolist(), strict=True)
+
+
+def _rows(kinds: pa.Schema, *rows: list) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(list(c), type=f.type) for c, f in zip(zip(*rows, strict=True), kinds, strict=True)], schema=kinds)
 
 
 class _WordCounts:
@@ -110,13 +148,13 @@ class _WordCounts:
     def __call__(self, kept, data, at):
         train = ~kept[0].to_numpy(zero_copy_only=False)
         w = tokenize(data, at, SPACED, True)
-        h = np.concatenate([w.hashes()[train[w.text_of()]], np.full(int(train.sum()), END)])
+        h = np.concatenate([_hashes(w)[train[w.text_of()]], np.full(int(train.sum()), END)])
         words, n = np.unique(h, return_counts=True)
         self.parts.append((words, n))
         self.size += len(words)
-        if self.size > FLUSH_TOKENS:
+        if self.size > FLUSH_WORDS:
             self.merge()
-            if self.size > FLUSH_TOKENS // 2:
+            if self.size > FLUSH_WORDS // 2:
                 yield from self.finish()
 
     def merge(self):
@@ -129,60 +167,47 @@ class _WordCounts:
             self.merge()
             words, n = self.parts[0]
             for b, i, j in _ranges(words, self.buckets):
-                yield [[b], [j - i], [_pack(_deltas(words[i:j]), _U)], [_pack(n[i:j], np.int64)]]
+                yield [[b], [-1], [j - i], [_pack(_deltas(words[i:j]), _U)], [_pack(n[i:j], np.int64)]]
             self.parts, self.size = [], 0
 
 
-def _ranges(h: np.ndarray, buckets: int) -> Iterator[tuple[int, int, int]]:
-    numbers, cuts = _bucket_cuts(h, buckets)
-    return zip(numbers.tolist(), cuts[:-1].tolist(), cuts[1:].tolist(), strict=True)
+def _words_of(r: dict) -> tuple[np.ndarray, np.ndarray]:
+    return np.cumsum(_unpack(r["hashes"], r["n"], _U)), _unpack(r["counts"], r["n"], np.int64)
 
 
 def _add_words(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    h, n = [], []
-    for batch in batches:
-        for r in batch.to_pylist():
-            h.append(np.cumsum(_unpack(r["hashes"], r["n"], _U)))
-            n.append(_unpack(r["counts"], r["n"], np.int64))
+    h, n = zip(*[_words_of(r) for batch in batches for r in batch.to_pylist()], strict=True)
     words, back = np.unique(np.concatenate(h), return_inverse=True)
     total = np.bincount(back, weights=np.concatenate(n)).astype(np.int64)
-    yield pa.RecordBatch.from_pylist([{"bucket": key[0].as_py(), "n": len(words), "hashes": _pack(_deltas(words), _U), "counts": _pack(total, np.int64)}], schema=_WORD_KINDS)
+    yield _rows(_WORD_KINDS, [key[0].as_py(), -1, len(words), _pack(_deltas(words), _U), _pack(total, np.int64)])
     give_back()
 
 
 def _count_histogram(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for r in batch.to_pylist():
-            c, n = np.unique(_unpack(r["counts"], r["n"], np.int64), return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(c), pa.array(n)], names=["c", "n"])
+            h, c = _words_of(r)
+            texts = int(c[h == END].sum())
+            c, n = np.unique(c, return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(c), pa.array(n), pa.array(np.where(np.arange(len(c)) == 0, texts, 0))], names=["c", "n", "texts"])
 
 
 def _above(least: int):
     def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for r in batch.to_pylist():
-                h, c = np.cumsum(_unpack(r["hashes"], r["n"], _U)), _unpack(r["counts"], r["n"], np.int64)
+                h, c = _words_of(r)
                 h, c = h[c >= least], c[c >= least]
-                yield pa.RecordBatch.from_pylist([{"bucket": r["bucket"], "n": len(h), "hashes": _pack(_deltas(h), _U), "counts": _pack(c, np.int64)}], schema=_WORD_KINDS)
+                yield _rows(_WORD_KINDS, [r["bucket"], -1, len(h), _pack(_deltas(h), _U), _pack(c, np.int64)])
 
     return keep
 
 
-def _below(least: int):
-    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for r in batch.to_pylist():
-                h, c = np.cumsum(_unpack(r["hashes"], r["n"], _U)), _unpack(r["counts"], r["n"], np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(h[c < least].view(np.int64)), pa.array(c[c < least])], names=["word", "c"])
-
-    return rows
-
-
-def fit_unigrams(table: DataFrame, dictionary: int = DICTIONARY, hot: int = HOT) -> tuple[Unigrams, int]:
-    """Unigram model from the word table; also the least count of a dictionary word."""
+def fit_unigrams(table: DataFrame, dictionary: int = DICTIONARY) -> Unigrams:
+    """Unigram model from the word table."""
     # As many rows as there are different counts: about the square root of the tokens.
-    seen = table.mapInArrow(_count_histogram, "c bigint, n bigint").groupBy("c").agg(F.sum("n").alias("n")).toArrow()
-    c, n = (np.asarray(seen.column(x).to_pylist(), dtype=np.int64) for x in ("c", "n"))
+    seen = table.mapInArrow(_count_histogram, "c bigint, n bigint, texts bigint").groupBy("c").agg(F.sum("n").alias("n"), F.sum("texts").alias("texts")).toArrow()
+    c, n, texts = (np.asarray(seen.column(x).to_pylist(), dtype=np.int64) for x in ("c", "n", "texts"))
     order = np.argsort(c)
     c, n = c[order], n[order]
     tokens, types = int((c * n).sum()), int(n.sum())
@@ -196,349 +221,470 @@ def fit_unigrams(table: DataFrame, dictionary: int = DICTIONARY, hot: int = HOT)
     fits = np.flatnonzero(above <= dictionary)
     least = int(c[fits[0]]) if len(fits) else (int(c[-1]) + 1 if len(c) else 1)
     found = table.mapInArrow(_above(least), WORD_PACKET).orderBy("bucket").toArrow().to_pylist()
-    hashes = np.concatenate([np.cumsum(_unpack(r["hashes"], r["n"], _U)) for r in found]) if found else np.empty(0, dtype=_U)
-    counts = np.concatenate([_unpack(r["counts"], r["n"], np.int64) for r in found]) if found else np.empty(0, dtype=np.int64)
+    hashes, counts = (np.concatenate(x) for x in zip(*[_words_of(r) for r in found], strict=True)) if found else (np.empty(0, dtype=_U), np.empty(0, dtype=np.int64))
     if not len(counts) or counts.max() < 1 << 31:
         counts = counts.astype(np.int32)
-    busy = np.flatnonzero(counts > hot)
-    parts = {int(hashes[i]): int(-(-counts[i] // hot)) for i in busy}
-    if int(END) in parts:  # as many starts as ends
-        parts[int(START)] = parts[int(END)]
-    return Unigrams(tokens, types, d, scale, unknown, hashes, counts, len(hashes) < types, parts), least
-
+    return Unigrams(tokens, types, int(texts.sum()), d, scale, unknown, hashes, counts, len(hashes) < types)
 
-PACKET = "bucket bigint, n bigint, contexts binary, words binary, docs binary, ids binary, train binary, counts binary"
-_PACKET_KINDS = pa.schema([("bucket", pa.int64()), ("n", pa.int64()), *[(x, pa.binary()) for x in ("contexts", "words", "docs", "ids", "train", "counts")]])
 
+# ---- blocks ----
 
-def _zip(*arrays) -> bytes:
-    raw = pickle.dumps(arrays, protocol=5)
-    return len(raw).to_bytes(8, "little") + pa.compress(raw, codec="zstd", asbytes=True)
 
+def _frame(*arrays: np.ndarray) -> bytes:
+    """Integer and float arrays as compressed byte planes."""
+    return pickle.dumps([(a.dtype.str, len(a), _pack(a, a.dtype)) for a in arrays], protocol=5)
 
-def _unzip(b: bytes):
-    return pickle.loads(pa.decompress(b[8:], int.from_bytes(b[:8], "little"), codec="zstd"))
 
+def _unframe(b: bytes) -> list[np.ndarray]:
+    return [_unpack(p, n, np.dtype(kind)) if n else np.empty(0, dtype=kind) for kind, n, p in pickle.loads(b)]
 
-def _token_packets(model: Unigrams, buckets: int, context, word, doc, ids, train, counts=None) -> Iterator[list]:
-    """Tokens in packets by context; hot contexts by context and word.  ``doc`` indexes ids and train."""
-    split = np.ones(len(context), dtype=np.int64)
-    for h, parts in model.hot.items():
-        split[context == _U(h)] = parts
-    for hot in (False, True):
-        own = np.flatnonzero((split > 1) == hot)
-        if not len(own):
-            continue
-        v, w, d = context[own], word[own], doc[own]
-        place = mix(v + (w % split[own].astype(_U)) + _U(1)) if hot else v
-        order = np.lexsort((w, v)) if not hot else np.lexsort((w, v, ((place >> _U(32)) * _U(buckets)) >> _U(32)))
-        v, w, d, place = v[order], w[order], d[order], place[order]
-        c = counts[own][order] if counts is not None else None
-        for b, i, j in _ranges(place, buckets):
-            used, local = np.unique(d[i:j], return_inverse=True)
-            yield [[b], [j - i], [_pack(_deltas(v[i:j]), _U)], [_zip(_narrow(w[i:j]))], [_pack(local, np.uint32)], [_zip(ids[used])], [_zip(np.packbits(train[used]))], [b"" if c is None else _zip(c[i:j])]]
 
+def _narrow(w: np.ndarray) -> np.ndarray:
+    return w.astype(np.uint32) if not len(w) or w.max() < 1 << 32 else w
 
-def _narrow(w: np.ndarray):
-    return [_pack(w, np.uint32), len(w), 4] if not len(w) or w.max() < 1 << 32 else [_pack(w, _U), len(w), 8]
 
+class _Blocks:
+    """Blocks of documents as word ids, the end included; of about ``size`` tokens unless one text is longer."""
 
-class _Tokens:
-    """Token packets, and each document's unigram measures in packets under negative buckets."""
-
-    def __init__(self, model: Unigrams, buckets: int):
-        self.model, self.buckets, self.parts, self.size, self.docs = model, buckets, [], 0, 0
+    def __init__(self, model: Unigrams, size: int):
+        self.model, self.size, self.number = model, size, 0
+        self.parts: list = []
+        self.have = 0
 
     def __call__(self, kept, data, at):
-        m = self.model
-        uid, train = kept[0].to_numpy().astype(np.int64), ~kept[1].to_numpy(zero_copy_only=False)
         w = tokenize(data, at, SPACED, True)
-        context, word, text = sequence(w)
-        place = m.find(word)
-        known = place < len(m.hashes)
-        c = np.where(known, m.counts[np.minimum(place, max(len(m.hashes) - 1, 0))], 0) if len(m.hashes) else np.zeros(len(word), dtype=np.int64)
-        base = np.bincount(text, weights=np.log10(c + 1.0), minlength=w.texts)
-        n = w.counts + 1
-        yield [[-1 - int(uid[0] % self.buckets)], [w.texts], [_zip(uid, n, np.bincount(text[c > 0], minlength=w.texts), base, np.ones(w.texts))], [b""], [b""], [b""], [b""], [b""]]
-        if m.rest:  # tokens of words outside the dictionary come by the other way
-            context, place, text = context[known], place[known], text[known]
-        self.parts.append((context, place.astype(_U), text + self.docs, uid, train))
-        self.docs += w.texts
-        self.size += len(context)
-        if self.size >= FLUSH_TOKENS:
+        at_ = w.first + np.arange(len(w.first))  # one more token for each text
+        h = np.full(int(at_[-1]), END, dtype=_U)
+        inner = np.ones(len(h), dtype=bool)
+        inner[at_[1:] - 1] = False
+        h[inner] = _hashes(w)
+        self.parts.append((kept[0], ~kept[1].to_numpy(zero_copy_only=False), np.diff(at_), self.model.ids(h)))
+        self.have += len(h)
+        if self.have >= self.size:
             yield from self.finish()
 
     def finish(self):
         if self.parts:
-            context, word, text, uid, train = (np.concatenate(x) for x in zip(*self.parts, strict=True))
-            self.parts, self.size, self.docs = [], 0, 0
-            yield from _token_packets(self.model, self.buckets, context, word, text, uid, train)
+            ids, train, n, words = zip(*self.parts, strict=True)
+            ids = pa.concat_arrays(list(ids))
+            task = TaskContext.get()
+            block = ((task.partitionId() if task else 0) << 32) | self.number
+            payload = _frame(np.packbits(np.concatenate(train)), np.concatenate(n).astype(np.uint32), _narrow(np.concatenate(words)))
+            yield [[block], [0], [0], pa.ListArray.from_arrays(pa.array([0, len(ids)], type=pa.int32()), ids), [payload]]
+            self.parts, self.have, self.number = [], 0, self.number + 1
+
 
+@dataclass
+class Learned:
+    """What is known of the orders done: discounts, and the sums of contexts that were dealt over buckets."""
 
-def sequence(w) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(context hash, word hash, text) of every token, the end included."""
-    h, n = w.hashes(), w.counts
-    at = w.first + np.arange(len(w.first))  # one more token for each text
-    total = int(at[-1])
-    word = np.full(total, END, dtype=_U)
-    inner = np.ones(total, dtype=bool)
-    inner[at[1:] - 1] = False
-    word[inner] = h
-    context = np.empty(total, dtype=_U)
-    context[1:] = word[:-1]
-    context[at[:-1]] = START
-    return context, word, np.repeat(np.arange(w.texts), n + 1)
+    buckets: int
+    hot: int
+    d: dict = field(default_factory=dict)  # order -> discounts
+    sums: dict = field(default_factory=dict)  # order -> context -> few counts and covered mass
 
 
-class _RareTokens:
-    """Tokens of words outside the dictionary as rows."""
+@dataclass
+class _Entries:
+    """Distinct n-grams of a block, sorted by bucket, context and word; contexts are runs of them."""
+
+    bucket: np.ndarray
+    context: np.ndarray
+    word: np.ndarray
+    token: np.ndarray  # a token of each entry
+    of_token: np.ndarray  # the entry of each token
+    run: np.ndarray  # first entry of each context
+    run_of: np.ndarray  # the context of each entry
+
+
+class _Block:
+    """Tokens of a block, and what has been answered about them so far."""
+
+    def __init__(self, model: Unigrams, learned: Learned, payload: bytes):
+        train, n, word = _unframe(payload)
+        self.model, self.learned = model, learned
+        self.texts, self.n = len(n), n.astype(np.int64)
+        self.word = word.astype(_U)
+        self.text = np.repeat(np.arange(self.texts), self.n)
+        self.train = np.unpackbits(train, count=self.texts).astype(bool)[self.text] if self.texts else np.empty(0, dtype=bool)
+        self.head = np.cumsum(self.n) - self.n
+        self.c = {1: model.known_counts(self.word)}
+        self.gram = self.word
+        self.shown: dict[int, np.ndarray] = {}
+        self.log = None
+
+    def rare_words(self) -> np.ndarray:
+        return np.unique(self.word[self.word >= RARE])
+
+    def absorb_words(self, counts: np.ndarray) -> None:
+        rare = self.word >= RARE
+        self.c[1][rare] = counts[np.searchsorted(self.rare_words(), self.word[rare])]
+
+    def _before(self, x: np.ndarray, first) -> np.ndarray:
+        """Each token's value of the token before it; ``first`` at the start of a text."""
+        out = np.empty_like(x)
+        out[1:] = x[:-1]
+        out[self.head] = first
+        return out
+
+    def entries(self, k: int) -> _Entries:
+        """The distinct n-grams of order k; lower orders have been absorbed."""
+        self.context = self._before(self.gram, START)
+        self.size = self._before(self.c[k - 1], self.model.texts)
+        context, word, model = self.context, self.word, self.model
+        if k == 2:  # by the words' hashes, of which ids keep the order
+            place = context << _U(1)
+            held = context < _U(len(model.hashes))
+            place[held] = model.hashes[context[held].astype(np.int64)] << _U(1)
+        else:
+            place = context.copy()
+        parts = -(-self.size // self.learned.hot)
+        hot = parts > 1
+        place[hot] = mix(context[hot] + mix(word[hot], 2) % parts[hot].astype(_U) + _U(1))
+        bucket = ((place >> _U(32)) * _U(self.learned.buckets)) >> _U(32)
+        order = np.lexsort((word, context, bucket))
+        b, v, w = bucket[order], context[order], word[order]
+        fresh = np.append(True, (v[1:] != v[:-1]) | (w[1:] != w[:-1])) if len(v) else np.empty(0, dtype=bool)
+        of_token = np.empty(len(v), dtype=np.int64)
+        of_token[order] = np.cumsum(fresh) - 1
+        at = np.flatnonzero(fresh)
+        b, v, w = b[at], v[at], w[at]
+        opens = np.append(True, (v[1:] != v[:-1]) | (b[1:] != b[:-1])) if len(v) else np.empty(0, dtype=bool)
+        return _Entries(b.astype(np.int64), v, w, order[at], of_token, np.flatnonzero(opens), np.cumsum(opens) - 1)
+
+    def ask(self, k: int) -> Iterator[list]:
+        """(bucket, payload) for each bucket that holds some of the block's n-grams of order k."""
+        e = self.entries(k)
+        train = np.bincount(e.of_token, weights=self.train, minlength=len(e.word)).astype(np.uint32)
+        lower = self.c[k - 1][e.token]
+        if k == 2:
+            lower = np.where(e.word >= RARE, lower, 0)  # others are in the dictionary
+        shown = self.shown[k - 1][e.token[e.run]] if k > 2 else None
+        hot = self.size[e.token[e.run]] > self.learned.hot
+        size = np.diff(np.append(e.run, len(e.word)))
+        first = _runs(e.bucket)
+        for i, j in zip(first.tolist(), np.append(first[1:], len(e.bucket)).tolist(), strict=True):
+            p, q = int(e.run_of[i]), int(e.run_of[j - 1]) + 1
+            payload = _frame(
+                _deltas(e.context[e.run[p:q]]),
+                _small(size[p:q]),
+                _narrow(e.word[i:j]),
+                _small(train[i:j]),
+                _small(lower[i:j]) if lower[i:j].any() else np.empty(0, dtype=np.uint8),
+                np.packbits(hot[p:q]),
+                _small(shown[p:q]) if shown is not None else np.empty(0, dtype=np.uint8),
+            )
+            yield [int(e.bucket[i]), payload]
+
+    def absorb(self, k: int, answers: list[bytes], scores: bool) -> None:
+        """Take the answers of order k, in the order of buckets; with ``scores`` the logarithms too."""
+        e = self.entries(k)
+        made = [_unframe(a) for a in answers]
+        counts = np.concatenate([m[0] for m in made]).astype(np.int64) if made else np.empty(0, dtype=np.int64)
+        if len(counts) != len(e.word):
+            raise RuntimeError(f"order {k}: {len(e.word)} n-grams asked for and {len(counts)} answered")
+        runs = [int(m[5][0]) for m in made]
+        bare = np.concatenate([np.unpackbits(m[1], count=r) for m, r in zip(made, runs, strict=True)]).astype(bool) if made else np.empty(0, dtype=bool)
+        size = self.size[e.token[e.run]]
+        sums = self.learned.sums.get(k, {})
+        hot = np.flatnonzero(size > self.learned.hot)
+        for i in hot.tolist():
+            bare[i] = not any(sums[int(e.context[e.run[i]])][:K])
+        own = e.run_of[e.of_token]
+        self.c[k] = counts[e.of_token]
+        self.shown[k] = self.size + bare[own]
+        if scores:
+            d = self.learned.d[k]
+            # Log back-off weights, where a context has an unseen word here.
+            weight = np.zeros(len(e.run))
+            base = np.cumsum([0, *runs])
+            at = np.concatenate([m[2].astype(np.int64) + b for m, b in zip(made, base[:-1].tolist(), strict=True)]) if made else np.empty(0, dtype=np.int64)
+            if len(at):
+                few = np.concatenate([m[3] for m in made]).astype(np.float64).reshape(-1, K)
+                covered = np.concatenate([m[4] for m in made])
+                for i in np.flatnonzero(size[at] > self.learned.hot).tolist():
+                    x = sums[int(e.context[e.run[at[i]]])]
+                    few[i], covered[i] = x[:K], x[K]
+                weight[at] = np.log10(backoff_weight(size[at], bare[at], few, covered, d))
+            below = self.log if k > 2 else np.log10(self.model.probability(self.c[1]))
+            c = self.c[k]
+            self.log = np.where(c > 0, np.log10(np.maximum(discounted(c, d), 1e-300) / np.maximum(self.shown[k], 1)), weight[own] + below)
+        self.gram = mix(self.context * _U(0x9E3779B97F4A7C15) + self.word, 50 + k) & ~_U(0xFF)
+
+
+def _small(x: np.ndarray) -> np.ndarray:
+    return x.astype(np.uint32) if not len(x) or x.max() < 1 << 32 else x.astype(np.int64)
+
+
+def backoff_weight(size, bare, few, covered, d):
+    """Mass left by the discounts over the lower order's mass of the unseen words; 1 for an unknown context."""
+    left = np.where(bare, 1.0 / (size + 1), few @ ((1 - d[1:]) * np.arange(1, K + 1)) / np.maximum(size, 1))
+    return np.where(size > 0, left / np.maximum(1 - covered, 1e-12), 1.0)
 
-    def __init__(self, model: Unigrams):
-        self.model = model
 
-    def __call__(self, kept, data, at):
-        w = tokenize(data, at, SPACED, True)
-        context, word, text = sequence(w)
-        rare = self.model.find(word) == len(self.model.hashes)
-        uid, held = kept[0].to_numpy(), kept[1].to_numpy(zero_copy_only=False)
-        yield [uid[text[rare]], held[text[rare]], context[rare].view(np.int64), word[rare].view(np.int64)]
+# ---- rounds ----
 
+ASKED = "bucket bigint, block bigint, payload binary"
+_ASKED_KINDS = pa.schema([("bucket", pa.int64()), ("block", pa.int64()), ("payload", pa.binary())])
 
-def _pack_rare(model, buckets: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+
+def _per_block(blocks: DataFrame, answers: list[DataFrame], work: Callable, out: str) -> DataFrame:
+    """``work(block, ids, payload, {order: answers by bucket})`` for each block, yielding record batches."""
+    if not answers:
+
+        def alone(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for i in range(batch.num_rows):
+                    yield from work(batch.column(0)[i].as_py(), batch.column(3).slice(i, 1), batch.column(4)[i].as_py(), {})
+            give_back()
+
+        return blocks.mapInArrow(alone, out)
+    empty = F.lit(None).cast(blocks.schema["ids"].dataType)
+    union = blocks
+    for a in answers:
+        union = union.unionByName(a.withColumn("ids", empty).select(*blocks.columns))
+
+    def grouped(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids, payload, got = None, None, {}
         for batch in batches:
-            if not batch.num_rows:
-                continue
-            uid, held = batch.column(0).to_numpy(), batch.column(1).to_numpy(zero_copy_only=False)
-            context, word, c = batch.column(2).to_numpy().view(_U), batch.column(3).to_numpy().view(_U), batch.column(4).to_numpy()
-            ids, first, doc = np.unique(uid, return_index=True, return_inverse=True)
-            known = np.bincount(doc[c > 0], minlength=len(ids))
-            base = np.bincount(doc, weights=np.log10(c + 1.0), minlength=len(ids))
-            rows = [[[-1 - int(ids[0] % buckets)], [len(ids)], [_zip(ids, np.zeros(len(ids), dtype=np.int64), known, base, np.zeros(len(ids)))], [b""], [b""], [b""], [b""], [b""]]]
-            rows += _token_packets(model.value, buckets, context, word | (_U(1) << _U(63)), doc, ids, ~held[first], c)
-            for r in rows:
-                yield pa.RecordBatch.from_arrays([pa.array(x, type=f.type) for x, f in zip(r, _PACKET_KINDS, strict=True)], schema=_PACKET_KINDS)
+            orders, buckets = batch.column(1).to_pylist(), batch.column(2).to_pylist()
+            for i, (order, bucket) in enumerate(zip(orders, buckets, strict=True)):
+                if order == 0:
+                    ids, payload = batch.column(3).slice(i, 1), batch.column(4)[i].as_py()
+                else:
+                    got.setdefault(order, []).append((bucket, batch.column(4)[i].as_py()))
+        if payload is None:
+            raise RuntimeError("answers to a block that is not there")
+        yield from work(key[0].as_py(), ids, payload, {k: [p for _, p in sorted(v, key=lambda x: x[0])] for k, v in got.items()})
+        give_back()
 
-    return run
+    return union.groupBy("block").applyInArrow(grouped, out)
 
 
-PART = "kind int, shard bigint, context bigint, sums array<double>, payload binary"
-_PART_KINDS = pa.schema([("kind", pa.int32()), ("shard", pa.int64()), ("context", pa.int64()), ("sums", pa.list_(pa.float64())), ("payload", pa.binary())])
-#: Kinds of parts.
-DOCUMENT, SEEN, UNSEEN, HOT_TOTALS, COUNTS, HOT_SEEN = range(6)
+def _rebuilt(model: Unigrams, learned: Learned, payload: bytes, got: dict[int, list[bytes]], upto: int, scores: bool) -> _Block:
+    block = _Block(model, learned, payload)
+    if model.rest:
+        answers = [_unframe(p)[0] for p in got.get(1, [])]
+        block.absorb_words(np.concatenate(answers) if answers else np.empty(0, dtype=np.int64))
+    for k in range(2, upto + 1):
+        block.absorb(k, got.get(k, []), scores)
+    return block
 
 
-def _part(kind: int, shard: int = 0, context: int = 0, sums=(), payload: bytes = b"") -> pa.RecordBatch:
-    return pa.RecordBatch.from_pylist([{"kind": kind, "shard": shard, "context": context, "sums": list(map(float, sums)), "payload": payload}], schema=_PART_KINDS)
+def _asking(model, learned: Learned, k: int):
+    def work(block, ids, payload, got):
+        for bucket, asked in _rebuilt(model.value, learned, payload, got, k - 1, False).ask(k):
+            yield _rows(_ASKED_KINDS, [bucket, block, asked])
 
+    return work
 
-def _sharded(kind: int, uid: np.ndarray, columns: list[np.ndarray], shards: int) -> Iterator[pa.RecordBatch]:
-    shard = (mix(uid.view(_U), 3) % _U(shards)).astype(np.int64)
-    order = np.lexsort((uid, shard))
-    first = _runs(shard[order])
-    for i, j in zip(first.tolist(), np.append(first[1:], len(order)).tolist(), strict=True) if len(order) else ():
-        own = order[i:j]
-        yield _part(kind, int(shard[own[0]]), payload=_zip((_pack(_deltas(uid[own].view(_U)), _U), len(own)), *[x[own] for x in columns]))
 
+#: Kinds of rows that a bucket gives.
+ANSWER, COUNTS, HOT_SUMS, NGRAMS = range(4)
+PART = "kind int, bucket bigint, block bigint, sums array<double>, payload binary"
+_PART_KINDS = pa.schema([("kind", pa.int32()), ("bucket", pa.int64()), ("block", pa.int64()), ("sums", pa.list_(pa.float64())), ("payload", pa.binary())])
+
+
+def _counting(model, learned: Learned, k: int):
+    """Counts of a bucket's n-grams, and the answers to those who asked."""
 
-def _score_bucket(model, shards: int):
     def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m: Unigrams = model.value
-        if key[0].as_py() < 0:
-            for batch in batches:
-                for r in batch.to_pylist():
-                    uid, *rest = _unzip(r["contexts"])
-                    yield from _sharded(DOCUMENT, uid, rest, shards)
-            return
-        # Per token: context, word, number of the document; per document: id and training flag.
-        parts, docs, rare, seen_docs = [], [], [], 0
+        m, bucket = model.value, key[0].as_py()
+        blocks, runs, entries, columns = [], [], [], [[] for _ in range(6)]
         for batch in batches:
             for r in batch.to_pylist():
-                n = r["n"]
-                (packed, size, width) = _unzip(r["words"])[0]
-                w = _unpack(packed, size, np.uint32 if width == 4 else _U)
-                (ids,), (bits,) = _unzip(r["ids"]), _unzip(r["train"])
-                parts.append((np.cumsum(_unpack(r["contexts"], n, _U)), w, _unpack(r["docs"], n, np.uint32) + np.uint32(seen_docs)))
-                docs.append((ids, np.unpackbits(bits, count=len(ids)).astype(bool)))
-                seen_docs += len(ids)
-                if r["counts"]:
-                    rare.append((w, _unzip(r["counts"])[0]))
-        v, w, local = (np.concatenate(x) for x in zip(*parts, strict=True))
-        del parts
-        ids, train = (np.concatenate(x) for x in zip(*docs, strict=True))
-        ids, number = np.unique(ids, return_inverse=True)
-        order = np.lexsort((w, v))
-        v, w, local = v[order], w[order], local[order]
-        del order
-        doc = number.astype(np.uint32)[local]
-        pair_at = np.flatnonzero(np.append(True, (v[1:] != v[:-1]) | (w[1:] != w[:-1])))
-        pair_n = np.add.reduceat(train[local].astype(np.int64), pair_at)
-        pair = np.repeat(np.arange(len(pair_at), dtype=np.uint32), np.diff(np.append(pair_at, len(v))))
-        pair_w, v = w[pair_at].astype(_U), v[pair_at]
-        del w, local
-        inside_ = pair_w < _U(len(m.counts))
-        c = np.zeros(len(pair_w), dtype=np.int64)
-        c[inside_] = m.counts[pair_w[inside_].astype(np.int64)]
-        if rare:
-            rare_w, rare_c = (np.concatenate(x) for x in zip(*rare, strict=True))
-            rare_w, at = np.unique(rare_w, return_index=True)
-            wide = np.flatnonzero(pair_w >> _U(63))
-            c[wide] = rare_c[at[np.searchsorted(rare_w, pair_w[wide])]]
-        context_at = _runs(v)  # in pairs
-        own = np.repeat(np.arange(len(context_at)), np.diff(np.append(context_at, len(pair_at))))  # context of a pair
-        total = np.add.reduceat(pair_n, context_at)
-        names = v[context_at]
-        hot = np.isin(names, np.array(list(m.hot), dtype=_U)) if m.hot else np.zeros(len(names), dtype=bool)
-        few = [np.bincount(own[pair_n == r], minlength=len(names)) for r in range(1, K + 1)]
-        many = np.bincount(own[pair_n > K], weights=pair_n[pair_n > K], minlength=len(names))
-        p = m.probability(c)
-        covered = np.bincount(own[pair_n > 0], weights=p[pair_n > 0], minlength=len(names))
-        size = total.copy()
-        for i in np.flatnonzero(hot).tolist():  # the whole context's count, known from the words
-            at = int(np.searchsorted(m.hashes, END if names[i] == START else names[i]))
-            size[i] = m.counts[at]
-            yield _part(HOT_TOTALS, context=int(names[i].view(np.int64)), sums=[*(f[i] for f in few), many[i], covered[i]])
-        yield _part(COUNTS, sums=[0, *(np.count_nonzero(pair_n == r) for r in range(1, K + 2))])
-        bare = (sum(few) == 0) & (size > 0) & ~hot
-        shown = size + bare
-        n = pair_n[pair]
-        seen = n > 0
-        value = np.log10(np.maximum(pair_n, 1) / shown[own])
-        score = np.bincount(doc[seen], weights=value[pair[seen]], minlength=len(ids))
-        low = np.stack([np.bincount(doc[n == r], minlength=len(ids)) for r in range(1, K + 1)], axis=1).astype(np.uint32)
-        yield from _sharded(SEEN, ids, [score, low], shards)
-        # A hot context without small counts here may have some elsewhere: what its seen pairs are divided by is settled later.
-        open_ = np.flatnonzero(seen & (hot & (sum(few) == 0))[own[pair]])
-        if len(open_):
-            pairs, n_seen = np.unique(np.stack([own[pair[open_]], doc[open_].astype(np.int64)]), axis=1, return_counts=True)
-            used, back = np.unique(pairs[0], return_inverse=True)
-            yield _part(HOT_SEEN, payload=_zip(names[used], size[used], back.astype(np.uint32), ids[pairs[1]], n_seen))
-        if not seen.all():
-            ask = pair[~seen]
-            used, back = np.unique(own[ask], return_inverse=True)
-            stats = np.stack([size[used], bare[used], *(f[used] for f in few), many[used], covered[used], hot[used]], axis=1).astype(np.float64)
-            yield _part(UNSEEN, payload=_zip(names[used], stats, back.astype(np.uint32), ids[doc[~seen]], np.log10(p[ask])))
-        del pair, n, seen, doc
+                context, size, word, train, lower, hot, shown = _unframe(r["payload"])
+                own = np.repeat(np.arange(len(context)), size)
+                blocks.append(r["block"])
+                runs.append(len(context))
+                entries.append(len(word))
+                put = (np.cumsum(context)[own], word.astype(_U), train, lower.astype(np.int64) if len(lower) else np.zeros(len(word), dtype=np.int64), np.unpackbits(hot, count=len(context)).astype(bool)[own], shown.astype(np.int64)[own] if len(shown) else np.zeros(len(word), dtype=np.int64))
+                for have, x in zip(columns, put, strict=True):
+                    have.append(x)
+        context, word, train, lower, hot, shown = (np.concatenate(x) for x in columns)
+        del columns
+        order = np.lexsort((word, context))
+        v, w = context[order], word[order]
+        at = np.flatnonzero(np.append(True, (v[1:] != v[:-1]) | (w[1:] != w[:-1])))
+        c = np.add.reduceat(train[order].astype(np.int64), at)
+        pair_of = np.empty(len(order), dtype=np.int64)
+        pair_of[order] = np.repeat(np.arange(len(at)), np.diff(np.append(at, len(order))))
+        v, w, lead = v[at], w[at], order[at]
+        run_at = _runs(v)
+        run_of = np.repeat(np.arange(len(run_at)), np.diff(np.append(run_at, len(v))))
+        few = np.stack([np.bincount(run_of[c == r], minlength=len(run_at)) for r in range(1, K + 1)], axis=1)
+        if k == 2:
+            lower_p = m.probability(np.maximum(m.known_counts(w), lower[lead]))
+        else:
+            lower_p = discounted(lower[lead], learned.d[k - 1]) / np.maximum(shown[lead], 1)
+        seen = c > 0
+        covered = np.bincount(run_of[seen], weights=lower_p[seen], minlength=len(run_at))
+        total = np.bincount(run_of, weights=c, minlength=len(run_at))
+        bare = (few.sum(axis=1) == 0) & (total > 0)
+        for i in np.flatnonzero(hot[lead][run_at]).tolist():
+            yield _rows(_PART_KINDS, [HOT_SUMS, int(v[run_at[i]].view(np.int64)), 0, [*few[i].astype(float), covered[i]], b""])
+        yield _rows(_PART_KINDS, [COUNTS, bucket, 0, [0.0, *(float(np.count_nonzero(c == r)) for r in range(1, K + 2))], b""])
+        kept_runs, kept_sizes = np.unique(run_of[seen], return_counts=True)
+        if len(kept_runs):
+            yield _rows(_PART_KINDS, [NGRAMS, bucket, 0, [], _frame(_deltas(v[run_at[kept_runs]]), _small(kept_sizes), _narrow(w[seen]), _small(c[seen]))])
+        del context, word, train, lower, hot, shown, order
+        base = 0
+        for block, r, n in zip(blocks, runs, entries, strict=True):
+            pair = pair_of[base : base + n]
+            own = run_of[pair]
+            first = _runs(own)
+            unseen = np.flatnonzero(np.logical_or.reduceat(c[pair] == 0, first))
+            names = own[first]
+            yield _rows(_PART_KINDS, [ANSWER, bucket, block, [], _frame(_small(c[pair]), np.packbits(bare[names]), _small(unseen), _small(few[names[unseen]].reshape(-1)), covered[names[unseen]], np.array([r], dtype=np.uint32))])
+            base += n
         give_back()
 
     return run
 
 
-def backoff_weight(size, bare, few, many, covered, d):
-    """Mass left by the discounts over the unigram mass of the unseen words; 1 for an unknown context."""
-    left = np.where(bare > 0, 1.0 / (size + 1), sum((1 - d[r]) * r * few[:, r - 1] for r in range(1, K + 1)) / np.maximum(size, 1))
-    return np.where(size > 0, left / np.maximum(1 - covered, 1e-12), 1.0)
-
-
-def _resolve(d: np.ndarray, hot: dict[int, list[float]], shards: int):
+def _answer_words(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Counts of rare words to the blocks that ask, out of a hash range's part of the word table."""
+    have, asked = None, []
+    for batch in batches:
+        for r in batch.to_pylist():
+            if r["block"] < 0:
+                have = _words_of(r)
+            else:
+                asked.append((r["block"], np.cumsum(_unpack(r["hashes"], r["n"], _U)) & ~RARE))
+    h, c = have if have else (np.empty(0, dtype=_U), np.empty(0, dtype=np.int64))
+    for block, words in asked:
+        i = np.searchsorted(h, words)
+        found = i < len(h)
+        found[found] = h[i[found]] == words[found]
+        counts = np.zeros(len(words), dtype=np.int64)
+        counts[found] = c[i[found]]
+        yield _rows(_PART_KINDS, [ANSWER, key[0].as_py(), block, [], _frame(_small(counts))])
+
+
+def _kept(df: DataFrame, name: str) -> DataFrame:
+    """A table in the shared folder, a folder for each kind of row."""
+    path = f"{checkpoint_dir(df.sparkSession)}/tables/{name}-{uuid.uuid4().hex}"
+    df.write.partitionBy("kind").option("compression", "zstd").parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def _asking_words(model, buckets: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for payload in batch.column(0):
-                names, s, back, uid, word = _unzip(payload.as_py())
-                for i in np.flatnonzero(s[:, -1] > 0).tolist():
-                    sums = hot[int(names[i].view(np.int64))]
-                    s[i, 2 : 4 + K] = sums
-                    s[i, 1] = float(not any(sums[:K]))
-                weight = np.log10(backoff_weight(s[:, 0], s[:, 1], s[:, 2 : 2 + K], s[:, 2 + K], s[:, 3 + K], d))
-                ids, doc = np.unique(uid, return_inverse=True)
-                score = np.bincount(doc, weights=weight[back] + word, minlength=len(ids))
-                yield from _sharded(SEEN, ids, [score, np.zeros((len(ids), K), dtype=np.uint32)], shards)
+            for i in range(batch.num_rows):
+                rare = _Block(model.value, Learned(buckets, 1), batch.column(4)[i].as_py()).rare_words()
+                for b, u, v in _ranges(rare, buckets):
+                    yield _rows(_WORD_KINDS, [b, batch.column(0)[i].as_py(), v - u, _pack(_deltas(rare[u:v]), _U), b""])
+        give_back()
 
     return run
 
 
-def _resolve_hot(hot: dict[int, list[float]], shards: int):
-    """Seen pairs of hot contexts that turn out to have no small counts are divided by size + 1 and not by size."""
+def _sums(parts: DataFrame, kind: int) -> list:
+    return parts.where(F.col("kind") == kind).select("bucket", F.posexplode("sums")).groupBy(*(["bucket"] if kind == HOT_SUMS else []), "pos").agg(F.sum("col").alias("n")).collect()
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for payload in batch.column(0):
-                names, size, back, uid, n = _unzip(payload.as_py())
-                bare = np.array([not any(hot[int(x)][:K]) for x in names.view(np.int64)], dtype=bool)
-                less = np.where(bare, np.log10(size / (size + 1)), 0.0)
-                ids, doc = np.unique(uid, return_inverse=True)
-                score = np.bincount(doc, weights=less[back] * n, minlength=len(ids))
-                yield from _sharded(SEEN, ids, [score, np.zeros((len(ids), K), dtype=np.uint32)], shards)
 
-    return run
+def _answers(parts: DataFrame, order: int) -> DataFrame:
+    return parts.where(F.col("kind") == ANSWER).select("block", F.lit(order).alias("order"), "bucket", "payload")
 
 
-def _total(d: np.ndarray):
-    kinds = pa.schema([("uid", pa.int64()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("base", pa.float64()), ("score", pa.float64())])
-    logs = np.log10(d[1:])
-
-    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        uids, rows = [], []
-        for batch in batches:
-            for r in batch.to_pylist():
-                (packed, size), *x = _unzip(r["payload"])
-                uid = np.cumsum(_unpack(packed, size, _U)).view(np.int64)
-                z = np.zeros((len(uid), 5))
-                if r["kind"] == DOCUMENT:
-                    z[:, 0], z[:, 1], z[:, 2], z[:, 4] = x
-                else:
-                    z[:, 3] = x[0] + x[1] @ logs
-                uids.append(uid)
-                rows.append(z)
-        ids, doc = np.unique(np.concatenate(uids), return_inverse=True)
-        z = np.concatenate(rows)
-        out = [np.bincount(doc, weights=z[:, k], minlength=len(ids)) for k in range(5)]
-        # Equal rows have one id, and have added up.
-        n, known, base, score = (x / out[4] for x in out[:4])
-        table = pa.RecordBatch.from_arrays([pa.array(ids), pa.array(np.rint(n).astype(np.int64)), pa.array(np.rint(known).astype(np.int64)), pa.array(base), pa.array(score)], schema=kinds)
-        for i in range(0, table.num_rows, 10_000):
-            yield table.slice(i, 10_000)
+@dataclass
+class Katz:
+    """A model over some documents, and what it has answered about them."""
 
-    return run
+    model: object  # the broadcast unigrams
+    learned: Learned
+    order: int
+    words: DataFrame
+    blocks: DataFrame
+    answers: list[DataFrame]
+    tables: dict[int, DataFrame]
 
+    def counts(self, k: int) -> DataFrame:
+        """(context, word, n) of the training n-grams of order k >= 2.
 
-def score_documents(docs: DataFrame, held_out: Column, *, doc_id: str = "doc_id", text: str = "text", dictionary: int = DICTIONARY, bucket_tokens: int = BUCKET_TOKENS, hot: int = HOT) -> DataFrame:
-    """For each row: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
+        Words are places in the dictionary, or hashes with the top bit set; contexts of
+        order two are words too, or the start mark, and of higher orders hashes.
+        """
 
-    ``held_out`` says which rows the model does not learn from; all are scored.
-    """
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for payload in batch.column(0):
+                    context, size, word, n = _unframe(payload.as_py())
+                    yield pa.RecordBatch.from_arrays([pa.array(np.repeat(np.cumsum(context), size).view(np.int64)), pa.array(word.astype(_U).view(np.int64)), pa.array(n.astype(np.int64))], names=["context", "word", "n"])
+
+        return self.tables[k].select("payload").mapInArrow(run, "context bigint, word bigint, n bigint")
+
+    def scores(self, doc_id: str = "doc_id") -> DataFrame:
+        """For each row: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
+        out = f"{doc_id} {self.blocks.schema['ids'].dataType.elementType.simpleString()}, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double"
+        kinds = to_arrow_schema(schema_of(out))
+        model, learned, order = self.model, self.learned, self.order
+
+        def work(block, ids, payload, got):
+            m = model.value
+            b = _rebuilt(m, learned, payload, got, order, True)
+            per_text = lambda x: np.bincount(b.text, weights=x, minlength=b.texts)
+            known, n = per_text(b.c[1] > 0), b.n
+            base = per_text(np.log10(b.c[1] + 1.0)) - n * math.log10(m.tokens + m.types + 1)
+            score = per_text(b.log if order > 1 else np.log10(m.probability(b.c[1])))
+            columns = [ids.flatten(), ~b.train[b.head], n, known.astype(np.int64), np.full(b.texts, m.tokens), base, score]
+            made = pa.RecordBatch.from_arrays([column_array(x, f.type) for x, f in zip(columns, kinds, strict=True)], names=kinds.names)
+            for i in range(0, made.num_rows, 10_000):
+                yield made.slice(i, 10_000)
+
+        return _per_block(self.blocks, self.answers, work, out)
+
+
+def fit_katz(
+    docs: DataFrame,
+    held_out: Column,
+    *,
+    doc_id: str = "doc_id",
+    text: str = "text",
+    order: int = ORDER,
+    dictionary: int = DICTIONARY,
+    bucket_tokens: int = BUCKET_TOKENS,
+    hot: int = HOT,
+    block_tokens: int = BLOCK_TOKENS,
+) -> Katz:
+    """Count the n-grams of the rows that ``held_out`` does not name, and answer every row's."""
+    if order < 1:
+        raise ValueError("order must be at least 1")
     spark = docs.sparkSession
     ship(spark)
-    source = docs.select(F.xxhash64(F.col(doc_id), F.col(text)).alias("uid"), held_out.alias("held"), F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
+    source = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(held_out, F.lit(False)).alias("held"), F.col(text).alias("text"))
     bytes_ = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(8, -(-bytes_ // (6 * bucket_tokens)))
     words = map_chunks(source, "text", ["held"], WORD_PACKET, lambda: _WordCounts(buckets))
     table = cut_table(words.groupBy("bucket").applyInArrow(_add_words, WORD_PACKET), "words")
-    fitted, least = fit_unigrams(table, dictionary, hot)
-    model = spark.sparkContext.broadcast(fitted)
-    packets = map_chunks(source, "text", ["uid", "held"], PACKET, lambda: _Tokens(model.value, buckets))
-    if fitted.rest:
-        rare = map_chunks(source, "text", ["uid", "held"], "uid bigint, held boolean, context bigint, word bigint", lambda: _RareTokens(model.value))
-        counts = table.mapInArrow(_below(least), "word bigint, c bigint")
-        met = rare.join(counts, "word", "left").select("uid", "held", "context", "word", F.coalesce("c", F.lit(0)).alias("c"))
-        packets = packets.unionByName(met.mapInArrow(_pack_rare(model, buckets), PACKET))
-    parts = cut_table(packets.groupBy("bucket").applyInArrow(_score_bucket(model, buckets), PART), "parts")
-    n = np.zeros(K + 2)
-    for r in parts.where(F.col("kind") == COUNTS).select(F.posexplode("sums")).groupBy("pos").agg(F.sum("col").alias("n")).collect():
-        n[r.pos] = r.n
-    d = discounts(n)
-    # At most as many rows as there are hot contexts, themselves dictionary words.
-    hot_sums: dict[int, dict[int, float]] = {}
-    for r in parts.where(F.col("kind") == HOT_TOTALS).select("context", F.posexplode("sums")).groupBy("context", "pos").agg(F.sum("col").alias("n")).collect():
-        hot_sums.setdefault(r.context, {})[r.pos] = r.n
-    totals = {k: [x[i] for i in range(K + 2)] for k, x in hot_sums.items()}
-    unseen = parts.where(F.col("kind") == UNSEEN).select("payload").mapInArrow(_resolve(d, totals, buckets), PART)
-    every = parts.where(F.col("kind").isin(DOCUMENT, SEEN)).unionByName(unseen)
-    if any(not any(x[:K]) for x in totals.values()):
-        every = every.unionByName(parts.where(F.col("kind") == HOT_SEEN).select("payload").mapInArrow(_resolve_hot(totals, buckets), PART))
-    every = every.select("kind", "shard", "payload")
-    done = every.groupBy("shard").applyInArrow(_total(d), "uid bigint, n_tokens bigint, n_known bigint, base double, score double")
-    plain = math.log10(fitted.tokens + fitted.types + 1)
-    return (
-        source.select("uid", "held", "doc_id")
-        .join(done, "uid")
-        .select(
-            "doc_id",
-            F.col("held").alias("held_out"),
-            "n_tokens",
-            "n_known",
-            F.lit(fitted.tokens).cast("bigint").alias("train_tokens"),
-            (F.col("base") - F.col("n_tokens") * F.lit(plain)).alias("base_score"),
-            "score",
-        )
-    )
+    model = spark.sparkContext.broadcast(fit_unigrams(table, dictionary))
+    kind = source.schema["doc_id"].dataType.simpleString()
+    blocks = cut_table(map_chunks(source, "text", ["doc_id", "held"], f"block bigint, `order` int, bucket bigint, ids array<{kind}>, payload binary", lambda: _Blocks(model.value, block_tokens)), "blocks")
+    learned, answers, tables = Learned(buckets, hot), [], {}
+    if model.value.rest:
+        asked = blocks.mapInArrow(_asking_words(model, buckets), WORD_PACKET)
+        answers.append(_answers(_kept(table.unionByName(asked).groupBy("bucket").applyInArrow(_answer_words, PART), "order1"), 1))
+    for k in range(2, order + 1):
+        asked = _per_block(blocks, answers, _asking(model, learned, k), ASKED)
+        parts = _kept(asked.groupBy("bucket").applyInArrow(_counting(model, learned, k), PART), f"order{k}")
+        release(spark)
+        n = np.zeros(K + 2)
+        for r in _sums(parts, COUNTS):
+            n[r.pos] = r.n
+        sums: dict[int, list[float]] = {}
+        # At most as many contexts as there are tokens over HOT.
+        for r in _sums(parts, HOT_SUMS):
+            sums.setdefault(r.bucket & 0xFFFFFFFFFFFFFFFF, [0.0] * (K + 1))[r.pos] = r.n
+        learned = Learned(buckets, hot, learned.d | {k: discounts(n)}, learned.sums | {k: sums})
+        answers.append(_answers(parts, k))
+        tables[k] = parts.where(F.col("kind") == NGRAMS).select("payload")
+    return Katz(model, learned, order, table, blocks, answers, tables)
+
+
+def score_documents(docs: DataFrame, held_out: Column, *, doc_id: str = "doc_id", **options) -> DataFrame:
+    """For each row: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
+
+    ``held_out`` says which rows the model does not learn from; all are scored.
+    """
+    return fit_katz(docs, held_out, doc_id=doc_id, **options).scores("doc_id")

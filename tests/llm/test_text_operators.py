@@ -4,6 +4,7 @@ import hashlib
 import math
 import random
 import re
+import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -14,7 +15,7 @@ from pyspark.sql import functions as F
 from paretogrid.llm import ngram_join, textkernel
 from paretogrid.llm.components import components
 from paretogrid.llm.decontaminate import decontaminate, winnowed
-from paretogrid.llm.katz import K, discounts, score_documents
+from paretogrid.llm.katz import K, discounts, fit_katz, score_documents
 from paretogrid.llm.labelled import fold
 from paretogrid.llm.mixing import capped_shares, mix_sources, word_sizes
 from paretogrid.llm.ngram_join import Threshold, link_documents
@@ -284,59 +285,83 @@ def test_sets_survive_packing():
 # ---- language model ----
 
 
-def brute_katz(rows, held):
+def brute_katz(rows, held, order=2):
+    """The model by dictionaries, and by the recursion as it is defined."""
     toks = [spaced(r[1], True) + [None] for r in rows]
-    c, b = Counter(), Counter()
+    pad = ["<s>"] * (order - 1)
+    c = {k: Counter() for k in range(1, order + 1)}
     for r, w in zip(rows, toks):
         if not held[r[0]]:
-            c.update(w)
-            b.update(zip(["<s>", *w[:-1]], w))
-    n, v = sum(c.values()), len(c)
-    du = discounts([sum(x == k for x in c.values()) for k in range(K + 2)])
-    db = discounts([sum(x == k for x in b.values()) for k in range(K + 2)])
-    d = lambda x, t: t[x] if x <= K else 1.0
-    pu = {w: d(x, du) * x / n for w, x in c.items()}
+            for k in c:
+                s = pad[: k - 1] + w
+                c[k].update(tuple(s[i : i + k]) for i in range(len(w)))
+    n, v = sum(c[1].values()), len(c[1])
+    d = {k: discounts([sum(x == i for x in c[k].values()) for i in range(K + 2)]) for k in c}
+    cut = lambda x, k: (d[k][x] if x <= K else 1.0) * x
+    pu = {g[0]: cut(x, 1) / n for g, x in c[1].items()}
     unknown = 1 - math.fsum(pu.values())
-    after = defaultdict(dict)
-    for (x, w), k in b.items():
-        after[x][w] = k
-    alpha, total = {}, {}
-    for x, own in after.items():
-        total[x] = sum(own.values()) + all(k > K for k in own.values())
-        alpha[x] = (1 - math.fsum(d(k, db) * k / total[x] for k in own.values())) / (1 - math.fsum(pu[w] for w in own))
-        # Exactly normalised: what is seen plus what is left for the unseen is 1.
-        seen = math.fsum(d(k, db) * k / total[x] for k in own.values())
-        assert math.isclose(seen + alpha[x] * (1 - math.fsum(pu[w] for w in own)), 1.0)
+    after = {k: defaultdict(dict) for k in range(2, order + 1)}
+    for k in after:
+        for g, x in c[k].items():
+            after[k][g[:-1]][g[-1]] = x
+    total = {k: {h: sum(own.values()) + all(x > K for x in own.values()) for h, own in after[k].items()} for k in after}
+    alpha = {k: {} for k in after}
+
+    def p(h, w):
+        k = len(h) + 1
+        if k == 1:
+            return pu.get(w, unknown)
+        own = after[k].get(h)
+        if own is None:
+            return p(h[1:], w)
+        if w in own:
+            return cut(own[w], k) / total[k][h]
+        if h not in alpha[k]:
+            alpha[k][h] = (1 - math.fsum(cut(x, k) / total[k][h] for x in own.values())) / (1 - math.fsum(p(h[1:], y) for y in own))
+        return alpha[k][h] * p(h[1:], w)
+
     out = []
     for r, w in zip(rows, toks):
-        score = 0.0
-        for x, y in zip(["<s>", *w[:-1]], w):
-            k = after.get(x, {}).get(y, 0)
-            score += math.log10(d(k, db) * k / total[x]) if k else math.log10(alpha.get(x, 1.0) * pu.get(y, unknown))
-        out.append((r[0], len(w), sum(c[y] > 0 for y in w), n, sum(math.log10((c[y] + 1) / (n + v + 1)) for y in w), score))
+        s = pad + w
+        score = sum(math.log10(p(tuple(s[i : i + order - 1]), y)) for i, y in enumerate(w))
+        out.append((r[0], len(w), sum(c[1][(y,)] > 0 for y in w), n, sum(math.log10((c[1][(y,)] + 1) / (n + v + 1)) for y in w), score))
+    # Exactly normalised: over all known words and the unknown one the model gives 1.
+    for h in [h for h in list(after[order])[:20]] if order > 1 else ():
+        assert math.isclose(math.fsum(p(h, y) for y in pu) + p(h, "never seen"), 1.0)
     return sorted(out)
 
 
-@pytest.mark.parametrize("options", [{}, {"dictionary": 40, "hot": 50, "bucket_tokens": 700}])
-def test_katz_scores(docs, rows, options):
-    import zlib
+def assert_scores(got, brute):
+    got = sorted((r.doc_id, r.n_tokens, r.n_known, r.train_tokens, r.base_score, r.score) for r in got.collect())
+    for x, y in zip(got, brute, strict=True):
+        assert x[:4] == y[:4] and math.isclose(x[4], y[4], abs_tol=1e-7) and math.isclose(x[5], y[5], abs_tol=1e-7)
+
 
+@pytest.mark.parametrize("order", [1, 2, 3, 4])
+@pytest.mark.parametrize("options", [{}, {"dictionary": 40, "hot": 50, "bucket_tokens": 700, "block_tokens": 3000}])
+def test_katz_scores(docs, rows, options, order):
     held = {r[0]: zlib.crc32(str(r[0]).encode()) % 7 == 2 for r in rows}
-    got = sorted((r.doc_id, r.n_tokens, r.n_known, r.train_tokens, r.base_score, r.score) for r in score_documents(docs, fold("doc_id", 7) == 2, **options).collect())
-    for x, y in zip(got, brute_katz(rows, held), strict=True):
-        assert x[:4] == y[:4] and math.isclose(x[4], y[4], abs_tol=1e-7) and math.isclose(x[5], y[5], abs_tol=1e-7)
+    assert_scores(score_documents(docs, fold("doc_id", 7) == 2, order=order, **options), brute_katz(rows, held, order))
 
 
+@pytest.mark.parametrize("order", [2, 3])
 @pytest.mark.parametrize("hot", [10, 1_000_000])
-def test_katz_of_a_common_context_without_small_counts(spark, rows, hot):
+def test_katz_of_a_common_context_without_small_counts(spark, rows, hot, order):
     texts = ["xx " * 30 + "yy"] * 40 + ["xx zz", "xx xx", "xx zz yy"] + ["xx yy zz"] * 9
     given_rows = [(i, t) for i, t in enumerate([*texts, *(r[1] for r in rows[:40])])]
     held = {i: 40 <= i < 43 for i, _ in given_rows}
     docs = spark.createDataFrame(given_rows, "doc_id bigint, text string").repartition(3)
-    made = score_documents(docs, F.col("doc_id").between(40, 42), hot=hot)
-    got = sorted((r.doc_id, r.n_tokens, r.n_known, r.train_tokens, r.base_score, r.score) for r in made.collect())
-    for x, y in zip(got, brute_katz(given_rows, held), strict=True):
-        assert x[:4] == y[:4] and math.isclose(x[4], y[4], abs_tol=1e-7) and math.isclose(x[5], y[5], abs_tol=1e-7)
+    assert_scores(score_documents(docs, F.col("doc_id").between(40, 42), hot=hot, order=order), brute_katz(given_rows, held, order))
+
+
+def test_katz_count_tables(docs, rows):
+    fitted = fit_katz(docs, F.lit(False), order=3, dictionary=40, block_tokens=3000)
+    for k in (2, 3):
+        seen = Counter()
+        for r in rows:
+            w = ["<s>"] * (k - 1) + spaced(r[1], True) + [None]
+            seen.update(tuple(w[i : i + k]) for i in range(len(w) - k + 1))
+        assert sorted(r.n for r in fitted.counts(k).collect()) == sorted(seen.values())
 
 
 def test_katz_without_training_rows(docs, no_docs, rows):
