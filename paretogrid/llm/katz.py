@@ -31,7 +31,6 @@ from __future__ import annotations
 
 import math
 import pickle
-import uuid
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 
@@ -41,7 +40,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from ..functions.runtime import checkpoint_dir, cut_table, release, ship
+from ..functions.runtime import cut, cut_table, release, ship
 from .base import column_array, give_back, map_chunks, schema_of
 from .substring_dedup import _bucket_cuts, _deltas, _pack, _runs, _unpack
 from .textkernel import SPACED, mix, tokenize
@@ -60,6 +59,8 @@ END = _U(0x53E4D)  # hash of the end mark; words' hashes are mixed and 63 bits w
 #: Ids from here on are hashes of words outside the dictionary; the id before it is the start mark.
 RARE = _U(1) << _U(63)
 START = RARE - _U(1)
+#: Numbers of rare words within a packet.
+LOCAL = 1 << 31
 
 
 def _hashes(w) -> np.ndarray:
@@ -239,18 +240,56 @@ def _unframe(b: bytes) -> list[np.ndarray]:
     return [_unpack(p, n, np.dtype(kind)) if n else np.empty(0, dtype=kind) for kind, n, p in pickle.loads(b)]
 
 
-def _narrow(w: np.ndarray) -> np.ndarray:
-    return w.astype(np.uint32) if not len(w) or w.max() < 1 << 32 else w
+def _short(w: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Ids as 32 bits, rare words numbered from ``LOCAL`` on, and the steps between their sorted ids."""
+    rare = w >= RARE
+    if not rare.any():
+        return w.astype(np.uint32), np.empty(0, dtype=_U)
+    names, local = np.unique(w[rare], return_inverse=True)
+    out = np.where(rare, _U(0), w).astype(np.uint32)
+    out[rare] = (local + LOCAL).astype(np.uint32)
+    return out, _deltas(names)
+
+
+def _long(w: np.ndarray, steps: np.ndarray) -> np.ndarray:
+    """The ids again."""
+    out = w.astype(_U)
+    if len(steps):
+        rare = w >= LOCAL
+        out[rare] = np.cumsum(steps)[w[rare].astype(np.int64) - LOCAL]
+    return out
+
+
+@dataclass
+class Learned:
+    """What is known of the orders done: discounts, and the sums of contexts that were dealt over buckets."""
+
+    buckets: int
+    hot: int
+    d: dict = field(default_factory=dict)  # order -> discounts
+    sums: dict = field(default_factory=dict)  # order -> context -> few counts and covered mass
+
+
+#: Rows of the table of blocks: pieces of a block's texts, and what a block asks first.
+PIECE, ASK = range(2)
 
 
 class _Blocks:
-    """Blocks of documents as word ids, the end included; of about ``size`` tokens unless one text is longer."""
+    """Blocks of about ``size`` tokens, in pieces of a slice of text each, as word ids, the end included.
+
+    A block also asks: for its rare words' counts if there are any, else for its n-grams of order two.
+    """
 
-    def __init__(self, model: Unigrams, size: int):
-        self.model, self.size, self.number = model, size, 0
-        self.parts: list = []
+    def __init__(self, model: Unigrams, learned: Learned, size: int, order: int):
+        self.model, self.learned, self.size, self.order, self.number = model, learned, size, order, 0
+        self.pieces: list[bytes] = []
         self.have = 0
 
+    @property
+    def name(self) -> int:
+        task = TaskContext.get()
+        return ((task.partitionId() if task else 0) << 32) | self.number
+
     def __call__(self, kept, data, at):
         w = tokenize(data, at, SPACED, True)
         at_ = w.first + np.arange(len(w.first))  # one more token for each text
@@ -258,30 +297,26 @@ class _Blocks:
         inner = np.ones(len(h), dtype=bool)
         inner[at_[1:] - 1] = False
         h[inner] = _hashes(w)
-        self.parts.append((kept[0], ~kept[1].to_numpy(zero_copy_only=False), np.diff(at_), self.model.ids(h)))
+        ids, train = kept[0], ~kept[1].to_numpy(zero_copy_only=False)
+        payload = _frame(np.packbits(train), np.diff(at_).astype(np.uint32), *_short(self.model.ids(h)))
+        yield [[PIECE], [self.name], [0], [len(self.pieces)], pa.ListArray.from_arrays(pa.array([0, len(ids)], type=pa.int32()), ids), [payload]]
+        self.pieces.append(payload)
         self.have += len(h)
         if self.have >= self.size:
             yield from self.finish()
 
     def finish(self):
-        if self.parts:
-            ids, train, n, words = zip(*self.parts, strict=True)
-            ids = pa.concat_arrays(list(ids))
-            task = TaskContext.get()
-            block = ((task.partitionId() if task else 0) << 32) | self.number
-            payload = _frame(np.packbits(np.concatenate(train)), np.concatenate(n).astype(np.uint32), _narrow(np.concatenate(words)))
-            yield [[block], [0], [0], pa.ListArray.from_arrays(pa.array([0, len(ids)], type=pa.int32()), ids), [payload]]
-            self.parts, self.have, self.number = [], 0, self.number + 1
-
-
-@dataclass
-class Learned:
-    """What is known of the orders done: discounts, and the sums of contexts that were dealt over buckets."""
-
-    buckets: int
-    hot: int
-    d: dict = field(default_factory=dict)  # order -> discounts
-    sums: dict = field(default_factory=dict)  # order -> context -> few counts and covered mass
+        if not self.pieces:
+            return
+        block = _Block(self.model, self.learned, self.pieces)
+        if self.model.rest:
+            rare = block.rare_words()
+            asked = [(b, _frame(_deltas(rare[i:j]))) for b, i, j in _ranges(rare, self.learned.buckets)]
+        else:
+            asked = block.ask(2) if self.order > 1 else ()
+        for bucket, payload in asked:
+            yield [[ASK], [self.name], [0], [bucket], pa.nulls(1), [payload]]
+        self.pieces, self.have, self.number = [], 0, self.number + 1
 
 
 @dataclass
@@ -300,13 +335,18 @@ class _Entries:
 class _Block:
     """Tokens of a block, and what has been answered about them so far."""
 
-    def __init__(self, model: Unigrams, learned: Learned, payload: bytes):
-        train, n, word = _unframe(payload)
+    def __init__(self, model: Unigrams, learned: Learned, pieces: list[bytes]):
+        train, n, word = [], [], []
+        for p in pieces:
+            bits, sizes, w, rare = _unframe(p)
+            train.append(np.unpackbits(bits, count=len(sizes)).astype(bool))
+            n.append(sizes.astype(np.int64))
+            word.append(_long(w, rare))
         self.model, self.learned = model, learned
-        self.texts, self.n = len(n), n.astype(np.int64)
-        self.word = word.astype(_U)
+        self.n, self.word = np.concatenate(n), np.concatenate(word)
+        self.texts = len(self.n)
         self.text = np.repeat(np.arange(self.texts), self.n)
-        self.train = np.unpackbits(train, count=self.texts).astype(bool)[self.text] if self.texts else np.empty(0, dtype=bool)
+        self.train = np.concatenate(train)[self.text]
         self.head = np.cumsum(self.n) - self.n
         self.c = {1: model.known_counts(self.word)}
         self.gram = self.word
@@ -368,7 +408,7 @@ class _Block:
             payload = _frame(
                 _deltas(e.context[e.run[p:q]]),
                 _small(size[p:q]),
-                _narrow(e.word[i:j]),
+                *_short(e.word[i:j]),
                 _small(train[i:j]),
                 _small(lower[i:j]) if lower[i:j].any() else np.empty(0, dtype=np.uint8),
                 np.packbits(hot[p:q]),
@@ -429,40 +469,30 @@ _ASKED_KINDS = pa.schema([("bucket", pa.int64()), ("block", pa.int64()), ("paylo
 
 
 def _per_block(blocks: DataFrame, answers: list[DataFrame], work: Callable, out: str) -> DataFrame:
-    """``work(block, ids, payload, {order: answers by bucket})`` for each block, yielding record batches."""
-    if not answers:
-
-        def alone(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                for i in range(batch.num_rows):
-                    yield from work(batch.column(0)[i].as_py(), batch.column(3).slice(i, 1), batch.column(4)[i].as_py(), {})
-            give_back()
-
-        return blocks.mapInArrow(alone, out)
+    """``work(block, ids, pieces, {order: answers by bucket})`` for each block, yielding record batches."""
+    columns = ["block", "order", "bucket", "ids", "payload"]
+    union = blocks.where(F.col("kind") == PIECE).select(*columns)
     empty = F.lit(None).cast(blocks.schema["ids"].dataType)
-    union = blocks
     for a in answers:
-        union = union.unionByName(a.withColumn("ids", empty).select(*blocks.columns))
+        union = union.unionByName(a.withColumn("ids", empty).select(*columns))
 
     def grouped(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids, payload, got = None, None, {}
+        ids, got = {}, {}
         for batch in batches:
             orders, buckets = batch.column(1).to_pylist(), batch.column(2).to_pylist()
             for i, (order, bucket) in enumerate(zip(orders, buckets, strict=True)):
+                got.setdefault(order, []).append((bucket, batch.column(4)[i].as_py()))
                 if order == 0:
-                    ids, payload = batch.column(3).slice(i, 1), batch.column(4)[i].as_py()
-                else:
-                    got.setdefault(order, []).append((bucket, batch.column(4)[i].as_py()))
-        if payload is None:
-            raise RuntimeError("answers to a block that is not there")
-        yield from work(key[0].as_py(), ids, payload, {k: [p for _, p in sorted(v, key=lambda x: x[0])] for k, v in got.items()})
+                    ids[bucket] = batch.column(3).slice(i, 1).flatten()
+        sorted_ = {k: [p for _, p in sorted(v, key=lambda x: x[0])] for k, v in got.items()}
+        yield from work(key[0].as_py(), pa.concat_arrays([ids[i] for i in sorted(ids)]), sorted_.pop(0), sorted_)
         give_back()
 
     return union.groupBy("block").applyInArrow(grouped, out)
 
 
-def _rebuilt(model: Unigrams, learned: Learned, payload: bytes, got: dict[int, list[bytes]], upto: int, scores: bool) -> _Block:
-    block = _Block(model, learned, payload)
+def _rebuilt(model: Unigrams, learned: Learned, pieces: list[bytes], got: dict[int, list[bytes]], upto: int, scores: bool) -> _Block:
+    block = _Block(model, learned, pieces)
     if model.rest:
         answers = [_unframe(p)[0] for p in got.get(1, [])]
         block.absorb_words(np.concatenate(answers) if answers else np.empty(0, dtype=np.int64))
@@ -472,8 +502,8 @@ def _rebuilt(model: Unigrams, learned: Learned, payload: bytes, got: dict[int, l
 
 
 def _asking(model, learned: Learned, k: int):
-    def work(block, ids, payload, got):
-        for bucket, asked in _rebuilt(model.value, learned, payload, got, k - 1, False).ask(k):
+    def work(block, ids, pieces, got):
+        for bucket, asked in _rebuilt(model.value, learned, pieces, got, k - 1, False).ask(k):
             yield _rows(_ASKED_KINDS, [bucket, block, asked])
 
     return work
@@ -493,12 +523,13 @@ def _counting(model, learned: Learned, k: int):
         blocks, runs, entries, columns = [], [], [], [[] for _ in range(6)]
         for batch in batches:
             for r in batch.to_pylist():
-                context, size, word, train, lower, hot, shown = _unframe(r["payload"])
+                context, size, short, rare, train, lower, hot, shown = _unframe(r["payload"])
+                word = _long(short, rare)
                 own = np.repeat(np.arange(len(context)), size)
                 blocks.append(r["block"])
                 runs.append(len(context))
                 entries.append(len(word))
-                put = (np.cumsum(context)[own], word.astype(_U), train, lower.astype(np.int64) if len(lower) else np.zeros(len(word), dtype=np.int64), np.unpackbits(hot, count=len(context)).astype(bool)[own], shown.astype(np.int64)[own] if len(shown) else np.zeros(len(word), dtype=np.int64))
+                put = (np.cumsum(context)[own], word, train, lower.astype(np.int64) if len(lower) else np.zeros(len(word), dtype=np.int64), np.unpackbits(hot, count=len(context)).astype(bool)[own], shown.astype(np.int64)[own] if len(shown) else np.zeros(len(word), dtype=np.int64))
                 for have, x in zip(columns, put, strict=True):
                     have.append(x)
         context, word, train, lower, hot, shown = (np.concatenate(x) for x in columns)
@@ -526,7 +557,7 @@ def _counting(model, learned: Learned, k: int):
         yield _rows(_PART_KINDS, [COUNTS, bucket, 0, [0.0, *(float(np.count_nonzero(c == r)) for r in range(1, K + 2))], b""])
         kept_runs, kept_sizes = np.unique(run_of[seen], return_counts=True)
         if len(kept_runs):
-            yield _rows(_PART_KINDS, [NGRAMS, bucket, 0, [], _frame(_deltas(v[run_at[kept_runs]]), _small(kept_sizes), _narrow(w[seen]), _small(c[seen]))])
+            yield _rows(_PART_KINDS, [NGRAMS, bucket, 0, [], _frame(_deltas(v[run_at[kept_runs]]), _small(kept_sizes), *_short(w[seen]), _small(c[seen]))])
         del context, word, train, lower, hot, shown, order
         base = 0
         for block, r, n in zip(blocks, runs, entries, strict=True):
@@ -544,14 +575,13 @@ def _counting(model, learned: Learned, k: int):
 
 def _answer_words(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Counts of rare words to the blocks that ask, out of a hash range's part of the word table."""
-    have, asked = None, []
+    h, c, asked = np.empty(0, dtype=_U), np.empty(0, dtype=np.int64), []
     for batch in batches:
         for r in batch.to_pylist():
             if r["block"] < 0:
-                have = _words_of(r)
+                h, c = _words_of(r)
             else:
-                asked.append((r["block"], np.cumsum(_unpack(r["hashes"], r["n"], _U)) & ~RARE))
-    h, c = have if have else (np.empty(0, dtype=_U), np.empty(0, dtype=np.int64))
+                asked.append((r["block"], np.cumsum(_unframe(r["hashes"])[0]) & ~RARE))
     for block, words in asked:
         i = np.searchsorted(h, words)
         found = i < len(h)
@@ -559,25 +589,7 @@ def _answer_words(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch])
         counts = np.zeros(len(words), dtype=np.int64)
         counts[found] = c[i[found]]
         yield _rows(_PART_KINDS, [ANSWER, key[0].as_py(), block, [], _frame(_small(counts))])
-
-
-def _kept(df: DataFrame, name: str) -> DataFrame:
-    """A table in the shared folder, a folder for each kind of row."""
-    path = f"{checkpoint_dir(df.sparkSession)}/tables/{name}-{uuid.uuid4().hex}"
-    df.write.partitionBy("kind").option("compression", "zstd").parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
-def _asking_words(model, buckets: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for i in range(batch.num_rows):
-                rare = _Block(model.value, Learned(buckets, 1), batch.column(4)[i].as_py()).rare_words()
-                for b, u, v in _ranges(rare, buckets):
-                    yield _rows(_WORD_KINDS, [b, batch.column(0)[i].as_py(), v - u, _pack(_deltas(rare[u:v]), _U), b""])
-        give_back()
-
-    return run
+    give_back()
 
 
 def _sums(parts: DataFrame, kind: int) -> list:
@@ -610,8 +622,8 @@ class Katz:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 for payload in batch.column(0):
-                    context, size, word, n = _unframe(payload.as_py())
-                    yield pa.RecordBatch.from_arrays([pa.array(np.repeat(np.cumsum(context), size).view(np.int64)), pa.array(word.astype(_U).view(np.int64)), pa.array(n.astype(np.int64))], names=["context", "word", "n"])
+                    context, size, short, rare, n = _unframe(payload.as_py())
+                    yield pa.RecordBatch.from_arrays([pa.array(np.repeat(np.cumsum(context), size).view(np.int64)), pa.array(_long(short, rare).view(np.int64)), pa.array(n.astype(np.int64))], names=["context", "word", "n"])
 
         return self.tables[k].select("payload").mapInArrow(run, "context bigint, word bigint, n bigint")
 
@@ -621,14 +633,14 @@ class Katz:
         kinds = to_arrow_schema(schema_of(out))
         model, learned, order = self.model, self.learned, self.order
 
-        def work(block, ids, payload, got):
+        def work(block, ids, pieces, got):
             m = model.value
-            b = _rebuilt(m, learned, payload, got, order, True)
+            b = _rebuilt(m, learned, pieces, got, order, True)
             per_text = lambda x: np.bincount(b.text, weights=x, minlength=b.texts)
             known, n = per_text(b.c[1] > 0), b.n
             base = per_text(np.log10(b.c[1] + 1.0)) - n * math.log10(m.tokens + m.types + 1)
             score = per_text(b.log if order > 1 else np.log10(m.probability(b.c[1])))
-            columns = [ids.flatten(), ~b.train[b.head], n, known.astype(np.int64), np.full(b.texts, m.tokens), base, score]
+            columns = [ids, ~b.train[b.head], n, known.astype(np.int64), np.full(b.texts, m.tokens), base, score]
             made = pa.RecordBatch.from_arrays([column_array(x, f.type) for x, f in zip(columns, kinds, strict=True)], names=kinds.names)
             for i in range(0, made.num_rows, 10_000):
                 yield made.slice(i, 10_000)
@@ -660,14 +672,17 @@ def fit_katz(
     table = cut_table(words.groupBy("bucket").applyInArrow(_add_words, WORD_PACKET), "words")
     model = spark.sparkContext.broadcast(fit_unigrams(table, dictionary))
     kind = source.schema["doc_id"].dataType.simpleString()
-    blocks = cut_table(map_chunks(source, "text", ["doc_id", "held"], f"block bigint, `order` int, bucket bigint, ids array<{kind}>, payload binary", lambda: _Blocks(model.value, block_tokens)), "blocks")
     learned, answers, tables = Learned(buckets, hot), [], {}
+    first = learned
+    blocks = cut(map_chunks(source, "text", ["doc_id", "held"], f"kind int, block bigint, `order` int, bucket bigint, ids array<{kind}>, payload binary", lambda: _Blocks(model.value, first, block_tokens, order)))
+    asked = blocks.where(F.col("kind") == ASK).select("bucket", "block", "payload")
     if model.value.rest:
-        asked = blocks.mapInArrow(_asking_words(model, buckets), WORD_PACKET)
-        answers.append(_answers(_kept(table.unionByName(asked).groupBy("bucket").applyInArrow(_answer_words, PART), "order1"), 1))
+        words = asked.select("bucket", "block", F.lit(0).cast("bigint").alias("n"), F.col("payload").alias("hashes"), F.lit(None).cast("binary").alias("counts"))
+        answers.append(_answers(cut(table.unionByName(words).groupBy("bucket").applyInArrow(_answer_words, PART)), 1))
     for k in range(2, order + 1):
-        asked = _per_block(blocks, answers, _asking(model, learned, k), ASKED)
-        parts = _kept(asked.groupBy("bucket").applyInArrow(_counting(model, learned, k), PART), f"order{k}")
+        if k > 2 or model.value.rest:
+            asked = _per_block(blocks, answers, _asking(model, learned, k), ASKED)
+        parts = cut(asked.groupBy("bucket").applyInArrow(_counting(model, learned, k), PART))
         release(spark)
         n = np.zeros(K + 2)
         for r in _sums(parts, COUNTS):
