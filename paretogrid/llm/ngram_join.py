@@ -49,7 +49,8 @@ SKETCH_BLOCKS = 64
 BUCKET_ENTRIES = 1_000_000
 #: Signatures that a task gathers before it packs them.
 FLUSH_ENTRIES = 1_000_000
-BITMAP = 1024
+#: Cells of a parity bitmap: at least two for each shingle, between these.
+BITMAP, WIDEST_BITMAP = 1024, 65_536
 FILTER_BITS = 26
 #: Nodes of a component that is met by a broadcast.
 HOT_NODES = 100_000
@@ -97,15 +98,65 @@ class _Sets:
         run = np.concatenate([[_U(0)], np.cumsum(mix(self.g, 5))])
         return mix((run[self.at[1:]] - run[self.at[:-1]]) ^ self.n.astype(_U), 6).view(np.int64)
 
-    def bitmaps(self) -> np.ndarray:
-        """Parity of the number of shingles in each of BITMAP cells, packed."""
-        cell = (self.g >> _U(40)) % _U(BITMAP)
-        odd = np.bincount(self.text * BITMAP + cell.astype(np.int64), minlength=self.texts * BITMAP) & 1
-        return np.packbits(odd.astype(bool).reshape(self.texts, BITMAP), axis=1)
-
-
-def _binary_rows(rows: np.ndarray) -> pa.Array:
-    return pa.FixedSizeBinaryArray.from_buffers(pa.binary(rows.shape[1]), len(rows), [None, pa.py_buffer(np.ascontiguousarray(rows).tobytes())]).cast(pa.binary())
+    def bitmaps(self) -> pa.Array:
+        """Parity of the number of shingles in each cell, packed; the wider of two is folded to meet the other."""
+        width = np.clip(1 << np.ceil(np.log2(np.maximum(2 * self.n, 1))).astype(np.int64), BITMAP, WIDEST_BITMAP)
+        out: list[bytes] = [b""] * self.texts
+        for w in np.unique(width).tolist():
+            own = np.flatnonzero(width == w)
+            place = np.full(self.texts, -1)
+            place[own] = np.arange(len(own))
+            mine = place[self.text] >= 0
+            cell = ((self.g[mine] >> _U(40)) % _U(w)).astype(np.int64)
+            for a in range(0, len(own), max(1, (1 << 22) // w)):  # blocks of bounded size
+                z = min(len(own), a + max(1, (1 << 22) // w))
+                at = place[self.text[mine]]
+                here = (at >= a) & (at < z)
+                odd = np.bincount((at[here] - a) * w + cell[here], minlength=(z - a) * w) & 1
+                for k, row in zip(own[a:z].tolist(), np.packbits(odd.astype(bool).reshape(z - a, w), axis=1), strict=True):
+                    out[k] = row.tobytes()
+        return pa.array(out, type=pa.binary())
+
+
+def _folded(rows: np.ndarray, words: int) -> np.ndarray:
+    """Bitmaps (rows of 64-bit words) folded to fewer words: a cell's number modulo the new width."""
+    while rows.shape[1] > words:
+        half = rows.shape[1] // 2
+        rows = rows[:, :half] ^ rows[:, half:]
+    return rows
+
+
+class _Bitmaps:
+    """Bitmaps of several widths, and least symmetric differences between them."""
+
+    def __init__(self, packed: list[bytes]):
+        self.packed = packed
+        self.words = np.array([len(b) // 8 for b in packed], dtype=np.int64)
+        self.at: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+
+    def _of_width(self, words: int) -> tuple[np.ndarray, np.ndarray]:
+        """(bitmaps folded to this width, the row of each set at least as wide)."""
+        if words not in self.at:
+            row, parts, have = np.full(len(self.packed), -1), [], 0
+            for w in np.unique(self.words[self.words >= words]).tolist():
+                own = np.flatnonzero(self.words == w)
+                row[own] = have + np.arange(len(own))
+                have += len(own)
+                parts.append(_folded(np.frombuffer(b"".join([self.packed[k] for k in own.tolist()]), dtype=_U).reshape(len(own), w), words))
+            self.at[words] = np.concatenate(parts), row
+        return self.at[words]
+
+    def apart(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        width = np.minimum(self.words[x], self.words[y])
+        out = np.zeros(len(x), dtype=np.int64)
+        for w in np.unique(width).tolist():
+            here = np.flatnonzero(width == w)
+            bits, row = self._of_width(w)
+            step = max(1, (1 << 22) // w)
+            for a in range(0, len(here), step):
+                k = here[a : a + step]
+                out[k] = np.bitwise_count(bits[row[x[k]]] ^ bits[row[y[k]]]).sum(axis=1, dtype=np.int64)
+        return out
 
 
 BASE = "doc_id bigint, row_key bigint, n bigint, node bigint, bitmap binary, block int, counts binary"
@@ -121,7 +172,7 @@ class _Base:
         s = _Sets(data, at, self.shingle)
         np.add.at(self.cells, (s.g >> _U(64 - SKETCH_BITS)).astype(np.int64), 1)
         none = pa.nulls(s.texts)
-        yield [kept[0], kept[1], s.n, s.key(), _binary_rows(s.bitmaps()), none, none]
+        yield [kept[0], kept[1], s.n, s.key(), s.bitmaps(), none, none]
 
     def finish(self):
         none = [None]
@@ -313,9 +364,8 @@ def _near_in_bitmap(pairs: DataFrame, t: Threshold) -> DataFrame:
             if not batch.num_rows:
                 continue
             na, nb = (batch.column(i).to_numpy().astype(np.int64) for i in (2, 3))
-            x = np.frombuffer(b"".join(batch.column(4).to_pylist()), dtype=np.uint64).reshape(len(na), -1)
-            y = np.frombuffer(b"".join(batch.column(5).to_pylist()), dtype=np.uint64).reshape(len(na), -1)
-            apart = np.bitwise_count(x ^ y).sum(axis=1).astype(np.int64)
+            both = _Bitmaps(batch.column(4).to_pylist() + batch.column(5).to_pylist())
+            apart = both.apart(np.arange(len(na)), len(na) + np.arange(len(na)))
             ok = (t.den * np.minimum(na, nb) >= t.num * np.maximum(na, nb)) & t.may_link(apart, na + nb)
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(ok)), batch.column(1).filter(pa.array(ok))], names=["a", "b"])
 
@@ -413,7 +463,7 @@ class _Entries:
     def __init__(self, table: pa.Table):
         self.names, roots, self.n = (table.column(c).to_numpy() for c in ("node", "root", "n"))
         self.root = np.unique(roots, return_inverse=True)[1]
-        self.bits = np.frombuffer(b"".join(table.column("bitmap").to_pylist()), dtype=np.uint64).reshape(len(self.names), -1)
+        self.bitmaps = _Bitmaps(table.column("bitmap").to_pylist())
         lists = table.column("sigs").combine_chunks()
         sig = lists.flatten().to_numpy()
         node = np.repeat(np.arange(len(self.names)), lists.value_lengths().to_numpy())
@@ -437,7 +487,7 @@ class _Entries:
             for kind in differ:
                 apart = kind[x] != kind[y]
                 x, y = x[apart], y[apart]
-            apart = np.bitwise_count(self.bits[x] ^ self.bits[y]).sum(axis=1, dtype=np.int64)
+            apart = self.bitmaps.apart(x, y)
             ok = t.may_link(apart, self.n[x] + self.n[y])
             if ok.any():
                 yield x[ok], y[ok], apart[ok]

@@ -276,6 +276,23 @@ def test_linked_sets_share_a_signature(n, drop, add, seed):
     assert signatures(a) & signatures(b)
 
 
+def test_bitmaps_never_count_too_many_apart():
+    rng = random.Random(8)
+    texts = [" ".join(f"w{rng.randrange(9000)}" for _ in range(n)) for n in (3, 40, 700, 1500, 5000)]
+    texts += [" ".join(w if rng.random() < 0.97 else "zz" for w in t.split()) for t in texts]
+    data = np.frombuffer("".join(texts).encode(), dtype=np.uint8)
+    s = ngram_join._Sets(data, np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64), 4)
+    bits = ngram_join._Bitmaps(s.bitmaps().to_pylist())
+    assert len(set(bits.words.tolist())) > 2
+    sets = [set(s.g[s.at[k] : s.at[k + 1]].tolist()) for k in range(len(texts))]
+    for i in range(len(texts)):
+        for j in range(len(texts)):
+            apart = int(bits.apart(np.array([i]), np.array([j]))[0])
+            assert apart <= len(sets[i] ^ sets[j]) and (apart - len(sets[i] ^ sets[j])) % 2 == 0
+            if i % 5 == j % 5:  # wide enough to tell near copies apart
+                assert apart >= 0.8 * len(sets[i] ^ sets[j])
+
+
 def test_sets_survive_packing():
     g = np.sort(np.random.default_rng(2).integers(0, 2**63, 500).astype(np.uint64))
     assert (ngram_join.unpacked_set(ngram_join.packed_set(g)) == g >> np.uint64(16)).all()
