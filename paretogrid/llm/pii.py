@@ -10,8 +10,7 @@ score, and dynamic programming picks the best segmentation.  Weights maximise th
 conditional log-likelihood of generated examples (``examples``), by forward-backward; they
 are fitted in each driver in about a second and are the same each time.
 
-Memory: one slice of text; runs are cut at ``RUN`` words, longer ones being decoded in
-overlapping pieces of which only the middle counts.
+Memory: one slice of text and one run of candidate words, which is decoded whole.
 
 Defined results: a null text counts as empty and has no spans; a model span that touches
 a base span is left out; repeated rows each give a row; an empty table gives none.
@@ -41,7 +40,6 @@ PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 KINDS = ("email", "ip", "card", "phone", "secret")
 BASE_KINDS = KINDS[:4]
 LONGEST = 5
-RUN = 64
 
 
 def luhn(digits: str) -> bool:
@@ -319,41 +317,30 @@ def fitted(steps: int = 60, ridge: float = 0.02) -> tuple[np.ndarray, np.ndarray
 
 
 def decode(words: Sequence[str], before: str, w: np.ndarray, t: np.ndarray) -> list[tuple[int, int, int]]:
-    """The best segmentation of a run: (start, end, label), outside words left out."""
+    """The best segmentation of a whole run: (start, end, label), outside words left out.
+
+    Segments are scored as they are reached, so time and memory are linear in the run.
+    """
     n = len(words)
-    s = _scores(segments(words, before), w)
     best = np.full((n + 1, LABELS), -np.inf)
-    came: dict[tuple[int, int], tuple[int, int]] = {}
+    begin, last = np.zeros((n + 1, LABELS), dtype=np.int64), np.zeros((n + 1, LABELS), dtype=np.int8)
     for j in range(1, n + 1):
         for i in range(max(0, j - LONGEST), j):
             arrive = t[LABELS][None, :] if i == 0 else best[i][:, None] + t[:LABELS]
-            last = arrive.argmax(axis=0)
-            value = arrive.max(axis=0) + s[i, j]
-            for label in range(0 if j == i + 1 else 1, LABELS):
-                if value[label] > best[j, label]:
-                    best[j, label] = value[label]
-                    came[j, label] = (i, int(last[label]))
+            value = arrive.max(axis=0) + w[span_features(words[i:j], words[i - 1] if i else before)].sum(axis=0)
+            if j > i + 1:
+                value[0] = -np.inf  # outside words go one by one
+            better = value > best[j]
+            if better.any():
+                best[j, better], begin[j, better], last[j, better] = value[better], i, arrive.argmax(axis=0)[better]
     out, j, label = [], n, int(best[n].argmax())
     while j > 0:
-        i, previous = came[j, label]
         if label:
-            out.append((i, j, label))
-        j, label = i, previous
+            out.append((int(begin[j, label]), j, label))
+        j, label = int(begin[j, label]), int(last[j, label])
     return out[::-1]
 
 
-def decode_long(words: Sequence[str], before: str, w, t) -> list[tuple[int, int, int]]:
-    if len(words) <= RUN:
-        return decode(words, before, w, t)
-    out, step = [], RUN - 4 * LONGEST
-    for a in range(0, len(words), step):
-        lo, hi = max(0, a - 2 * LONGEST), min(len(words), a + step + 2 * LONGEST)
-        for i, j, label in decode(words[lo:hi], words[lo - 1] if lo else before, w, t):
-            if a <= i + lo < a + step and (not out or out[-1][1] <= i + lo):
-                out.append((i + lo, j + lo, label))
-    return out
-
-
 def model_spans(text: str, runs: list[list[tuple[int, int]]], w, t, memo: dict) -> list[tuple[int, int, int]]:
     """Spans of the runs of candidate words, given as code-point spans."""
     out = []
@@ -373,7 +360,7 @@ def model_spans(text: str, runs: list[list[tuple[int, int]]], w, t, memo: dict)
                 memo[feats] = int((w[list(feats)].sum(axis=0) + t[LABELS]).argmax())
             found = [(0, 1, memo[feats])] if memo[feats] else []
         else:
-            found = decode_long(words, before, w, t)
+            found = decode(words, before, w, t)
         out += [(label - 1, trimmed[i][0], trimmed[j - 1][1]) for i, j, label in found]
     return out
 
