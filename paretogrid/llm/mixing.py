@@ -10,7 +10,8 @@ are carried along, so a shard ends within its shortest documents of its target,
 one document is most of it.
 
 State on the driver: the constraint totals and multipliers, at most ``MAX_CONSTRAINTS``
-(checked).  A source of any size is split into shards of about ``SHARD_ROWS`` rows.
+(checked).  A source of any size is split into shards of about ``SHARD_ROWS`` rows, by a
+hash of the id; ids that repeat more often than that are split by row.
 
 Defined results: a null text has size 0; null is a source like any other and comes
 last; sources of size 0 get target 0; repeated document rows are separate documents; an
@@ -89,7 +90,8 @@ def solve_multipliers(cells: DataFrame, members: str, mass: str, targets: dict[i
                     off[place[r.a], place[r.b]] = r.h
         gradient = diagonal - goal
         live = diagonal > 0
-        if not live.any() or np.max(np.abs(gradient[live]) / np.maximum(goal[live], 1.0)) < tolerance:
+        miss = np.max(np.abs(gradient[live]) / np.maximum(goal[live], 1.0), initial=0.0)
+        if miss < tolerance:
             break
         if off:
             hessian = np.diag(np.where(live, diagonal, 1.0))
@@ -99,6 +101,9 @@ def solve_multipliers(cells: DataFrame, members: str, mass: str, targets: dict[i
         else:
             step = np.where(live, gradient / np.where(live, diagonal, 1.0), 0.0)
         value = value - np.clip(step, -2.0, 2.0)
+    else:
+        if miss > 1e-6:
+            raise ValueError(f"the multipliers do not converge: a target is missed by {miss:.2g} of itself after {steps} steps; the targets may contradict each other")
     return {c: float(v) for c, v in zip(ids, value, strict=True)}
 
 
@@ -163,13 +168,21 @@ def mix_sources(
     rows = [(r[0], i, words[i], target[i], rates[i], max(1, -(-r["rows"] // shard_rows))) for i, r in enumerate(found)]
     sources = F.broadcast(spark.createDataFrame(rows, rated))
     kept = sized.columns
-    work = sized.join(sources, sized[source].eqNullSafe(sources["src"])).select(
-        *[sized[c] for c in kept],
+    # An id of more rows than a shard holds, null included, is dealt by row: its rows are told apart by their place in the kept table.
+    many = cut(sized.groupBy(F.col(row_id).alias("many")).agg(F.count("*").alias("n")).where(F.col("n") > shard_rows).select("many", F.lit(True).alias("dealt")))
+    place, dealt = F.monotonically_increasing_id(), F.lit(None).cast("boolean")
+    numbered = sized.select(*[F.col(c).alias(f"k{i}") for i, c in enumerate(kept)], place.alias("place"))
+    at = {c: F.col(f"k{i}") for i, c in enumerate(kept)}
+    if many.limit(1).count():  # at most a row for each ``shard_rows`` rows
+        numbered, dealt = numbered.join(F.broadcast(many), at[row_id].eqNullSafe(F.col("many")), "left"), F.col("dealt")
+    h = F.xxhash64(at[row_id].cast("string"), F.lit(17))
+    work = numbered.join(sources, at[source].eqNullSafe(F.col("src"))).select(
+        *[at[c].alias(c) for c in kept],
         "source_size",
         "target",
         "rate",
-        F.xxhash64(sized[row_id].cast("string"), F.lit(17)).alias("h"),
-        F.coalesce(sized[row_id].cast("string"), F.lit("")).alias("tie"),
+        F.when(dealt, F.xxhash64(h, F.col("place"))).otherwise(h).alias("h"),
+        F.coalesce(at[row_id].cast("string"), F.lit("")).alias("tie"),
         "shards",
     )
     work = work.withColumn("shard", F.pmod(F.col("h"), F.col("shards"))).drop("shards")
