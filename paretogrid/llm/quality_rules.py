@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame, functions as F
 
 from .base import map_chunks
 from .labelled import with_label
+from .substring_dedup import _pack, _unpack
 from .textkernel import SPACED, Words, grams, inside, tokenize
 from .textstats import lines, repeat_words, symbols, word_chars
 
@@ -62,22 +63,40 @@ class _Counts:
         return ()
 
     def finish(self):
-        yield [[0, 1], [self.raw.tobytes(), self.trusted.tobytes()]]
+        for kind, counts in enumerate((self.raw, self.trusted)):
+            yield from _blocks_of(kind, counts)
 
 
-def _sums(parts: DataFrame) -> dict[int, np.ndarray]:
-    """Add equally long count vectors by kind; they have a fixed length."""
-    names = pa.schema([("kind", pa.int64()), ("counts", pa.binary())])
+VECTOR = "kind bigint, at bigint, counts binary"
+#: Cells of a count vector that are added up in one task.
+BLOCK = 1 << 12
+
+
+def _blocks_of(kind: int, counts: np.ndarray) -> Iterator[list]:
+    """A vector in compressed blocks, those without counts left out."""
+    for at in range(0, len(counts), BLOCK):
+        own = counts[at : at + BLOCK]
+        if own.any():
+            yield [[kind], [at], [_pack(own, np.int64)]]
+
+
+def _sums(parts: DataFrame, size: int) -> dict[int, np.ndarray]:
+    """Add count vectors of ``size`` cells by kind, block by block."""
+    names = pa.schema([("kind", pa.int64()), ("at", pa.int64()), ("counts", pa.binary())])
 
     def add(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = None
+        kind, at = key[0].as_py(), key[1].as_py()
+        total = np.zeros(min(BLOCK, size - at), dtype=np.int64)
         for batch in batches:
-            for c in batch.column(1):
-                own = np.frombuffer(c.as_buffer(), dtype=np.int64)
-                total = own.copy() if total is None else total + own
-        yield pa.RecordBatch.from_arrays([pa.array([key[0].as_py()]), pa.array([total.tobytes()])], schema=names)
+            for c in batch.column(2):
+                total += _unpack(c.as_py(), len(total), np.int64)
+        yield pa.RecordBatch.from_arrays([pa.array([kind]), pa.array([at]), pa.array([_pack(total, np.int64)])], schema=names)
 
-    return {r.kind: np.frombuffer(bytes(r.counts), dtype=np.int64) for r in parts.groupBy("kind").applyInArrow(add, "kind bigint, counts binary").collect()}
+    out: dict[int, np.ndarray] = {}
+    for r in parts.groupBy("kind", "at").applyInArrow(add, VECTOR).collect():  # size / BLOCK rows for each kind
+        have = out.setdefault(r.kind, np.zeros(size, dtype=np.int64))
+        have[r.at : r.at + BLOCK] = _unpack(bytes(r.counts), min(BLOCK, size - r.at), np.int64)
+    return out
 
 
 @dataclass
@@ -103,7 +122,7 @@ class Ratio:
 
 def fit_ratio(labelled: DataFrame, text: str = "text") -> Ratio:
     """Counts over all documents; ``label`` is 1 where trusted."""
-    got = _sums(map_chunks(labelled, text, ["label"], "kind bigint, counts binary", _Counts))
+    got = _sums(map_chunks(labelled, text, ["label"], VECTOR, _Counts), BUCKETS)
     return Ratio(*(got.get(k, np.zeros(BUCKETS, dtype=np.int64)) for k in (0, 1)))
 
 
@@ -123,12 +142,12 @@ class _Histogram:
         return ()
 
     def finish(self):
-        yield [[0], [self.cells.tobytes()]]
+        yield from _blocks_of(0, self.cells)
 
 
 def fit_threshold(labelled: DataFrame, ratio, text: str = "text", spreads: float = SPREADS) -> float:
     """The least trusted score, mislabelled ones aside."""
-    got = _sums(map_chunks(labelled, text, ["label"], "kind bigint, counts binary", lambda: _Histogram(ratio.value))).get(0)
+    got = _sums(map_chunks(labelled, text, ["label"], VECTOR, lambda: _Histogram(ratio.value)), 2 * LIMIT * STEPS + 1).get(0)
     if got is None or not got.sum():
         return -float("inf")
     least, tenth, median = (int(np.searchsorted(np.cumsum(got), q * got.sum(), side="right")) / STEPS - LIMIT for q in (0, 0.1, 0.5))
