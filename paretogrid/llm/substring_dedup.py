@@ -14,7 +14,8 @@ A window of ``WINDOW`` words contains, wherever it lies, a whole aligned block o
    by hash bucket.  A window whose smallest holder is an earlier document is a repeat,
    runs of them are the maximal exact repeats, and their words go.
 
-No pairs of documents are formed: a passage shared by n documents costs n entries.
+No pairs of documents are formed, and a window that many documents of a task share goes on
+for the earliest of them only.
 
 Anchors and repeats return to the texts by doc_id.  They are broadcast as arrays when
 their measured size is at most ``BROADCAST_BYTES`` and joined by a shuffle beyond that.
@@ -341,8 +342,14 @@ class _WindowProbe:
         if not self.have.size:
             return
         ids, (text, h, spot, check) = self.have.take()
-        order = np.argsort(h, kind="stable")
+        order = np.lexsort((check, h))
         text, h, spot, check = text[order], h[order], spot[order], check[order]
+        # Settled here: what an earlier document at hand holds is a repeat, wherever else it is.
+        doc, first = ids[text], np.flatnonzero(np.append(True, (h[1:] != h[:-1]) | (check[1:] != check[:-1])))
+        late = doc > np.repeat(np.minimum.reduceat(doc, first), np.diff(np.append(first, len(h))))
+        for row in _span_packets(doc[late], spot[late].astype(np.int64), spot[late].astype(np.int64) + self.window, self.buckets):
+            yield [[-1 - row[0]], [row[1]], [row[2]], [row[3]], [row[4]], [[]], [None]]
+        text, h, spot, check = text[~late], h[~late], spot[~late], check[~late]
         numbers, cuts = _bucket_cuts(h, self.buckets)
         for b, i, j in zip(numbers.tolist(), cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
             used, local = np.unique(text[i:j], return_inverse=True)
@@ -351,6 +358,11 @@ class _WindowProbe:
 
 def _repeats_of_bucket(window: int, shards: int):
     def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if key[0].as_py() < 0:  # settled before: pass on
+            for batch in batches:
+                for r in batch.to_pylist():
+                    yield _row_batch([-1 - r["bucket"], r["n"], r["hashes"], r["docs"], r["spots"]])
+            return
         h, doc, spot, check = _bucket_rows(batches, 1)
         if not len(h):
             return
