@@ -14,7 +14,7 @@ without them cannot match.  This drops no match.  Only built-in functions are us
 
 Defined results: a null or empty text has no match; a notice found in several windows
 counts once, with its largest containment; repeated rows each give a row; an empty table
-gives none.
+gives none; an empty list of notices matches nothing.
 """
 
 from __future__ import annotations
@@ -23,7 +23,7 @@ from dataclasses import dataclass
 from functools import reduce
 from operator import or_
 
-from pyspark.sql import Column, DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, functions as F, types as T
 
 from ..functions.runtime import cut_table
 
@@ -42,6 +42,14 @@ TEMPLATES = {
     "BSD": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met",
     "CC-BY-NC-4.0-line": "Licensed under CC BY-NC 4.0.",
     "CC-BY-4.0": "This work is licensed under a Creative Commons Attribution 4.0 International License.",
+    "CC-BY-SA-4.0": "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License.",
+    "CC-BY-4.0-line": "Licensed under CC BY 4.0.",
+    "CC-BY-SA-4.0-line": "Licensed under CC BY-SA 4.0.",
+    "LGPL": "This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation; either version 2.1 of the License, or (at your option) any later version.",
+    "AGPL-3.0": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+    "GPL-2.0": "This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version.",
+    "ISC": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.",
+    "Unlicense": "This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means.",
     "MPL-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at",
 }
 
@@ -123,7 +131,7 @@ def scan_licenses(docs: DataFrame, given: dict[str, str] | None = None, *, doc_i
     # Kept as a table, since each length of notices reads it.
     tokens = cut_table(source.where(gated).select("doc_id", "h", _tokens(F.col("text")).alias("words")), "gated")
 
-    found = None
+    found = spark.createDataFrame([], T.StructType([tokens.schema["doc_id"], tokens.schema["h"], T.StructField("name", T.StringType()), T.StructField("share", T.DoubleType())]))
     for n, k in sorted({(len(t.words), t.shingle) for t in known}):
         own = [t for t in known if (len(t.words), t.shingle) == (n, k)]
         step = max(1, n // 2)
@@ -137,7 +145,7 @@ def scan_licenses(docs: DataFrame, given: dict[str, str] | None = None, *, doc_i
         met = probes.join(F.broadcast(targets), "band").drop("band").distinct()  # targets: a fixed list of notices
         shared = F.size(F.array_intersect("shingles", "of"))
         hits = met.where(shared >= F.col("needed")).select("doc_id", "h", "name", (shared / F.size("of")).alias("share"))
-        found = hits if found is None else found.unionByName(hits)
+        found = found.unionByName(hits)
     best = found.groupBy("doc_id", "h", "name").agg(F.max("share").alias("share"))
     per_text = best.groupBy("doc_id", "h").agg(F.array_sort(F.collect_list(F.struct("name", "share"))).alias("m")).toDF("id_", "h_", "m")
     empty = F.expr("cast(array() as array<struct<name:string,share:double>>)")
