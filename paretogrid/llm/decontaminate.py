@@ -2,9 +2,9 @@
 
 Both sides keep, of every ``WINDOW - K + 1`` consecutive k-gram hashes, the smallest.
 A shared span of ``WINDOW`` words has the same hashes on both sides and so shares a
-kept one; a hit is then extended word by word and counts once it spans ``WINDOW``
-words.  Items shorter than that are one window of their own length, for which every
-k-gram of that length is kept.
+kept one; a hit is then extended to the windows around it, which count if they are
+windows of the benchmark, by 64 bits of hash.  Items shorter than that are one window of
+their own length, for which every k-gram of that length is kept.
 
 The benchmark goes to the executors in blocks of at most ``BLOCK_BYTES`` of text, each
 block's size being checked first; documents are read once for each block and their texts
@@ -59,6 +59,32 @@ def winnowed(g: np.ndarray, valid: np.ndarray, span: int) -> np.ndarray:
     return np.flatnonzero((most[: len(g)] == g) & (most[: len(g)] != 0))
 
 
+class Windows:
+    """The distinct windows of one length: sorted hashes, and the items that hold each."""
+
+    def __init__(self, keys: np.ndarray, items: np.ndarray, code: np.ndarray):
+        order = np.lexsort((code[items], keys))
+        keys, items = keys[order], code[items][order]
+        fresh = np.append(True, (keys[1:] != keys[:-1]) | (items[1:] != items[:-1])) if len(keys) else np.empty(0, dtype=bool)
+        keys, self.item = keys[fresh], items[fresh]
+        self.key, self.first = np.unique(keys, return_index=True)
+        self.first = np.append(self.first, len(keys))
+
+    def find(self, probe: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(places in the probe, windows) of those that occur."""
+        i = np.searchsorted(self.key, probe)
+        hit = np.flatnonzero(i < len(self.key))
+        hit = hit[self.key[i[hit]] == probe[hit]]
+        return hit, i[hit]
+
+    def items_of(self, text: np.ndarray, window: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Distinct (text, item) of windows found in texts."""
+        pairs = np.unique(text * max(len(self.key), 1) + window)
+        text, window = pairs // max(len(self.key), 1), pairs % max(len(self.key), 1)
+        n = self.first[window + 1] - self.first[window]
+        return np.repeat(text, n), self.item[np.repeat(self.first[window] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))]
+
+
 class Fingerprints:
     """Index of one block of benchmark items."""
 
@@ -72,65 +98,51 @@ class Fingerprints:
             hashes.append(w.hashes())
             first.append(w.first[1:] + base)
             base += len(w.start)
-        self.h = np.concatenate(hashes) if hashes else np.empty(0, dtype=_U)
-        self.first = np.concatenate(first)
-        count = np.diff(self.first)
-        self.item = np.repeat(np.arange(len(count)), count)
-        g = grams(self.h, k)
-        at = winnowed(g, inside(self.first, window), window - k + 1)
-        order = np.argsort(g[at], kind="stable")
-        self.key, self.at = g[at][order], at[order]
-        #: length -> (sorted hashes of whole short items, their items)
-        self.short: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        h = np.concatenate(hashes) if hashes else np.empty(0, dtype=_U)
+        first = np.concatenate(first)
+        count = np.diff(first)
+        item = np.repeat(np.arange(len(count)), count)
+        g = grams(h, k)
+        #: Kept fingerprints, and the windows that they vouch for.
+        self.key = np.unique(g[winnowed(g, inside(first, window), window - k + 1)])
+        at = np.flatnonzero(inside(first, window))
+        self.whole = Windows(grams(h, window)[at], item[at], self.code)
+        #: length -> short items as one window each
+        self.short: dict[int, Windows] = {}
         for n in np.unique(count[(count > 0) & (count < window)]).tolist():
             items = np.flatnonzero(count == n)
-            keys = grams(self.h, n)[self.first[items]]
-            order = np.argsort(keys, kind="stable")
-            self.short[n] = keys[order], items[order]
-
-    @staticmethod
-    def postings(keys: np.ndarray, probe: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(index into probe, index into keys) of all equal pairs; ``keys`` is sorted."""
-        lo = np.searchsorted(keys, probe, side="left")
-        hit = np.flatnonzero((lo < len(keys)) & (keys[np.minimum(lo, len(keys) - 1)] == probe)) if len(keys) else np.empty(0, dtype=np.int64)
-        lo, hi = lo[hit], np.searchsorted(keys, probe[hit], side="right")
-        n = hi - lo
-        return np.repeat(hit, n), np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-
-    def hits(self, h: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(start, end, item) of every maximal-within-reach match in the document words."""
-        found = []
-        k, window = self.k, self.window
+            self.short[n] = Windows(grams(h, n)[first[items]], items, self.code)
+
+    def hits(self, h: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(start, end) of every window of an item in the document words, and distinct (text, item).
+
+        A kept fingerprint that both sides have is extended to all windows that contain it.
+        Work is linear in the words, however often a fingerprint repeats on either side.
+        """
+        starts, lengths, texts, items = [], [], [], []
+
+        def add(at: np.ndarray, n: int, index: Windows):
+            hit, window = index.find(grams(h, n)[at])
+            at = at[hit]
+            starts.append(at)
+            lengths.append(np.full(len(at), n))
+            text, item = index.items_of(np.searchsorted(first, at, side="right") - 1, window)
+            texts.append(text)
+            items.append(item)
+
         if len(self.key):
-            g = grams(h, k)
-            at = winnowed(g, inside(first, window), window - k + 1)
-            who, post = self.postings(self.key, g[at])
-            p, q = at[who], self.at[post]
-            text_end = np.repeat(first[1:], np.diff(first))
-            text_start = np.repeat(first[:-1], np.diff(first))
-            item_start, item_end = self.first[self.item[q]], self.first[self.item[q] + 1]
-            if len(p):
-                left, right = np.zeros(len(p), dtype=np.int64), np.zeros(len(p), dtype=np.int64)
-                go = np.ones(len(p), dtype=bool)
-                for j in range(1, window - k + 1):
-                    go &= (p - j >= text_start[p]) & (q - j >= item_start)
-                    go &= h[np.maximum(p - j, 0)] == self.h[np.maximum(q - j, 0)]
-                    left += go
-                go = np.ones(len(p), dtype=bool)
-                for j in range(k, window):
-                    go &= (p + j < text_end[p]) & (q + j < item_end)
-                    go &= h[np.minimum(p + j, len(h) - 1)] == self.h[np.minimum(q + j, len(self.h) - 1)]
-                    right += go
-                whole = left + right + k >= window
-                found.append((p[whole] - left[whole], p[whole] + k + right[whole], self.item[q[whole]]))
-        for n, (keys, items) in self.short.items():
-            g = grams(h, n)
-            at = np.flatnonzero(inside(first, n))
-            who, post = self.postings(keys, g[at])
-            found.append((at[who], at[who] + n, items[post]))
-        if not found:
-            return (np.empty(0, dtype=np.int64),) * 3
-        return tuple(np.concatenate(x) for x in zip(*found, strict=True))
+            g = grams(h, self.k)
+            kept = winnowed(g, inside(first, self.window), self.window - self.k + 1)
+            i = np.searchsorted(self.key, g[kept])
+            at = kept[self.key[np.minimum(i, len(self.key) - 1)] == g[kept]]
+            near = _covered(np.maximum(at - (self.window - self.k), 0), at + 1, len(h))
+            add(np.flatnonzero(near[: max(len(h) - self.window + 1, 0)] & inside(first, self.window)), self.window, self.whole)
+        for n, index in self.short.items():
+            add(np.flatnonzero(inside(first, n)), n, index)
+        if not starts:
+            return (np.empty(0, dtype=np.int64),) * 4
+        start = np.concatenate(starts)
+        return start, start + np.concatenate(lengths), np.concatenate(texts), np.concatenate(items)
 
 
 def _covered(start: np.ndarray, end: np.ndarray, n: int) -> np.ndarray:
@@ -143,11 +155,10 @@ def _covered(start: np.ndarray, end: np.ndarray, n: int) -> np.ndarray:
 def _kernel(index: Fingerprints):
     def kernel(data, at):
         w = tokenize(data, at, ALNUM, True)
-        start, end, item = index.hits(w.hashes(), w.first)
-        who = np.searchsorted(w.first, start, side="right") - 1
+        start, end, who, item = index.hits(w.hashes(), w.first)
         covered = _covered(start, end, len(w.start))
         hit = np.bincount(w.text_of()[covered], minlength=w.texts)
-        pairs = np.unique(np.stack([who, index.code[item]]), axis=1) if len(who) else np.empty((2, 0), dtype=np.int64)
+        pairs = np.unique(np.stack([who, item]), axis=1) if len(who) else np.empty((2, 0), dtype=np.int64)
         items = ragged(pa.array([str(x) for x in index.ids[pairs[1]]], type=pa.string()), np.bincount(pairs[0], minlength=w.texts))
         edge = np.flatnonzero(np.diff(np.concatenate([[0], covered.view(np.int8), [0]])))
         s, e = edge[::2], edge[1::2]
