@@ -48,6 +48,12 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def settled(df: DataFrame) -> DataFrame:
+    """``df``, kept first if reading it again would join, aggregate or shuffle again; plain scans are read again."""
+    plan = df._jdf.queryExecution().optimizedPlan().toString()
+    return cut(df) if any(x in plan for x in ("Join", "Aggregate", "Window", "Repartition", "Generate")) else df
+
+
 def release(spark: SparkSession) -> None:
     """Let go of shuffle files that no live table needs: Spark removes them when the driver collects its garbage."""
     gc.collect()

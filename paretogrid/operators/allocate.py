@@ -41,14 +41,10 @@ def first_fit(sizes: Sequence[int], servers: int, n: int, c: float | None = None
     return out
 
 
-def buckets_for(method: str, servers: int, d: int, budget: int, log_base: float = 2.0) -> int:
-    """Buckets on each axis: P, ceil(P log P) or floor(P^(1/(d-1))), within a budget of cells."""
+def buckets_for(method: str, servers: int, d: int, log_base: float = 2.0) -> int:
+    """Buckets on each axis: P, ceil(P log P) or floor(P^(1/(d-1)))."""
     if method == "random":
-        m = math.ceil(servers * math.log(servers, log_base)) if servers > 1 else 1
-    elif method == "replicate":
-        m = servers if d < 2 else max(1, math.floor(servers ** (1 / (d - 1)) + 1e-9))
-    else:
-        m = servers
-    while m > 1 and m**d > budget:
-        m -= 1
-    return max(1, m)
+        return max(1, math.ceil(servers * math.log(servers, log_base))) if servers > 1 else 1
+    if method == "replicate":
+        return servers if d < 2 else max(1, math.floor(servers ** (1 / (d - 1)) + 1e-9))
+    return max(1, servers)

@@ -11,6 +11,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
 from ..functions.points import rotated
@@ -69,7 +70,13 @@ def cut_evenly(points: list[tuple], axes: int, servers: int, buckets: int) -> li
     return out
 
 
-def build(df: DataFrame, axes: Sequence[str], servers: int, buckets: int, method: str = "sample", total: int | None = None) -> list[list[tuple]]:
+def sampled(df: DataFrame, axes: Sequence[str], total: int | None = None) -> list[tuple]:
+    """Distinct points of the sample, in the order of a hash; at most four times ``SAMPLE_ROWS``."""
+    # Equal points count once, so that one very frequent point can't fill the sample.
+    return sorted((tuple(r) for r in sample_points(df, axes, total=total).distinct().limit(4 * SAMPLE_ROWS).collect()), key=hash_of)
+
+
+def build(df: DataFrame, axes: Sequence[str], servers: int, buckets: int, method: str = "sample", points: list[tuple] | None = None) -> list[list[tuple]]:
     """Boundaries of each axis as sorted lists of rotated tuples (sketch: one-element tuples)."""
     if buckets <= 1:
         return [[] for _ in axes]
@@ -88,9 +95,7 @@ def build(df: DataFrame, axes: Sequence[str], servers: int, buckets: int, method
         return out
     if method != "sample":
         raise ValueError(f"unknown method {method}")
-    # Equal points count once, so that one very frequent point can't fill the sample.
-    points = sorted((tuple(r) for r in sample_points(df, axes, total=total).distinct().limit(4 * SAMPLE_ROWS).collect()), key=hash_of)
-    return cut_evenly(points, len(axes), servers, buckets)
+    return cut_evenly(sampled(df, axes) if points is None else points, len(axes), servers, buckets)
 
 
 def hash_of(p: tuple) -> int:
@@ -109,7 +114,7 @@ def _below(axes: Sequence[str], k: int, bound: tuple) -> Column:
 
 
 def bucket_id(axes: Sequence[str], k: int, bounds: list[tuple]) -> Column:
-    """1 + number of boundaries at or below the row, as a balanced tree of comparisons."""
+    """1 + number of boundaries at or below the row, as a balanced tree of comparisons: for few boundaries (see ``Locator``)."""
 
     def tree(lo: int, hi: int) -> Column:
         if lo == hi:
@@ -120,6 +125,50 @@ def bucket_id(axes: Sequence[str], k: int, bounds: list[tuple]) -> Column:
     return tree(0, len(bounds)).cast("int")
 
 
+class Locator:
+    """Bucket numbers of points, by binary search whatever the number of boundaries.
+
+    A coordinate becomes its place among the boundaries' values of that coordinate, and a
+    rotated tuple the number with these places as digits, which keeps the order.
+    """
+
+    def __init__(self, bounds: list[list[tuple]]):
+        self.axes = []
+        d = len(bounds)
+        for k, own in enumerate(bounds):
+            order = [(k + j) % d for j in range(len(own[0]))] if own else []
+            values = [np.array(sorted({b[j] for b in own}), dtype=object) for j in range(len(order))]
+            values = [v.astype(np.float64) if all(isinstance(x, float) for x in v) else v.astype(np.int64) if all(isinstance(x, int) for x in v) else v for v in values]
+            weight, weights = 1, []
+            for v in reversed(values):
+                weights.insert(0, weight)
+                weight *= 2 * len(v) + 1
+            digits = list(zip(order, values, weights, strict=True))
+            wide = weight >= 1 << 62  # exact whatever the number of digits
+            self.axes.append((digits, wide, np.empty(0, dtype=np.int64)))
+            if own:
+                columns: list = [None] * d
+                for j, axis in enumerate(order):
+                    columns[axis] = np.array([b[j] for b in own], dtype=values[j].dtype)
+                self.axes[-1] = (digits, wide, np.sort(self._number(digits, wide, columns)))
+
+    @staticmethod
+    def _number(digits, wide: bool, columns) -> np.ndarray:
+        out = 0
+        for axis, values, weight in digits:
+            place = np.searchsorted(values, columns[axis], "left") + np.searchsorted(values, columns[axis], "right")
+            out = out + (place.astype(object) if wide else place) * weight
+        return out
+
+    def __call__(self, columns: Sequence[np.ndarray]) -> np.ndarray:
+        """(n x d) bucket numbers from 1: boundaries at or below the point, and one."""
+        out = np.ones((len(columns[0]), len(self.axes)), dtype=np.int64)
+        for k, (digits, wide, bounds) in enumerate(self.axes):
+            if len(bounds):
+                out[:, k] += np.searchsorted(bounds, self._number(digits, wide, columns), "right")
+        return out
+
+
 def tie_free(bounds: list[list[tuple]]) -> list[list[tuple]]:
     """Boundaries on the raw axis only; balance then fails with ties, answers do not."""
     return [sorted({b[:1] for b in own}) for own in bounds]

@@ -91,6 +91,18 @@ def matrix(batch: pa.RecordBatch, axes: Sequence[str]) -> np.ndarray:
     return np.stack(parts, axis=1)
 
 
+def columns_of(batch: pa.RecordBatch, axes: Sequence[str]) -> list[np.ndarray]:
+    """Each axis by itself: integers, floats, or objects."""
+    out = []
+    for x in axes:
+        c = batch.column(batch.schema.get_field_index(x))
+        if pa.types.is_integer(c.type) or pa.types.is_floating(c.type):
+            out.append(c.to_numpy(zero_copy_only=False))
+        else:
+            out.append(np.asarray(c.to_pylist(), dtype=object))
+    return out
+
+
 def group_codes(batch: pa.RecordBatch, group: Sequence[str]) -> tuple[np.ndarray, list[tuple]]:
     """(number of each row's group, the groups) of a batch."""
     codes, names = np.zeros(batch.num_rows, dtype=np.int64), [()]
@@ -132,19 +144,23 @@ def local_frontier(df: DataFrame, axes: Sequence[str], group: Sequence[str] = ()
     return df.sortWithinPartitions(*group, *axes).mapInArrow(_grouped(axes, group), df.schema)
 
 
-def combine(df: DataFrame, axes: Sequence[str], group: Sequence[str] = (), limit: int = COMBINE_LIMIT) -> DataFrame:
-    """Drop points dominated within their own partition (and group), before any shuffle.
+def combined_batches(axes: Sequence[str], group: Sequence[str] = (), limit: int = COMBINE_LIMIT):
+    """A generator over batches that drops points dominated within what it has seen.
 
-    Keeps at most ``limit`` points in all; a partition with more passes them on.
+    Keeps at most ``limit`` points in all and passes them on when there are more; if hardly
+    any was dominated by then, it passes the rest on as they are.
     """
-    ship(df.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[tuple, tuple[pa.Table, np.ndarray]] = {}
-        size = 0
+        size, given, useless = 0, 0, False
         for batch in batches:
             if not batch.num_rows:
                 continue
+            if useless:
+                yield batch
+                continue
+            given += batch.num_rows
             p = matrix(batch, axes)
             codes, names = group_codes(batch, group)
             order = np.argsort(codes, kind="stable")
@@ -165,11 +181,18 @@ def combine(df: DataFrame, axes: Sequence[str], group: Sequence[str] = (), limit
             if size > limit:
                 for table, _ in held.values():
                     yield from table.to_batches(max_chunksize=10_000)
-                held, size = {}, 0
+                useless = size > 0.9 * given
+                held, size, given = {}, 0, 0
         for table, _ in held.values():
             yield from table.to_batches(max_chunksize=10_000)
 
-    return df.mapInArrow(run, df.schema)
+    return run
+
+
+def combine(df: DataFrame, axes: Sequence[str], group: Sequence[str] = (), limit: int = COMBINE_LIMIT) -> DataFrame:
+    """Drop points dominated within their own partition (and group), before any shuffle."""
+    ship(df.sparkSession)
+    return df.mapInArrow(combined_batches(axes, group, limit), df.schema)
 
 
 def window_frontier_2d(df: DataFrame, axes: Sequence[str], group: Sequence[str]) -> DataFrame:

@@ -13,7 +13,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, functions as F
 
 from .cells import Grid
-from .kernels import combine, local_frontier
+from .kernels import local_frontier
 from .routing import ship
 
 
@@ -39,8 +39,7 @@ def intersect_chain(survivors: DataFrame, axes: Sequence[str]) -> DataFrame:
 
 def slab_intersect(grid: Grid, *, combined: bool = True) -> tuple[DataFrame, list[DataFrame]]:
     """(frontier, shipped rows of each round)."""
-    points = grid.kept.select(*grid.axes, *[f"b{k + 1}" for k in range(len(grid.axes))])
-    shipped = explode_axes(combine(points, grid.axes) if combined else points, grid.axes, grid.servers)
+    shipped = explode_axes(grid.located(combined), grid.axes, grid.servers)
     survivors = local_frontier(ship(shipped, grid.servers), grid.axes, ("axis", "slab"))
     return intersect_axes(survivors, grid.axes), [shipped, survivors.select(*grid.axes, F.pmod(F.xxhash64(*grid.axes), F.lit(grid.servers)).cast("int").alias("server"))]
 
@@ -48,8 +47,7 @@ def slab_intersect(grid: Grid, *, combined: bool = True) -> tuple[DataFrame, lis
 def slab_cascade(grid: Grid, order: Sequence[int] | None = None, *, combined: bool = True) -> tuple[DataFrame, list[DataFrame]]:
     """(frontier, shipped rows of each round); one round for each axis of ``order``."""
     buckets = [f"b{k + 1}" for k in range(len(grid.axes))]
-    points = grid.kept.select(*grid.axes, *buckets)
-    points = combine(points, grid.axes) if combined else points
+    points = grid.located(combined).select(*grid.axes, *buckets)
     rounds = []
     for k in order if order is not None else range(len(grid.axes)):
         sent = points.withColumn("server", ((F.col(buckets[k]) - 1) % grid.servers).cast("int"))

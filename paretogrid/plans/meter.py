@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from ..operators import axisgroups, cells as cells_
@@ -53,8 +54,8 @@ def report(run: Run, seeds: int = 1) -> list[tuple[str, str, float, float | None
     if run.method.startswith("axis"):
         groups = axisgroups.make_groups(relaxed)
         counts = grid.points[grid.relaxed]
-        where, placed = axisgroups.place(groups, counts, p, n, "first_fit" if run.method == "axis_firstfit" else "random")
-        c = max(placed["c1"], placed["c2"])
+        placed = axisgroups.place(groups, counts, p, n, "first_fit" if run.method == "axis_firstfit" else "random")
+        c = max(placed.c1, placed.c2)
         load_bound = 2 * c * n / p if run.method == "axis_firstfit" else None
     for i, sent in enumerate(run.rounds, 1):
         got = loads(sent)
@@ -68,15 +69,10 @@ def report(run: Run, seeds: int = 1) -> list[tuple[str, str, float, float | None
     add("cell_size", "run", int(grid.points.max(initial=0)), None if n < p * m else bucket_bound, True if n < p * m else None)
     add("kept_points", "run", int(grid.points[grid.relaxed].sum()), n)
     if placed:
-        add("group_size_c1", "run", placed["c1"])
-        add("group_total_c2", "run", placed["c2"])
-        copies: dict[int, set] = {}
-        for g, own in placed["data"].items():
-            if g[0] != "interior":
-                for i in own:
-                    copies.setdefault(i, set()).add(g)
-        lower = {j for j, _, _ in groups.edges}
-        add("corner_replication", "cells", max((len(copies.get(i, ())) for i in lower), default=0), 9 + 1)
+        add("group_size_c1", "run", placed.c1)
+        add("group_total_c2", "run", placed.c2)
+        copies = np.bincount(placed.cell[~groups.interior[placed.group]], minlength=len(relaxed))
+        add("corner_replication", "cells", int(copies[groups.upper].max(initial=0)), 9 + 1)
         add("resident_minima", "server", 3 * len(relaxed), 3 * cells_.relaxed_bound(shape))
         add("border_cells_of_a_line", "lines", max((sum(groups.border[i] for i in own) for own in groups.lines.values()), default=0), 2)
         per_line = [len({groups.group[i] for i in own}) for own in groups.lines.values()]

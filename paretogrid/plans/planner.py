@@ -2,22 +2,25 @@
 
 from __future__ import annotations
 
+import warnings
 from dataclasses import dataclass, field
 
+import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
 from ..functions.points import orient, reattach
 from ..operators import baselines, boundaries
 from ..operators.allocate import buckets_for
 from ..operators.axisgroups import axis_groups_3d
-from ..operators.cellrep import cell_replicate, minima_2d, shared_two
-from ..operators.cells import Grid, build_grid
+from ..operators.cellrep import cell_replicate, minima_2d, servers_above, shared_two
+from ..operators.cells import LISTED_CELLS, Grid, TooManyCells, build_grid
+from ..operators.kernels import frontier
 from ..operators.slabs import slab_cascade, slab_intersect
 from ..spec import FrontierSpec
-from ..functions.runtime import ship
+from ..functions.runtime import settled, ship
 
-#: Cells of a grid that the planner aims at; the kept share of points is about d / M.
-CELLS = 200_000
+#: Points of the sample that rule out others before anything else, and the sample points looked at for them.
+WITNESSES, WITNESS_ROWS = 64, 4_000
 #: Price of one synchronisation step, in rows; of the planner's comparison.
 ROUND_ROWS = 1_000_000
 #: Methods on a grid, and the rule for their number of buckets.
@@ -35,6 +38,7 @@ class Run:
     servers: int
     grid: Grid | None = None
     rounds: list[DataFrame] = field(default_factory=list)
+    wanted: int | None = None  # buckets on each axis that the method asks for, where the grid has fewer
 
 
 def choose(d: int) -> str:
@@ -46,10 +50,7 @@ def choose(d: int) -> str:
 
 def estimate(grid: Grid, round_rows: int = ROUND_ROWS) -> dict[str, float]:
     """Rounds * round cost + largest load, for slab, cascade, cellrep and shared2, exactly from cell counts."""
-    import numpy as np
-
     from ..operators.allocate import round_robin
-    from ..operators.cellrep import lower_neighbours
 
     cells, counts, p = grid.cells, grid.points[grid.relaxed], grid.servers
     d = len(grid.axes)
@@ -58,18 +59,45 @@ def estimate(grid: Grid, round_rows: int = ROUND_ROWS) -> dict[str, float]:
         if len(cells):
             np.add.at(slab[k], (cells[:, k] - 1) % p, counts)
     out = {"slab": 2 * round_rows + slab.sum(axis=0).max(initial=0), "cascade": d * round_rows + slab.max(initial=0)}
-    owner = round_robin(len(cells), p)
+    owner = np.array(round_robin(len(cells), p), dtype=np.int64)
     for name, least in (("cellrep", 1), ("shared2", 2)):
-        held = {(owner[i], j) for j, i in lower_neighbours(cells, least)}
-        load = np.zeros(p)
-        for s, j in held:
-            load[s] += counts[j]
+        load = counts @ servers_above(cells, owner, p, least) if len(cells) else np.zeros(p)
         out[name] = round_rows + load.max(initial=0)
     return out
 
 
-def run_points(points: DataFrame, axes: list[str], method: str, servers: int, *, buckets: int | None = None, bounds: str = "sample", tie_break: bool = True, seed: int = 0, combined: bool = True, lean: bool = True, cells: int = CELLS) -> Run:
-    """Run a method on oriented points."""
+def witnesses(sample: list[tuple], most: int = WITNESSES) -> np.ndarray | None:
+    """Some frontier points of the sample, those of least rank sum: what they beat can't be in the frontier."""
+    rows = sample[:WITNESS_ROWS]
+    if not rows or any(isinstance(x, str) for x in rows[0]):
+        return None
+    p = np.array(rows, dtype=np.int64 if all(isinstance(x, int) for r in rows for x in r) else object)
+    if p.dtype == object:  # mixed kinds: floats, where every integer among them is exact
+        if any(isinstance(x, int) and abs(x) > 1 << 53 for r in rows for x in r):
+            return None
+        p = p.astype(np.float64)
+    found = p[frontier(p)]
+    rank = sum(np.searchsorted(np.sort(p[:, k]), found[:, k]) for k in range(p.shape[1]))
+    return found[np.argsort(rank, kind="stable")[:most]]
+
+
+def beside(points: DataFrame, axes: list[str], better: np.ndarray | None) -> DataFrame:
+    """Points at least as good as the best witness on some axis, by built-in functions."""
+    if better is None or not len(better):
+        return points
+    from functools import reduce
+    from operator import or_
+
+    return points.where(reduce(or_, [F.col(x) <= F.lit(v.item()) for x, v in zip(axes, better[0], strict=True)]))
+
+
+def run_points(points: DataFrame, axes: list[str], method: str, servers: int, *, buckets: int | None = None, bounds: str = "sample", tie_break: bool = True, seed: int = 0, combined: bool = True, lean: bool = True, pruned: bool = True, listed: int = LISTED_CELLS, total: int | None = None) -> Run:
+    """Run a method on oriented points.
+
+    ``pruned``: witnesses of the sample rule points out first; a measured run goes without.  ``total``: about how
+    many points there are, if known.  The grid has the method's own number of buckets unless its frontier cells are
+    more than ``listed``; then they are halved until they fit, with a warning, and ``Run.wanted`` tells.
+    """
     ship(points.sparkSession)
     d = len(axes)
     if method == "single":
@@ -82,11 +110,21 @@ def run_points(points: DataFrame, axes: list[str], method: str, servers: int, *,
         return Run(method, baselines.local_then_merge(points, axes), axes, servers)
     if method not in GRID_METHODS:
         raise ValueError(f"unknown method {method}; known: {', '.join(METHODS)}")
-    m = buckets or buckets_for(GRID_METHODS[method], servers, d, cells)
-    cuts = boundaries.build(points, axes, servers, m, bounds)
+    m = buckets or buckets_for(GRID_METHODS[method], servers, d)
+    sample = boundaries.sampled(points, axes, total) if pruned or bounds == "sample" else []
+    better = witnesses(sample) if pruned else None
+    cuts = boundaries.build(points, axes, servers, m, bounds, sample)
     if not tie_break:
         cuts = boundaries.tie_free(cuts)
-    grid = build_grid(points, axes, cuts, servers)
+    source, wanted = beside(points, axes, better), None
+    while True:
+        try:
+            grid = build_grid(source, axes, cuts, servers, whole=not pruned, better=better, listed=listed)
+            break
+        except TooManyCells as many:
+            wanted = wanted or m
+            cuts = [own[1::2] for own in cuts]
+            warnings.warn(f"{many}; taking every second boundary, {max(map(len, cuts)) + 1} buckets in place of {wanted}", stacklevel=2)
     if method == "slab":
         out = slab_intersect(grid, combined=combined)
     elif method == "cascade":
@@ -99,7 +137,7 @@ def run_points(points: DataFrame, axes: list[str], method: str, servers: int, *,
         out = shared_two(grid, combined=combined)
     else:
         out = axis_groups_3d(grid, method.removeprefix("axis_").replace("firstfit", "first_fit"), seed, lean=lean, combined=combined)
-    return Run(method, out[0], axes, servers, grid, out[1])
+    return Run(method, out[0], axes, servers, grid, out[1], wanted)
 
 
 def frontier_run(df: DataFrame, spec: FrontierSpec, method: str = "auto", servers: int = 8, **options) -> Run:
@@ -110,6 +148,7 @@ def frontier_run(df: DataFrame, spec: FrontierSpec, method: str = "auto", server
 
 def skyline(df: DataFrame, spec: FrontierSpec, method: str = "auto", servers: int = 8, **options) -> DataFrame:
     """The frontier of ``df``: points with key and multiplicity, or all rows at them, or one frontier for each ``by`` group."""
+    df = settled(df)
     if spec.by:
         return grouped_skyline(df, spec)
     return reattach(df, spec, frontier_run(df, spec, method, servers, **options).result)

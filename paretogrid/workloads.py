@@ -206,10 +206,9 @@ grp AS (SELECT r.b1, r.b2, r.b3, CASE WHEN NOT r.corner THEN concat('interior/',
 
 def _cell_rows(grid: cells.Grid, relaxed: bool) -> DataFrame:
     b = cells.unpack(grid.occupied, grid.shape)
-    rows = [(*map(int, c), int(n), *m) for c, n, m, r in zip(b, grid.points, grid.minima, grid.relaxed, strict=True) if r or not relaxed]
-    kind = grid.assigned.schema["x1"].dataType.simpleString()
-    kinds = [grid.assigned.schema[x].dataType.simpleString() for x in grid.axes]
-    return grid.assigned.sparkSession.createDataFrame(rows, "b1 bigint, b2 bigint, b3 bigint, points bigint, " + ", ".join(f"m{k} {t}" for k, t in enumerate(kinds, 1))) if kind else None
+    rows = [(*map(int, c), int(n), *(x.item() for x in m)) for c, n, m, r in zip(b, grid.points, zip(*grid.low, strict=True), grid.relaxed, strict=True) if r or not relaxed]
+    kinds = [grid.points_df.schema[x].dataType.simpleString() for x in grid.axes]
+    return grid.points_df.sparkSession.createDataFrame(rows, "b1 bigint, b2 bigint, b3 bigint, points bigint, " + ", ".join(f"m{k} {t}" for k, t in enumerate(kinds, 1)))
 
 
 def bucket_bounds(spark, sf_dir):
@@ -298,8 +297,8 @@ def group_data(spark, sf_dir):
 
 def _loads(spark, sf_dir, allocate):
     grid, c, g = _emb_groups(spark, sf_dir)
-    _, placed = axisgroups.place(g, grid.points[grid.relaxed], SERVERS, grid.total, allocate)
-    return spark.createDataFrame([(_name(n), int(s), int(at)) for n, s, at in zip(placed["names"], placed["sizes"], placed["servers"], strict=True)], "name string, points bigint, server int")
+    placed = axisgroups.place(g, grid.points[grid.relaxed], SERVERS, grid.total, allocate)
+    return spark.createDataFrame([(_name(n), int(s), int(at)) for n, s, at in zip(g.names, placed.sizes, placed.servers, strict=True)], "name string, points bigint, server int")
 
 
 def slab_counts_cube(spark, sf_dir):
@@ -416,7 +415,7 @@ def relaxed_bound_table(spark, sf_dir):
 def cost_report(spark, sf_dir, name):
     w = WORKLOADS[name]
     methods = {2: TWO, 3: THREE}.get(w.spec.d, MORE)
-    runs = [planner.frontier_run(w.rows(spark, sf_dir), w.spec, m, SERVERS, combined=False) for m in methods]
+    runs = [planner.frontier_run(w.rows(spark, sf_dir), w.spec, m, SERVERS, combined=False, pruned=False) for m in methods]
     return meter.report_frame(spark, runs)
 
 
@@ -425,7 +424,7 @@ def load_exponents(spark, sf_dir):
     w, rows = W5, []
     for method in ("slab", "cellrep", "axis_firstfit"):
         for p in (4, 8, 16):
-            run = planner.frontier_run(w.rows(spark, sf_dir), w.spec, method, p, combined=False)
+            run = planner.frontier_run(w.rows(spark, sf_dir), w.spec, method, p, combined=False, pruned=False)
             load = max(meter.loads(run.rounds[0]).values())
             rows.append((method, p, int(load), float(math.log(run.grid.total / load) / math.log(p))))
     return spark.createDataFrame(rows, "method string, servers int, max_load bigint, epsilon double")

@@ -118,7 +118,7 @@ def test_first_fit():
         c = max(allocate.constants(sizes, p, n))
         assert max(sum(s for s, a in zip(sizes, at) if a == k) for k in range(p)) <= 2 * c * n / p + 1e-9
     assert allocate.at_random(["a", "b"], 5, 3) == allocate.at_random(["a", "b"], 5, 3)
-    assert [allocate.buckets_for(m, 8, 3, 10**6) for m in ("all", "random", "replicate")] == [8, 24, 2] and allocate.buckets_for("all", 100, 3, 1000) == 10
+    assert [allocate.buckets_for(m, 8, 3) for m in ("all", "random", "replicate")] == [8, 24, 2] and allocate.buckets_for("all", 256, 3) == 256
     assert meter.expected_max_load([10] * 64, 8) < 2.2 * 80
 
 
@@ -151,11 +151,11 @@ def test_methods_agree_with_brute_force(spark, d, method):
     for name in ("ties", "anti", "constant") if d == 3 else ("ties", "uniform"):
         rows = shapes(d, 150, d)[name]
         df = frame(spark, rows, d)
-        run = planner.frontier_run(df, spec(d), method, 4, combined=name == "ties", buckets=3 if d == 4 else None)
+        run = planner.frontier_run(df, spec(d), method, 4, combined=name == "ties", pruned=name != "anti", buckets=3 if d == 4 else None)
         assert {tuple(r) for r in run.result.collect()} == brute(rows), (name, method)
 
 
-@pytest.mark.parametrize("options", [{"bounds": "exact"}, {"bounds": "sketch"}, {"tie_break": False}, {"lean": False}, {"buckets": 1}, {"combined": False}])
+@pytest.mark.parametrize("options", [{"bounds": "exact"}, {"bounds": "sketch"}, {"tie_break": False}, {"lean": False}, {"buckets": 1}, {"combined": False}, {"pruned": False}, {"buckets": 40, "listed": 20}])
 def test_options_never_change_the_answer(spark, options):
     rows = [r for shape in shapes(3, 40, 9).values() for r in shape]
     run = planner.frontier_run(frame(spark, rows, 3), spec(3), "axis_firstfit", 4, **options)
@@ -258,7 +258,7 @@ def test_every_cost_keeps_its_bound(spark, shape):
     for d, methods in ((2, ("slab", "cascade", "cellrep", "minima")), (3, ("slab", "cascade", "cellrep", "axis_firstfit", "axis_random")), (4, ("slab", "shared2"))):
         rows = shapes(d, 400, 12)[shape]
         df = frame(spark, rows, d).dropDuplicates([f"c{k}" for k in range(1, d + 1)])
-        runs = [planner.frontier_run(df, spec(d), m, 4, combined=False, bounds="exact", buckets=3 if d == 4 else None) for m in methods]
+        runs = [planner.frontier_run(df, spec(d), m, 4, combined=False, pruned=False, bounds="exact", buckets=3 if d == 4 else None) for m in methods]
         table = meter.report_frame(spark, runs)
         assert table.where("NOT ok").collect() == [], (d, shape)
         for run in runs:
