@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
+import hashlib
 import math
-import zlib
 from collections.abc import Sequence
 
 
@@ -14,7 +14,7 @@ def round_robin(n: int, servers: int) -> list[int]:
 
 def at_random(groups: Sequence[str], servers: int, seed: int = 0) -> list[int]:
     """A server for each group by a seeded hash: random, and the same when a task is retried."""
-    return [zlib.crc32(f"{seed}/{g}".encode()) % servers for g in groups]
+    return [int(hashlib.md5(f"{seed}/{g}".encode()).hexdigest()[:8], 16) % servers for g in groups]
 
 
 def constants(sizes: Sequence[int], servers: int, n: int) -> tuple[float, float]:

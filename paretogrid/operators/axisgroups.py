@@ -203,7 +203,7 @@ def place(groups: Groups, counts: np.ndarray, servers: int, total: int, allocate
     if allocate == "first_fit":
         servers_of = first_fit(sizes, servers, total)
     elif allocate == "random":
-        servers_of = at_random([repr(g) for g in groups.names], servers, seed)
+        servers_of = at_random(["/".join(map(str, g)) for g in groups.names], servers, seed)
     else:
         raise ValueError("allocate is first_fit or random")
     return Placed(np.array(servers_of, dtype=np.int64), sizes, *constants(sizes, servers, total), group, cell)

@@ -7,28 +7,41 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, functions as F
 
 from ..functions.points import dominates
+from ..functions.runtime import cut
 from .kernels import combine, local_frontier
 
 
-def by_definition(points: DataFrame, axes: Sequence[str]) -> DataFrame:
-    """Points that no other point is at or below: an anti-join of all pairs, for small tables only."""
-    p = points.select(*axes).distinct()
+#: Distinct points that a join of all pairs may have.
+ALL_PAIRS = 50_000
+
+
+def _few(points: DataFrame, axes: Sequence[str], most: int) -> DataFrame:
+    """The distinct points, counted before they are joined with each other."""
+    p = cut(points.select(*axes).distinct())
+    if p.count() > most:
+        raise ValueError(f"more than {most} points for a join of all pairs; take a method on a grid")
+    return p
+
+
+def by_definition(points: DataFrame, axes: Sequence[str], most: int = ALL_PAIRS) -> DataFrame:
+    """Points that no other point is at or below: an anti-join of all pairs, for at most ``most`` points."""
+    p = _few(points, axes, most)
     q = p.toDF(*[f"__{x}" for x in axes])
     return p.join(q, dominates([F.col(f"__{x}") for x in axes], [F.col(x) for x in axes], strict_any=True), "left_anti")
 
 
-def most_dominating(points: DataFrame, axes: Sequence[str], k: int) -> DataFrame:
-    """The k points that dominate most others (``dominated``), ties by the axes; all pairs, for small tables only."""
-    p = points.select(*axes).distinct()
+def most_dominating(points: DataFrame, axes: Sequence[str], k: int, most: int = ALL_PAIRS) -> DataFrame:
+    """The k points that dominate most others (``dominated``), ties by the axes; all pairs of at most ``most`` points."""
+    p = _few(points, axes, most)
     q = p.toDF(*[f"__{x}" for x in axes])
     pairs = p.join(q, dominates([F.col(x) for x in axes], [F.col(f"__{x}") for x in axes], strict_any=True), "left")
     counts = pairs.groupBy(*axes).agg(F.count(f"__{axes[0]}").alias("dominated"))
     return counts.orderBy(F.desc("dominated"), *axes).limit(k)
 
 
-def k_dominant(points: DataFrame, axes: Sequence[str], k: int) -> DataFrame:
-    """Points that no other is at or below on k axes, below on one; all pairs, for small tables only."""
-    p = points.select(*axes).distinct()
+def k_dominant(points: DataFrame, axes: Sequence[str], k: int, most: int = ALL_PAIRS) -> DataFrame:
+    """Points that no other is at or below on k axes, below on one; all pairs of at most ``most`` points."""
+    p = _few(points, axes, most)
     q = p.toDF(*[f"__{x}" for x in axes])
     at = sum((F.col(f"__{x}") <= F.col(x)).cast("int") for x in axes)
     below = sum((F.col(f"__{x}") < F.col(x)).cast("int") for x in axes)
@@ -41,13 +54,13 @@ def single_server(points: DataFrame, axes: Sequence[str]) -> DataFrame:
 
 
 def local_then_merge(points: DataFrame, axes: Sequence[str], fan_in: int = 16) -> DataFrame:
-    """Frontiers of partitions, merged in a tree of the given fan-in."""
+    """Frontiers of partitions, merged in a tree of the given fan-in from the session's shuffle partitions to one."""
     out = combine(points.select(*axes), axes)
-    parts = out.rdd.getNumPartitions()
-    while parts > 1:
-        parts = max(1, parts // fan_in)
-        out = local_frontier(out.repartition(parts) if parts > 1 else out.repartition(1), axes)
-    return out if points.rdd.getNumPartitions() > 1 else local_frontier(out.repartition(1), axes)
+    parts = int(points.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    while parts > fan_in:
+        parts = -(-parts // fan_in)
+        out = combine(out.repartition(parts), axes)
+    return local_frontier(out.repartition(1), axes)
 
 
 def not_exists(view: str, dims: Sequence[tuple[str, str]]) -> str:

@@ -6,6 +6,7 @@ The distributed kernels keep the frontier found so far and one batch, not the gr
 
 from __future__ import annotations
 
+from bisect import bisect_right
 from collections.abc import Iterator, Sequence
 
 import numpy as np
@@ -15,6 +16,7 @@ from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.window import Window
 
 from ..functions.runtime import ship
+from .boundaries import bucket_id
 
 CHUNK = 256
 #: Frontier points beyond which a combiner passes rows on instead of keeping them.
@@ -37,6 +39,34 @@ def _dominated(points: np.ndarray, by: np.ndarray) -> np.ndarray:
     return out
 
 
+class Sweep:
+    """Three axes, points in lexicographic order: keeps, of what it has seen, the staircase of the last two axes.
+
+    A point is dominated if a seen one is at or below it on those; n log n for n points,
+    and memory for the staircase only.
+    """
+
+    def __init__(self):
+        self.second: list = []  # ascending, while the third falls
+        self.third: list = []
+
+    def feed(self, points: np.ndarray) -> np.ndarray:
+        """Which of the next points nothing seen is at or below."""
+        second, third = self.second, self.third
+        out = np.zeros(len(points), dtype=bool)
+        for i, (y, z) in enumerate(zip(points[:, 1].tolist(), points[:, 2].tolist(), strict=True)):
+            at = bisect_right(second, y)
+            if at and third[at - 1] <= z:
+                continue
+            out[i] = True
+            start = at - 1 if at and second[at - 1] == y else at
+            end = start
+            while end < len(third) and third[end] >= z:
+                end += 1
+            second[start:end], third[start:end] = [y], [z]
+        return out
+
+
 def frontier(points: np.ndarray, known: np.ndarray | None = None) -> np.ndarray:
     """Indices of the frontier of ``points`` (n x d), first of equal ones, none dominated by ``known``.
 
@@ -57,6 +87,8 @@ def frontier(points: np.ndarray, known: np.ndarray | None = None) -> np.ndarray:
     if d == 2:  # sorted: kept while the second axis falls
         least = np.minimum.accumulate(p[:, 1])
         return order[np.append(True, p[1:, 1] < least[:-1])]
+    if d == 3:
+        return order[Sweep().feed(p)]
     kept: list[np.ndarray] = []
     window = np.empty((0, d), dtype=p.dtype)
     for a in range(0, len(p), CHUNK):
@@ -119,7 +151,7 @@ def _grouped(axes: Sequence[str], group: Sequence[str]):
     """Frontier of each group of adjacent rows; a group may span batches.  Rows come sorted by group, then axes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        current, window = None, None
+        current, window, sweep = None, None, None
         for batch in batches:
             if not batch.num_rows:
                 continue
@@ -128,7 +160,12 @@ def _grouped(axes: Sequence[str], group: Sequence[str]):
             cuts = [0, *(np.flatnonzero(codes[1:] != codes[:-1]) + 1).tolist(), len(codes)]
             for a, b in zip(cuts[:-1], cuts[1:], strict=True):
                 if names[codes[a]] != current:
-                    current, window = names[codes[a]], None
+                    current, window, sweep = names[codes[a]], None, Sweep()
+                if p.shape[1] == 3:
+                    left = sweep.feed(p[a:b])
+                    if left.any():
+                        yield batch.slice(a, b - a).filter(pa.array(left))
+                    continue
                 left = np.sort(frontier(p[a:b], window))
                 if len(left):
                     own = p[a:b][left]
@@ -198,9 +235,25 @@ def combine(df: DataFrame, axes: Sequence[str], group: Sequence[str] = (), limit
 def window_frontier_2d(df: DataFrame, axes: Sequence[str], group: Sequence[str]) -> DataFrame:
     """Two axes, built-in functions only: a point stays if it beats every earlier one on the second axis.
 
-    ``group`` decides the parallelism; without one all rows meet in one partition.
+    ``group`` decides the parallelism.
     """
     a, b = axes
     earlier = Window.partitionBy(*group).orderBy(a, b).rowsBetween(Window.unboundedPreceding, -1)
     points = df.select(*group, a, b).distinct().withColumn("__least", F.min(b).over(earlier))
     return points.where(F.col("__least").isNull() | (F.col(b) < F.col("__least"))).drop("__least")
+
+
+def window_frontier_slabs(points: DataFrame, axes: Sequence[str], bounds: list[tuple]) -> DataFrame:
+    """Two axes, built-in functions only: a window for each slab of the first axis, and what the slabs before leave of it.
+
+    A point of a later slab is not below one of an earlier slab on the first axis, so the
+    least second coordinate of the earlier slabs decides: a table with a row for each slab.
+    """
+    a, b = axes
+    slabs = points.select(bucket_id(axes, 0, bounds).alias("__slab"), a, b)
+    local = window_frontier_2d(slabs, axes, ["__slab"])
+    least = local.groupBy("__slab").agg(F.min(b).alias("__own"))
+    later = F.broadcast(least.toDF("__before", "__own"))
+    before = least.select("__slab").join(later, F.col("__before") < F.col("__slab")).groupBy("__slab").agg(F.min("__own").alias("__least"))
+    met = local.join(F.broadcast(before), "__slab", "left")
+    return met.where(F.col("__least").isNull() | (F.col(b) < F.col("__least"))).select(a, b)

@@ -26,10 +26,11 @@ def windowed(rows: DataFrame, axes: Sequence[str], time: str = "ts", length: str
     window = F.session_window(time, length) if session else F.window(time, length, slide) if slide else F.window(time, length)
     if session and not by:
         raise ValueError("session windows of a stream need a group")
-    sets = rows.groupBy(*by, window.alias("w")).agg(F.collect_set(F.struct(*axes)).alias("points"))
-    p, q = "p", "q"
-    beats = " AND ".join(f"{q}.{x} <= {p}.{x}" for x in axes) + " AND (" + " OR ".join(f"{q}.{x} < {p}.{x}" for x in axes) + ")"
-    kept = F.expr(f"filter(points, {p} -> NOT exists(points, {q} -> {beats}))")
+    sets = rows.groupBy(*by, window.alias("w")).agg(F.array_sort(F.collect_set(F.struct(*axes))).alias("points"))
+    # In lexicographic order only earlier points can beat later ones: one pass against what is kept so far.
+    at = " AND ".join(f"q.{x} <= p.{x}" for x in axes)
+    kind = f"array<struct<{','.join(f'{x}:{rows.schema[x].dataType.simpleString()}' for x in axes)}>>"
+    kept = F.expr(f"aggregate(points, cast(array() as {kind}), (kept, p) -> CASE WHEN exists(kept, q -> {at}) THEN kept ELSE concat(kept, array(p)) END)")
     return sets.select(*by, F.col("w.start").alias("start"), F.col("w.end").alias("end"), F.explode(kept).alias("p")).select(*by, "start", "end", "p.*")
 
 

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 from .functions.points import fragment, orient, reattach, to_set
 from .operators import axisgroups, baselines, boundaries, cells, slabs
 from .operators.filters import witness_filter
-from .operators.kernels import window_frontier_2d
+from .operators.kernels import window_frontier_slabs
 from .plans import meter, planner
 from .sources.io import load
 from .spec import FrontierSpec
@@ -137,12 +137,10 @@ def _frontier(spark: SparkSession, sf_dir: str, w: Workload, method: str, **opti
 
 
 def _window(spark: SparkSession, sf_dir: str, w: Workload) -> DataFrame:
-    """Slab by slab with built-in functions: local frontiers of quantile slabs, then one over what is left."""
+    """Slab by slab with built-in functions: windows within quantile slabs of the first axis."""
     df = w.rows(spark, sf_dir)
     points = orient(df, w.spec)
-    cut = points.select("x1", "x2", F.pmod(F.xxhash64("x1"), F.lit(SERVERS)).alias("g"))
-    local = window_frontier_2d(cut, ["x1", "x2"], ["g"]).select("x1", "x2", F.lit(0).alias("g"))
-    return reattach(df, w.spec, window_frontier_2d(local, ["x1", "x2"], ["g"]))
+    return reattach(df, w.spec, window_frontier_slabs(points, w.spec.axes, boundaries.build(points, w.spec.axes, SERVERS, SERVERS)[0]))
 
 
 TWO = ("slab", "cascade", "cellrep", "minima")
