@@ -9,7 +9,7 @@ from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
-from .functions.points import fragment, orient, reattach, to_set
+from .functions.points import fragment, orient, reattach, rotated, to_set, unrotate
 from .operators import axisgroups, baselines, boundaries, cells, slabs
 from .operators.filters import witness_filter
 from .operators.kernels import window_frontier_slabs
@@ -108,6 +108,13 @@ WORKLOADS: dict[str, Workload] = {
     "ties_constant_axis": Workload(_columns("orders", "o_orderkey", "7 AS seven", "o_totalprice", _ORDER_T), "SELECT o_orderkey, 7 AS seven, o_totalprice, epoch_us(o_orderdate) AS t FROM orders", (("seven", "min"), ("o_totalprice", "min"), ("t", "max")), "o_orderkey"),
     "diagonal_points": Workload(_columns("orders", "o_orderkey", "o_totalprice AS a", "o_totalprice AS b", "o_totalprice AS c"), "SELECT o_orderkey, o_totalprice AS a, o_totalprice AS b, o_totalprice AS c FROM orders", (("a", "min"), ("b", "min"), ("c", "min")), "o_orderkey", 2),
     "anticorrelated_orders": Workload(_columns("orders", "o_orderkey", "o_totalprice AS a", "-o_totalprice AS b"), "SELECT o_orderkey, o_totalprice AS a, -o_totalprice AS b FROM orders", (("a", "min"), ("b", "min")), "o_orderkey"),
+    "anticorrelated3_orders": Workload(
+        _columns("orders", "o_orderkey", *[x.format("timestampdiff(DAY, TIMESTAMP_NTZ '1970-01-01 00:00:00', o_orderdate)") for x in ("cast(round(o_totalprice * 100) as bigint) AS cents", "cast({} as bigint) AS day", "cast(round(o_totalprice * 100) as bigint) + 100000 * cast({} as bigint) AS level")]),
+        "SELECT o_orderkey, CAST(round(o_totalprice * 100) AS BIGINT) AS cents, CAST(epoch_us(o_orderdate) // 86400000000 AS BIGINT) AS day, CAST(round(o_totalprice * 100) AS BIGINT) + 100000 * CAST(epoch_us(o_orderdate) // 86400000000 AS BIGINT) AS level FROM orders",
+        (("cents", "min"), ("day", "min"), ("level", "max")),
+        "o_orderkey",
+        2,
+    ),
     "frontier_documents": Workload(_labelled, "SELECT doc_id, n_chars, coalesce(quality, 0) AS quality, coalesce(toxic, 0) AS toxic FROM documents LEFT JOIN labels USING (doc_id)", (("n_chars", "min"), ("quality", "max"), ("toxic", "min")), "doc_id"),
     "frontier_users": Workload(_users, "SELECT user_id, CAST(sum(CAST(round(value * 1000000) AS BIGINT)) AS BIGINT) AS total, count(*) AS n, max(epoch_us(ts)) AS last FROM events GROUP BY 1", (("total", "max"), ("n", "max"), ("last", "max")), "user_id"),
 }
@@ -150,32 +157,32 @@ MORE = ("slab", "cascade", "cellrep", "shared2")
 
 # ---- the grid's own tables, on W5 (P = 8, M = 4) and on embeddings in 3-D (P = 8, M = 8) ----
 
-W5, EMB3 = WORKLOADS["frontier3_lineitem"], WORKLOADS["frontier3_embeddings"]
+W5, EMB3, ANTI3 = WORKLOADS["frontier3_lineitem"], WORKLOADS["frontier3_embeddings"], WORKLOADS["anticorrelated3_orders"]
 
 
-def _fragments(spark: SparkSession, sf_dir: str, w: Workload) -> DataFrame:
+def _fragments(spark: SparkSession, sf_dir: str, w: Workload, servers: int = SERVERS) -> DataFrame:
     points = to_set(w.rows(spark, sf_dir), w.spec)
-    return fragment(orient(points, w.spec, [w.key]), SERVERS, w.key)
+    return fragment(orient(points, w.spec, [w.key]), servers, w.key)
 
 
-def _bounds(spark: SparkSession, sf_dir: str, w: Workload, m: int) -> DataFrame:
-    return boundaries.merge_points(boundaries.local_points(_fragments(spark, sf_dir, w), w.spec.axes, m), w.spec.axes, SERVERS)
+def _bounds(spark: SparkSession, sf_dir: str, w: Workload, m: int, servers: int = SERVERS) -> DataFrame:
+    return boundaries.merge_points(boundaries.local_points(_fragments(spark, sf_dir, w, servers), w.spec.axes, m), w.spec.axes, servers)
 
 
-def _grid(spark: SparkSession, sf_dir: str, w: Workload, m: int) -> cells.Grid:
+def _grid(spark: SparkSession, sf_dir: str, w: Workload, m: int, servers: int = SERVERS) -> cells.Grid:
     axes = w.spec.axes
     cuts: list[list[tuple]] = [[] for _ in axes]
-    for r in _bounds(spark, sf_dir, w, m).orderBy("axis", "bound").collect():  # d * (M - 1) rows
+    for r in _bounds(spark, sf_dir, w, m, servers).orderBy("axis", "bound").collect():  # d * (M - 1) rows
         p, k = tuple(r[x] for x in axes), r["axis"] - 1
         cuts[k].append(p[k:] + p[:k])
-    return cells.build_grid(_fragments(spark, sf_dir, w), axes, cuts, SERVERS)
+    return cells.build_grid(_fragments(spark, sf_dir, w, servers), axes, cuts, servers)
 
 
 def _axis_sql(w: Workload) -> str:
     return ", ".join(f"{c if d == 'min' else '-' + c} AS x{k}" for k, (c, d) in enumerate(w.dims, 1))
 
 
-def _grid_sql(w: Workload, m: int) -> str:
+def _grid_sql(w: Workload, m: int, servers: int = SERVERS) -> str:
     """CTEs: pts, bounds, placed (points with b1..b3), occ (occupied cells), rel (relaxed frontier)."""
     names = ", ".join(c for c, _ in w.dims)
     rot = [["x1", "x2", "x3"], ["x2", "x3", "x1"], ["x3", "x1", "x2"]]
@@ -183,11 +190,11 @@ def _grid_sql(w: Workload, m: int) -> str:
         f"SELECT {k + 1} AS axis, frag, i AS rank, x1, x2, x3 FROM (SELECT *, row_number() OVER (PARTITION BY frag ORDER BY {', '.join(r)}) - 1 AS pos, count(*) OVER (PARTITION BY frag) AS size FROM pts), (SELECT unnest(range(1, {m})) AS i) WHERE pos = (size * i) // {m}" for k, r in enumerate(rot)
     )
     bounds = " UNION ALL ".join(
-        f"SELECT axis, CAST(pos // {SERVERS} AS INTEGER) AS bound, x1, x2, x3 FROM (SELECT *, row_number() OVER (ORDER BY {', '.join(r)}, frag, rank) AS pos FROM local WHERE axis = {k + 1}) WHERE pos % {SERVERS} = 0" for k, r in enumerate(rot)
+        f"SELECT axis, CAST(pos // {servers} AS INTEGER) AS bound, x1, x2, x3 FROM (SELECT *, row_number() OVER (ORDER BY {', '.join(r)}, frag, rank) AS pos FROM local WHERE axis = {k + 1}) WHERE pos % {servers} = 0" for k, r in enumerate(rot)
     )
     numbers = ", ".join(f"1 + (SELECT count(*) FROM bounds b WHERE b.axis = {k + 1} AND row({', '.join('b.' + x for x in r)}) <= row({', '.join('p.' + x for x in r)})) AS b{k + 1}" for k, r in enumerate(rot))
     return f"""WITH src AS ({w.sql}),
-pts AS (SELECT {_axis_sql(w)}, {w.key}, {w.key} % {SERVERS} AS frag FROM (SELECT {names}, min({w.key}) AS {w.key} FROM src GROUP BY ALL)),
+pts AS (SELECT {_axis_sql(w)}, {w.key}, {w.key} % {servers} AS frag FROM (SELECT {names}, min({w.key}) AS {w.key} FROM src GROUP BY ALL)),
 local AS ({local}), bounds AS ({bounds}),
 placed AS (SELECT p.*, {numbers} FROM pts p),
 occ AS (SELECT CAST(b1 AS BIGINT) AS b1, CAST(b2 AS BIGINT) AS b2, CAST(b3 AS BIGINT) AS b3, count(*) AS points, min(x1) AS m1, min(x2) AS m2, min(x3) AS m3 FROM placed GROUP BY 1, 2, 3),
@@ -299,6 +306,13 @@ def _loads(spark, sf_dir, allocate):
     return spark.createDataFrame([(_name(n), int(s), int(at)) for n, s, at in zip(g.names, placed.sizes, placed.servers, strict=True)], "name string, points bigint, server int")
 
 
+def loads_p256(spark, sf_dir):
+    """Rows that each of 256 servers receives from the slabs of all axes, M = P: on points of which none can be ruled out."""
+    grid = _grid(spark, sf_dir, ANTI3, 256, 256)
+    sent = slabs.explode_axes(grid.kept, grid.axes, 256)
+    return sent.groupBy("server").agg(F.count("*").alias("points"))
+
+
 def slab_counts_cube(spark, sf_dir):
     grid = _grid(spark, sf_dir, W5, 4)
     grid.kept.createOrReplaceTempView("paretogrid_kept")
@@ -418,14 +432,92 @@ def cost_report(spark, sf_dir, name):
 
 
 def load_exponents(spark, sf_dir):
-    """Largest load as the servers grow: log(n / load) / log P for each method."""
-    w, rows = W5, []
-    for method in ("slab", "cellrep", "axis_firstfit"):
-        for p in (4, 8, 16):
+    """Largest load as the servers grow, beside its bound: log(n / load) / log P, and the exponent the method promises."""
+    cases = [(W5, m) for m in ("slab", "cascade", "cellrep", "axis_firstfit")] + [(WORKLOADS["frontier4_lineitem"], "cellrep")]
+    rows = []
+    for w, method in cases:
+        for p in (4, 8, 16, 32):
             run = planner.frontier_run(w.rows(spark, sf_dir), w.spec, method, p, combined=False, pruned=False)
-            load = max(meter.loads(run.rounds[0]).values())
-            rows.append((method, p, int(load), float(math.log(run.grid.total / load) / math.log(p))))
-    return spark.createDataFrame(rows, "method string, servers int, max_load bigint, epsilon double")
+            measured = {(metric, scope): (x, bound, ok) for metric, scope, x, bound, ok in meter.report(run)}
+            load, bound, ok = measured["max_load", "round 1"]
+            rows.append((method, w.spec.d, p, int(load), float(bound), float(math.log(run.grid.total / load) / math.log(p)), 1.0 / (w.spec.d - 1) if method == "cellrep" else 1.0, bool(ok)))
+    return spark.createDataFrame(rows, "method string, d int, servers int, max_load bigint, bound double, epsilon double, promised double, ok boolean")
+
+
+# ---- small inline cases, and single steps ----
+
+
+def lower_face_cells(spark, sf_dir):
+    """Cells of a 4 x 4 x 4 box that fill the bound of a relaxed frontier."""
+    faces = cells.lower_faces((4, 4, 4))
+    kept = faces[cells.relaxed_frontier(faces, (4, 4, 4))]
+    return _cell_frame(spark, kept, "b1 bigint, b2 bigint, b3 bigint")
+
+
+def two_plane_cells(spark, sf_dir):
+    """Cells with the planes they are interior to: the upper of two neighbours lies in two."""
+    own = [(1, 1, 1), (1, 1, 2)]
+    g = axisgroups.make_groups(own)
+    return spark.createDataFrame([(*c, ",".join(map(str, p)), _name(n)) for c, p, n in zip(own, g.planes, g.group, strict=True)], "b1 int, b2 int, b3 int, planes string, name string")
+
+
+def strict_cell_pairs(spark, sf_dir):
+    """Which of some cells lie strictly below which."""
+    own = [(1, 4), (1, 5), (2, 3), (3, 2), (4, 3), (5, 1), (5, 5), (4, 1), (2, 5)]
+    rows = [(*a, *b) for a in own for b in own if cells.strictly_below(a, b)]
+    return spark.createDataFrame(rows, "a1 int, a2 int, b1 int, b2 int")
+
+
+def slid_cells(spark, sf_dir):
+    """Relaxed frontier cells moved along the diagonal to a lower face: no two meet there."""
+    c = _grid(spark, sf_dir, EMB3, 8).cells
+    return _cell_frame(spark, [(*x, *cells.slide_to_face(x)) for x in c], "b1 bigint, b2 bigint, b3 bigint, f1 bigint, f2 bigint, f3 bigint")
+
+
+def orient_points(spark, sf_dir):
+    """Parts as points of which smaller is better."""
+    return orient(WORKLOADS["frontier2_part"].rows(spark, sf_dir), WORKLOADS["frontier2_part"].spec, ["p_partkey"])
+
+
+def rotated_points(spark, sf_dir):
+    """Parts as rotated tuples of the second axis, and turned back."""
+    points = orient_points(spark, sf_dir)
+    turned = points.select("p_partkey", rotated(["x1", "x2"], 1).alias("t"))
+    return turned.select("p_partkey", F.col("t.x2").alias("first"), *unrotate(F.col("t"), ["x1", "x2"]))
+
+
+def logical_form(spark, sf_dir):
+    """The definition in SQL over a view, with one level of negation."""
+    w = WORKLOADS["frontier2_part"]
+    w.rows(spark, sf_dir).createOrReplaceTempView("paretogrid_part")
+    return spark.sql(baselines.not_exists("paretogrid_part", w.dims))
+
+
+def frontier_all_rows(spark, sf_dir):
+    """Every order at a frontier point of status and date, ties included."""
+    df = load(spark, sf_dir, "orders").selectExpr("o_orderkey", "o_orderstatus", _ORDER_T)
+    return planner.skyline(df, FrontierSpec((("o_orderstatus", "min"), ("t", "max")), key="o_orderkey", ties="all_rows"), "slab", SERVERS)
+
+
+def interval_join(spark, sf_dir):
+    """For each purchase the events of its user within the thirty days before it: days as bins, then the exact test."""
+    day = 86_400_000_000
+    events = load(spark, sf_dir, "events").selectExpr("event_id", "user_id", "event_type", f"{MICROS.format('ts')} AS t")
+    spans = events.where("event_type = 'purchase'").selectExpr("event_id AS purchase_id", "user_id", f"t - 30 * {day}L AS lo", "t AS hi")
+    spans = spans.withColumn("bin", F.explode(F.expr(f"sequence(lo div {day}, hi div {day})")))
+    met = events.withColumn("bin", F.expr(f"t div {day}")).join(spans, ["user_id", "bin"]).where("t >= lo AND t < hi")
+    return met.groupBy("purchase_id").agg(F.count("*").alias("events"))
+
+
+def pivot_events(spark, sf_dir):
+    """Events of each user by type, as columns."""
+    kinds = ["click", "view", "purchase", "signup", "error"]
+    return load(spark, sf_dir, "events").groupBy("user_id").pivot("event_type", kinds).agg(F.count(F.lit(1))).na.fill(0, kinds).withColumnsRenamed({k: f"n_{k}" for k in kinds})
+
+
+def hash_sample(spark, sf_dir):
+    """A repeatable sample of a sixteenth of the orders: a sampling operator, by the first digit of a hash of the key."""
+    return load(spark, sf_dir, "orders").where("substr(md5(cast(o_orderkey as string)), 1, 1) = '0'").select("o_orderkey")
 
 
 def stream_tumbling_frontier(spark, sf_dir):
@@ -478,6 +570,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         out[name] = partial(_frontier, w=w, method=method, **options)
     for f in (
         bucket_bounds, bucket_sizes, cell_summary, nonempty_cells, relaxed_cells, kept_points, cell_skyline, neighbour_edges, collinear_edges, cell_roles, line_members, border_cells, corner_groups, group_data,
+        loads_p256, lower_face_cells, two_plane_cells, strict_cell_pairs, slid_cells, orient_points, rotated_points, logical_form, frontier_all_rows, interval_join, pivot_events, hash_sample,
         slab_counts_cube, slab_sizes, axis_intersect, distinct_points, frontier_topk, frontier_layers, most_dominating, k_dominant, constrained_frontier, post_filter_frontier, witness_frontier, partitioned_frontier, events_json_frontier,
         asof_orders_events, bucket_range_join, broadcast_join_demo, skew_join_demo, semi_join_demo, relaxed_bound_table, load_exponents, stream_tumbling_frontier,
     ):
@@ -520,6 +613,31 @@ def oracle_sql() -> dict[str, str]:
     out["border_cells"] = g8 + "SELECT b1, b2, b3 FROM members GROUP BY 1, 2, 3 HAVING bool_and(at_end)"
     out["corner_groups"] = g8 + "SELECT b1, b2, b3, name FROM grp"
     out["group_data"] = g8 + "SELECT name, b1, b2, b3 FROM grp UNION SELECT g.name, c.a1, c.a2, c.a3 FROM col c JOIN grp g USING (b1, b2, b3)"
+    sized = g8 + """, need AS (SELECT name, b1, b2, b3 FROM grp UNION SELECT g.name, c.a1, c.a2, c.a3 FROM col c JOIN grp g USING (b1, b2, b3)),
+sizes AS (SELECT name, CAST(sum(points) AS BIGINT) AS points FROM need JOIN rel USING (b1, b2, b3) GROUP BY 1)"""
+    out["random_loads"] = f"{sized} SELECT name, points, CAST(CAST('0x' || substr(md5('0/' || name), 1, 8) AS BIGINT) % {SERVERS} AS INTEGER) AS server FROM sizes"
+    # Groups by kind, then number; a server takes groups until it holds more than the limit.
+    out["firstfit_loads"] = (
+        "WITH RECURSIVE" + sized.removeprefix("WITH") + f""",
+numbered AS (SELECT name, points, row_number() OVER (ORDER BY split_part(name, '/', 1), CAST(split_part(name, '/', 2) AS BIGINT), TRY_CAST(split_part(name, '/', 3) AS BIGINT) NULLS FIRST, TRY_CAST(split_part(name, '/', 4) AS BIGINT) NULLS FIRST) AS i FROM sizes),
+lim AS (SELECT greatest(max(points) * {SERVERS} / (SELECT count(*) FROM pts), sum(points) / (SELECT count(*) FROM pts)) * (SELECT count(*) FROM pts) / {SERVERS} AS most FROM sizes),
+placed_groups AS (SELECT i, name, points, 0 AS server, points AS load FROM numbered WHERE i = 1
+ UNION ALL SELECT n.i, n.name, n.points, CASE WHEN p.load > most THEN p.server + 1 ELSE p.server END, CASE WHEN p.load > most THEN n.points ELSE p.load + n.points END FROM placed_groups p JOIN numbered n ON n.i = p.i + 1, lim)
+SELECT name, points, server FROM placed_groups"""
+    )
+    out["loads_p256"] = _grid_sql(ANTI3, 256, 256) + "SELECT CAST((s - 1) % 256 AS INTEGER) AS server, count(*) AS points FROM (SELECT unnest([r.b1, r.b2, r.b3]) AS s FROM placed p JOIN rel r USING (b1, b2, b3)) GROUP BY 1"
+    out["lower_face_cells"] = "SELECT * FROM (SELECT unnest(range(1, 5)) AS b1), (SELECT unnest(range(1, 5)) AS b2), (SELECT unnest(range(1, 5)) AS b3) WHERE least(b1, b2, b3) = 1"
+    out["two_plane_cells"] = "SELECT * FROM (VALUES (1, 1, 1, '0,1,2', 'interior/1'), (1, 1, 2, '0,1', 'interior/1')) AS t(b1, b2, b3, planes, name)"
+    some = "(VALUES (1, 4), (1, 5), (2, 3), (3, 2), (4, 3), (5, 1), (5, 5), (4, 1), (2, 5))"
+    out["strict_cell_pairs"] = f"SELECT * FROM {some} AS a(a1, a2), {some} AS b(b1, b2) WHERE a1 < b1 AND a2 < b2"
+    out["slid_cells"] = g8 + "SELECT b1, b2, b3, b1 - least(b1, b2, b3) + 1 AS f1, b2 - least(b1, b2, b3) + 1 AS f2, b3 - least(b1, b2, b3) + 1 AS f3 FROM rel"
+    out["orient_points"] = "SELECT -CAST(p_size AS BIGINT) AS x1, p_retailprice AS x2, p_partkey FROM part"
+    out["rotated_points"] = "SELECT p_partkey, p_retailprice AS first, -CAST(p_size AS BIGINT) AS x1, p_retailprice AS x2 FROM part"
+    out["logical_form"] = f"SELECT p_size, p_retailprice FROM ({frontier_sql(WORKLOADS['frontier2_part'])})"
+    out["frontier_all_rows"] = "WITH s AS (SELECT o_orderkey, o_orderstatus, epoch_us(o_orderdate) AS t FROM orders), e AS (SELECT o_orderstatus, max(t) AS t FROM s GROUP BY 1), k AS (SELECT * FROM e WHERE NOT EXISTS (SELECT 1 FROM e q WHERE q.o_orderstatus < e.o_orderstatus AND q.t >= e.t)) SELECT s.* FROM s JOIN k USING (o_orderstatus, t)"
+    out["interval_join"] = "SELECT p.event_id AS purchase_id, count(*) AS events FROM events p JOIN events e ON e.user_id = p.user_id AND e.ts >= p.ts - INTERVAL 30 DAY AND e.ts < p.ts WHERE p.event_type = 'purchase' GROUP BY 1"
+    out["pivot_events"] = "SELECT user_id, " + ", ".join(f"count(*) FILTER (WHERE event_type = '{k}') AS n_{k}" for k in ("click", "view", "purchase", "signup", "error")) + " FROM events GROUP BY 1"
+    out["hash_sample"] = "SELECT o_orderkey FROM orders WHERE substr(md5(CAST(o_orderkey AS VARCHAR)), 1, 1) = '0'"
     names = ", ".join(c for c, _ in W5.dims)
     out["distinct_points"] = f"SELECT {names}, min(l_orderkey) AS l_orderkey, count(*) AS mult FROM lineitem GROUP BY ALL"
     w7 = WORKLOADS["frontier3_customer"]
