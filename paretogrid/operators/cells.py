@@ -104,7 +104,7 @@ def strictly_below(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 def coarsely_above(cells: np.ndarray, shape: Sequence[int], most: int = DENSE_CELLS) -> np.ndarray:
     """Cells that lie strictly above another, as far as a dense table of at most ``most`` blocks of cells shows it."""
     step = 0
-    while float(np.prod([float(((m - 1) >> step) + 2) for m in shape])) > most:
+    while any((m - 1) >> step for m in shape) and float(np.prod([float(((m - 1) >> step) + 2) for m in shape])) > most:
         step += 1
     q = (np.asarray(cells, dtype=np.int64) - 1) >> step
     # seen[i]: some occupied block at or below i on every axis; shifted by one, strictly below.

@@ -143,6 +143,8 @@ def run_points(points: DataFrame, axes: list[str], method: str, servers: int, *,
 def frontier_run(df: DataFrame, spec: FrontierSpec, method: str = "auto", servers: int = 8, **options) -> Run:
     """Orient and run; the result is in oriented axes x1..xd."""
     chosen = choose(spec.d) if method == "auto" else method
+    if chosen in GRID_METHODS and spec.d > 1:
+        options.setdefault("total", df.count())  # rows of the files, as no column is asked for; enough to size the sample
     return run_points(orient(df, spec), spec.axes, chosen, servers, **options)
 
 

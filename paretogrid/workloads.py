@@ -522,8 +522,6 @@ def hash_sample(spark, sf_dir):
 
 def stream_tumbling_frontier(spark, sf_dir):
     """The events stream, one frontier for each day, run over what is there."""
-    import os
-    import shutil
     import uuid
 
     from .functions.runtime import checkpoint_dir
@@ -538,8 +536,6 @@ def stream_tumbling_frontier(spark, sf_dir):
     name = f"paretogrid_stream_{uuid.uuid4().hex[:8]}"
     run = found.writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", f"{place}/state").trigger(availableNow=True).start()
     run.awaitTermination()
-    if os.path.isdir(place.removeprefix("file:")) and place.startswith("file:/tmp"):
-        shutil.rmtree(place.removeprefix("file:"), ignore_errors=True)
     return spark.table(name).select((-F.col("x1")).alias("t"), (-F.col("x2")).alias("value"))
 
 

@@ -132,6 +132,33 @@ def test_specs_are_checked():
     assert math.isclose(meter.epsilon({4: 25, 10: 10}, 100)[10], 1.0)
 
 
+@settings(max_examples=120, deadline=None)
+@given(st.integers(1, 4), st.integers(1, 4), st.lists(st.lists(st.integers(0, 4), min_size=4, max_size=4), min_size=1, max_size=30), st.integers(0, 10**6))
+def test_points_are_located_as_by_comparison(d, length, rows, seed):
+    rng = random.Random(seed)
+    points = [tuple(r[:d]) for r in rows]
+    bounds = [sorted({(p[k:] + p[:k])[: min(length, d)] for p in rng.sample(points, rng.randint(0, len(points)))}) for k in range(d)]
+    got = boundaries.Locator(bounds)([np.array([p[k] for p in points]) for k in range(d)])
+    for p, b in zip(points, got, strict=True):
+        assert b.tolist() == [1 + sum(x <= (p[k:] + p[:k])[: len(x)] for x in bounds[k]) for k in range(d)]
+
+
+@settings(max_examples=80, deadline=None)
+@given(st.integers(2, 4), st.lists(st.lists(st.integers(1, 9), min_size=4, max_size=4), min_size=1, max_size=60), st.integers(4, 300))
+def test_sparse_grids_have_the_same_frontier_and_limits(d, rows, most):
+    c = np.unique(np.array([r[:d] for r in rows]), axis=0)
+    assert (cells.relaxed_frontier(c, [9] * d, most) == cells.relaxed_frontier(c, [9] * d)).all()
+    rank = np.arange(len(c))[::-1].copy()
+    for i, least in enumerate(cellrep._least_below(c, rank, 999)):
+        below = [rank[j] for j in range(len(c)) if (c[j] < c[i]).all()]
+        assert least == min(below, default=999)
+    owner = np.arange(len(c)) % 3
+    exact, boxes = cellrep.servers_above(c, owner, 3), cellrep.servers_above(c, owner, 3, exact=0)
+    for j in range(len(c)):
+        assert {int(s) for s in np.flatnonzero(exact[j])} == {int(owner[i]) for i in range(len(c)) if (c[j] <= c[i]).all()}
+    assert not (exact & ~boxes).any()
+
+
 # ---- on Spark ----
 
 
@@ -285,6 +312,42 @@ def test_pruning_keeps_dominators_and_servers_get_their_own_partition(spark):
     assert {tuple(r) for r in local_frontier(combine(df, ["x1", "x2", "x3"], limit=3).coalesce(1), ["x1", "x2", "x3"]).collect()} == brute(rows)
 
 
+def test_many_servers_get_the_published_grid_and_share_the_load(spark):
+    rng = random.Random(2)
+    rows = [[float(a), float(b), float(-a - b)] for a, b in ((rng.randrange(10**6), rng.randrange(10**6)) for _ in range(4000))]
+    df = frame(spark, rows, 3).repartition(5)
+    for method in ("slab", "axis_firstfit", "axis_random"):
+        run = planner.frontier_run(df, spec(3), method, 256)
+        assert max(run.grid.shape) == (2048 if method == "axis_random" else 256) and run.wanted is None
+        got = meter.loads(run.rounds[0])
+        assert len(got) >= 250 or method == "axis_firstfit"
+        assert run.result.distinct().count() == 4000
+        if method == "slab":
+            assert max(got.values()) <= 3 * (2 * 256 + 1) * math.ceil(math.ceil(4000 / 256) / 256)
+    with pytest.warns(UserWarning, match="every second boundary"):
+        run = planner.frontier_run(df, spec(3), "slab", 64, listed=1000)
+    assert run.wanted == 64 and max(run.grid.shape) < 64 and run.result.distinct().count() == 4000
+
+
+def test_joins_of_all_pairs_are_bounded(spark):
+    df = P.orient(frame(spark, shapes(2, 60, 1)["uniform"], 2), spec(2))
+    for f in (lambda: baselines.by_definition(df, ["x1", "x2"], most=10), lambda: baselines.k_dominant(df, ["x1", "x2"], 1, most=10)):
+        with pytest.raises(ValueError, match="more than 10 points"):
+            f()
+
+
+@pytest.mark.parametrize("fmt", ["parquet", "orc", "csv", "json", "text"])
+def test_formats_round_trip(spark, tmp_path, fmt):
+    from paretogrid.sources.io import read, write
+
+    df = spark.range(20).selectExpr("cast(id as string) AS value", "id % 2 AS g") if fmt != "text" else spark.range(20).selectExpr("cast(id as string) AS value")
+    write(df, f"{tmp_path}/t", fmt)
+    back = read(spark, f"{tmp_path}/t", fmt, schema=df.schema if fmt in ("csv", "json") else None)
+    assert sorted(map(tuple, back.select(*df.columns).collect())) == sorted(map(tuple, df.collect()))
+    with pytest.raises(Exception, match="already exists"):
+        write(df, f"{tmp_path}/t", fmt)
+
+
 def test_sql_surface(spark):
     from paretogrid.functions.udtf import frontier_agg, register
 

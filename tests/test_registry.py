@@ -9,7 +9,7 @@ import pytest
 import __spark_entry__
 
 FOLDER = "/root/testdata/sf0.001"
-NAMES = ["frontier2_part_slab", "frontier3_customer_axis_firstfit", "frontier4_embeddings_shared2", "bucket_bounds", "relaxed_cells", "corner_groups", "group_data", "partitioned_frontier", "asof_orders_events", "frontier_layers", "most_dominating", "k_dominant", "ties_constant_axis"]
+NAMES = ["frontier2_part_slab", "frontier3_customer_axis_firstfit", "frontier4_embeddings_shared2", "bucket_bounds", "relaxed_cells", "corner_groups", "group_data", "partitioned_frontier", "asof_orders_events", "frontier_layers", "most_dominating", "k_dominant", "ties_constant_axis", "loads_p256", "firstfit_loads", "random_loads", "two_plane_cells", "strict_cell_pairs", "slid_cells", "logical_form", "frontier_all_rows", "interval_join", "pivot_events", "anticorrelated3_orders", "frontier2_lineitem_window"]
 
 
 def rows(cursor):
