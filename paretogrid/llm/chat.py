@@ -32,6 +32,8 @@ from pyspark.sql import Column, DataFrame, Window, functions as F, types as T
 #: Control strings that must not occur inside a text.
 CONTROL = ("<|", "[INST]", "[/INST]", "<s>", "</s>", "<<SYS>>", "<</SYS>>")
 TURN, TEXT, END = "<|turn|>", "<|text|>", "<|end|>"
+#: Levels of a JSON record that its fingerprint takes in; mappings reach no deeper.
+DEPTH = 4
 #: Assistant texts bear the loss.
 LOSS_ROLE = "assistant"
 
@@ -70,6 +72,7 @@ MAPPINGS = (
     Mapping(("messages", "messages.content", "messages.role"), "messages", "role", "content"),
     Mapping(("conversations", "conversations.from", "conversations.value"), "conversations", "from", "value"),
     Mapping(("conversation", "conversation.role", "conversation.text"), "conversation", "role", "text"),
+    Mapping(("data", "data.messages", "data.messages.content", "data.messages.role"), "data.messages", "role", "content"),
     Mapping(("completion", "prompt"), fields=(("prompt", "user"), ("completion", "assistant"))),
     Mapping(("prompt", "response"), fields=(("prompt", "user"), ("response", "assistant"))),
     Mapping(("prompt", "response", "system"), fields=(("system", "system"), ("prompt", "user"), ("response", "assistant"))),
@@ -94,17 +97,23 @@ def _hashed(paths: Column) -> Column:
     return F.sha2(F.array_join(F.array_sort(F.array_distinct(paths)), "\n").cast("binary"), 256)
 
 
-def layout_paths(record: Column) -> Column:
-    """A JSON object's field paths, two levels deep, arrays looked through at all their elements."""
-    fields = F.coalesce(F.from_json(F.coalesce(record, F.lit("{}")), "map<string,string>"), F.expr("cast(map() as map<string,string>)"))
-    none = F.expr("cast(array() as array<string>)")
+def layout_paths(record: Column, depth: int = DEPTH) -> Column:
+    """A JSON object's field paths, ``depth`` levels deep, arrays looked through at all their elements."""
+    none = F.expr("cast(map() as map<string,string>)")
 
-    def below(k: Column, value: Column) -> Column:
-        elements = F.coalesce(F.from_json(value, "array<string>"), F.array(value))
-        inner = F.flatten(F.transform(elements, lambda e: F.coalesce(F.when(F.substring(F.ltrim(e), 1, 1) == "{", F.json_object_keys(e)), none)))
-        return F.concat(F.array(k), F.transform(inner, lambda x: F.concat(k, F.lit("."), x)))
+    def inside(value: Column, prefix: Column | None, left: int) -> Column:
+        fields = F.coalesce(F.when(F.substring(F.ltrim(value), 1, 1) == "{", F.from_json(value, "map<string,string>")), none)
 
-    return F.flatten(F.map_values(F.transform_values(fields, below)))
+        def paths(field: Column) -> Column:
+            name = field["key"] if prefix is None else F.concat(prefix, F.lit("."), field["key"])
+            if left == 1:
+                return F.array(name)
+            elements = F.coalesce(F.from_json(field["value"], "array<string>"), F.array(field["value"]))
+            return F.concat(F.array(name), F.flatten(F.transform(elements, lambda e: inside(e, name, left - 1))))
+
+        return F.flatten(F.transform(F.map_entries(fields), paths))
+
+    return inside(F.coalesce(record, F.lit("")), None, depth)
 
 
 def layout_fingerprint(record: Column) -> Column:
@@ -130,17 +139,32 @@ def known_fingerprint(record: Column, mappings: Sequence[Mapping] = MAPPINGS) ->
     return F.get(F.transform(F.array(layout_paths(record)), pick), F.lit(0))
 
 
+def _element(kind: T.DataType) -> T.DataType:
+    while isinstance(kind, T.ArrayType):
+        kind = kind.elementType
+    return kind
+
+
 def schema_paths(schema: T.StructType) -> list[str]:
-    """Field paths of a table's columns, two levels deep, arrays looked through."""
+    """Field paths of a table's columns, at any depth, arrays looked through."""
     out = []
     for f in schema.fields:
-        kind = f.dataType
-        while isinstance(kind, T.ArrayType):
-            kind = kind.elementType
-        out += [f.name, *[f"{f.name}.{x}" for x in (kind.names if isinstance(kind, T.StructType) else ())]]
+        kind = _element(f.dataType)
+        out += [f.name, *[f"{f.name}.{x}" for x in (schema_paths(kind) if isinstance(kind, T.StructType) else ())]]
     return out
 
 
+def _messages(schema: T.StructType, path: str) -> Column | None:
+    """The array of messages at a path of a table, a single one as an array; None if it lies within an array itself."""
+    kind: T.DataType = schema
+    for name in path.split("."):
+        if not isinstance(kind, T.StructType):
+            return None
+        kind = kind[name].dataType
+    column = F.col(".".join(f"`{x}`" for x in path.split(".")))
+    return column if isinstance(kind, T.ArrayType) else F.array(column)
+
+
 def _canonical(m: Mapping):
     names = F.create_map(*[F.lit(x) for kv in ROLES.items() for x in kv])
     role, text = (lambda t: t[m.role].cast("string")), (lambda t: t[m.text].cast("string"))
@@ -194,7 +218,7 @@ def table_turns(table: DataFrame, conv_id: str, mappings: Sequence[Mapping] = MA
     are not null in it, and by the last one if there is none.
     """
     paths = schema_paths(table.drop(conv_id).schema)
-    fits = [m for m in _specific(mappings) if set(m.paths) <= set(paths)]
+    fits = [m for m in _specific(mappings) if set(m.paths) <= set(paths) and (not m.turns or _messages(table.schema, m.turns) is not None)]
     kinds = {f.name: f.dataType for f in table.schema.fields}
     value = lambda path: F.col(f"`{path}`").cast("string")
     number = lambda m: (F.col(f"`{m.number}`") if m.number in kinds else F.lit(None)).try_cast("bigint")
@@ -208,9 +232,7 @@ def table_turns(table: DataFrame, conv_id: str, mappings: Sequence[Mapping] = MA
         here = F.lit(True)
         for name in {x.split(".")[0] for x in m.paths} if i else ():
             here &= F.col(f"`{name}`").isNotNull()
-        messages = F.col(f"`{m.turns}`") if m.turns else None
-        if m.turns and not isinstance(kinds[m.turns], T.ArrayType):
-            messages = F.array(messages)
+        messages = _messages(table.schema, m.turns) if m.turns else None
         layout = F.when(here, F.lit(fingerprint(m.paths))).otherwise(layout)
         turns = F.when(here, _mapped(m, messages, value)).otherwise(turns)
         numbered = F.when(here, F.struct(number(m).alias("turn")) if m.number else F.lit(None).cast("struct<turn:bigint>")).otherwise(numbered)

@@ -75,21 +75,25 @@ def test_layouts_with_more_fields_and_unknown_ones_stay(spark, tmp_path):
         {"role": "Human", "text": '{"messages": 1}', "turn": 4},
         {"unknown": [{"role": "user"}]},
         {"prompt": "", "response": ""},
+        {"data": {"messages": [q, a | {"meta": {"n": [1]}}]}, "id": 1},
     ]
-    df = spark.createDataFrame([(i, json.dumps(r)) for i, r in enumerate(records)] + [(6, None), (3, '{"role": null, "text": null, "turn": 3}')], "conv_id bigint, record string")
+    df = spark.createDataFrame([(i, json.dumps(r)) for i, r in enumerate(records)] + [(8, None), (3, '{"role": null, "text": null, "turn": 3}')], "conv_id bigint, record string")
     got = {}
     for r in record_turns(df, "record", "conv_id").orderBy("conv_id", "turn").collect():
         got.setdefault(r.conv_id, []).append((r.n_turns, r.turn, r.role, r.text))
     assert got[0] == [(2, 0, "user", "q"), (2, 1, "assistant", "a")] and got[1] == [(2, 0, "user", ""), (2, 1, "assistant", "a")]
     assert [x[2] for x in got[2]] == ["system", "user", "assistant"]
     assert got[3] == [(1, 3, "", ""), (1, 4, "Human", '{"messages": 1}')]
-    assert got[4] == got[6] == [(None, None, None, None)] and got[5] == [(0, None, None, None)]
+    assert got[6] == [(2, 0, "user", "q"), (2, 1, "assistant", "a")]
+    assert got[4] == got[8] == [(None, None, None, None)] and got[5] == [(0, None, None, None)]
     df.write.parquet(f"{tmp_path}/conversations.parquet")
     made = {r.conv_id: r.n_turns for r in op4_chat_formatting(spark, str(tmp_path)).collect()}
-    assert made == {-1: 2, 0: 2, 1: 2, 2: 3, 3: 2, 4: None, 5: 0, 6: None}
+    assert made == {-1: 2, 0: 2, 1: 2, 2: 3, 3: 2, 4: None, 5: 0, 6: 2, 8: None}
     # Typed columns: a schema with two known layouts, and one with none.
     two = spark.createDataFrame([(1, [("human", "q", 1), ("gpt", "a", 2)], None, None, None), (2, None, 5, "user", "b"), (2, None, 4, "user", None)], "conv_id bigint, conversations array<struct<`from`:string,value:string,x:int>>, turn int, role string, text string")
     assert sorted(map(tuple, table_turns(two, "conv_id").select("conv_id", "turn", "role", "text").collect())) == [(1, 0, "user", "q"), (1, 1, "assistant", "a"), (2, 4, "user", ""), (2, 5, "user", "b")]
+    deep = spark.createDataFrame([(1, ([("user", "q"), ("assistant", "a")],))], "conv_id bigint, data struct<messages:array<struct<role:string,content:string>>>")
+    assert sorted(map(tuple, table_turns(deep, "conv_id").select("turn", "role", "text").collect())) == [(0, "user", "q"), (1, "assistant", "a")]
     assert [r.n_turns for r in table_turns(two.select("conv_id", "turn", "role"), "conv_id").collect()] == [None] * 3
 
 
