@@ -3,6 +3,10 @@
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame; its result is written as
 Parquet and read again as the next stage's documents.  All stages but the last return
 the columns of documents; the last returns the mix: how often each document is taken.
+
+Defined results of all stages: an empty table gives an empty one; a null text counts as an
+empty one; rows with a null or repeated doc_id are documents like any other; columns beside
+doc_id, text, source and n_chars pass unread, whatever their names.
 """
 
 from __future__ import annotations
@@ -27,7 +31,11 @@ def _beside(made: DataFrame, columns: list[str], names: list[str]) -> DataFrame:
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents predicted good by the pairwise ranker."""
+    """Documents predicted good by the pairwise ranker.
+
+    Null and empty texts are scored like others; equal rows have equal scores and stay or
+    go together; without labels of both kinds every document has the threshold's score and stays.
+    """
     ranker = train(docs, label_of(spark.read.parquet(f"{sf_dir}/labels.parquet"), "quality"))
     scored = _beside(score_quality(docs, ranker, keep=docs.columns), docs.columns, ["score", "predicted"])
     return scored.where("__predicted = 1").select(*docs.columns)
@@ -40,7 +48,10 @@ def _listed(keys: DataFrame) -> DataFrame:
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of linked rows the one with the least doc_id, then key; null ids come last.
 
-    A row's key is of its doc_id and text, so that only rows equal in both are copies of each other.
+    A row's key is of its doc_id and text, so that only rows equal in both are copies of each
+    other; of those, whatever their other columns, one stays.  Null and wordless texts link with
+    nothing.  Rows with one doc_id and different texts stay unless their texts link; ties of
+    doc_id go by the key, which is the same in every run.
     """
     keyed = docs.withColumn("__key", F.xxhash64(F.col("doc_id").isNull(), "doc_id", F.col("text").isNull(), "text"))
     links = cut(link_documents(keyed, doc_id="__key", shingle=5, threshold=Threshold(80, 100)).select(F.col("doc_id").alias("__key"), "component_id"))
@@ -56,7 +67,11 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that are not contaminated by the benchmark."""
+    """Documents that are not contaminated by the benchmark.
+
+    Null and wordless texts have no hits and stay, as all do with an empty benchmark;
+    repeated rows are judged one by one, and alike.
+    """
     found = decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), keep=docs.columns)
     found = found.toDF(*docs.columns, "n_words__", "n_hit__", "items__", "starts__", "ends__")
     judged = found.withColumns({"__bad": contaminated("n_hit__", "n_words__")})
@@ -64,7 +79,11 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def private_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents with personal data replaced by their kind."""
+    """Documents with personal data replaced by their kind.
+
+    Texts without any, null ones included, stay as they are; overlapping spans are replaced once; n_chars follows
+    the changed texts.
+    """
     found = _beside(find_private(docs, keep=docs.columns, mask=True), docs.columns, ["base", "spans", "masked"])
     changed = F.size("__spans") > 0
     put = {"text": F.when(changed, F.col("__masked")).otherwise(F.col("text"))}
@@ -74,7 +93,11 @@ def private_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """doc_id, source, size, source_size, target, copies and taken words."""
+    """doc_id, source, size, source_size, target, copies and taken words: a row for each document row.
+
+    A null source is a source of its own, the last; documents without words get whole copies by their
+    source's rate and take no words.
+    """
     return mix_sources(word_sizes(docs)).select("doc_id", "source", "size", "source_size", "target", "copies", "taken")
 
 
