@@ -246,3 +246,24 @@ def test_repetitive_texts_cost_in_proportion():
     began = time.time()
     start, end, text, item = index.hits(w.hashes(), w.first)
     assert len(start) == 60_000 - 12 and set(zip(text.tolist(), item.tolist())) == {(0, 0)} and time.time() - began < 5
+
+
+# ---- pipeline ----
+
+
+def test_pipeline_keeps_the_rows_that_brute_force_keeps(spark):
+    import corpus_pipeline
+    from test_text_operators import brute_contamination, brute_links
+
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    good = sorted((r.doc_id, r.text) for r in corpus_pipeline.quality_classifier(spark, docs, SMALL).collect())
+    links = brute_links(good, 5, 80, 100)
+    alone = [r for r in good if links[r[0]][1] == r[0]]
+    items = duckdb.sql(f"SELECT item_id, text FROM '{SMALL}/benchmark.parquet'").fetchall()
+    judged = {r[0]: (r[1], r[2]) for r in brute_contamination(alone, items)}
+    clean = [r for r in alone if not (judged[r[0]][1] > 0 and 20 * judged[r[0]][1] >= judged[r[0]][0])]
+    masked = {r.doc_id: r.text for r in corpus_pipeline.private_data(spark, docs, SMALL).collect()}
+    got = rows_of(corpus_pipeline.run(spark, SMALL))
+    assert 0 < len(clean) < len(good) and set(got) == {d for d, _ in clean}
+    for d, r in got.items():
+        assert r.size == len(WORD.findall(masked[d] or "")) and r.taken == r.copies * r.size <= 3 * r.size
