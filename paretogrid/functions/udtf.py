@@ -8,25 +8,46 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
-from ..operators.kernels import frontier
+from ..operators.kernels import Sweep, frontier
 
 
 class _Frontier:
     """Rows of a partition that no other row is at or below on all numeric columns given as ``x1..xd``.
 
-    Called with TABLE(...) PARTITION BY ... ORDER BY (x1, ..., xd), so one pass with the
-    frontier so far is enough.
+    Called with TABLE(...) PARTITION BY ... ORDER BY (x1, ..., xd), so one pass is enough.
+    Rows are gathered and decided ``ROWS`` at a time by the kernel; what it holds between
+    is a staircase for up to three axes, else the frontier so far.
     """
 
+    ROWS = 4096
+
     def __init__(self):
-        self.kept: list[tuple] = []
+        self.rows: list[tuple] = []
+        self.names: list[str] | None = None
+        self.sweep, self.known = Sweep(), None
 
     def eval(self, row) -> Iterator[tuple]:
-        values = row.asDict()
-        p = tuple(v for k, v in sorted(values.items()) if k[:1] == "x" and k[1:].isdigit())
-        if not any(all(a <= b for a, b in zip(q, p, strict=True)) for q in self.kept):
-            self.kept.append(p)
-            yield values.get("g"), list(map(float, p))
+        if self.names is None:
+            self.names = sorted((k for k in row.asDict() if k[:1] == "x" and k[1:].isdigit()), key=lambda k: int(k[1:]))
+        self.rows.append((row["g"] if "g" in row else None, *(row[k] for k in self.names)))
+        if len(self.rows) >= self.ROWS:
+            yield from self.decided()
+
+    def terminate(self) -> Iterator[tuple]:
+        yield from self.decided()
+
+    def decided(self) -> Iterator[tuple]:
+        if not self.rows:
+            return
+        p = np.array([r[1:] for r in self.rows], dtype=np.float64)
+        if p.shape[1] <= 3:
+            kept = np.flatnonzero(self.sweep.feed(np.hstack([np.zeros((len(p), 3 - p.shape[1])), p])))
+        else:
+            kept = np.sort(frontier(p, self.known))
+            self.known = p[kept] if self.known is None else np.concatenate([self.known, p[kept]])
+        for i in kept.tolist():
+            yield self.rows[i][0], p[i].tolist()
+        self.rows = []
 
 
 def register(spark: SparkSession) -> None:

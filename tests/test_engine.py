@@ -356,6 +356,12 @@ def test_sql_surface(spark):
     df.createOrReplaceTempView("given")
     rows = spark.sql("SELECT * FROM frontier(TABLE(given) PARTITION BY g ORDER BY (x1, x2))").collect()
     assert sorted((r.g, *r.point) for r in rows) == [("a", 1.0, 4.0), ("a", 2.0, 2.0), ("b", 3.0, 3.0)]
+    for d in (1, 3, 4):
+        given_rows = shapes(max(d, 2), 60, 5)["ties"]
+        frame(spark, [r[:d] for r in given_rows], d).toDF("id", *[f"x{k}" for k in range(1, d + 1)]).withColumn("g", F.lit("a")).createOrReplaceTempView("many")
+        order = ", ".join(f"x{k}" for k in range(1, d + 1))
+        got = spark.sql(f"SELECT * FROM frontier(TABLE(many) PARTITION BY g ORDER BY ({order}))").collect()
+        assert {tuple(r.point) for r in got} == brute([r[:d] for r in given_rows]) and len(got) == len(brute([r[:d] for r in given_rows]))
     assert spark.sql("SELECT dominates2(1, 1, 1, 2), dominates2(1, 1, 1, 1)").first()[:] == (True, False)
     assert {r.g: r.points for r in frontier_agg(df, ["g"], ["x1", "x2"]).collect()} == {"a": [[1.0, 4.0], [2.0, 2.0]], "b": [[3.0, 3.0]]}
     got = {tuple(r) for r in spark.sql(baselines.not_exists("given", [("x1", "min"), ("x2", "max")])).collect()}
