@@ -15,7 +15,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.window import Window
 
-from ..functions.runtime import ship
+from ..functions.runtime import cut, ship
 from .boundaries import bucket_id
 
 CHUNK = 256
@@ -251,7 +251,7 @@ def window_frontier_slabs(points: DataFrame, axes: Sequence[str], bounds: list[t
     """
     a, b = axes
     slabs = points.select(bucket_id(axes, 0, bounds).alias("__slab"), a, b)
-    local = window_frontier_2d(slabs, axes, ["__slab"])
+    local = cut(window_frontier_2d(slabs, axes, ["__slab"]))  # read three times below
     least = local.groupBy("__slab").agg(F.min(b).alias("__own"))
     later = F.broadcast(least.toDF("__before", "__own"))
     before = least.select("__slab").join(later, F.col("__before") < F.col("__slab")).groupBy("__slab").agg(F.min("__own").alias("__least"))
