@@ -24,12 +24,16 @@ def loads(sent: DataFrame) -> dict[int, int]:
     return {r["server"]: r["count"] for r in sent.groupBy("server").count().collect()}  # a row for each server
 
 
-def executed_steps(run: Run) -> int:
-    """Communication steps of the physical plan: its shuffles, broadcasts aside."""
-    plan = run.result._jdf.queryExecution().executedPlan().toString()
+def _shuffles(df: DataFrame) -> int:
+    plan = df._jdf.queryExecution().executedPlan().toString()
     return len(re.findall(r"(?<!Reused)(?<!Broadcast)Exchange (?!\[)", plan))
 
 
+def executed_steps(run: Run) -> int:
+    """Communication steps of the physical plan: its shuffles, broadcasts and those of the input aside."""
+    return _shuffles(run.result) - _shuffles(run.grid.points_df)
+
+
 def neighbour_data(cells: np.ndarray, counts: np.ndarray) -> int:
     """The most points in a frontier cell's lower neighbours, itself included."""
     most, step = 0, max(1, 4_000_000 // max(1, len(cells)))
