@@ -61,6 +61,8 @@ RARE = _U(1) << _U(63)
 START = RARE - _U(1)
 #: Numbers of rare words within a packet.
 LOCAL = 1 << 31
+#: What is added to a word as a context that is dealt over buckets, in a packet.
+SPLIT = _U(1) << _U(62)
 
 
 def _hashes(w) -> np.ndarray:
@@ -99,8 +101,9 @@ class Unigrams:
     d: np.ndarray
     scale: float
     unknown: float
-    hashes: np.ndarray
-    counts: np.ndarray
+    hashes: np.ndarray  # of the dictionary's words, ascending
+    rank: np.ndarray  # and their ids, from the most frequent on
+    counts: np.ndarray  # by id
     rest: bool
 
     def probability(self, c: np.ndarray) -> np.ndarray:
@@ -109,12 +112,14 @@ class Unigrams:
         return np.where(c > 0, discounted(c, self.d) / self.tokens * self.scale, self.unknown)
 
     def ids(self, h: np.ndarray) -> np.ndarray:
-        """Ids of hashes: the place in the dictionary, or the hash with its top bit set."""
+        """Ids of hashes: the rank in the dictionary, or the hash with its top bit set."""
         words, back = np.unique(h, return_inverse=True)
         i = np.searchsorted(self.hashes, words)
         held = i < len(self.hashes)
         held[held] = self.hashes[i[held]] == words[held]
-        return np.where(held, i.astype(_U), words | RARE)[back]
+        out = words | RARE
+        out[held] = self.rank[i[held]]
+        return out[back]
 
     def known_counts(self, ids: np.ndarray) -> np.ndarray:
         """Counts of dictionary words; 0 for other ids."""
@@ -225,7 +230,10 @@ def fit_unigrams(table: DataFrame, dictionary: int = DICTIONARY) -> Unigrams:
     hashes, counts = (np.concatenate(x) for x in zip(*[_words_of(r) for r in found], strict=True)) if found else (np.empty(0, dtype=_U), np.empty(0, dtype=np.int64))
     if not len(counts) or counts.max() < 1 << 31:
         counts = counts.astype(np.int32)
-    return Unigrams(tokens, types, int(texts.sum()), d, scale, unknown, hashes, counts, len(hashes) < types)
+    order = np.argsort(-counts, kind="stable")
+    rank = np.empty(len(counts), dtype=np.uint32)
+    rank[order] = np.arange(len(counts))
+    return Unigrams(tokens, types, int(texts.sum()), d, scale, unknown, hashes, rank, counts[order], len(hashes) < types)
 
 
 # ---- blocks ----
@@ -371,17 +379,16 @@ class _Block:
         """The distinct n-grams of order k; lower orders have been absorbed."""
         self.context = self._before(self.gram, START)
         self.size = self._before(self.c[k - 1], self.model.texts)
-        context, word, model = self.context, self.word, self.model
-        if k == 2:  # by the words' hashes, of which ids keep the order
-            place = context << _U(1)
-            held = context < _U(len(model.hashes))
-            place[held] = model.hashes[context[held].astype(np.int64)] << _U(1)
-        else:
-            place = context.copy()
+        context, word = self.context, self.word
         parts = -(-self.size // self.learned.hot)
         hot = parts > 1
+        place = context << _U(1) if k == 2 else context.copy()
         place[hot] = mix(context[hot] + mix(word[hot], 2) % parts[hot].astype(_U) + _U(1))
-        bucket = ((place >> _U(32)) * _U(self.learned.buckets)) >> _U(32)
+        buckets = _U(self.learned.buckets)
+        bucket = ((place >> _U(32)) * buckets) >> _U(32)
+        if k == 2:  # by rank, which deals frequent words evenly
+            plain = (context < SPLIT) & ~hot
+            bucket[plain] = context[plain] % buckets
         order = np.lexsort((word, context, bucket))
         b, v, w = bucket[order], context[order], word[order]
         fresh = np.append(True, (v[1:] != v[:-1]) | (w[1:] != w[:-1])) if len(v) else np.empty(0, dtype=bool)
@@ -406,7 +413,7 @@ class _Block:
         for i, j in zip(first.tolist(), np.append(first[1:], len(e.bucket)).tolist(), strict=True):
             p, q = int(e.run_of[i]), int(e.run_of[j - 1]) + 1
             payload = _frame(
-                _deltas(e.context[e.run[p:q]]),
+                _short_contexts(e.context[e.run[p:q]], hot[p:q], k, self.learned.buckets),
                 _small(size[p:q]),
                 *_short(e.word[i:j]),
                 _small(train[i:j]),
@@ -452,6 +459,26 @@ class _Block:
         self.gram = mix(self.context * _U(0x9E3779B97F4A7C15) + self.word, 50 + k) & ~_U(0xFF)
 
 
+def _short_contexts(names: np.ndarray, hot: np.ndarray, k: int, buckets: int) -> np.ndarray:
+    """Steps between a packet's contexts; of words as contexts the bucket tells a part."""
+    if k > 2:
+        return _deltas(names)
+    out, word = names.copy(), names < SPLIT
+    out[word & ~hot] //= _U(buckets)
+    out[word & hot] += SPLIT
+    return _deltas(out)
+
+
+def _long_contexts(steps: np.ndarray, bucket: int, k: int, buckets: int) -> np.ndarray:
+    out = np.cumsum(steps)
+    if k > 2:
+        return out
+    plain, dealt = out < SPLIT, (out >= SPLIT) & (out < START)
+    out[plain] = out[plain] * _U(buckets) + _U(bucket)
+    out[dealt] -= SPLIT
+    return out
+
+
 def _small(x: np.ndarray) -> np.ndarray:
     return x.astype(np.uint32) if not len(x) or x.max() < 1 << 32 else x.astype(np.int64)
 
@@ -529,7 +556,7 @@ def _counting(model, learned: Learned, k: int):
                 blocks.append(r["block"])
                 runs.append(len(context))
                 entries.append(len(word))
-                put = (np.cumsum(context)[own], word, train, lower.astype(np.int64) if len(lower) else np.zeros(len(word), dtype=np.int64), np.unpackbits(hot, count=len(context)).astype(bool)[own], shown.astype(np.int64)[own] if len(shown) else np.zeros(len(word), dtype=np.int64))
+                put = (_long_contexts(context, bucket, k, learned.buckets)[own], word, train, lower.astype(np.int64) if len(lower) else np.zeros(len(word), dtype=np.int64), np.unpackbits(hot, count=len(context)).astype(bool)[own], shown.astype(np.int64)[own] if len(shown) else np.zeros(len(word), dtype=np.int64))
                 for have, x in zip(columns, put, strict=True):
                     have.append(x)
         context, word, train, lower, hot, shown = (np.concatenate(x) for x in columns)
@@ -552,12 +579,13 @@ def _counting(model, learned: Learned, k: int):
         covered = np.bincount(run_of[seen], weights=lower_p[seen], minlength=len(run_at))
         total = np.bincount(run_of, weights=c, minlength=len(run_at))
         bare = (few.sum(axis=1) == 0) & (total > 0)
-        for i in np.flatnonzero(hot[lead][run_at]).tolist():
+        dealt = hot[lead][run_at]
+        for i in np.flatnonzero(dealt).tolist():
             yield _rows(_PART_KINDS, [HOT_SUMS, int(v[run_at[i]].view(np.int64)), 0, [*few[i].astype(float), covered[i]], b""])
         yield _rows(_PART_KINDS, [COUNTS, bucket, 0, [0.0, *(float(np.count_nonzero(c == r)) for r in range(1, K + 2))], b""])
         kept_runs, kept_sizes = np.unique(run_of[seen], return_counts=True)
         if len(kept_runs):
-            yield _rows(_PART_KINDS, [NGRAMS, bucket, 0, [], _frame(_deltas(v[run_at[kept_runs]]), _small(kept_sizes), *_short(w[seen]), _small(c[seen]))])
+            yield _rows(_PART_KINDS, [NGRAMS, bucket, 0, [], _frame(_short_contexts(v[run_at[kept_runs]], dealt[kept_runs], k, learned.buckets), _small(kept_sizes), *_short(w[seen]), _small(c[seen]))])
         del context, word, train, lower, hot, shown, order
         base = 0
         for block, r, n in zip(blocks, runs, entries, strict=True):
@@ -615,17 +643,19 @@ class Katz:
     def counts(self, k: int) -> DataFrame:
         """(context, word, n) of the training n-grams of order k >= 2.
 
-        Words are places in the dictionary, or hashes with the top bit set; contexts of
+        Words are ranks in the dictionary, or hashes with the top bit set; contexts of
         order two are words too, or the start mark, and of higher orders hashes.
         """
 
+        buckets = self.learned.buckets
+
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                for payload in batch.column(0):
+                for bucket, payload in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                     context, size, short, rare, n = _unframe(payload.as_py())
-                    yield pa.RecordBatch.from_arrays([pa.array(np.repeat(np.cumsum(context), size).view(np.int64)), pa.array(_long(short, rare).view(np.int64)), pa.array(n.astype(np.int64))], names=["context", "word", "n"])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.repeat(_long_contexts(context, bucket, k, buckets), size).view(np.int64)), pa.array(_long(short, rare).view(np.int64)), pa.array(n.astype(np.int64))], names=["context", "word", "n"])
 
-        return self.tables[k].select("payload").mapInArrow(run, "context bigint, word bigint, n bigint")
+        return self.tables[k].select("bucket", "payload").mapInArrow(run, "context bigint, word bigint, n bigint")
 
     def scores(self, doc_id: str = "doc_id") -> DataFrame:
         """For each row: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
@@ -693,7 +723,7 @@ def fit_katz(
             sums.setdefault(r.bucket & 0xFFFFFFFFFFFFFFFF, [0.0] * (K + 1))[r.pos] = r.n
         learned = Learned(buckets, hot, learned.d | {k: discounts(n)}, learned.sums | {k: sums})
         answers.append(_answers(parts, k))
-        tables[k] = parts.where(F.col("kind") == NGRAMS).select("payload")
+        tables[k] = parts.where(F.col("kind") == NGRAMS).select("bucket", "payload")
     return Katz(model, learned, order, table, blocks, answers, tables)
 
 

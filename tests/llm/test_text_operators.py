@@ -372,13 +372,17 @@ def test_katz_of_a_common_context_without_small_counts(spark, rows, hot, order):
 
 
 def test_katz_count_tables(docs, rows):
-    fitted = fit_katz(docs, F.lit(False), order=3, dictionary=40, block_tokens=3000)
+    fitted = fit_katz(docs, F.lit(False), order=3, dictionary=40, block_tokens=3000, bucket_tokens=700)
     for k in (2, 3):
         seen = Counter()
         for r in rows:
             w = ["<s>"] * (k - 1) + spaced(r[1], True) + [None]
             seen.update(tuple(w[i : i + k]) for i in range(len(w) - k + 1))
-        assert sorted(r.n for r in fitted.counts(k).collect()) == sorted(seen.values())
+        got = fitted.counts(k).collect()
+        assert sorted(r.n for r in got) == sorted(seen.values())
+        # Contexts and words are told apart as they are in the texts.
+        assert sorted(Counter(r.context for r in got).values()) == sorted(Counter(g[:-1] for g in seen).values())
+        assert sorted(Counter(r.word for r in got).values()) == sorted(Counter(g[-1] for g in seen).values())
 
 
 def test_katz_without_training_rows(docs, no_docs, rows):
