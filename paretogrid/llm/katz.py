@@ -47,9 +47,9 @@ from .textkernel import SPACED, mix, tokenize
 
 ORDER = 2
 DICTIONARY = 1 << 22
-BUCKET_TOKENS = 3_000_000
+BUCKET_TOKENS = 2_500_000
 HOT = 750_000
-BLOCK_TOKENS = 1_250_000
+BLOCK_TOKENS = 1_000_000
 FLUSH_WORDS = 1_200_000
 #: Counts up to this are discounted.
 K = 5
