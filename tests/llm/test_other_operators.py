@@ -97,6 +97,27 @@ def test_layouts_with_more_fields_and_unknown_ones_stay(spark, tmp_path):
     assert [r.n_turns for r in table_turns(two.select("conv_id", "turn", "role"), "conv_id").collect()] == [None] * 3
 
 
+def test_op4_columns_follow_the_contract(spark, tmp_path):
+    from paretogrid.llm.queries import op4_chat_formatting
+
+    mark = "\ufeff"
+    texts = ["a", f"{mark}b", mark, f"x{mark}", f"{mark}{mark}<s>", "", None, "\\", "<", "|>", "<<|end|>", "\n\n", "\r\u2028\x00", "😀\U0010ffff", "[[INST]\\[/INST]", "<|\\|>", "\ufffe"]
+    roles = ["user", "assistant", "assistant", None, "", "Assistant", "sys\ntem", "<|text|>", f"{mark}assistant", "assistant<"]
+    rng = random.Random(6)
+    rows = [(1, i, "assistant", t) for i, t in enumerate(texts)] + [(2, None, "user", "last"), (2, 4, "assistant", "first"), (None, 2, None, None), (-1, 5, "assistant", "own")]
+    rows += [(3 + n % 40, n, rng.choice(roles), "".join(rng.choice(["<", "|", "\\", "s", *(t or "" for t in texts)]) for _ in range(rng.randint(0, 6)))) for n in range(400)]
+    spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string").repartition(5).write.parquet(f"{tmp_path}/conversations.parquet")
+    both = "</s>[INST] ok [/INST]"
+    rows += [(-1, 0, "user", both), (-1, 1, "assistant", both)]
+    want, sha = {}, lambda x: hashlib.sha256(x.encode()).hexdigest()
+    for c in {r[0] for r in rows}:
+        own = [(r[2] or "", r[3] or "") for r in sorted((r for r in rows if r[0] == c), key=lambda r: (r[1] is None, r[1] or 0))]
+        loss = "".join(t for role, t in own if role == "assistant")
+        want[c] = (len(own), sha("".join(f"{role}\n{t}\n" for role, t in own)), len(loss), sha(loss))
+    got = {r.conv_id: (r.n_turns, r.turns_sha256, r.loss_chars, r.loss_sha256) for r in op4_chat_formatting(spark, str(tmp_path)).collect()}
+    assert got == want
+
+
 # ---- licenses ----
 
 
