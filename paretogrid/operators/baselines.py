@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Iterator, Sequence
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from ..functions.points import dominates
-from ..functions.runtime import cut
-from .kernels import combine, local_frontier
+from ..functions.runtime import cut, ship
+from .kernels import combine, k_dominated, local_frontier, matrix
 
 
 #: Distinct points that a join of all pairs may have.
@@ -30,6 +32,54 @@ def by_definition(points: DataFrame, axes: Sequence[str], most: int = ALL_PAIRS)
     return p.join(q, dominates([F.col(f"__{x}") for x in axes], [F.col(x) for x in axes], strict_any=True), "left_anti")
 
 
+def _held(points: DataFrame, axes: Sequence[str], most: int | None) -> DataFrame:
+    """The distinct points, kept; counted first if the caller sets a limit."""
+    return cut(points.select(*axes).distinct()) if most is None else _few(points, axes, most)
+
+
+def _kept_rows(df: DataFrame, axes: Sequence[str], choose: Callable[[np.ndarray], np.ndarray], rounds: bool) -> DataFrame:
+    """The rows of each partition that ``choose`` keeps: of all at once, or after each batch of those kept and new (``rounds``)."""
+    ship(df.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        p = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            held.append(batch)
+            own = matrix(batch, axes)
+            p = own if p is None else np.concatenate([p, own])
+            if rounds:
+                left = choose(p)
+                held, p = pa.Table.from_batches(held).take(pa.array(left)).combine_chunks().to_batches(), p[left]
+        if held:
+            table = pa.Table.from_batches(held)
+            yield from (table if rounds else table.take(pa.array(choose(p)))).to_batches(max_chunksize=10_000)
+
+    return df.mapInArrow(run, df.schema)
+
+
+def _merged(df: DataFrame, axes: Sequence[str], choose: Callable[[np.ndarray], np.ndarray], rounds: bool, fan_in: int = 16) -> DataFrame:
+    """What ``choose`` keeps within partitions, met in a tree of the given fan-in down to one partition."""
+    out = _kept_rows(df, axes, choose, rounds)
+    parts = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    while parts > 1:
+        parts = -(-parts // fan_in)
+        out = _kept_rows(out.repartition(parts), axes, choose, rounds)
+    return out
+
+
+def _numbered(df: DataFrame, axes: Sequence[str]) -> tuple[DataFrame, np.ndarray]:
+    """The rows with a number (``__i``), kept, and their points in that order, on the driver."""
+    kept = cut(df.repartition(1).sortWithinPartitions(*axes).withColumn("__i", F.monotonically_increasing_id()))
+    batches = [b for b in kept.toArrow().combine_chunks().to_batches() if b.num_rows]
+    if not batches:
+        return kept, np.empty((0, len(axes)))
+    at = np.concatenate([b.column(b.num_columns - 1).to_numpy() for b in batches])
+    return kept, np.concatenate([matrix(b, axes) for b in batches])[np.argsort(at)]
+
+
 def most_dominating(points: DataFrame, axes: Sequence[str], k: int, most: int = ALL_PAIRS) -> DataFrame:
     """The k points that dominate most others (``dominated``), ties by the axes; all pairs of at most ``most`` points."""
     p = _few(points, axes, most)
@@ -39,13 +89,29 @@ def most_dominating(points: DataFrame, axes: Sequence[str], k: int, most: int =
     return counts.orderBy(F.desc("dominated"), *axes).limit(k)
 
 
-def k_dominant(points: DataFrame, axes: Sequence[str], k: int, most: int = ALL_PAIRS) -> DataFrame:
-    """Points that no other is at or below on k axes, below on one; all pairs of at most ``most`` points."""
-    p = _few(points, axes, most)
-    q = p.toDF(*[f"__{x}" for x in axes])
-    at = sum((F.col(f"__{x}") <= F.col(x)).cast("int") for x in axes)
-    below = sum((F.col(f"__{x}") < F.col(x)).cast("int") for x in axes)
-    return p.join(q, (at >= k) & (below >= 1), "left_anti")
+def k_dominant(points: DataFrame, axes: Sequence[str], k: int, most: int | None = None) -> DataFrame:
+    """Points that no other is at or below on k axes, below on one; of at most ``most`` points, if set.
+
+    A point that another beats on all axes goes by that, and whatever it rules out the other
+    rules out too; so partitions first drop such points.  Those left that are ruled out
+    nowhere on the way are compared with all that are left.
+    """
+    p = _held(points, axes, most)
+    if k > len(axes):
+        return p
+    left = cut(combine(p, axes))
+    few, q = _numbered(_merged(left, axes, lambda x: np.flatnonzero(~k_dominated(x, x, k)), False), axes)
+    sent = p.sparkSession.sparkContext.broadcast(q)
+
+    def out(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        gone = np.zeros(len(sent.value), dtype=bool)
+        for batch in batches:
+            at = np.flatnonzero(~gone)
+            if batch.num_rows and len(at):
+                gone[at] = k_dominated(sent.value[at], matrix(batch, axes), k)
+        yield pa.RecordBatch.from_arrays([pa.array(np.flatnonzero(gone))], names=["__i"])
+
+    return few.join(left.mapInArrow(out, "__i bigint").distinct(), "__i", "left_anti").select(*axes)
 
 
 def single_server(points: DataFrame, axes: Sequence[str]) -> DataFrame:

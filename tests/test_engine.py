@@ -336,6 +336,29 @@ def test_joins_of_all_pairs_are_bounded(spark):
             f()
 
 
+@pytest.mark.parametrize("shape", ["uniform", "ties", "anti"])
+def test_dominating_points_of_any_number(spark, monkeypatch, shape):
+    monkeypatch.setattr(baselines, "ALL_PAIRS", 10)  # no limit of theirs
+    for d, k in ((5, 4), (3, 3), (2, 1), (2, 3)):
+        rows = shapes(d, 700, 5)[shape]
+        own = sorted(set(map(tuple, rows)))
+        want = [p for p in own if not any(sum(a <= b for a, b in zip(q, p)) >= k and any(a < b for a, b in zip(q, p)) for q in own)]
+        df = P.orient(frame(spark, rows, d).repartition(5), spec(d))
+        assert sorted(map(tuple, baselines.k_dominant(df, [f"x{i + 1}" for i in range(d)], k).collect())) == want
+
+
+def test_dominating_points_without_any(spark):
+    df = P.orient(frame(spark, shapes(3, 5, 1)["uniform"], 3), spec(3)).limit(0)
+    assert baselines.k_dominant(df, ["x1", "x2", "x3"], 2).count() == 0
+
+
+def test_more_points_than_a_join_of_pairs_takes(spark):
+    rng = np.random.default_rng(3)
+    rows = rng.random((60_000, 3))
+    df = P.orient(frame(spark, rows.tolist(), 3), spec(3))
+    assert baselines.k_dominant(df, ["x1", "x2", "x3"], 3).count() == len(frontier(rows))
+
+
 @pytest.mark.parametrize("fmt", ["parquet", "orc", "csv", "json", "text"])
 def test_formats_round_trip(spark, tmp_path, fmt):
     from paretogrid.sources.io import read, write
