@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, functions as F
 
 from ..functions.points import dominates
 from ..functions.runtime import cut, ship
-from .kernels import combine, k_dominated, local_frontier, matrix
+from .kernels import combine, dominated_counts, k_dominated, local_frontier, matrix, skyband
 
 
 #: Distinct points that a join of all pairs may have.
@@ -80,13 +80,28 @@ def _numbered(df: DataFrame, axes: Sequence[str]) -> tuple[DataFrame, np.ndarray
     return kept, np.concatenate([matrix(b, axes) for b in batches])[np.argsort(at)]
 
 
-def most_dominating(points: DataFrame, axes: Sequence[str], k: int, most: int = ALL_PAIRS) -> DataFrame:
-    """The k points that dominate most others (``dominated``), ties by the axes; all pairs of at most ``most`` points."""
-    p = _few(points, axes, most)
-    q = p.toDF(*[f"__{x}" for x in axes])
-    pairs = p.join(q, dominates([F.col(x) for x in axes], [F.col(f"__{x}") for x in axes], strict_any=True), "left")
-    counts = pairs.groupBy(*axes).agg(F.count(f"__{axes[0]}").alias("dominated"))
-    return counts.orderBy(F.desc("dominated"), *axes).limit(k)
+def most_dominating(points: DataFrame, axes: Sequence[str], k: int, most: int | None = None) -> DataFrame:
+    """The k points that dominate most others (``dominated``), ties by the axes; of at most ``most`` points, if set.
+
+    Whatever dominates a point dominates more than it, so only points with fewer than k
+    dominators can be among the first k.  Those are counted against all points.
+    """
+    p = _held(points, axes, most)
+    few, q = _numbered(_merged(p, axes, lambda x: skyband(x, k), True), axes)
+    ship(p.sparkSession)
+    sent = p.sparkSession.sparkContext.broadcast(q)
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        n = np.zeros(len(sent.value), dtype=np.int64)
+        for batch in batches:
+            if batch.num_rows:
+                n += dominated_counts(sent.value, matrix(batch, axes))
+        at = np.flatnonzero(n)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(n[at])], names=["__i", "__n"])
+
+    # Each of the few is counted once at or above itself.
+    counts = p.mapInArrow(count, "__i bigint, __n bigint").groupBy("__i").agg((F.sum("__n") - 1).alias("dominated"))
+    return few.join(counts, "__i").select(*axes, "dominated").orderBy(F.desc("dominated"), *axes).limit(k)
 
 
 def k_dominant(points: DataFrame, axes: Sequence[str], k: int, most: int | None = None) -> DataFrame:

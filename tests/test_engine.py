@@ -339,6 +339,13 @@ def test_joins_of_all_pairs_are_bounded(spark):
 @pytest.mark.parametrize("shape", ["uniform", "ties", "anti"])
 def test_dominating_points_of_any_number(spark, monkeypatch, shape):
     monkeypatch.setattr(baselines, "ALL_PAIRS", 10)  # no limit of theirs
+    for d, k in ((3, 5), (2, 1)):
+        rows = shapes(d, 900, 4)[shape] + [[0.0] * d, [0.0] * d]
+        own = sorted(set(map(tuple, rows)))
+        n = {p: sum(q != p and all(a <= b for a, b in zip(p, q)) for q in own) for p in own}
+        want = sorted(((*p, c) for p, c in n.items()), key=lambda r: (-r[-1], r[:-1]))[:k]
+        df = P.orient(frame(spark, rows, d).repartition(5), spec(d))
+        assert [tuple(r) for r in baselines.most_dominating(df, [f"x{i + 1}" for i in range(d)], k).collect()] == want
     for d, k in ((5, 4), (3, 3), (2, 1), (2, 3)):
         rows = shapes(d, 700, 5)[shape]
         own = sorted(set(map(tuple, rows)))
@@ -349,13 +356,16 @@ def test_dominating_points_of_any_number(spark, monkeypatch, shape):
 
 def test_dominating_points_without_any(spark):
     df = P.orient(frame(spark, shapes(3, 5, 1)["uniform"], 3), spec(3)).limit(0)
-    assert baselines.k_dominant(df, ["x1", "x2", "x3"], 2).count() == 0
+    assert baselines.most_dominating(df, ["x1", "x2", "x3"], 5).count() == 0 == baselines.k_dominant(df, ["x1", "x2", "x3"], 2).count()
 
 
 def test_more_points_than_a_join_of_pairs_takes(spark):
     rng = np.random.default_rng(3)
     rows = rng.random((60_000, 3))
     df = P.orient(frame(spark, rows.tolist(), 3), spec(3))
+    got = baselines.most_dominating(df, ["x1", "x2", "x3"], 5).collect()
+    counts = [int((rows >= np.array(r[:3])).all(axis=1).sum()) - 1 for r in got]
+    assert [r.dominated for r in got] == counts == sorted(counts, reverse=True)
     assert baselines.k_dominant(df, ["x1", "x2", "x3"], 3).count() == len(frontier(rows))
 
 
