@@ -211,6 +211,32 @@ def test_ranker_generalises_and_ignores_held_out_labels(graded):
     assert {r.score for r in score_quality(docs, flat).collect()} == {CUT}
 
 
+def test_ranker_learns_from_every_labelled_text(spark, graded, monkeypatch):
+    from paretogrid.llm import pairwise_quality as pq
+    from paretogrid.llm.labelled import fold
+
+    docs, labels = graded
+    whole = train(docs, label_of(labels, "quality"))
+    monkeypatch.setattr(pq, "MAX_TRAIN", 5)
+    again = train(docs, label_of(labels, "quality"))
+    assert np.array_equal(whole.centre, again.centre) and np.array_equal(whole.scale, again.scale)
+    assert np.allclose(whole.weights, again.weights, atol=0.01) and abs(whole.threshold - again.threshold) < 0.05
+    # The slope of the loss over all pairs, one by one, is nil; no merit parts the labels better.
+    own = label_of(labels, "quality").withColumnRenamed("label", "learned")
+    rows = docs.join(own, docs.doc_id == own.label_id).where(fold("doc_id", 4) != 2).where("learned IN (0, 1)").select("text", "learned").collect()
+    texts = [(r.text or "").encode() for r in rows]
+    x = pq.features(np.frombuffer(b"".join(texts), np.uint8), np.cumsum([0, *map(len, texts)])).astype(np.float64)
+    good = np.array([r.learned == 1 for r in rows])
+    assert np.allclose(whole.centre, x.mean(axis=0), atol=1e-6)
+    z = np.clip((x - whole.centre) / whole.scale, -8, 8)
+    s = z @ whole.weights
+    pull = 1 / (1 + np.exp(s[good][:, None] - s[~good][None, :]))
+    slope = (pull.mean(axis=0) @ z[~good] / (~good).sum()) - (pull.mean(axis=1) @ z[good] / good.sum()) + pq.RIDGE * whole.weights
+    assert np.abs(slope).max() < 1e-4
+    parted = lambda q: (s[good] >= q).mean() + (s[~good] < q).mean()
+    assert parted(whole.threshold) >= max(map(parted, s)) - 1e-9
+
+
 # ---- personal data ----
 
 
